@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from walklog.llm import chat, mixing, quality, secrets
+from walklog.llm import chat, decontaminate, mixing, quality, secrets, toxicity
 from walklog.llm.common import documents
 
 OUT_10 = ("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
@@ -53,6 +53,42 @@ def op6_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan_secrets(documents(spark, sf_dir).select("doc_id", "text")))
 
 
+def op7_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    out = decontaminate.decontaminate(documents(spark, sf_dir).select("doc_id", "text"), bench)
+    return out.select(
+        "doc_id", "n_words", "n_hit", "n_items",
+        F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), "contaminated",
+    )
+
+
+SQL_7 = r"""
+with d as (
+  select rowid as r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as w
+  from (select row_number() over () as rowid, doc_id, text from documents)
+), b as (
+  select item_id::varchar as item, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as w
+  from benchmark where item_id is not null
+), bw as (
+  select distinct item, least(13, len(w)) as n, array_to_string(w[i:i + least(13, len(w)) - 1], ' ') as g
+  from b, unnest(range(1, greatest(len(w) - 12, 1) + 1)) as u(i) where len(w) > 0
+), lens as (select distinct n from bw), dg as (
+  select r, i, n, array_to_string(w[i:i + n - 1], ' ') as g from d, lens, unnest(range(1, len(w) - n + 2)) as u(i) where len(w) >= n
+), hits as (select r, i, bw.n as n, item from dg join bw on dg.g = bw.g and dg.n = bw.n),
+cover as (select r, count(distinct i + k)::bigint as n_hit from hits, unnest(range(0, n)) as v(k) group by r),
+found as (select r, count(*)::bigint as n_items, string_agg(item, ',' order by item) as items from (select distinct r, item from hits) group by r)
+select doc_id, len(w)::bigint as n_words, coalesce(n_hit, 0)::bigint as n_hit, coalesce(n_items, 0)::bigint as n_items,
+  sha256(coalesce(items, '')) as items_sha256, coalesce(n_hit, 0) > 0 and 20 * coalesce(n_hit, 0) >= len(w) as contaminated
+from d left join cover using (r) left join found using (r)
+"""
+
+
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    out = toxicity.score_toxicity(documents(spark, sf_dir).select("doc_id", "text"), labels)
+    return out.select("doc_id", "p_quality", "p_toxic", "toxic")
+
+
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(documents(spark, sf_dir).select("doc_id", "source", "text"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
@@ -118,7 +154,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op5_chat_formatting": op5_chat_formatting,
         "op6_secret_scans": op6_secret_scans,
+        "op7_benchmark_decontamination": op7_benchmark_decontamination,
         "op8_mixing": op8_mixing,
+        "op9_toxicity": op9_toxicity,
         "op10_quality_rules": op10_quality_rules,
         "mix_targets": mix_targets,
         "quality_measures": quality_measures,
@@ -126,4 +164,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_chat_formatting": SQL_5, "mix_targets": SQL_MIX_TARGETS, "quality_measures": SQL_QUALITY_MEASURES}
+    return {"op5_chat_formatting": SQL_5, "op7_benchmark_decontamination": SQL_7, "mix_targets": SQL_MIX_TARGETS, "quality_measures": SQL_QUALITY_MEASURES}
