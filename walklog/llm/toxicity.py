@@ -53,7 +53,7 @@ class Rows:
         return out
 
 
-def fit_linear(x: Rows, extra: np.ndarray, y: np.ndarray, penalty: float = 2.0, steps: int = 150) -> tuple[np.ndarray, np.ndarray]:
+def fit_linear(x: Rows, extra: np.ndarray, y: np.ndarray, penalty: float = 0.2, steps: int = 300) -> tuple[np.ndarray, np.ndarray]:
     """(weights of the features, weights of the extra columns and the constant) of a penalised logistic model."""
     w, v = np.zeros(x.width), np.zeros(extra.shape[1] + 1)
     full = np.hstack([extra, np.ones((x.n, 1))])
@@ -69,6 +69,24 @@ def fit_linear(x: Rows, extra: np.ndarray, y: np.ndarray, penalty: float = 2.0,
     return w, v
 
 
+def telling(x: Rows, labels: np.ndarray, least: float) -> np.ndarray:
+    """Which features go with some category: likelihood-ratio statistic of presence against label at least `least`."""
+    out = np.zeros(x.width, bool)
+    for k in range(labels.shape[1]):
+        known = ~np.isnan(labels[:, k])
+        own, y = x.take(known), labels[known, k]
+        n, pos = float(own.n), float(y.sum())
+        if not 0 < pos < n:
+            continue
+        has, both = own.back(np.ones(own.n)), own.back(y)
+        g = np.zeros(x.width)
+        for seen, row, col in ((both, has, pos), (has - both, has, n - pos), (pos - both, n - has, pos), (n - has - pos + both, n - has, n - pos)):
+            with np.errstate(divide="ignore", invalid="ignore"):
+                g += np.where(seen > 0, 2 * seen * np.log(seen * n / (row * col)), 0)
+        out |= g >= least
+    return out
+
+
 def fit_chain(rows: list[np.ndarray], width: int, labels: np.ndarray, folds: int = 4) -> list[tuple[np.ndarray, np.ndarray]]:
     """A model for each column of labels (nan: unknown), each fed with the earlier ones' out-of-fold log odds."""
     x, out = Rows(rows, width), []
@@ -87,7 +105,7 @@ def fit_chain(rows: list[np.ndarray], width: int, labels: np.ndarray, folds: int
     return out
 
 
-def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: int = 6000, least: int = 4) -> tuple[dict[str, tuple[float, ...]], list[np.ndarray]]:
+def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: int = 6000, least: int = 4, evidence: float = 12.0) -> tuple[dict[str, tuple[float, ...]], list[np.ndarray]]:
     """(weights of each feature by category, extra weights by category). At most `rows` documents reach the driver."""
     spark = docs.sparkSession
     named = labels.select(F.col("doc_id").alias("_id"), *(F.col(c).cast("double").alias(f"_y{i}") for i, c in enumerate(categories)))
@@ -118,10 +136,11 @@ def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: i
     coded = sorted((r[0], r[1]) for r in sample.mapInArrow(code, "id long, cols array<int>").collect())
     sample.unpersist()
     y = np.array([[math.nan if v is None else v for v in known[i]] for i, _ in coded], float).reshape(len(coded), len(categories))
-    models = fit_chain([np.array(c, np.int64) for _, c in coded], len(vocabulary), y)
-    weights = np.array([w for w, _ in models]).T if models else np.zeros((0, 0))
-    strong = np.abs(weights).max(axis=1, initial=0) > 1e-4
-    return {f: tuple(map(float, weights[i])) for f, i in index.items() if strong[i]}, [v for _, v in models]
+    cols = [np.array(c, np.int64) for _, c in coded]
+    held = telling(Rows(cols, len(vocabulary)), y, evidence)
+    new = np.cumsum(held) - 1
+    models = fit_chain([new[c[held[c]]] for c in cols], int(held.sum()), y)
+    return {f: tuple(float(w[new[i]]) for w, _ in models) for f, i in index.items() if held[i]}, [v for _, v in models]
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, categories: Sequence[str] = ("quality", "toxic"), reject_from: float = 0.5, **settings) -> DataFrame:
