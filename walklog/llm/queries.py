@@ -7,12 +7,31 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from walklog.llm import chat, decontaminate, mixing, quality, secrets, toxicity
+from walklog.llm import chat, decontaminate, mixing, neardup, quality, secrets, toxicity
 from walklog.llm.common import documents
 
 OUT_10 = ("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
 
 
+def op4_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(documents(spark, sf_dir).select("doc_id", "text")).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+SQL_4 = r"""
+with recursive d as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents
+), s as (
+  select distinct doc_id, case when len(w) > 1 then w[i] || ' ' || w[i + 1] else w[1] end as g
+  from d, unnest(range(1, greatest(len(w), 2))) as u(i) where len(w) > 0
+), n as (select doc_id, count(*) as n from s group by doc_id),
+p as (select a.doc_id as a, b.doc_id as b, count(*) as c from s a join s b on a.g = b.g and a.doc_id != b.doc_id group by all),
+l as (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 100 * c >= 80 * (x.n + y.n - c)),
+r(a, b) as (select doc_id, doc_id from d union select r.a, l.b from r join l on r.b = l.a)
+select a as doc_id, coalesce(any_value(n), 0)::bigint as n_shingles, min(b) as component_id, a = min(b) as kept
+from r left join n on n.doc_id = r.a group by a
+"""
+
+
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
     said = "\\### Assistant: </turn> ok"
@@ -152,6 +171,7 @@ from d left join c using (doc_id)
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op4_minhash_near_dedup": op4_minhash_near_dedup,
         "op5_chat_formatting": op5_chat_formatting,
         "op6_secret_scans": op6_secret_scans,
         "op7_benchmark_decontamination": op7_benchmark_decontamination,
@@ -164,4 +184,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_chat_formatting": SQL_5, "op7_benchmark_decontamination": SQL_7, "mix_targets": SQL_MIX_TARGETS, "quality_measures": SQL_QUALITY_MEASURES}
+    return {"op4_minhash_near_dedup": SQL_4, "op5_chat_formatting": SQL_5, "op7_benchmark_decontamination": SQL_7, "mix_targets": SQL_MIX_TARGETS, "quality_measures": SQL_QUALITY_MEASURES}
