@@ -7,12 +7,49 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from walklog.llm import chat, decontaminate, mixing, neardup, quality, secrets, toxicity
-from walklog.llm.common import documents
+from walklog.llm import chat, decontaminate, mixing, neardup, quality, secrets, suffixlm, tokencounts, toxicity
+from walklog.llm.common import documents, scratch
 
 OUT_10 = ("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
 
 
+def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Four batches over all documents, the first committed twice: two inserts, the deletes of repeated texts, a revision."""
+    counted = documents(spark, sf_dir).select("doc_id", "source", "lang", "text")
+    for name in tokencounts.NATIVE:
+        counted = tokencounts.count_native(counted, name, name)
+    at = scratch(spark, "counts")
+    counted.withColumn("digest", F.sha2(F.coalesce("text", F.lit("")), 256)).drop("text").write.parquet(at)
+    counted = spark.read.parquet(at)
+    gone = tokencounts.repeated(counted)
+    rollup = tokencounts.TokenRollup(spark, scratch(spark, "rollup"))
+    both = lambda f, df: f(df, "words-1", "words-1").union(f(df, "pieces-1", "pieces-1"))
+    rollup.commit("1-words", tokencounts.inserts(counted, "words-1", "words-1"))
+    rollup.commit("2-pieces", tokencounts.inserts(counted, "pieces-1", "pieces-1"))
+    rollup.commit("3-repeated", both(tokencounts.deletes, gone))
+    rollup.commit("1-words", tokencounts.inserts(counted, "words-1", "words-1"))
+    left = counted.join(gone.select("doc_id").distinct(), "doc_id", "left_anti")
+    rollup.commit("4-revised", tokencounts.revisions(left, ("pieces-1", "pieces-1"), ("pieces-2", "pieces-2")))
+    return rollup.totals()
+
+
+SQL_1 = r"""
+with d as (select doc_id, source, lang, coalesce(text, '') as t from documents),
+first as (select t, min(doc_id) as first from d group by t),
+kept as (select d.* from d join first using (t) where doc_id = first),
+c as (
+  select source, lang, 'words-1' as tokenizer, len(regexp_extract_all(t, '[^\x20\x09-\x0D]+')) as n from kept
+  union all
+  select source, lang, 'pieces-2', len(regexp_extract_all(t, '[A-Za-z]+|[^A-Za-z\x20\x09-\x0D]')) from kept
+)
+select source, lang, tokenizer, count(*) as n_docs, sum(n)::bigint as n_tokens from c group by all
+"""
+
+
+def op3_suffix_tree_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixlm.score(documents(spark, sf_dir))
+
+
 def op4_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(documents(spark, sf_dir).select("doc_id", "text")).select("doc_id", "n_shingles", "component_id", "kept")
 
@@ -171,6 +208,8 @@ from d left join c using (doc_id)
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_token_counts": op1_token_counts,
+        "op3_suffix_tree_scoring": op3_suffix_tree_scoring,
         "op4_minhash_near_dedup": op4_minhash_near_dedup,
         "op5_chat_formatting": op5_chat_formatting,
         "op6_secret_scans": op6_secret_scans,
@@ -184,4 +223,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_minhash_near_dedup": SQL_4, "op5_chat_formatting": SQL_5, "op7_benchmark_decontamination": SQL_7, "mix_targets": SQL_MIX_TARGETS, "quality_measures": SQL_QUALITY_MEASURES}
+    return {"op1_token_counts": SQL_1, "op4_minhash_near_dedup": SQL_4, "op5_chat_formatting": SQL_5, "op7_benchmark_decontamination": SQL_7, "mix_targets": SQL_MIX_TARGETS, "quality_measures": SQL_QUALITY_MEASURES}
