@@ -7,9 +7,8 @@
 3. Pairs are compared signature batch by signature batch; one goes as soon as the posterior chance that its similarity
    reaches the threshold, given the agreements so far, is below `miss`. Survivors are verified on their full sets.
 4. Verified links make components. Buckets that still hold several components go on: members outside the bucket's
-   largest component are compared with the rest, more of them each round, until every pair of a bucket is either in one
-   component or has been compared. So no verified candidate is lost, and the pairs inside a large component are never
-   made.
+   largest component are compared with all others, block by block, so that every pair of a bucket is either in one
+   component or has been compared. No candidate is lost, and the pairs inside a large component are never made.
 
 Rows of one doc_id are one document. Empty sets (null or blank texts, unless texts of fewer words count as one shingle)
 and rows without doc_id are linked with nothing; the latter have a null component. Extra columns pass through.
@@ -23,11 +22,11 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
-from walklog.llm.arrow import RESULT, _C1, _C2, add_columns, mix, slices, word_hashes
+from walklog.llm.arrow import _C1, _C2, add_columns, mix, word_hashes
 from walklog.llm.common import cut, scratch, space_words
 
 ROWS, BANDS = 5, 36
@@ -48,10 +47,10 @@ def shingle_sets(texts: list[str | None], width: int) -> list[np.ndarray]:
         if b - a >= width:
             out.append(np.unique(grams[a : b - width + 1]))
         elif b > a:
-            x = np.uint64(b - a) * _C2
+            x = np.array([b - a], np.uint64) * _C2
             for v in h[a:b]:
-                x = mix(np.array([x ^ v], np.uint64))[0]
-            out.append(np.array([x], np.uint64))
+                x = mix(x ^ v)
+            out.append(x)
         else:
             out.append(np.zeros(0, np.uint64))
     return out
@@ -98,11 +97,20 @@ def survivors(a: np.ndarray, b: np.ndarray, threshold: float, miss: float) -> np
     return alive
 
 
-def _sets_pass(docs: DataFrame, width: int, full: bool) -> DataFrame:
+def similar(x: np.ndarray, y: np.ndarray, threshold: float) -> bool:
+    """Whether two sorted sets reach the threshold, in whole numbers."""
+    if not len(x) or min(len(x), len(y)) < (threshold - 1e-9) * max(len(x), len(y)):
+        return False
+    same = len(np.intersect1d(x, y, assume_unique=True))
+    return 100 * same >= round(100 * threshold) * (len(x) + len(y) - same)
+
+
+def _sets_pass(docs: DataFrame, width: int, full: bool, small: bool = False) -> DataFrame:
     """Rows with shingles counted and either (key, signature) or the set itself, in place of the text."""
     if full:
         schema = StructType([StructField("_set", BinaryType())])
-        work = lambda texts: [pa.array([s.tobytes() for s in shingle_sets(texts, width)], pa.binary())]
+        as_bytes = lambda s: (np.unique((s >> np.uint64(32)).astype(np.uint32)) if small else s).tobytes()
+        work = lambda texts: [pa.array([as_bytes(s) for s in shingle_sets(texts, width)], pa.binary())]
     else:
         schema = StructType([StructField("n_shingles", LongType()), StructField("_h1", LongType()), StructField("_h2", LongType()), StructField("_sig", BinaryType())])
 
@@ -162,18 +170,21 @@ class Corpus:
                     key = mix(key * _C1 + sig[:, :, r])
                 key = key.view(np.int64)
                 ids = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), BANDS)
+                bands = np.tile(np.arange(BANDS, dtype=np.int32), batch.num_rows)
                 for a in range(0, key.size, 50_000):
-                    yield pa.RecordBatch.from_arrays([pa.array(key.ravel()[a : a + 50_000]), pa.array(ids[a : a + 50_000])], names=["bucket", "node"])
+                    yield pa.RecordBatch.from_arrays([pa.array(key.ravel()[a : a + 50_000]), pa.array(ids[a : a + 50_000]), pa.array(bands[a : a + 50_000])], names=["bucket", "node", "band"])
 
-        banded = self.nodes.mapInArrow(band, "bucket long, node long")
+        banded = self.nodes.mapInArrow(band, "bucket long, node long, band int")
         sizes = banded.groupBy("bucket").agg(F.min("node").alias("lead"), F.max("node").alias("_last"), F.count(F.lit(1)).alias("size")).where("lead < _last").drop("_last")
         return cut(banded.join(sizes, "bucket"))
 
+    def _named(self, column: str) -> DataFrame:
+        return self.nodes.select(F.col("node").alias(column), F.col("_sig").alias(f"_{column}"))
+
     def verify(self, pairs: DataFrame) -> DataFrame:
         """Of the distinct pairs (a, b), those whose full sets are similar enough."""
         threshold, miss = self.threshold, self.miss
-        sig = lambda c: self.nodes.select(F.col("node").alias(c), F.col("_sig").alias(f"_{c}"))
-        both = pairs.join(sig("a"), "a").join(sig("b"), "b").select("a", "b", "_a", "_b")
+        both = pairs.join(self._named("a"), "a").join(self._named("b"), "b").select("a", "b", "_a", "_b")
 
         def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -183,21 +194,63 @@ class Corpus:
                 held = pa.array(survivors(x, y, threshold, miss))
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(held), batch.column(1).take(held)], names=["a", "b"])
 
-        likely = cut(both.mapInArrow(prune, "a long, b long").distinct())
+        return self._exact(both.mapInArrow(prune, "a long, b long"))
+
+    def _found(self, nodes: DataFrame, few: int = 1_000_000) -> DataFrame:
+        """The texts of nodes (one column, _id, no repeats). A few ids (8 MB) go to the texts, more meet them by id."""
+        nodes = cut(nodes)
+        return self.texts.join(F.broadcast(nodes) if nodes.count() <= few else nodes, "_id", "left_semi")
+
+    def _compare(self, open_: DataFrame, most: int = 256) -> DataFrame:
+        """Likely pairs of members outside their bucket's main component with members of other components.
+
+        Both sides meet in blocks of about `most`; a task makes the pairs of two blocks and gives survivors only: those
+        that no earlier band proposes, whose signatures agree and whose sets, as 32-bit hashes, do.
+        """
+        threshold, miss = self.threshold, self.miss
+        sets = _sets_pass(self._found(open_.select(F.col("node").alias("_id")).distinct()), self.width, full=True, small=True)
+        held = self.nodes.join(sets.dropDuplicates(["_id"]), F.col("node") == F.col("_id")).select("node", F.struct("node", "_sig", "_set").alias("m"))
+        blocks = lambda df: df.join(held, "node").groupBy("bucket", F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / most)).alias("block"))
+        them = blocks(open_).agg(F.first("band").alias("band"), F.collect_list(F.struct("comp", "m")).alias("them"))
+        us = blocks(open_.where("comp != main and node != lead")).agg(F.collect_list(F.struct("comp", "m")).alias("us"))
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            def table(xs):
+                sets = [np.frombuffer(x["m"]["_set"], np.uint32) for x in xs]
+                return np.array([x["m"]["node"] for x in xs]), np.array([x["comp"] for x in xs]), np.frombuffer(b"".join(x["m"]["_sig"] for x in xs), np.uint32).reshape(len(xs), -1), sets, np.array([len(s) for s in sets], float)
+
+            for batch in batches:
+                for i in range(batch.num_rows):
+                    band, them, us = batch.column(0)[i].as_py(), table(batch.column(1)[i].as_py()), table(batch.column(2)[i].as_py())
+                    a, b = np.nonzero(us[1][:, None] != them[1][None, :])
+                    p, q = us[4][a], them[4][b]
+                    fits = np.minimum(p, q) >= threshold * np.maximum(p, q)
+                    a, b = a[fits], b[fits]
+                    for k in range(0, len(a), 20_000):
+                        x, y = a[k : k + 20_000], b[k : k + 20_000]
+                        kept = survivors(us[2][x], them[2][y], threshold, miss)
+                        x, y = x[kept], y[kept]
+                        agree = (us[2][x].reshape(-1, BANDS, ROWS) == them[2][y].reshape(-1, BANDS, ROWS)).all(axis=2)
+                        own = agree.argmax(axis=1) == band if len(x) else np.zeros(0, bool)
+                        found = [(min(p, q), max(p, q)) for m, n in zip(x[own], y[own], strict=True) if similar(us[3][m], them[3][n], threshold - 0.01) for p, q in [(us[0][m], them[0][n])]]
+                        if found:
+                            yield pa.RecordBatch.from_arrays([pa.array([int(f[j]) for f in found], pa.int64()) for j in (0, 1)], names=["a", "b"])
+
+        return them.join(us, "bucket").select("band", "them", "us").mapInArrow(run, "a long, b long")
+
+    def _exact(self, pairs: DataFrame) -> DataFrame:
+        """Pairs whose full sets reach the threshold."""
+        threshold = self.threshold
+        likely = cut(pairs.distinct())
         ids = likely.select(F.col("a").alias("_id")).union(likely.select(F.col("b").alias("_id"))).distinct()
-        sets = _sets_pass(self.texts.join(ids, "_id", "left_semi"), self.width, full=True)
-        sets = sets.dropDuplicates(["_id"])
+        sets = _sets_pass(self._found(ids), self.width, full=True).dropDuplicates(["_id"])
         of = lambda c: sets.select(F.col("_id").alias(c), F.col("_set").alias(f"_{c}"))
         full = likely.join(of("a"), "a").join(of("b"), "b").select("a", "b", "_a", "_b")
 
         def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                held = []
-                for i in range(batch.num_rows):
-                    x, y = (np.frombuffer(batch.column(k)[i].as_py(), np.uint64) for k in (2, 3))
-                    same = len(np.intersect1d(x, y, assume_unique=True))
-                    if len(x) and 100 * same >= round(100 * threshold) * (len(x) + len(y) - same):
-                        held.append(i)
+                sets = [[np.frombuffer(x, np.uint64) for x in batch.column(k).to_pylist()] for k in (2, 3)]
+                held = [i for i, (x, y) in enumerate(zip(*sets, strict=True)) if similar(x, y, threshold)]
                 held = pa.array(held, pa.int64())
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(held), batch.column(1).take(held)], names=["a", "b"])
 
@@ -208,30 +261,17 @@ class Corpus:
         buckets = self.buckets()
         pairs = buckets.where("node != lead").select(F.col("lead").alias("a"), F.col("node").alias("b")).distinct()
         links = self.verify(pairs)
-        comps, asked_before, size = components(links), None, 8
-        while True:
-            # buckets whose members are in several components; their largest component needs no more pairs of its own
-            named = buckets.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-            per = named.groupBy("bucket", "comp").agg(F.count(F.lit(1)).alias("n"))
-            main = per.groupBy("bucket").agg(F.max(F.struct("n", "comp")).alias("_m"), F.count(F.lit(1)).alias("_k")).where("_k > 1").select("bucket", F.col("_m.comp").alias("main"))
-            open_ = cut(named.join(main, "bucket"))
-            outside = open_.where("comp != main and node != lead")
-            if asked_before is not None:
-                outside = outside.join(asked_before, ["bucket", "node"], "left_anti")
-            asked = outside.withColumn("rank", F.row_number().over(Window.partitionBy("bucket").orderBy("node")))
-            asked = cut(asked.where(F.col("rank") <= size).select("bucket", F.col("node").alias("a"), F.col("comp").alias("ca")))
-            if asked.isEmpty():
-                return comps
-            more = asked.join(open_.select("bucket", F.col("node").alias("b"), F.col("comp").alias("cb"), "lead"), "bucket").where("ca != cb and b != lead")
-            more = more.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-            found = self.verify(more)
-            links = links.union(found)
-            now = asked.select("bucket", F.col("a").alias("node"))
-            asked_before, size = now if asked_before is None else asked_before.union(now), size * 4
-            comps = components(links)
-
-
-def near_duplicates(docs: DataFrame, width: int = 2, threshold: float = 0.8, miss: float = 1e-9) -> DataFrame:
+        comps = components(links)
+        # buckets whose members are in several components; their largest component needs no more pairs of its own
+        named = buckets.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+        per = named.groupBy("bucket", "comp").agg(F.count(F.lit(1)).alias("n"))
+        main = per.groupBy("bucket").agg(F.max(F.struct("n", "comp")).alias("_m"), F.count(F.lit(1)).alias("_k")).where("_k > 1")
+        open_ = cut(named.join(main.select("bucket", F.col("_m.comp").alias("main")), "bucket"))
+        found = self._exact(self._compare(open_))
+        return comps if found.isEmpty() else components(links.union(found))
+
+
+def near_duplicates(docs: DataFrame, width: int = 2, threshold: float = 0.8, miss: float = 1e-5) -> DataFrame:
     """docs with n_shingles, component_id and kept."""
     corpus = Corpus(docs, width, threshold, miss)
     comps = corpus.links()
