@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from walklog.llm import chat, decontaminate, mixing, neardup, quality, secrets, suffixlm, tokencounts, toxicity
+from walklog.llm import chat, decontaminate, mixing, neardup, quality, secrets, suffixdedup, suffixlm, tokencounts, toxicity
 from walklog.llm.common import documents, scratch
 
 OUT_10 = ("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
@@ -46,6 +46,10 @@ select source, lang, tokenizer, count(*) as n_docs, sum(n)::bigint as n_tokens f
 """
 
 
+def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixdedup.remove_repeats(documents(spark, sf_dir)).drop("kept")
+
+
 def op3_suffix_tree_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixlm.score(documents(spark, sf_dir))
 
@@ -209,6 +213,7 @@ from d left join c using (doc_id)
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_token_counts": op1_token_counts,
+        "op2_suffix_array_dedup": op2_suffix_array_dedup,
         "op3_suffix_tree_scoring": op3_suffix_tree_scoring,
         "op4_minhash_near_dedup": op4_minhash_near_dedup,
         "op5_chat_formatting": op5_chat_formatting,
