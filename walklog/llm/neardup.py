@@ -142,6 +142,16 @@ def components(links: DataFrame) -> DataFrame:
         edges = new
 
 
+#: Rows of a few whole numbers each that may go to every task: some tens of megabytes.
+FEW = 1_000_000
+
+
+def meet(rows: DataFrame, few: DataFrame, keys: list[str]) -> DataFrame:
+    """rows joined with a narrow table; that goes to the rows where it is counted to be small, else both are dealt out."""
+    few = cut(few)
+    return rows.join(F.broadcast(few) if few.count() <= FEW else few, keys)
+
+
 class Corpus:
     """Signatures, texts and verified links of one run."""
 
@@ -154,7 +164,11 @@ class Corpus:
         full = self.rows.where("n_shingles > 0 and _id is not null")
         self.classes = full.groupBy("_h1", "_h2").agg(F.min("_id").alias("node"), F.max("_id").alias("_most"))
         # the rows that stand for their class; rows of one doc_id are one node
-        self.nodes = full.join(self.classes.select("_h1", "_h2", "node"), ["_h1", "_h2"]).where("_id = node").select("node", "_h1", "_h2", "_sig").dropDuplicates(["node", "_h1", "_h2"]).select("node", "_sig")
+        lead = self.classes.select(F.col("node").alias("_id"), "_h1", "_h2")
+        nodes = meet(full.select("_id", "_h1", "_h2", "_sig"), lead, ["_id", "_h1", "_h2"])
+        at = scratch(docs.sparkSession, "nodes")
+        nodes.select(F.col("_id").alias("node"), "_sig").write.parquet(at)
+        self.nodes = docs.sparkSession.read.parquet(at)
 
     def buckets(self) -> DataFrame:
         """bucket, node for the buckets of several nodes, with the smallest as lead."""
@@ -175,16 +189,17 @@ class Corpus:
                     yield pa.RecordBatch.from_arrays([pa.array(key.ravel()[a : a + 50_000]), pa.array(ids[a : a + 50_000]), pa.array(bands[a : a + 50_000])], names=["bucket", "node", "band"])
 
         banded = self.nodes.mapInArrow(band, "bucket long, node long, band int")
-        sizes = banded.groupBy("bucket").agg(F.min("node").alias("lead"), F.max("node").alias("_last"), F.count(F.lit(1)).alias("size")).where("lead < _last").drop("_last")
-        return cut(banded.join(sizes, "bucket"))
-
-    def _named(self, column: str) -> DataFrame:
-        return self.nodes.select(F.col("node").alias(column), F.col("_sig").alias(f"_{column}"))
+        sizes = banded.select("bucket", "node").groupBy("bucket").agg(F.min("node").alias("lead"), F.max("node").alias("_last"), F.count(F.lit(1)).alias("size")).where("lead < _last").drop("_last")
+        return cut(meet(banded, sizes, ["bucket"]))
 
     def verify(self, pairs: DataFrame) -> DataFrame:
         """Of the distinct pairs (a, b), those whose full sets are similar enough."""
         threshold, miss = self.threshold, self.miss
-        both = pairs.join(self._named("a"), "a").join(self._named("b"), "b").select("a", "b", "_a", "_b")
+        pairs = cut(pairs)
+        ids = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
+        sigs = meet(self.nodes, ids, ["node"])
+        named = lambda c: sigs.select(F.col("node").alias(c), F.col("_sig").alias(f"_{c}"))
+        both = pairs.join(named("a"), "a").join(named("b"), "b").select("a", "b", "_a", "_b")
 
         def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -196,11 +211,6 @@ class Corpus:
 
         return self._exact(both.mapInArrow(prune, "a long, b long"))
 
-    def _found(self, nodes: DataFrame, few: int = 1_000_000) -> DataFrame:
-        """The texts of nodes (one column, _id, no repeats). A few ids (8 MB) go to the texts, more meet them by id."""
-        nodes = cut(nodes)
-        return self.texts.join(F.broadcast(nodes) if nodes.count() <= few else nodes, "_id", "left_semi")
-
     def _compare(self, open_: DataFrame, most: int = 256) -> DataFrame:
         """Likely pairs of members outside their bucket's main component with members of other components.
 
@@ -208,8 +218,9 @@ class Corpus:
         that no earlier band proposes, whose signatures agree and whose sets, as 32-bit hashes, do.
         """
         threshold, miss = self.threshold, self.miss
-        sets = _sets_pass(self._found(open_.select(F.col("node").alias("_id")).distinct()), self.width, full=True, small=True)
-        held = self.nodes.join(sets.dropDuplicates(["_id"]), F.col("node") == F.col("_id")).select("node", F.struct("node", "_sig", "_set").alias("m"))
+        ids = open_.select(F.col("node").alias("_id")).distinct()
+        sets = _sets_pass(meet(self.texts, ids, ["_id"]), self.width, full=True, small=True)
+        held = meet(self.nodes, ids.withColumnRenamed("_id", "node"), ["node"]).join(sets.dropDuplicates(["_id"]), F.col("node") == F.col("_id")).select("node", F.struct("node", "_sig", "_set").alias("m"))
         blocks = lambda df: df.join(held, "node").groupBy("bucket", F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / most)).alias("block"))
         them = blocks(open_).agg(F.first("band").alias("band"), F.collect_list(F.struct("comp", "m")).alias("them"))
         us = blocks(open_.where("comp != main and node != lead")).agg(F.collect_list(F.struct("comp", "m")).alias("us"))
@@ -243,7 +254,7 @@ class Corpus:
         threshold = self.threshold
         likely = cut(pairs.distinct())
         ids = likely.select(F.col("a").alias("_id")).union(likely.select(F.col("b").alias("_id"))).distinct()
-        sets = _sets_pass(self._found(ids), self.width, full=True).dropDuplicates(["_id"])
+        sets = _sets_pass(meet(self.texts, ids, ["_id"]), self.width, full=True).dropDuplicates(["_id"])
         of = lambda c: sets.select(F.col("_id").alias(c), F.col("_set").alias(f"_{c}"))
         full = likely.join(of("a"), "a").join(of("b"), "b").select("a", "b", "_a", "_b")
 
