@@ -12,7 +12,7 @@ from pyspark.sql.types import StructField, StructType
 
 RESULT = "__result__"
 #: Code points of text handled at a time.
-SLICE_CHARS = 4_000_000
+SLICE_CHARS = 1_000_000
 
 
 def slices(texts: list[str | None]) -> Iterator[tuple[int, int]]:

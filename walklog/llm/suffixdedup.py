@@ -36,7 +36,8 @@ LENGTH, GRAM = 50, 26
 GAP = LENGTH - GRAM + 1
 BEFORE, AFTER = GAP - 1, GRAM + GAP - 1
 #: Bytes of text that share one bucket of anchors, that a block of a task holds, that a shard's suffix array covers.
-BUCKET_BYTES, BLOCK_BYTES, SHARD_BYTES = 32 << 20, 16 << 20, 1 << 20
+BUCKET_BYTES, BLOCK_BYTES, SHARD_BYTES = 12 << 20, 16 << 20, 1 << 19
+SLICE_BYTES = 1 << 20
 _TOP = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -64,7 +65,7 @@ def anchors(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.
     np.cumsum(_BYTE[data] * _powers(_BASE, n), out=sums[1:])
     back = _powers(_INVERSE, n)
     place = np.arange(n)
-    grams = mix((sums[GRAM:] - sums[:-GRAM]) * back[: n - GRAM + 1])
+    grams = (sums[GRAM:] - sums[:-GRAM]) * back[: n - GRAM + 1]
     grams[place[: len(grams)] + GRAM > end[: len(grams)]] = _TOP
     least = _sliding(grams, GAP, np.minimum)  # by start of a LENGTH-byte string
     least[place[: len(least)] + LENGTH > end[: len(least)]] = 0
@@ -75,7 +76,7 @@ def anchors(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.
     start = ends[text] - sizes[text]
     a, b = np.maximum(start, at - BEFORE), np.minimum(ends[text], at + AFTER)
     window = mix((sums[b] - sums[a]) * back[a] + mix(((at - a) * 128 + (b - a)).astype(np.uint64) * _C1))
-    return np.array(held)[text], at - start, grams[at], window
+    return np.array(held)[text], at - start, mix(grams[at]), window
 
 
 def _pack(x: np.ndarray) -> bytes:
@@ -144,7 +145,7 @@ def _send(buckets: int):
             a = 0
             while a < len(texts):
                 b, size = a, 0
-                while b < len(texts) and (b == a or size + len(texts[b]) <= BLOCK_BYTES >> 2):
+                while b < len(texts) and (b == a or size + len(texts[b]) <= SLICE_BYTES):
                     size += len(texts[b])
                     b += 1
                 which, *rest = anchors(texts[a:b])

@@ -69,22 +69,14 @@ def fit_linear(x: Rows, extra: np.ndarray, y: np.ndarray, penalty: float = 0.2,
     return w, v
 
 
-def telling(x: Rows, labels: np.ndarray, least: float) -> np.ndarray:
-    """Which features go with some category: likelihood-ratio statistic of presence against label at least `least`."""
-    out = np.zeros(x.width, bool)
-    for k in range(labels.shape[1]):
-        known = ~np.isnan(labels[:, k])
-        own, y = x.take(known), labels[known, k]
-        n, pos = float(own.n), float(y.sum())
-        if not 0 < pos < n:
-            continue
-        has, both = own.back(np.ones(own.n)), own.back(y)
-        g = np.zeros(x.width)
+def telling(has: np.ndarray, both: np.ndarray, n: float, pos: float) -> np.ndarray:
+    """Likelihood-ratio statistic of each feature's presence (in `has` of n texts) against a label (pos texts, `both` with the feature)."""
+    g = np.zeros(len(has))
+    if 0 < pos < n:
         for seen, row, col in ((both, has, pos), (has - both, has, n - pos), (pos - both, n - has, pos), (n - has - pos + both, n - has, n - pos)):
             with np.errstate(divide="ignore", invalid="ignore"):
                 g += np.where(seen > 0, 2 * seen * np.log(seen * n / (row * col)), 0)
-        out |= g >= least
-    return out
+    return g
 
 
 def fit_chain(rows: list[np.ndarray], width: int, labels: np.ndarray, folds: int = 4) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -113,19 +105,29 @@ def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: i
     picked = named.join(docs.select(F.col("doc_id").alias("_id")).distinct(), "_id", "left_semi").orderBy(F.xxhash64("_id"), "_id").limit(rows)
     picked = [tuple(r) for r in picked.collect()]  # ids and labels: bounded by rows
     known = {r[0]: r[1:] for r in picked}
-    shared = spark.sparkContext.broadcast(frozenset(known))
+    shared = spark.sparkContext.broadcast(known)
+    ys = [f"_y{i}" for i in range(len(categories))]
 
     def read(batches):
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1)
             held = [i for i, d in enumerate(ids) if d in shared.value]
             got = [sorted(features(texts[i].as_py())) for i in held]
-            yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in held], pa.int64()), pa.array(got, pa.list_(pa.string()))], names=["id", "features"])
+            y = [pa.array([shared.value[ids[i]][k] for i in held], pa.float64()) for k in range(len(ys))]
+            yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in held], pa.int64()), pa.array(got, pa.list_(pa.string())), *y], names=["id", "features", *ys])
 
-    sample = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(read, "id long, features array<string>")
+    sample = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(read, "id long, features array<string>" + "".join(f", {y} double" for y in ys))
     sample = sample.dropDuplicates(["id"]).persist()  # bounded by rows; recomputed where lost
-    vocabulary = sorted(r[0] for r in sample.select(F.explode("features").alias("f")).groupBy("f").count().where(F.col("count") >= least).select("f").collect())
-    index = {f: i for i, f in enumerate(vocabulary)}
+    counted = sample.select(F.explode("features").alias("f"), *ys).groupBy("f").agg(
+        F.count(F.lit(1)).alias("n"), *(F.count(y).alias(f"n{y}") for y in ys), *(F.coalesce(F.sum(y), F.lit(0.0)).alias(f"p{y}") for y in ys)
+    )
+    table = counted.where(F.col("n") >= least).toArrow()
+    held = np.zeros(table.num_rows, bool)
+    for i, y in enumerate(ys):
+        labels_ = [v[i] for v in known.values() if v[i] is not None]
+        held |= telling(table.column(f"n{y}").to_numpy().astype(float), table.column(f"p{y}").to_numpy(), float(len(labels_)), float(sum(labels_))) >= evidence
+    index = {f: i for i, f in enumerate(sorted(table.column("f").filter(pa.array(held)).to_pylist()))}
+    del table
     place = spark.sparkContext.broadcast(index)
 
     def code(batches):
@@ -133,14 +135,11 @@ def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: i
             rows_ = [[place.value[f] for f in fs if f in place.value] for fs in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows_, pa.list_(pa.int32()))], names=["id", "cols"])
 
-    coded = sorted((r[0], r[1]) for r in sample.mapInArrow(code, "id long, cols array<int>").collect())
+    coded = sample.mapInArrow(code, "id long, cols array<int>").toArrow().sort_by("id")
     sample.unpersist()
-    y = np.array([[math.nan if v is None else v for v in known[i]] for i, _ in coded], float).reshape(len(coded), len(categories))
-    cols = [np.array(c, np.int64) for _, c in coded]
-    held = telling(Rows(cols, len(vocabulary)), y, evidence)
-    new = np.cumsum(held) - 1
-    models = fit_chain([new[c[held[c]]] for c in cols], int(held.sum()), y)
-    return {f: tuple(float(w[new[i]]) for w, _ in models) for f, i in index.items() if held[i]}, [v for _, v in models]
+    y = np.array([[math.nan if v is None else v for v in known[i]] for i in coded.column("id").to_pylist()], float).reshape(coded.num_rows, len(categories))
+    models = fit_chain([np.array(c, np.int64) for c in coded.column("cols").to_pylist()], len(index), y)
+    return {f: tuple(float(w[i]) for w, _ in models) for f, i in index.items()}, [v for _, v in models]
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, categories: Sequence[str] = ("quality", "toxic"), reject_from: float = 0.5, **settings) -> DataFrame:
