@@ -128,14 +128,15 @@ def components(links: DataFrame) -> DataFrame:
 
     Large stars and small stars alternate until nothing changes; a hub's neighbours are never collected.
     """
-    edges = cut(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a != b").distinct())
+    edges = kept(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a != b")).distinct()
+    edges = kept(edges, 200_000)
     while True:
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
         large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         down = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(down, "a").where("b != m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        new = cut(small.union(down.select("a", F.col("m").alias("b"))).where("a != b").distinct())
+        new = kept(small.union(down.select("a", F.col("m").alias("b"))).where("a != b").distinct(), 200_000)
         # both have no repeats: they are equal where no row of either is alone
         if new.exceptAll(edges).isEmpty() and edges.exceptAll(new).isEmpty():
             return new.groupBy("a").agg(F.min("b").alias("comp")).select(F.col("a").alias("node"), "comp")
@@ -143,12 +144,18 @@ def components(links: DataFrame) -> DataFrame:
 
 
 #: Rows of a few whole numbers each that may go to every task: some tens of megabytes.
-FEW = 1_000_000
+FEW = 500_000
+
+
+def kept(df: DataFrame, each: int = 50_000) -> DataFrame:
+    """A checkpoint that is read in as many partitions as its rows are worth: little data make few shuffle files."""
+    df = cut(df)
+    return df.coalesce(max(1, -(-df.count() // each)))
 
 
 def meet(rows: DataFrame, few: DataFrame, keys: list[str]) -> DataFrame:
     """rows joined with a narrow table; that goes to the rows where it is counted to be small, else both are dealt out."""
-    few = cut(few)
+    few = kept(few)
     return rows.join(F.broadcast(few) if few.count() <= FEW else few, keys)
 
 
@@ -190,12 +197,12 @@ class Corpus:
 
         banded = self.nodes.mapInArrow(band, "bucket long, node long, band int")
         sizes = banded.select("bucket", "node").groupBy("bucket").agg(F.min("node").alias("lead"), F.max("node").alias("_last"), F.count(F.lit(1)).alias("size")).where("lead < _last").drop("_last")
-        return cut(meet(banded, sizes, ["bucket"]))
+        return kept(meet(banded, sizes, ["bucket"]))
 
     def verify(self, pairs: DataFrame) -> DataFrame:
         """Of the distinct pairs (a, b), those whose full sets are similar enough."""
         threshold, miss = self.threshold, self.miss
-        pairs = cut(pairs)
+        pairs = kept(pairs)
         ids = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
         sigs = meet(self.nodes, ids, ["node"])
         named = lambda c: sigs.select(F.col("node").alias(c), F.col("_sig").alias(f"_{c}"))
@@ -252,7 +259,7 @@ class Corpus:
     def _exact(self, pairs: DataFrame) -> DataFrame:
         """Pairs whose full sets reach the threshold."""
         threshold = self.threshold
-        likely = cut(pairs.distinct())
+        likely = kept(pairs.distinct())
         ids = likely.select(F.col("a").alias("_id")).union(likely.select(F.col("b").alias("_id"))).distinct()
         sets = _sets_pass(meet(self.texts, ids, ["_id"]), self.width, full=True).dropDuplicates(["_id"])
         of = lambda c: sets.select(F.col("_id").alias(c), F.col("_set").alias(f"_{c}"))
@@ -265,7 +272,7 @@ class Corpus:
                 held = pa.array(held, pa.int64())
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(held), batch.column(1).take(held)], names=["a", "b"])
 
-        return cut(full.mapInArrow(exact, "a long, b long").distinct())
+        return kept(full.mapInArrow(exact, "a long, b long").distinct())
 
     def links(self) -> DataFrame:
         """node, comp of all nodes that are linked with another."""
@@ -277,7 +284,7 @@ class Corpus:
         named = buckets.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
         per = named.groupBy("bucket", "comp").agg(F.count(F.lit(1)).alias("n"))
         main = per.groupBy("bucket").agg(F.max(F.struct("n", "comp")).alias("_m"), F.count(F.lit(1)).alias("_k")).where("_k > 1")
-        open_ = cut(named.join(main.select("bucket", F.col("_m.comp").alias("main")), "bucket"))
+        open_ = kept(named.join(main.select("bucket", F.col("_m.comp").alias("main")), "bucket"))
         found = self._exact(self._compare(open_))
         return comps if found.isEmpty() else components(links.union(found))
 
