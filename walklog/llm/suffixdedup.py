@@ -400,7 +400,7 @@ def remove_repeats(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES) -> DataFra
     body = F.encode(F.coalesce("text", F.lit("")), "UTF-8")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("key"), body.alias("body"))
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    buckets = max(8, -(-total // bucket_bytes))
+    buckets = max(64, -(-total // bucket_bytes))
     sent = rows.where("doc_id is not null").mapInArrow(_send(buckets), _SENT)
     at = scratch(spark, "decided")
     sent.groupBy("bucket").applyInArrow(decide, _DECIDED).write.parquet(at)
