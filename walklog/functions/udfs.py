@@ -7,21 +7,22 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def third(keys: pd.Series) -> pd.Series:
     """The parent of a part key."""
     return keys // 3
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def spread(values: pd.Series) -> float:
     """Largest minus smallest."""
     return float(values.max() - values.min()) if len(values) else 0.0
 
 
-@F.udtf(returnType="child: bigint")
+@F.udtf(returnType=StructType([StructField("child", LongType())]))
 class Children:
     """The keys whose third a key is."""
 

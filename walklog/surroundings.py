@@ -36,8 +36,8 @@ def _view(sql: str, *tables: str):
     return go
 
 
-add("scan_project", "select l_orderkey, round(l_extendedprice * (1 - l_discount), 2) as net from lineitem",
-    lambda s, d: T(s, d, "lineitem").select("l_orderkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("net")))
+add("scan_project", "select l_orderkey, l_extendedprice * (1 - l_discount) as net from lineitem",
+    lambda s, d: T(s, d, "lineitem").select("l_orderkey", (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("net")))
 add("filter_predicates", "select p_partkey from part where p_size between 5 and 20 and p_name like '%a%' and p_brand is not null and p_type in (select p_type from part where p_partkey < 5)",
     lambda s, d: T(s, d, "part").where("p_size between 5 and 20 and p_name like '%a%' and p_brand is not null").join(T(s, d, "part").where("p_partkey < 5").select("p_type").distinct(), "p_type", "left_semi").select("p_partkey"))
 for _how, _sql in {"inner": "join", "left": "left join", "full": "full join"}.items():
