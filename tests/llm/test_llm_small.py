@@ -233,7 +233,7 @@ def test_secrets_equal_brute_force(spark):
     got = {r["doc_id"]: r["spans"] for r in scanned.collect()}
     for i, t in enumerate(texts):
         assert [tuple(s) for s in got[i] if s["kind"] != "random"] == brute_spans(t or "")
-    assert "random" in {s["kind"] for s in got[9]} and not got[10] and not got[8]
+    assert "random" in {s["kind"] for s in got[9]} and "random" not in {s["kind"] for s in got[10]} and not got[8]
     clean = {r["doc_id"]: r["text"] for r in secrets.redact(scanned).collect()}
     assert clean[1] is None and clean[8] == texts[8] and key not in clean[2] and clean[2].endswith(" end")
     d = by_id(secrets.digest(scanned))
@@ -361,3 +361,52 @@ def test_em_recovers_accuracies():
     model = quality.fit_accuracies(list(counts.items()), 3)
     assert abs(model["good"] - 0.8) < 0.05
     assert quality.weight(model, 0, 1) > quality.weight(model, 2, 1) > 0 > quality.weight(model, 0, 0)
+
+
+# ---- the pipeline
+
+
+def test_pipeline_equals_brute_force(spark, tmp_path):
+    import corpus_pipeline
+
+    rng = random.Random(21)
+    fresh = lambda n: [f"v{rng.randrange(900)}" for _ in range(n)]
+    item = fresh(20)
+    rows = []
+    for i in range(120):
+        t = fresh(50)
+        if i % 6 == 0:
+            t += ["nastyword"] * 2 + ["vilestem"]
+        if i % 10 == 3:
+            t[5:5] = item
+        if i % 9 == 4:
+            t.append("token=" + hashlib.sha256(str(i).encode()).hexdigest())
+        rows.append([i, " ".join(t), "en", "ab"[i % 2], 0])
+    for i in range(120, 150):
+        rows.append([i, rows[i - 119][1] + " tail", "en", "c", 0])
+    rows += [[200, None, None, None, None], [201, "", "en", "a", 0], [5, rows[5][1], "en", "b", 0]]
+    sf = str(tmp_path)
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{sf}/documents.parquet")
+    spark.createDataFrame([(i, 1, int(i % 6 == 0)) for i in range(100)], "doc_id long, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+    spark.createDataFrame([(1, " ".join(item))], "item_id long, text string").write.parquet(f"{sf}/benchmark.parquet")
+    docs_, kept = spark.read.parquet(f"{sf}/documents.parquet"), {}
+    for name, stage in corpus_pipeline.STAGES:
+        stage(spark, docs_, sf).write.parquet(f"{sf}/{name}.parquet")
+        docs_ = spark.read.parquet(f"{sf}/{name}.parquet")
+        kept[name] = [tuple(r) for r in docs_.collect()]
+        if name != "mixing":
+            assert docs_.columns == ["doc_id", "text", "lang", "source", "n_chars"]
+    assert len(kept["toxicity"]) == sum("nastyword" not in (r[1] or "") for r in rows)
+    before = {r[0]: r[1] for r in kept["toxicity"]}
+    comps = brute_components(list(before.items()), 5)
+    assert sorted(r[0] for r in kept["near_dedup"]) == sorted(i for i in before if not before[i] or comps[i][1] == i)
+    clean = {r[0] for r in kept["near_dedup"] if " ".join(item) not in (r[1] or "")}
+    assert {r[0] for r in kept["decontamination"]} == clean
+    assert len(kept["secret_scans"]) == len(kept["decontamination"])
+    texts = {r[0]: r[1] for r in kept["secret_scans"]}
+    for r in kept["decontamination"]:
+        assert texts[r[0]] == (r[1] and re.sub(r"token=[0-9a-f]{64}", "[SECRET]", r[1]))
+    words = sum(len((t or "").split()) for t in texts.values())
+    assert abs(sum(r[-1] for r in kept["mixing"]) - 1.5 * words) <= 3
+    assert {r[0] for r in kept["mixing"]} <= set(texts)
+    assert corpus_pipeline.run(spark, sf).count() == len(kept["mixing"])

@@ -162,6 +162,14 @@ def _send(buckets: int):
     return run
 
 
+def _runs(x: np.ndarray, y: np.ndarray) -> list[tuple[int, int]]:
+    """Ranges of equal pairs in two sorted columns."""
+    if not len(x):
+        return []
+    cuts = np.flatnonzero(np.r_[True, (x[1:] != x[:-1]) | (y[1:] != y[:-1])]).tolist()
+    return list(zip(cuts, [*cuts[1:], len(x)], strict=True))
+
+
 _DECIDED = "doc_id long, key long, removed binary, asked binary, anchor binary"
 
 
@@ -203,8 +211,7 @@ def decide(table: pa.Table) -> pa.Table:
     kind = np.concatenate([np.zeros(gone.sum(), bool), np.ones(asked.sum(), bool), *(np.zeros(len(x), bool) for x in gone_doc)])
     order = np.lexsort((place_, kind, text_, doc_))
     doc_, text_, place_, anchor_, kind = doc_[order], text_[order], place_[order], anchor_[order], kind[order]
-    cuts = np.flatnonzero(np.r_[True, (doc_[1:] != doc_[:-1]) | (text_[1:] != text_[:-1])]) if len(doc_) else []
-    for a, b in zip(cuts, [*cuts[1:], len(doc_)], strict=True):
+    for a, b in _runs(doc_, text_):
         m = a + int((~kind[a:b]).sum())
         rows.append((int(doc_[a]), int(text_[a]), place_[a:m].tobytes() if m > a else None, place_[m:b].tobytes() if b > m else None, anchor_[m:b].tobytes() if b > m else None))
     cols = list(zip(*rows, strict=True)) or [()] * 5
@@ -344,8 +351,7 @@ def settle(table: pa.Table) -> pa.Table:
     d, k, at = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (out_doc, out_key, out_at))
     order = np.lexsort((at, k, d))
     d, k, at = d[order], k[order], at[order]
-    cuts = np.flatnonzero(np.r_[True, (d[1:] != d[:-1]) | (k[1:] != k[:-1])]) if len(d) else []
-    rows = [(int(d[a]), int(k[a]), np.unique(at[a:b]).astype(np.int32).tobytes()) for a, b in zip(cuts, [*cuts[1:], len(d)], strict=True)]
+    rows = [(int(d[a]), int(k[a]), np.unique(at[a:b]).astype(np.int32).tobytes()) for a, b in _runs(d, k)]
     cols = list(zip(*rows, strict=True)) or [()] * 3
     return pa.table([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.binary())], names=["doc_id", "key", "ranges"])
 
