@@ -187,6 +187,28 @@ def reach_regular(spark: SparkSession, expr: Expr, catalog: Catalog, seeds: Data
     return out.select(*extra, "term").distinct()
 
 
+def witness(spark: SparkSession, expr: Expr, catalog: Catalog, seeds: DataFrame, goal: DataFrame) -> DataFrame:
+    """place, q, term along one shortest walk from a seed to each goal (column term).
+
+    The walk's depths are kept; from the goal, each place takes the least node one round earlier that leads there.
+    """
+    p = flat_pile(expr)
+    nodes = cut(run(p, catalog, seeds.select("term"), depth=True).select("q", "term", "round"))
+    done = answers(p, nodes.withColumn("level", F.lit(0))).join(goal.select("term").distinct(), "term", "left_semi")
+    at = cut(done.groupBy("term").agg(F.min(F.struct("round", "q")).alias("m")).select(F.col("term").alias("goal"), "m.q", "term", "m.round"))
+    path = at
+    last = at.agg(F.max("round")).first()[0] or 0
+    for r in range(last, 1, -1):
+        earlier = nodes.where(F.col("round") == r - 1).select("q", "term", F.struct("q", "term").alias("before"))
+        made = [m.select("before", "q", "term") for m in step(earlier, p.frames, catalog, False)]
+        here = at.where(F.col("round") == r).select("goal", "q", "term")
+        back = reduce(DataFrame.union, made).join(here, ["q", "term"]).groupBy("goal").agg(F.min("before").alias("b"))
+        back = back.select("goal", "b.q", "b.term", F.lit(r - 1).alias("round"))
+        at = cut(at.where(F.col("round") < r).select("goal", "q", "term", "round").union(back))
+        path = path.union(back)
+    return path.select("goal", (F.col("round") - 1).alias("place"), "q", "term").distinct()
+
+
 def check_pairs(spark: SparkSession, expr: Expr, catalog: Catalog, seeds: DataFrame, others: DataFrame) -> DataFrame:
     """The related pairs (v, w) of a seed and one of `others` (column term)."""
     out = reach_regular(spark, expr, catalog, seeds.select("term", F.col("term").alias("v")))

@@ -61,3 +61,22 @@ class IncrementalReach:
 def available_now(df: DataFrame, sink, checkpoint: str, mode: str = "append") -> None:
     """Run a stream over what is there now; sink(batch, number) gets each batch."""
     df.writeStream.foreachBatch(sink).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+
+
+def successors(events: DataFrame) -> DataFrame:
+    """src, dst: each event and the next of its user, with the last one kept as state between batches.
+
+    Batches must come in order of time; inside a batch any order will do.
+    """
+    from collections.abc import Iterator
+
+    import pandas as pd
+
+    def go(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        rows = pd.concat(parts).sort_values(["ts", "event_id"])
+        ids = ([state.get[0]] if state.exists else []) + [int(x) for x in rows["event_id"]]
+        state.update((ids[-1],))
+        yield pd.DataFrame({"src": ids[:-1], "dst": ids[1:]})
+
+    timed = events.select("user_id", "event_id", F.col("ts").cast("timestamp").alias("ts"))
+    return timed.groupBy("user_id").applyInPandasWithState(go, "src long, dst long", "last long", "append", "NoTimeout")

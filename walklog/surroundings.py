@@ -13,6 +13,7 @@ from walklog.operators.walk import cut, reach_regular
 from walklog.plans.expr import Rel
 from walklog.sources import bindings as B
 from walklog.sources.catalog import BaseRelation, Catalog
+from walklog.sources.sinks import round_trip, save_answers, save_edges, scratch
 from walklog.streaming import streams
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -143,3 +144,52 @@ def _udtf(s, d):
 
 
 add("udtf", "select p_partkey, 3 * p_partkey + i as child from part, range(0, 3) t(i) where p_partkey < 50 and 3 * p_partkey + i > 0", _udtf)
+
+
+# ---- sinks and streams ----------------------------------------------------------------------------------------------
+
+for _kind in ("parquet", "csv", "json", "orc"):
+    add(f"write_read_{_kind}", "select n_nationkey, n_name, n_regionkey from nation", lambda s, d, kind=_kind: round_trip(T(s, d, "nation").select("n_nationkey", "n_name", "n_regionkey"), kind))
+
+
+def _bucketed(s, d):
+    g = _graph(s, d)
+    edges = save_edges(g, "walklog_" + scratch(s, "edges").rpartition("-")[2], 4)
+    seeds = g.select(F.col("src").alias("term"), "src").distinct()
+    return reach_regular(s, Rel("g") * Rel("g"), Catalog({"g": edges}), seeds).select("src", F.col("term").alias("dst"))
+
+
+add("write_bucketed", SQL["s_compose"], _bucketed)
+
+
+def _partitioned(s, d):
+    at = scratch(s, "answers")
+    save_answers(T(s, d, "orders").select("o_orderkey", "o_orderstatus"), at, "o_orderstatus")
+    return s.read.parquet(at).where("o_orderstatus = 'F'").select("o_orderkey")
+
+
+add("write_partitioned", "select o_orderkey from orders where o_orderstatus = 'F'", _partitioned)
+
+
+def _streamed(make, mode="append"):
+    """A stream over a folder that holds the events, run over what is there; its rows are read back from files."""
+
+    def go(s, d):
+        events, source = T(s, d, "events"), scratch(s, "arriving")
+        events.write.parquet(source)
+        stream = lambda: s.readStream.schema(events.schema).parquet(source)
+        out, at = make(stream), scratch(s, "stream")
+        streams.available_now(out, lambda b, n: b.write.mode("overwrite" if mode == "complete" else "append").parquet(at), f"{at}-state", mode)
+        return s.read.schema(out.schema).parquet(at)
+
+    return go
+
+
+add("stream_tumbling", SQL["s_tumbling"], lambda s, d: _streamed(lambda e: streams.event_windows(e(), "tumbling"), "complete")(s, d).select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n"))
+add("stream_dedup", "select event_id from events", lambda s, d: _streamed(lambda e: streams.once(e().union(e()), "1 hour").select("event_id"))(s, d))
+add("stream_join", """
+select v.event_id as v_id, b.event_id as b_id from events v join events b on v.user_id = b.user_id
+where v.event_type = 'view' and b.event_type = 'purchase' and b.ts > v.ts and b.ts <= v.ts + interval 1 day""",
+    lambda s, d: _streamed(lambda e: streams.viewed_then_bought(e().where("event_type = 'view'"), e().where("event_type = 'purchase'"), "1 day", "1 hour").select("v_id", "b_id"))(s, d))
+add("stream_state", "select src, dst from (select event_id as src, lead(event_id) over (partition by user_id order by ts, event_id) as dst from events) where dst is not null",
+    lambda s, d: _streamed(lambda e: streams.successors(e()))(s, d))
