@@ -39,8 +39,8 @@ def _view(sql: str, *tables: str):
 
 add("scan_project", "select l_orderkey, l_extendedprice * (1 - l_discount) as net from lineitem",
     lambda s, d: T(s, d, "lineitem").select("l_orderkey", (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("net")))
-add("filter_predicates", "select p_partkey from part where p_size between 5 and 20 and p_name like '%a%' and p_brand is not null and p_type in (select p_type from part where p_partkey < 5)",
-    lambda s, d: T(s, d, "part").where("p_size between 5 and 20 and p_name like '%a%' and p_brand is not null").join(T(s, d, "part").where("p_partkey < 5").select("p_type").distinct(), "p_type", "left_semi").select("p_partkey"))
+add("filter_predicates", "select p_partkey from part where p_size between 5 and 20 and p_name like '%a%' and p_brand is not null and p_type in (select p_type from part where p_size = 7)",
+    lambda s, d: T(s, d, "part").where("p_size between 5 and 20 and p_name like '%a%' and p_brand is not null").join(T(s, d, "part").where("p_size = 7").select("p_type").distinct(), "p_type", "left_semi").select("p_partkey"))
 for _how, _sql in {"inner": "join", "left": "left join", "full": "full join"}.items():
     add(f"join_{_how}", f"select c_custkey, o_orderkey from customer {_sql} (select * from orders where o_totalprice > 200000) o on c_custkey = o_custkey",
         lambda s, d, how=_how: T(s, d, "customer").join(T(s, d, "orders").where("o_totalprice > 200000"), F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey", "o_orderkey"))
@@ -140,10 +140,10 @@ add("udaf", "select o_custkey, max(o_totalprice) - min(o_totalprice) as spread f
 
 def _udtf(s, d):
     udfs.register_udfs(s)
-    return s.sql("select p_partkey, child from {p}, lateral children(p_partkey) where p_partkey < 50", p=T(s, d, "part"))
+    return s.sql("select p_partkey, child from {p}, lateral children(p_partkey)", p=T(s, d, "part"))
 
 
-add("udtf", "select p_partkey, 3 * p_partkey + i as child from part, range(0, 3) t(i) where p_partkey < 50 and 3 * p_partkey + i > 0", _udtf)
+add("udtf", "select p_partkey, 3 * p_partkey + i as child from part, range(0, 3) t(i) where 3 * p_partkey + i > 0", _udtf)
 
 
 # ---- sinks and streams ----------------------------------------------------------------------------------------------
