@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walklog.operators.stats import RunStats
-from walklog.operators.walk import answers, cut, reach_regular, run
+from walklog.operators.walk import FEW, answers, cut, cut_count, reach_regular, run
 from walklog.plans.automaton import pile
 from walklog.plans.equations import EquationSystem
 from walklog.plans.expr import ID, NONE, Expr, Rel, concat, names, push_inverse, split_linear, union
@@ -171,27 +171,16 @@ def solve_linear_pairs(spark, base: Expr, climb: Expr, back: Expr, catalog: Cata
     extra = [c for c in seeds.columns if c != "term"]
     arcs = climb_arcs(spark, climb, catalog, seeds)
     domain = cut(arcs.select(F.col("src").alias("term")).union(arcs.select(F.col("dst").alias("term"))).union(seeds.select("term")).distinct())
-    delta = cut(reach_regular(spark, base, catalog, domain.select("term", F.col("term").alias("x"))).select("x", F.col("term").alias("y"), F.lit(0).alias("depth")))
-    every, depth = [delta], 0
-    n = delta.count()
+    delta, n = cut_count(reach_regular(spark, base, catalog, domain.select("term", F.col("term").alias("x"))).select("x", F.col("term").alias("y"), F.lit(0).alias("depth")))
+    returns = climb_arcs(spark, back, catalog, delta.select(F.col("y").alias("term")).distinct()).select(F.col("src").alias("y"), F.col("dst").alias("z"))
+    whole, depth = delta, 0
     while n:
         stats.rounds, stats.nodes, depth = stats.rounds + 1, stats.nodes + n, depth + 1
-        up = delta.join(arcs, delta["x"] == arcs["dst"]).select(F.col("src").alias("x"), F.col("y").alias("term")).distinct()
-        down = reach_regular(spark, back, catalog, up)
-        known = every[0]
-        for e in every[1:]:
-            known = known.union(e)
-        delta = cut(down.select("x", F.col("term").alias("y"), F.lit(depth).alias("depth")).join(known.select("x", "y"), ["x", "y"], "left_anti"))
-        every.append(delta)
-        if len(every) > 12:
-            whole = every[0]
-            for e in every[1:]:
-                whole = whole.union(e)
-            every = [cut(whole)]
-        n = delta.count()
-    whole = every[0]
-    for e in every[1:]:
-        whole = whole.union(e)
+        up = delta.join(arcs, F.col("x") == F.col("dst")).select(F.col("src").alias("x"), "y")
+        down = up.join(returns, "y").select("x", F.col("z").alias("y")).distinct()
+        delta, n = cut_count(down.join(whole.select("x", "y"), ["x", "y"], "left_anti").select("x", "y", F.lit(depth).alias("depth")))
+        if n:
+            whole = cut(whole.union(delta).coalesce(8)) if stats.nodes <= FEW else cut(whole.union(delta))
     stats.iterations = depth
     out = seeds.join(whole, F.col("term") == F.col("x")).select(*extra, F.col("y").alias("term"), "depth")
     return out

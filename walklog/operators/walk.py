@@ -39,7 +39,7 @@ def cut(df: DataFrame) -> DataFrame:
 def cut_count(df: DataFrame) -> tuple[DataFrame, int]:
     """A reliable checkpoint and the number of its rows, counted from its files."""
     out = cut(df)
-    return out, out.count()
+    return out, out._jdf.queryExecution().toRdd().count()  # one stage, no plan of its own
 
 
 @dataclass
