@@ -6,26 +6,26 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructField, StructType
 
 RESULT = "__result__"
-#: Code points of text handled at a time.
-SLICE_CHARS = 1_000_000
+#: Bytes of text handled at a time.
+SLICE_BYTES = 1_000_000
 
 
-def slices(texts: list[str | None]) -> Iterator[tuple[int, int]]:
-    """Ranges of a batch that hold about SLICE_CHARS each, or one longer text."""
-    at = size = 0
-    for i, t in enumerate(texts):
-        n = len(t or "")
-        if i > at and size + n > SLICE_CHARS:
-            yield at, i
-            at, size = i, 0
-        size += n
-    if at < len(texts):
-        yield at, len(texts)
+def slices(batch: pa.RecordBatch, column: int, most: int = SLICE_BYTES) -> Iterator[tuple[pa.RecordBatch, list]]:
+    """Parts of a batch that hold about so many bytes in a column, or one longer value, with that column as a list."""
+    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
+    ends, a = np.cumsum(sizes), 0
+    while a < batch.num_rows:
+        done = ends[a - 1] if a else 0
+        b = max(a + 1, int(np.searchsorted(ends, done + most, "right")))
+        part = batch.slice(a, b - a)
+        yield part, part.column(column).to_pylist()
+        a = b
 
 
 def add_columns(df: DataFrame, text_col: str, schema: StructType, work: Callable[[list[str | None]], list[pa.Array]]) -> DataFrame:
@@ -38,10 +38,8 @@ def add_columns(df: DataFrame, text_col: str, schema: StructType, work: Callable
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(batch.schema.get_field_index(text_col)).to_pylist()
-            for a, b in slices(texts):
-                got = work(texts[a:b])
-                part = batch.slice(a, b - a)
+            for part, texts in slices(batch, batch.schema.get_field_index(text_col)):
+                got = work(texts)
                 arrays = [x.cast(f.type) for x, f in zip(got, fields, strict=True)]
                 struct = pa.StructArray.from_arrays(arrays, fields=fields)
                 yield pa.RecordBatch.from_arrays([*part.columns, struct], names=[*part.schema.names, RESULT])

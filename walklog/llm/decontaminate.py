@@ -15,13 +15,12 @@ from __future__ import annotations
 from collections import Counter
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from walklog.llm.arrow import add_columns
+from walklog.llm.arrow import add_columns, slices
 from walklog.llm.common import alnum_words
 
 WINDOW = 13
@@ -50,8 +49,9 @@ def _frequencies(docs: DataFrame, vocabulary: frozenset[bytes], text_col: str) -
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter = Counter()
         for batch in batches:
-            for text in batch.column(0).to_pylist():
-                seen.update(shared.value.intersection(alnum_words(text)))
+            for _, texts in slices(batch, 0):
+                for text in texts:
+                    seen.update(shared.value.intersection(alnum_words(text)))
         yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], names=["word", "n"])
 
     rows = docs.select(text_col).mapInArrow(count, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()

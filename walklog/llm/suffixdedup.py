@@ -29,15 +29,14 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walklog.llm.arrow import _BASE, _BYTE, _C1, _C2, _INVERSE, _powers, mix
-from walklog.llm.common import cut, scratch
+from walklog.llm.arrow import _BASE, _BYTE, _C1, _INVERSE, _powers, mix, slices
+from walklog.llm.common import scratch
 
 LENGTH, GRAM = 50, 26
 GAP = LENGTH - GRAM + 1
 BEFORE, AFTER = GAP - 1, GRAM + GAP - 1
 #: Bytes of text that share one bucket of anchors, that a block of a task holds, that a shard's suffix array covers.
 BUCKET_BYTES, BLOCK_BYTES, SHARD_BYTES = 12 << 20, 16 << 20, 1 << 19
-SLICE_BYTES = 1 << 20
 _TOP = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -141,18 +140,12 @@ def _send(buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, keys, parts, held = [], [], [], 0
         for batch in batches:
-            docs, hashes, texts = (batch.column(i).to_pylist() for i in range(3))
-            a = 0
-            while a < len(texts):
-                b, size = a, 0
-                while b < len(texts) and (b == a or size + len(texts[b]) <= SLICE_BYTES):
-                    size += len(texts[b])
-                    b += 1
-                which, *rest = anchors(texts[a:b])
+            for part, texts in slices(batch, 2):
+                which, *rest = anchors(texts)
                 parts.append((which + len(ids), *rest))
-                ids += docs[a:b]
-                keys += hashes[a:b]
-                held, a = held + size, b
+                ids += part.column(0).to_pylist()
+                keys += part.column(1).to_pylist()
+                held += sum(map(len, texts))
                 if held >= BLOCK_BYTES:
                     yield from batch_of(flush(ids, keys, parts))
                     ids, keys, parts, held = [], [], [], 0

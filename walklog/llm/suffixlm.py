@@ -46,12 +46,11 @@ def tokens(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
 
 def _batches(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, np.ndarray, np.ndarray]]:
     for batch in batches:
-        ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-        for a, b in slices(texts):
-            yield ids[a:b], *tokens(texts[a:b])
+        for part, texts in slices(batch, 1):
+            yield part.column(0).to_pylist(), *tokens(texts)
 
 
-def _sums(parts: Iterator[np.ndarray], most: int = 1 << 22) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def _sums(parts: Iterator[np.ndarray], most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Distinct keys with counts, summed over as many parts as fit."""
     keys, n = np.zeros(0, np.int64), np.zeros(0, np.int64)
     for part in parts:
