@@ -100,13 +100,13 @@ _by = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")  # noqa: E
 _ev = lambda s, d: T(s, d, "events").select("event_id", "user_id", "ts", "value", "event_type")
 _over = "over (partition by user_id order by ts, event_id)"
 add("rank", f"select event_id, row_number() {_over} as n, rank() over (partition by user_id order by event_type) as r, dense_rank() over (partition by user_id order by event_type) as dr from events",
-    lambda s, d: _ev(s, d).select("event_id", F.row_number().over(_by()).alias("n"), F.rank().over(w := Window.partitionBy("user_id").orderBy("event_type")).alias("r"), F.dense_rank().over(w).alias("dr")))
+    lambda s, d: _ev(s, d).select("event_id", F.row_number().over(_by()).cast("long").alias("n"), F.rank().over(w := Window.partitionBy("user_id").orderBy("event_type")).cast("long").alias("r"), F.dense_rank().over(w).cast("long").alias("dr")))
 add("lag_lead", f"select event_id, lag(event_id) {_over} as before, lead(event_id) {_over} as after from events", lambda s, d: _ev(s, d).select("event_id", F.lag("event_id").over(_by()).alias("before"), F.lead("event_id").over(_by()).alias("after")))
 add("running_sum", f"select event_id, round(sum(value) over (partition by user_id order by ts, event_id rows between 2 preceding and current row), 4) as total from events",
     lambda s, d: _ev(s, d).select("event_id", F.round(F.sum("value").over(_by().rowsBetween(-2, 0)), 4).alias("total")))
 add("range_frame", "select o_orderkey, count(*) over (partition by o_custkey order by o_totalprice range between 10000 preceding and current row) as n from orders",
     lambda s, d: T(s, d, "orders").select("o_orderkey", F.count(F.lit(1)).over(Window.partitionBy("o_custkey").orderBy("o_totalprice").rangeBetween(-10000, 0)).alias("n")))
-add("ntile", f"select event_id, ntile(4) {_over} as tile from events", lambda s, d: _ev(s, d).select("event_id", F.ntile(4).over(_by()).alias("tile")))
+add("ntile", f"select event_id, ntile(4) {_over} as tile from events", lambda s, d: _ev(s, d).select("event_id", F.ntile(4).over(_by()).cast("long").alias("tile")))
 add("sort_limit", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 20", lambda s, d: T(s, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20))
 add("topk_per_group", "select o_custkey, o_orderkey from orders qualify row_number() over (partition by o_custkey order by o_totalprice desc, o_orderkey) <= 2",
     lambda s, d: R.top_per_group(T(s, d, "orders"), "o_custkey", [F.desc("o_totalprice"), F.col("o_orderkey")], 2).select("o_custkey", "o_orderkey"))
