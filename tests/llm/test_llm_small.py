@@ -4,6 +4,7 @@ import hashlib
 import itertools
 import random
 import re
+import uuid
 import zlib
 from collections import Counter
 from math import log10
@@ -241,6 +242,21 @@ def test_secrets_equal_brute_force(spark):
     assert secrets.scan_secrets(docs(spark, [])).count() == 0
 
 
+def test_every_candidate_is_tested(spark):
+    rng = random.Random(8)
+    draw = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))
+    low = "abcdefghijklmnopqrstuvwxyz0123456789"
+    tokens = ["key-3ax6xnjp29jd6fds4gc373sgvjxteol0", "sk_live_" + draw(low, 24), str(uuid.UUID(int=rng.getrandbits(128))), "83105627494021783659", draw(low + low.upper() + "+/-_", 48) + "7-+"]
+    hidden = draw(low, 40)
+    path = "data/" * 30 + hidden
+    texts = [f"x {t} y" for t in tokens] + [f"x {path} y", "x " + "ab-" * 20 + "1 y"]
+    got = {r["doc_id"]: [s for s in r["spans"] if s["kind"] == "random"] for r in secrets.scan_secrets(docs(spark, [(i, t, "a") for i, t in enumerate(texts)])).collect()}
+    for i, t in enumerate(tokens):
+        assert [(s["start"], s["end"]) for s in got[i]] == [(2, 2 + len(t))], t
+    assert [(s["start"], s["end"]) for s in got[5]] == [(2 + len(path) - 40, 2 + len(path))] and not got[6]
+    assert all(any(re.fullmatch(pattern, t) and set(t) <= set(letters) for letters, pattern in secrets.ALPHABETS.values()) for t in [*tokens, path])
+
+
 def test_step_up_control():
     assert secrets.fdr_bins([(0, 100, 1), (0, 0, 9)], 0.05)[0] == 100
     assert secrets.fdr_bins([(0, 0, 9)], 0.05)[0] == 20 * secrets.BINS + 1
