@@ -1,3 +1,4 @@
+import datetime
 import random
 
 import pytest
@@ -117,3 +118,48 @@ def test_streams(spark, tmp_path):
     stream = stream_arcs(spark, str(tmp_path / "ev"), "event_id long, ts timestamp, user_id long, event_type string, value double")
     available_now(event_windows(stream, "tumbling", "1 day", None, "1 hour"), lambda df, n: got.extend(tuple(r) for r in df.collect()), str(tmp_path / "ck2"), "update")
     assert sorted(got) == sorted(tuple(r) for r in event_windows(ev, "tumbling").collect())
+
+
+def test_whole_forms_read_every_line(spark, tmp_path):
+    import __spark_entry__ as e
+
+    rng, sf = random.Random(12), str(tmp_path)
+    day = lambda n: datetime.datetime(1995, 1, 1) + datetime.timedelta(n)
+    orders = [(k, k % 4, day(3 * k)) for k in range(8)]
+    lines = [(rng.randrange(8), rng.randrange(6), rng.randrange(3)) for _ in range(14)]
+    lines = [(o, p, s, float(1 + 49 * (i == 0)), 0.1 * (i == 0), day(3 * o + rng.randrange(1, 9))) for i, (o, p, s) in enumerate(lines)]
+    for name, rows, schema in (
+        ("supplier", [(k, k) for k in range(3)], "s_suppkey long, s_nationkey int"),
+        ("customer", [(k, (k + 1) % 3) for k in range(4)], "c_custkey long, c_nationkey int"),
+        ("orders", orders, "o_orderkey long, o_custkey long, o_orderdate timestamp_ntz"),
+        ("lineitem", lines, "l_orderkey long, l_partkey long, l_suppkey long, l_quantity double, l_discount double, l_shipdate timestamp_ntz"),
+    ):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(f"{sf}/{name}.parquet")
+    rows_of = lambda name: {tuple(r) for r in e.queries()[name](spark, sf).collect()}
+    nation = lambda o: (orders[o][1] + 1) % 3
+
+    supplied = {(p, s) for _, p, s, *_ in lines}
+    parts = {min(p for p, _ in supplied)}
+    for _ in lines:
+        parts |= {b for a, s in supplied if a in parts for b, t in supplied if t == s}
+    assert rows_of("w3_co_supplied_whole") == rows_of("b_push_selection_whole") == {(p,) for p in parts}
+    own = {s for o, _, s, *_ in lines if orders[o][1] == 0}
+    assert rows_of("w5_shared_supplier_nation_whole") == {(orders[o][1],) for o, _, s, *_ in lines if s in own}
+
+    g = {(s, nation(o)) for o, _, s, *_ in lines}
+    twice = {(a, d) for a, b in g for c, d in g if b == c}
+    assert rows_of("s_compose_whole") == rows_of("s_write_bucketed_whole") == twice
+    assert rows_of("s_inverse_whole") == {(b, a) for a, b in g} and rows_of("s_union_whole") == g | {(b, a) for a, b in g}
+    assert rows_of("s_star_whole") == {(a, b) for a, b in value(Rel("g").star, {"g": g}, {0, 1, 2}) if a in {x for x, _ in g}}
+
+    legs_ = {(s, orders[o][2], nation(o), at) for o, _, s, _, _, at in lines}
+    follows = lambda a, b: a[2] == b[0] and a[3] < b[1]
+    relays = legs_
+    for _ in legs_:
+        relays = relays | {(*r[:2], *s[2:]) for r in relays for s in legs_ if follows(r, s)}
+    assert rows_of("w9_all_relays_whole") == relays
+    p = legs_
+    for _ in legs_:
+        p = p | {(*a[:2], *b[2:]) for a in legs_ for m in p if follows(a, m) for b in legs_ if follows(m, b)}
+    assert rows_of("w10_out_and_back_whole") == {r for r in p if r[1] < day(31)}
+    assert len(relays) > len(legs_) > 1 == len(rows_of("w9_all_relays"))

@@ -70,14 +70,18 @@ select b.event_id, (select arg_max(a.event_id, (a.ts, a.event_id)) from events a
 from events b where b.event_type = 'purchase'""",
     lambda s, d: R.as_of(T(s, d, "events").select("event_id", "user_id", "ts", "event_type"), "user_id", ["ts", "event_id"], F.col("event_id"), F.col("event_type") == "purchase", "before").select("event_id", "before"))
 _GRAPH = "select distinct s_nationkey::bigint as src, c_nationkey::bigint as dst from lineitem join supplier on s_suppkey = l_suppkey join orders on o_orderkey = l_orderkey join customer on c_custkey = o_custkey where l_quantity >= 50 and l_discount >= 0.09"
-_graph = lambda s, d: cut(B.nation_graph(s, d, 50, 0.09))
-add("compose", f"with g as ({_GRAPH}) select distinct a.src, b.dst from g a join g b on a.dst = b.src", lambda s, d: R.compose(g := _graph(s, d), g))
-add("union", f"with g as ({_GRAPH}) select src, dst from g union select dst, src from g", lambda s, d: (g := _graph(s, d)).union(R.invert(g)).distinct())
-add("inverse", f"with g as ({_GRAPH}) select dst as src, src as dst from g", lambda s, d: R.invert(_graph(s, d)))
-
-
-def _star(s, d):
-    g = _graph(s, d)
+_graph = lambda s, d, *bars: cut(B.nation_graph(s, d, *(bars or (50, 0.09))))
+_ALL_LINES = (0, 0)
+_compose = lambda s, d, *bars: R.compose(g := _graph(s, d, *bars), g)
+_union = lambda s, d, *bars: (g := _graph(s, d, *bars)).union(R.invert(g)).distinct()
+_inverse = lambda s, d, *bars: R.invert(_graph(s, d, *bars))
+add("compose", f"with g as ({_GRAPH}) select distinct a.src, b.dst from g a join g b on a.dst = b.src", _compose)
+add("union", f"with g as ({_GRAPH}) select src, dst from g union select dst, src from g", _union)
+add("inverse", f"with g as ({_GRAPH}) select dst as src, src as dst from g", _inverse)
+
+
+def _star(s, d, *bars):
+    g = _graph(s, d, *bars)
     seeds = g.select(F.col("src").alias("term"), "src").distinct()
     return reach_regular(s, Rel("g").star, Catalog({"g": BaseRelation(g, stored=True)}), seeds).select("src", F.col("term").alias("dst"))
 
@@ -152,14 +156,16 @@ for _kind in ("parquet", "csv", "json", "orc"):
     add(f"write_read_{_kind}", "select n_nationkey, n_name, n_regionkey from nation", lambda s, d, kind=_kind: round_trip(T(s, d, "nation").select("n_nationkey", "n_name", "n_regionkey"), kind))
 
 
-def _bucketed(s, d):
-    g = _graph(s, d)
+def _bucketed(s, d, *bars):
+    g = _graph(s, d, *bars)
     edges = save_edges(g, "walklog_" + scratch(s, "edges").rpartition("-")[2], 4)
     seeds = g.select(F.col("src").alias("term"), "src").distinct()
     return reach_regular(s, Rel("g") * Rel("g"), Catalog({"g": edges}), seeds).select("src", F.col("term").alias("dst"))
 
 
 add("write_bucketed", SQL["s_compose"], _bucketed)
+for _name, _f in (("compose", _compose), ("union", _union), ("inverse", _inverse), ("star", _star), ("write_bucketed", _bucketed)):
+    add(f"{_name}_whole", None, lambda s, d, f=_f: f(s, d, *_ALL_LINES))
 
 
 def _partitioned(s, d):
