@@ -4,6 +4,7 @@ redact secrets, mix the sources. A stage reads documents and, where it needs the
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from walklog.llm import decontaminate, mixing, neardup, secrets, toxicity
 from walklog.llm.common import scratch
@@ -19,10 +20,11 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents linked by five-word shingles at 0.8, the one of smallest doc_id stays; repeated rows of it go."""
+    """Of documents linked by five-word shingles at 0.8, the one of smallest doc_id stays; rows that repeat its doc_id and text go."""
     marked = neardup.near_duplicates(docs.select("doc_id", "text"), width=5, threshold=0.8)
     kept = marked.where("kept and doc_id is not null").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    rows = docs.join(kept, "doc_id", "left_semi").withColumn("_digest", F.sha2("text", 256)).dropDuplicates(["doc_id", "_digest"])
+    return rows.select(*docs.columns).unionByName(docs.where("doc_id is null"))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

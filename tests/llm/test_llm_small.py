@@ -426,3 +426,12 @@ def test_pipeline_equals_brute_force(spark, tmp_path):
     assert abs(sum(r[-1] for r in kept["mixing"]) - 1.5 * words) <= 3
     assert {r[0] for r in kept["mixing"]} <= set(texts)
     assert corpus_pipeline.run(spark, sf).count() == len(kept["mixing"])
+
+
+def test_near_dedup_keeps_texts_that_share_a_doc_id(spark):
+    import corpus_pipeline
+
+    texts = [" ".join(f"{c}{k}" for k in range(30)) for c in "abc"]
+    rows = [(1, texts[0], "a"), (2, texts[1], "a"), (2, texts[2], "a"), (2, texts[2], "b"), (3, None, "a"), (3, None, "a")]
+    out = corpus_pipeline.drop_near_duplicates(spark, docs(spark, rows), "").collect()
+    assert sorted((r["doc_id"], r["text"] or "") for r in out) == [(1, texts[0]), (2, texts[1]), (2, texts[2]), (3, "")]
