@@ -104,7 +104,7 @@ def test_measures(spark):
 
 def test_streams(spark, tmp_path):
     arcs = [{(1, 2), (3, 4)}, {(2, 3)}, {(4, 1), (9, 8)}]
-    walk = IncrementalReach(seeds_of(spark, [1]))
+    walk = IncrementalReach(seeds_of(spark, [1]), str(tmp_path / "reach"))
     for i, batch in enumerate(arcs):
         frame(spark, batch).write.mode("append").parquet(str(tmp_path / "arcs"))
         if i < 2:

@@ -43,7 +43,7 @@ def _from(seeds: DataFrame, pairs: DataFrame) -> DataFrame:
 
 def _image(terms: DataFrame, pairs: DataFrame | None) -> DataFrame:
     """terms with `term` replaced; other columns stay."""
-    return terms if pairs is None else BaseRelation(pairs, stored=True).step(terms, False, False)
+    return terms if pairs is None else BaseRelation(pairs).step(terms, False, False)
 
 
 def naive(form: Form, seeds: DataFrame, stats: RunStats | None = None, rounds: int = 10_000) -> DataFrame:

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walklog.operators.stats import RunStats
-from walklog.operators.walk import FEW, answers, cut, cut_count, reach_regular, run
+from walklog.operators.walk import answers, cut, cut_count, reach_regular, run
 from walklog.plans.automaton import pile
 from walklog.plans.equations import EquationSystem
 from walklog.plans.expr import ID, NONE, Expr, Rel, concat, names, push_inverse, split_linear, union
@@ -46,8 +46,7 @@ def is_cyclic(arcs: DataFrame) -> bool:
     """Whether arcs remain when terms without incoming arcs are peeled off until none is left."""
     left, n = arcs, arcs.count()
     while n:
-        left = cut(left.join(left.select(F.col("dst").alias("src")).distinct(), "src", "left_semi"))
-        m = left.count()
+        left, m = cut_count(left.join(left.select(F.col("dst").alias("src")).distinct(), "src", "left_semi"))
         if m == n:
             return True
         n = m
@@ -61,8 +60,8 @@ def longest_climb(spark: SparkSession, climb: Expr, catalog: Catalog, seeds: Dat
         raise ValueError("climbs form a cycle")
     at, k = seeds.select("term").distinct(), 0
     while True:
-        at = cut(at.join(arcs, F.col("term") == F.col("src")).select(F.col("dst").alias("term")).distinct())
-        if at.isEmpty():
+        at, n = cut_count(at.join(arcs, F.col("term") == F.col("src")).select(F.col("dst").alias("term")).distinct())
+        if not n:
             return k
         k += 1
 
@@ -80,22 +79,21 @@ def solve_linear(spark: SparkSession, system: EquationSystem, name: str, catalog
     if p.loop is None:
         stop = "no_entry"
     cap, rule = None, None
-    plain = name in system.equations and len(p.frames) == 1 and p.loop == 0
     if stop == "auto":
-        if plain:
+        if len(p.frames) == 1 and p.loop == 0:
             base, climb, back, _ = _parts(system, name, direction)
             if climb == ID or back == ID or is_cyclic(climb_arcs(spark, climb, catalog, seeds)):
                 return solve_linear_pairs(spark, base, climb, back, catalog, seeds, stats).drop("depth").distinct()
+            stop = "no_entry"
         else:
-            stop = "pair_bound"
-        stop = "no_entry" if stop == "auto" else stop
+            stop = "pair_bound" if _entries_cyclic(spark, system, p, name, direction, catalog, seeds) else "no_entry"
     if stop == "pair_bound":
         cap = pair_bound(spark, system, name, catalog, seeds, direction)
     elif isinstance(stop, MaxLevel):
         cap = stop.level
     elif stop == "gap":
         warnings.warn("the gap rule may stop before the last answer", stacklevel=2)
-        schedule, rule = "iteration", _gap(p)
+        schedule, rule, stats.partial = "iteration", _gap(p), True  # it can't tell whether it stopped early
     elif stop != "no_entry":
         raise ValueError(f"no stop rule {stop!r}")
     if schedule == "two_sweep":
@@ -112,6 +110,26 @@ def solve_linear(spark: SparkSession, system: EquationSystem, name: str, catalog
     return out.select(*extra, "term").distinct()
 
 
+def _entries_cyclic(spark, system, p, name, direction, catalog, seeds) -> bool:
+    """Whether a term can enter a level again and again, for relations that call another one or their own inverse.
+
+    Climbs of frames that alternate are taken together: one climb in either direction is one arc.
+    """
+    called = next(w for w in names(system.equations[name]) if w in system.equations)
+    base, climb, back, turned = _parts(system, called, "forward")
+    terms = seeds.select("term")
+    turn = direction == "backward"
+    if called != name:
+        _, before, after, crossed = split_linear(system.equations[name], called)
+        enter = push_inverse(~after) if turn else before
+        terms, turn = reach_regular(spark, enter, catalog, terms), turn != crossed
+    if turned:
+        climb = climb | push_inverse(~back)
+    elif turn:
+        climb = push_inverse(~back)
+    return climb == ID or is_cyclic(climb_arcs(spark, climb, catalog, terms))
+
+
 def pair_bound(spark, system, name, catalog, seeds, direction="forward") -> int:
     """Terms that climb, times terms that return: a shortest derivation repeats no such pair."""
     p = pile(system, name, direction == "backward")
@@ -146,11 +164,13 @@ def two_sweep(spark, system, name, catalog, seeds, direction="forward", stats: R
     base, climb, back, turned = _parts(system, name, direction)
     if turned:
         raise ValueError("an inverted call alternates directions; use the frontier schedule")
+    if climb == ID or is_cyclic(climb_arcs(spark, climb, catalog, seeds)):
+        raise ValueError("climbs form a cycle: climbing completely would never end")
     extra = [c for c in seeds.columns if c != "term"]
-    levels, at = [], cut(seeds.distinct())
-    while not at.isEmpty():
+    levels, (at, n) = [], cut_count(seeds.distinct())
+    while n:
         levels.append(at)
-        at = cut(reach_regular(spark, climb, catalog, at, stats))
+        at, n = cut_count(reach_regular(spark, climb, catalog, at, stats))
     stats.iterations = len(levels)
     out = None
     for k in range(len(levels) - 1, -1, -1):
@@ -177,11 +197,14 @@ def solve_linear_pairs(spark, base: Expr, climb: Expr, back: Expr, catalog: Cata
     while n:
         stats.rounds, stats.nodes, depth = stats.rounds + 1, stats.nodes + n, depth + 1
         up = delta.join(arcs, F.col("x") == F.col("dst")).select(F.col("src").alias("x"), "y")
-        down = up.join(returns, "y").select("x", F.col("z").alias("y")).distinct()
-        delta, n = cut_count(down.join(whole.select("x", "y"), ["x", "y"], "left_anti").select("x", "y", F.lit(depth).alias("depth")))
+        down, m = cut_count(up.join(returns, "y").select("x", F.col("z").alias("y")))
+        stats.firings += m
+        delta, n = cut_count(down.distinct().join(whole.select("x", "y"), ["x", "y"], "left_anti").select("x", "y", F.lit(depth).alias("depth")))
         if n:
-            whole = cut(whole.union(delta).coalesce(8)) if stats.nodes <= FEW else cut(whole.union(delta))
+            whole = cut(whole.union(delta))
     stats.iterations = depth
+    if stats.detail:  # the base of all reached terms, climbs and returns as they were listed
+        stats.facts += arcs.count() + returns.count() + whole.where("depth = 0").count()
     out = seeds.join(whole, F.col("term") == F.col("x")).select(*extra, F.col("y").alias("term"), "depth")
     return out
 

@@ -50,10 +50,10 @@ class NaryRegular:
 def _view(rows: DataFrame, condition: Condition) -> EvaluablePredicate:
     """From a term to the tails of the rows whose head it meets."""
 
-    def go(df: DataFrame) -> DataFrame:
+    def go(df: DataFrame, few: bool) -> DataFrame:
         others = [c for c in df.columns if c != "term"]
         held = rows.select(F.col("head").alias("__head"), F.col("tail").alias("__tail"))
-        return df.join(held, condition(F.col("term"), F.col("__head"))).select(*others, F.col("__tail").alias("term"))
+        return (F.broadcast(df) if few else df).join(held, condition(F.col("term"), F.col("__head"))).select(*others, F.col("__tail").alias("term"))
 
     return EvaluablePredicate(go)
 

@@ -13,8 +13,9 @@ class RunStats:
     rounds: int = 0
     seconds: float = 0.0
     nodes: int = 0  # distinct nodes kept
-    firings: int = 0  # rows made before repeats go, where counted
-    facts: int = 0  # base tuples matched, where counted
+    firings: int = 0  # rows that joins with facts, calls and returns make, before repeats go
+    facts: int = 0  # distinct base tuples matched; counted where detail is asked for
+    detail: bool = False  # count facts and nodes by level too: one more pass over what was visited
     peak: int = 0  # largest frontier
     iterations: int = 0
     last_answer_iteration: int = 0

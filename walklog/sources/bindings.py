@@ -29,21 +29,20 @@ def parent(spark, sf_dir) -> BaseRelation:
     """Customers to nations, nations to regions."""
     c = table(spark, sf_dir, "customer").select(term("C", "c_custkey").alias("src"), term("N", "c_nationkey").alias("dst"))
     n = table(spark, sf_dir, "nation").select(term("N", "n_nationkey").alias("src"), term("R", "n_regionkey").alias("dst"))
-    return BaseRelation.of(c.union(n), "src", "dst", distinct=False)
+    return BaseRelation.of(c.union(n), "src", "dst")
 
 
 def part_parent(spark, sf_dir) -> EvaluablePredicate:
     """A part key to a third of it, computed; a term without a part has neither parent nor children."""
-    keys = table(spark, sf_dir, "part").select("p_partkey")
-    most = keys.agg(F.max("p_partkey")).first()[0]
-    t = F.col("term")
+    keys, t = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("__key")), F.col("term")
+    exist = lambda df, few: (F.broadcast(df) if few else df).join(keys, t == F.col("__key")).drop("__key")
 
-    def up(df):
-        return df.where((t > 0) & (t <= most)).withColumn("term", F.floor(t / 3).cast("long"))
+    def up(df, few):
+        return exist(df.where(t > 0), few).withColumn("term", F.floor(t / 3).cast("long"))
 
-    def down(df):
-        kids = F.filter(F.sequence(3 * t, 3 * t + 2), lambda x: (x > 0) & (x <= most))
-        return df.withColumn("term", F.explode(kids))
+    def down(df, few):
+        kids = df.withColumn("term", F.explode(F.filter(F.sequence(3 * t, 3 * t + 2), lambda x: x > 0)))
+        return exist(kids, few)
 
     return EvaluablePredicate(up, down)
 
@@ -62,7 +61,7 @@ def supplied(spark, sf_dir, quantity: float = 50, discount: float = 0.05) -> Bas
 
 
 def placed(spark, sf_dir) -> BaseRelation:
-    return BaseRelation.of(table(spark, sf_dir, "orders"), "o_custkey", "o_orderkey", distinct=False)
+    return BaseRelation.of(table(spark, sf_dir, "orders"), "o_custkey", "o_orderkey")
 
 
 def ships_from(spark, sf_dir, quantity: float = 0) -> BaseRelation:
@@ -70,7 +69,7 @@ def ships_from(spark, sf_dir, quantity: float = 0) -> BaseRelation:
 
 
 def sup_nation(spark, sf_dir) -> BaseRelation:
-    return BaseRelation.of(table(spark, sf_dir, "supplier"), "s_suppkey", F.col("s_nationkey").cast("long"), distinct=False)
+    return BaseRelation.of(table(spark, sf_dir, "supplier"), "s_suppkey", F.col("s_nationkey").cast("long"))
 
 
 def nation_graph(spark, sf_dir, quantity: float = 0, discount: float = 0, tax: float = 0) -> DataFrame:
@@ -89,18 +88,18 @@ def successor(df: DataFrame, part: str, order: list[str], key: str) -> DataFrame
 
 def next_event(spark, sf_dir, kind: str | None = None) -> BaseRelation:
     arcs = successor(table(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type"), "user_id", ["ts", "event_id"], "event_id")
-    return BaseRelation.of(arcs if kind is None else arcs.where(F.col("event_type") == kind), "src", "dst", distinct=False)
+    return BaseRelation.of(arcs if kind is None else arcs.where(F.col("event_type") == kind), "src", "dst", made=True)
 
 
 def next_order(spark, sf_dir, below: int | None = None) -> BaseRelation:
     o = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
     o = o if below is None else o.where(F.col("o_custkey") < below)
-    return BaseRelation.of(successor(o, "o_custkey", ["o_orderdate", "o_orderkey"], "o_orderkey"), "src", "dst", distinct=False)
+    return BaseRelation.of(successor(o, "o_custkey", ["o_orderdate", "o_orderkey"], "o_orderkey"), "src", "dst", made=True)
 
 
 def reply(spark, sf_dir, role: str) -> BaseRelation:
     rows = table(spark, sf_dir, "conversations").select(F.struct("conv_id", "turn").alias("node"), "conv_id", "turn", "role")
-    return BaseRelation.of(successor(rows, "conv_id", ["turn"], "node").where(F.col("role") == role), "src", "dst", distinct=False)
+    return BaseRelation.of(successor(rows, "conv_id", ["turn"], "node").where(F.col("role") == role), "src", "dst", made=True)
 
 
 def link(spark, sf_dir) -> BaseRelation:
@@ -108,7 +107,7 @@ def link(spark, sf_dir) -> BaseRelation:
     p = table(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href"))
     tagged = lambda kind, key, text: F.struct(F.lit(kind).alias("kind"), key.alias("key"), text.alias("text"))
     none = F.lit(None)
-    return BaseRelation.of(p, tagged("P", F.col("page_id"), none.cast("string")), tagged("A", none.cast("long"), F.col("href")))
+    return BaseRelation.of(p, tagged("P", F.col("page_id"), none.cast("string")), tagged("A", none.cast("long"), F.col("href")), made=True)
 
 
 def near(spark, sf_dir, least: float = 0.3) -> EvaluablePredicate:
@@ -117,40 +116,44 @@ def near(spark, sf_dir, least: float = 0.3) -> EvaluablePredicate:
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     unit = v.withColumn("e", F.transform("e", lambda x: x / F.sqrt(dot(F.col("e"), F.col("e")))))
 
-    def go(df):
+    def go(df, few):
         others = [c for c in df.columns if c != "term"]
         mine = unit.select(F.col("vec_id").alias("term"), F.col("e").alias("__e"))
-        asked = df.join(mine, "term")
-        # the asked vectors are few; every other vector meets them in blocks
-        met = unit.join(F.broadcast(asked), (F.col("vec_id") != F.col("term")) & (dot(F.col("e"), F.col("__e")) >= least))
+        asked = (F.broadcast(df) if few else df).join(mine, "term")
+        close = (F.col("vec_id") != F.col("term")) & (dot(F.col("e"), F.col("__e")) >= least)
+        if few:  # so many rows at most, of one vector each
+            met = unit.join(F.broadcast(asked), close)
+        else:  # a square of blocks: each meets in a task of its own
+            side = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // 2)
+            every, block = F.explode(F.sequence(F.lit(0), F.lit(side - 1))), lambda c: F.pmod(F.xxhash64(c), F.lit(side)).cast("int")
+            met = unit.withColumns({"__u": block("vec_id"), "__a": every}).join(asked.withColumns({"__a": block("term"), "__u": every}), ["__u", "__a"]).where(close)
         return met.select(*others, F.col("vec_id").alias("term"))
 
     return EvaluablePredicate(go, go)
 
 
-def doc_source(spark, sf_dir) -> BaseRelation:
-    d = table(spark, sf_dir, "documents")
-    pack = lambda doc, source: F.struct(doc.alias("doc"), source.alias("source"))
-    none = F.lit(None)
-    return BaseRelation.of(d, pack(F.col("doc_id"), none.cast("string")), pack(none.cast("long"), F.col("source")), distinct=False)
-
-
-def good(spark, sf_dir) -> EvaluablePredicate:
-    """The identity on documents labelled good."""
-    ids = table(spark, sf_dir, "labels").where("quality = 1").select(F.col("doc_id").alias("__doc")).distinct()
-    go = lambda df: df.join(ids, F.col("term.doc") == F.col("__doc"), "left_semi")
-    return EvaluablePredicate(go, go)
-
-
 def contained_in(spark, sf_dir) -> EvaluablePredicate:
-    """A benchmark item to the documents whose text holds the item's text."""
-    items = table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("__item"), F.col("text").alias("__text"))
+    """A benchmark item to the documents whose text holds the item's text (terms: strings).
+
+    Asked items of some megabytes go to every document; more of them are joined by a word that the text must hold.
+    """
+    items = table(spark, sf_dir, "benchmark").select(F.col("item_id").cast("string").alias("__item"), F.col("text").alias("__text")).where("__text is not null")
     d = table(spark, sf_dir, "documents").select("doc_id", "text")
 
-    def go(df):
+    def go(df, few):
         others = [c for c in df.columns if c != "term"]
-        asked = df.join(items, F.col("term") == F.col("__item"))
-        return d.join(F.broadcast(asked), F.contains(F.col("text"), F.col("__text"))).select(*others, F.struct(F.col("doc_id").alias("doc"), F.lit(None).cast("string").alias("source")).alias("term"))
+        asked = (F.broadcast(df) if few else df).join(items, F.col("term") == F.col("__item"))
+        holds = F.contains(F.col("text"), F.col("__text"))
+        if few and (asked.agg(F.sum(F.octet_length("__text"))).first()[0] or 0) <= 16 << 20:
+            met = d.join(F.broadcast(asked), holds)
+        else:  # a word between the item's first and last is a whole word of the text; the longest is taken
+            inner = lambda c: F.slice(F.split(c, " "), 2, F.greatest(F.size(F.split(c, " ")) - 2, F.lit(0)))
+            longest = F.array_max(F.transform(inner(F.col("__text")), lambda w: F.struct(F.length(w), w.alias("w"))))["w"]
+            asked = asked.withColumn("__word", longest)
+            words = d.select("doc_id", "text", F.explode(F.array_distinct(F.split("text", " "))).alias("__word"))
+            met = words.join(asked.where("__word is not null"), "__word").where(holds).drop("__word")
+            met = met.unionByName(d.join(asked.where("__word is null").drop("__word"), holds))
+        return met.select(*others, F.col("doc_id").cast("string").alias("term"))
 
     return EvaluablePredicate(go)
 

@@ -2,24 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 
 from walklog.sources.catalog import BaseRelation
-
-
-def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path in the folder that all executors share; a temporary one only where the session names none."""
-    at = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="walklog-")
-    return f"{at.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+from walklog.sources.store import scratch
 
 
 def save_edges(pairs: DataFrame, table: str, buckets: int) -> BaseRelation:
     """Pairs in a table bucketed and sorted by their source: walks then shuffle the frontier only, never the pairs."""
     pairs.select("src", "dst").repartition(buckets, "src").write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(table)
-    return BaseRelation(pairs.sparkSession.table(table), stored=True)
+    return BaseRelation(pairs.sparkSession.table(table))
 
 
 def save_answers(answers: DataFrame, path: str, *by: str) -> None:

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructType
 
-from walklog.operators.walk import Visited, cut, cut_count
+from walklog.sources.store import keep
 
 
 def stream_arcs(spark: SparkSession, path: str, schema: str, per_trigger: int | None = None) -> DataFrame:
@@ -37,25 +38,45 @@ def viewed_then_bought(views: DataFrame, buys: DataFrame, within: str, late: str
 class IncrementalReach:
     """Terms reached over arcs that arrive in batches; arcs are never withdrawn.
 
-    Use `batch` with foreachBatch. A new arc matters where its source was reached before or is reached now.
+    Use `batch` with foreachBatch. A new arc matters where its source was reached before or is reached now. All state
+    lies below `root`, one folder a batch: a batch that is replayed replaces what its broken-off run left, one that was
+    finished is not done again, and another process goes on where this one stopped.
     """
 
-    def __init__(self, seeds: DataFrame):
-        self.seen = Visited(["term"])
-        self.seen.add(cut(seeds.select("term").distinct()))
-        self.arcs = None
-
-    def batch(self, new: DataFrame, number: int | None = None) -> None:
-        new = cut(new.select("src", "dst").where("src is not null and dst is not null").distinct())
-        self.arcs = new if self.arcs is None else cut(self.arcs.union(new).distinct())
-        go = lambda terms, arcs: terms.join(arcs, F.col("term") == F.col("src")).select(F.col("dst").alias("term"))
-        frontier, n = cut_count(self.seen.new(go(self.seen.all(), new), False))
-        while n:
-            self.seen.add(frontier)
-            frontier, n = cut_count(self.seen.new(go(frontier, self.arcs), False))
-
-    def reached(self) -> DataFrame:
-        return self.seen.all()
+    def __init__(self, seeds: DataFrame, root: str):
+        self.spark, self.root = seeds.sparkSession, root.rstrip("/")
+        self.kind = seeds.schema["term"].dataType
+        self._path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+        self._fs = self._path(self.root).getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        if not self._exists("seen/batch=-1/_SUCCESS"):
+            seeds.select("term").distinct().write.mode("overwrite").parquet(f"{self.root}/seen/batch=-1")
+
+    def _exists(self, at: str) -> bool:
+        return self._fs.exists(self._path(f"{self.root}/{at}"))
+
+    def _read(self, name: str, schema: StructType, upto: int | None) -> DataFrame:
+        rows = self.spark.read.schema(schema.add("batch", LongType())).parquet(f"{self.root}/{name}")
+        return (rows if upto is None else rows.where(F.col("batch") <= upto)).drop("batch")
+
+    def batch(self, new: DataFrame, number: int) -> None:
+        if self._exists(f"done/{number}"):
+            return
+        self._fs.delete(self._path(f"{self.root}/seen/batch={number}"), True)
+        new.select("src", "dst").where("src is not null and dst is not null").distinct().write.mode("overwrite").parquet(f"{self.root}/arcs/batch={number}")
+        arcs = self._read("arcs", StructType().add("src", self.kind).add("dst", self.kind), number)
+        fresh = self.spark.read.schema(arcs.schema).parquet(f"{self.root}/arcs/batch={number}")
+        go = lambda terms, over: terms.join(over, F.col("term") == F.col("src")).select(F.col("dst").alias("term")).distinct()
+        found = go(self.reached(number), fresh)
+        while True:
+            frontier, n = keep(found.join(self.reached(number), "term", "left_anti"), "frontier")
+            if not n:
+                break
+            frontier.write.mode("append").parquet(f"{self.root}/seen/batch={number}")
+            found = go(frontier, arcs)
+        self._fs.mkdirs(self._path(f"{self.root}/done/{number}"))
+
+    def reached(self, upto: int | None = None) -> DataFrame:
+        return self._read("seen", StructType().add("term", self.kind), upto)
 
 
 def available_now(df: DataFrame, sink, checkpoint: str, mode: str = "append") -> None:

@@ -83,7 +83,7 @@ add("inverse", f"with g as ({_GRAPH}) select dst as src, src as dst from g", _in
 def _star(s, d, *bars):
     g = _graph(s, d, *bars)
     seeds = g.select(F.col("src").alias("term"), "src").distinct()
-    return reach_regular(s, Rel("g").star, Catalog({"g": BaseRelation(g, stored=True)}), seeds).select("src", F.col("term").alias("dst"))
+    return reach_regular(s, Rel("g").star, Catalog({"g": BaseRelation(g)}), seeds).select("src", F.col("term").alias("dst"))
 
 
 add("star", f"with recursive g as ({_GRAPH}), r as (select distinct src, src as dst from g union select r.src, g.dst from r join g on r.dst = g.src) select src, dst from r", _star)
