@@ -117,38 +117,86 @@ def test_suffix_array_and_prefixes():
 # ---- language model
 
 
-def test_model_scores_and_sums_to_one(spark):
+def brute_model(rows, least):
+    """(score of a text, next-word probability after a history) by plain dictionaries."""
+    words = lambda t: [*re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or "")), None]
+    train = [words(t) for i, t in rows if zlib.crc32(b"" if i is None else str(i).encode()) % 10]
+    grams = [Counter() for _ in range(len(least) + 2)]
+    for ws in train:
+        for n in range(1, len(least) + 2):
+            grams[n].update(tuple(ws[k : k + n]) for k in range(len(ws) - n + 1))
+    total, distinct = sum(grams[1].values()), len(grams[1])
+    base = lambda w: (grams[1][(w,)] + 0.1) / (total + 0.1 * (distinct + 1))
+    often = {n: {g for g, c in grams[n].items() if c >= least[n - 2]} for n in range(2, len(least) + 2)}
+    often[1] = {g for g, c in grams[1].items() if c >= least[0]}
+    for n in range(2, len(least) + 2):
+        often[n] = {g for g in often[n] if g[1:] in often[n - 1] and g[:-1] in often[n - 1]}
+    states = {}  # context to (stated, factor)
+
+    def prob(history, w):
+        for k in range(min(len(history), len(least)), 0, -1):
+            c = tuple(history[-k:])
+            if c in states:
+                stated, factor = states[c]
+                return stated[w] if w in stated else factor * prob(history[len(history) - k + 1 :], w)
+        return base(w)
+
+    for n in range(1, len(least) + 1):
+        new = {}
+        for g in often[n + 1]:
+            new.setdefault(g[:-1], {})[g[-1]] = (grams[n + 1][g] - 0.75) / grams[n][g[:-1]]
+        held = {}
+        for c, stated in new.items():
+            parent = {w: prob(list(c[1:]), w) for w in stated}
+            rest, rest_parent = max(1e-9, 1 - sum(stated.values())), max(1e-9, 1 - sum(parent.values()))
+            gain = sum(p * np.log(p / parent[w]) for w, p in stated.items()) + rest * np.log(rest / rest_parent)
+            if grams[n][c] * gain > (len(stated) + 1) * 0.5 * np.log(max(2, total)):
+                held[c] = (stated, rest / rest_parent)
+        states |= held
+    score = lambda t: sum(log10(prob(ws[:k], w)) for ws in [words(t)] for k, w in enumerate(ws))
+    return score, prob, states, {g[0] for g in grams[1]}
+
+
+def test_model_equals_brute_force(spark, monkeypatch):
     rng = random.Random(3)
-    rows = [(i, " ".join(["of the"] * 3 + [rng.choice("abcdefgh") + str(rng.randrange(4)) for _ in range(12)])) for i in range(60)]
-    rows += [(900, None), (901, "unseen Words")]
-    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    pool = [" ".join(rng.choice("abcdefgh") + str(rng.randrange(4)) for _ in range(12)) for _ in range(6)]
+    rows = [(i, " ".join(["Of the"] * 2 + [rng.choice("abcdefgh") + str(rng.randrange(4)) for _ in range(8)] + [rng.choice(pool)])) for i in range(70)]
+    rows += [(900, None), (901, "unseen Words"), (902, " \t"), (905, pool[0]), (905, pool[0])]
+    df = spark.createDataFrame([(i, t, "x", 1) for i, t in rows], "doc_id long, text string, block string, order int").repartition(3)
+    for least, block in (((2, 2, 4), 200), ((3,), 1 << 20)):
+        monkeypatch.setattr(suffixlm, "BLOCK_TOKENS", block)
+        score, prob, states, known = brute_model(rows, least)
+        assert {len(c) for c in states} == set(range(1, len(least) + 1))
+        for c in list(states)[::7]:  # whatever was read before, the chances of all words and an unknown one sum to 1
+            assert abs(sum(prob(list(c), w) for w in known) + prob(list(c), "never seen") - 1) < 1e-9
+        n = sum(len((t or "").split()) + 1 for i, t in rows if zlib.crc32(str(i).encode()) % 10)
+        got = suffixlm.score(df, least).collect()
+        assert len(got) == len(rows)
+        text = dict(rows)
+        for r in got:
+            assert abs(r["score"] - score(text[r["doc_id"]])) < 1e-4, r["doc_id"]
+            toks = [*(text[r["doc_id"]] or "").lower().split(), None]
+            base = suffix_base(rows, toks)
+            assert (r["held_out"], r["n_tokens"], r["train_tokens"]) == (zlib.crc32(str(r["doc_id"]).encode()) % 10 == 0, len(toks), n)
+            assert r["n_known"] == sum(w in known for w in toks) and abs(r["base_score"] - base) < 1e-6
+            assert sum(r["depths"]) == len(toks)
+
+
+def suffix_base(rows, toks):
     counts = Counter()
     for i, t in rows:
         if zlib.crc32(str(i).encode()) % 10:
             counts.update([*(t or "").lower().split(), None])
     n, v = sum(counts.values()), len(counts)
-    got = by_id(suffixlm.score(df))
-    for i, t in rows:
-        toks = [*(t or "").lower().split(), None]
-        base = sum(log10((counts[w] + 0.1) / (n + 0.1 * (v + 1))) for w in toks)
-        r = got[i]
-        assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (zlib.crc32(str(i).encode()) % 10 == 0, len(toks), sum(counts[w] > 0 for w in toks), n)
-        assert abs(r["base_score"] - base) < 1e-6
-    assert sum(r["score"] for r in got.values()) > sum(r["base_score"] for r in got.values())
-    tree, _ = suffixlm.learn(df)
-    assert len(tree.contexts[0])
-    for depth, contexts in enumerate(tree.contexts):
-        for c in range(len(contexts)):
-            history = [int(contexts[c]) // len(tree.words), int(contexts[c]) % len(tree.words)][1 - depth :]
-            total = 0.0
-            for w in range(-1, len(tree.words)):
-                word = np.array([*history, w])
-                add, open_ = tree.extra(word, np.array([True] + [False] * (len(word) - 1)))
-                base = tree.base(np.array([tree.counts[w] if w >= 0 else 0]))[0]
-                total += 10 ** (add[-1] + (base if open_[-1] else 0))
-            assert abs(total - 1) < 1e-6
+    return sum(log10((counts[w] + 0.1) / (n + 0.1 * (v + 1))) for w in toks)
+
+
+def test_model_edges(spark):
     assert suffixlm.score(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     assert suffixlm.score(docs(spark, ODD)).count() == len(ODD)
+    long = "x y " * 60_000
+    r = suffixlm.score(docs(spark, [(0, long, "a"), (3, long, "a"), (4, None, "a")])).collect()
+    assert sorted(x["n_tokens"] for x in r) == [1, 120_001, 120_001]
 
 
 # ---- near duplicates

@@ -1,36 +1,48 @@
 """Language-model scoring with a probabilistic suffix tree over words.
 
-Contexts of one and two words are candidates where they are frequent enough (a share of all tokens, which bounds their
-number). A context states the probability of each next word that follows it often enough (a share of the context,
-which bounds these too), discounted; what is left goes to all other words as its parent gives it, the parent being the
-next shorter retained context and in the end the smoothed unigram model. A context is retained only if its
-distribution diverges from its parent's by more than its description costs. Scoring uses the longest retained suffix
-of the words read. The probabilities of all known words and one unknown word sum to 1 in every state.
-
-Counts cover every training token. Words are 64-bit hashes; frequent words (at least THETA of all tokens, so at most
-1 / THETA of them) go to every task, all others meet their counts in a join whose keys cannot be hot.
-
-Null and blank texts have the end token only. Rows without doc_id count as held out. Repeated rows get a result each.
+A context is a run of words; its next words seen often enough (LEAST, by the context's length) have probabilities of
+their own, discounted; what is left goes to all other words as its parent gives it, the parent being the longest retained
+shorter suffix and in the end the smoothed unigram model. A context is retained only if its distribution diverges from
+its parent's by more than its description costs (half a logarithm of all tokens for each stated word and one more), and
+only where its own suffix and prefix were seen often enough. Scoring uses the longest retained suffix of the words read.
+The probabilities of all known words and one unknown word sum to 1 in every state.
+
+Nothing is sent to every task and nothing but two sums reaches the driver, so the tree may grow with the corpus:
+
+1. Texts become blocks of coded tokens, written once.
+2. For n = 1, 2, ... every block sends its distinct n-grams with their counts, packed by ranges of the n-gram's hash; a
+   range adds them up and answers each block with the totals of those seen often enough. Only n-grams whose two
+   (n - 1)-grams were answered are sent, so the volume falls with n.
+3. One block owns each n-gram and lists it. From these lists joins and sums by context make the tree, depth by depth.
+4. The ranges send each block the part of the tree that its texts can meet; the block scores its texts.
+
+Counts cover every training token. Null and blank texts have the end token only. Rows without doc_id count as held out.
+Repeated rows get a result each, and count as often as they occur. An empty table gives an empty result. A text of any
+length is one row of one block. Extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
+import uuid
 import zlib
 from collections.abc import Iterator
-from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walklog.llm.arrow import mix, slices, word_hashes
-from walklog.llm.common import scratch, space_words
+from walklog.llm.arrow import _C1, mix, slices, word_hashes
+from walklog.llm.common import cut, scratch, space_words
 
-#: Least share of all tokens: of a word that goes to every task, of a context; least share of a context: of a next word.
-THETA, P_MIN, GAMMA = 1e-6, 2e-4, 0.05
+#: How often a next word must be seen to be stated after a context of 1, 2, ... words; the length is the deepest context.
+LEAST = (2, 2, 4, 8)
 ALPHA, DISCOUNT = 0.1, 0.75
 END = np.uint64(0xE7D0_0000_0000_0001)
+#: Tokens of a block, about; distinct n-grams of a range of hashes, about; ranges at most.
+BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_500_000, 3_000_000, 4096
 
 
 def held_out(doc_id: int | None) -> bool:
@@ -44,224 +56,341 @@ def tokens(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return out, at + np.arange(len(at))
 
 
-def _batches(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, np.ndarray, np.ndarray]]:
-    for batch in batches:
-        for part, texts in slices(batch, 1):
-            yield part.column(0).to_pylist(), *tokens(texts)
-
+def _pack(x: np.ndarray) -> bytes:
+    """Numbers with their bytes in planes, compressed."""
+    return zstandard.compress(np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.itemsize).T.tobytes(), 1)
 
-def _sums(parts: Iterator[np.ndarray], most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Distinct keys with counts, summed over as many parts as fit."""
-    keys, n = np.zeros(0, np.int64), np.zeros(0, np.int64)
-    for part in parts:
-        k, c = np.unique(part, return_counts=True)
-        keys, inverse = np.unique(np.concatenate([keys, k]), return_inverse=True)
-        n = np.bincount(inverse, np.concatenate([n, c]), len(keys)).astype(np.int64)
-        if len(keys) > most:
-            yield keys, n
-            keys, n = keys[:0], n[:0]
-    yield keys, n
 
+def _unpack(b: bytes, kind: str) -> np.ndarray:
+    raw = np.frombuffer(zstandard.decompress(b), np.uint8)
+    return np.ascontiguousarray(raw.reshape(np.dtype(kind).itemsize, len(raw) // np.dtype(kind).itemsize).T).view(kind).ravel()
 
-def _count(docs: DataFrame, keys_of) -> DataFrame:
-    """key, n over the training documents; keys_of makes keys of (tokens, starts)."""
 
-    def run(batches):
-        def parts():
-            for ids, h, at in _batches(batches):
-                train = ~np.fromiter(map(held_out, ids), bool, len(ids))
-                yield keys_of(h, at, train)
+_BLOCK = "block long, ids binary, nulls binary, sizes binary, words binary, codes binary, trained long"
 
-        for k, n in _sums(parts()):
-            for a in range(0, len(k), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(k[a : a + 100_000]), pa.array(n[a : a + 100_000])], names=["key", "n"])
 
-    return docs.mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
+def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of doc_id and text to blocks of coded tokens."""
+    names = [x.split()[0] for x in _BLOCK.split(", ")]
+    ids, parts, sizes, held = [], [], [], 0
 
+    def flush() -> pa.RecordBatch:
+        words, codes = np.unique(np.concatenate(parts), return_inverse=True)
+        size = np.concatenate(sizes)
+        known = np.array([i if i is not None else 0 for i in ids], np.int64)
+        train = int(size[~np.array([held_out(i) for i in ids], bool)].sum())
+        row = [uuid.uuid4().int >> 65, _pack(known), _pack(np.array([i is None for i in ids], np.uint8)), _pack(size.astype(np.uint32)), _pack(words), _pack(codes.astype(np.uint32)), train]
+        kinds = [pa.int64(), *[pa.binary()] * 5, pa.int64()]
+        return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds, strict=True)], names=names)
 
-def _look_up(sorted_: np.ndarray, x: np.ndarray) -> np.ndarray:
-    """Places of x in a sorted array; -1 where it isn't there."""
-    if not len(sorted_):
-        return np.full(len(x), -1)
-    i = np.minimum(np.searchsorted(sorted_, x), len(sorted_) - 1)
-    return np.where(sorted_[i] == x, i, -1)
+    for batch in batches:
+        for part, texts in slices(batch, 1):
+            h, at = tokens(texts)
+            ids += part.column(0).to_pylist()
+            parts.append(h)
+            sizes.append(np.diff(at))
+            held += len(h)
+            if held >= BLOCK_TOKENS:
+                yield flush()
+                ids, parts, sizes, held = [], [], [], 0
+    if ids:
+        yield flush()
+
+
+class Block:
+    """The tokens of one block and the n-grams that end at each of them."""
+
+    def __init__(self, table: pa.Table):
+        row = table.to_pylist()[0]
+        self.id = row["block"]
+        nulls = _unpack(row["nulls"], "uint8")
+        self.ids = [None if n else int(i) for i, n in zip(_unpack(row["ids"], "int64"), nulls, strict=True)]
+        self.sizes = _unpack(row["sizes"], "uint32").astype(np.int64)
+        self.tokens = _unpack(row["words"], "uint64")[_unpack(row["codes"], "uint32")]
+        self.start = np.cumsum(self.sizes) - self.sizes
+        self.held = np.array([held_out(i) for i in self.ids], bool)
+        self.train = np.repeat(~self.held, self.sizes)
+        self.place = np.arange(len(self.tokens)) - np.repeat(self.start, self.sizes)
+
+    def grams(self, order: int) -> Iterator[np.ndarray]:
+        """For n = 1 .. order: a hash of the n words that end at each token, whatever stands before the text."""
+        key = self.tokens
+        for n in range(1, order + 1):
+            if n > 1:
+                key = mix(np.concatenate([key[:1], key[:-1]]) * _C1 + self.tokens + np.uint64(n))
+            yield key
+
+    def asked(self, order: int, key: np.ndarray, before: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(which tokens end an n-gram that is sent, the distinct ones sorted, the index of each token's one)."""
+        at = np.arange(len(key))
+        if before is not None:
+            fits = (self.place >= order - 1) & before
+            fits[1:] &= before[:-1]
+            at = at[fits]
+        grams, index = np.unique(key[at], return_inverse=True)
+        return at, grams, index
+
+
+_MESSAGE = "block long, order int, first long, index binary, total binary, own binary"
+_ASK = "range int, block long, order int, first long, grams binary, n binary"
+_GRAM = "order int, key long, ctx long, suffix long, n long"
+_OUT = "kind string, " + _ASK + ", bits binary, keys binary, ctxs binary, suffixes binary, totals binary"
+
+
+def _totals(messages: list[dict], order: int, size: int, names: tuple[str, str] = ("total", "own"), kinds: tuple[str, str] = ("uint32", "bool")) -> list[np.ndarray]:
+    out = [np.zeros(size, k) if k != "float32" else np.full(size, np.nan, k) for k in kinds]
+    for m in messages:
+        if m["order"] == order:
+            at = m["first"] + _unpack(m["index"], "uint32").astype(np.int64)
+            for x, name, kind in zip(out, names, kinds, strict=True):
+                x[at] = _unpack(m[name], kind)
+    return out
+
+
+def _bits(packed: bytes, n: int) -> np.ndarray:
+    return np.unpackbits(np.frombuffer(zstandard.decompress(packed), np.uint8), count=n).astype(bool)
+
+
+def _pass(order: int, ranges: int, deepest: int, least: int):
+    """A block and the answers about its n-grams of one order, to its questions about the next order and the n-grams it owns.
+
+    Messages hold the answers of this order and the bits (which tokens end an n-gram seen often enough) of the order
+    before.
+    """
+    names = [x.split()[0] for x in _OUT.split(", ")]
+    shift = np.uint64(64 - ranges.bit_length() + 1)
+
+    def ask(b: Block, n: int, key: np.ndarray, before: np.ndarray | None) -> list[dict]:
+        at, grams, index = b.asked(n, key, before)
+        count = np.bincount(index, b.train[at], len(grams)).astype(np.uint32) if len(at) else np.zeros(0, np.uint32)
+        of = (grams >> shift).astype(np.int64) if ranges > 1 else np.zeros(len(grams), np.int64)
+        cuts = np.searchsorted(of, np.arange(ranges + 1))
+        return [
+            {"kind": "ask", "range": r, "block": b.id, "order": n, "first": int(x), "grams": _pack(grams[x:y]), "n": _pack(count[x:y])}
+            for r, (x, y) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if y > x
+        ]
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        rows: list[dict] = []
+        if left.num_rows:
+            b = Block(left)
+            keys = list(b.grams(order + 1 if order < deepest else order))
+            if order == 0:
+                rows = ask(b, 1, keys[0], None)
+            else:
+                got = right.to_pylist()
+                before = next((_bits(m["bits"], len(b.tokens)) for m in got if m["bits"] is not None), None)
+                at, grams, index = b.asked(order, keys[order - 1], before)
+                total, own = _totals(got, order, len(grams))
+                bits = np.zeros(len(b.tokens), bool)
+                bits[at] = total[index] >= least
+                lead = np.full(len(grams), -1)
+                lead[index[::-1]] = at[::-1]  # the first token of each
+                lead = lead[own]
+                held = lambda x: _pack(x[lead].view(np.int64)) if order > 1 else _pack(np.zeros(len(lead), np.int64))
+                shifted = np.concatenate([keys[order - 2][:1], keys[order - 2][:-1]]) if order > 1 else keys[0]
+                rows.append({
+                    "kind": "state", "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(bits).tobytes(), 1),
+                    "keys": _pack(keys[order - 1][lead].view(np.int64)), "ctxs": held(shifted), "suffixes": held(keys[order - 2]), "totals": _pack(total[own]),
+                })
+                if order < deepest and bits.any():
+                    rows += ask(b, order + 1, keys[order], bits)
+        return pa.table([pa.array([r.get(n) for r in rows], t) for n, t in zip(names, _OUT_TYPES, strict=True)], names=names)
+
+    return run
+
+
+_OUT_TYPES = [{"string": pa.string(), "int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}[x.split()[1]] for x in _OUT.split(", ")]
+_ANSWER = "range int, block long, order int, first long, index binary, total binary, own binary, grams binary"
+
+
+def _merge(least: int):
+    """The questions of one range: totals of its n-grams, and answers to the blocks about those seen often enough."""
+
+    def run(table: pa.Table) -> pa.Table:
+        rows = table.to_pylist()
+        rows.sort(key=lambda r: r["block"])  # the owner doesn't hang on the order of arrival
+        grams = [_unpack(r["grams"], "uint64") for r in rows]
+        n = [_unpack(r["n"], "uint32") for r in rows]
+        sizes = np.array([len(g) for g in grams])
+        every, index = np.unique(np.concatenate(grams), return_inverse=True)
+        total = np.bincount(index, np.concatenate(n), len(every)).astype(np.int64)
+        owner = np.full(len(every), -1)
+        owner[index[::-1]] = np.repeat(np.arange(len(rows)), sizes)[::-1]
+        ends = np.cumsum(sizes)
+        out = []
+        for k, r in enumerate(rows):
+            of = index[ends[k] - sizes[k] : ends[k]]
+            held = np.flatnonzero(total[of] >= least)
+            if len(held):
+                of = of[held]
+                out.append([r["range"], r["block"], r["order"], r["first"], _pack(held.astype(np.uint32)), _pack(np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32)), _pack(owner[of] == k), _pack(grams[k][held])])
+        cols = list(zip(*out, strict=True)) or [()] * 8
+        kinds = [pa.int32(), pa.int64(), pa.int32(), pa.int64(), *[pa.binary()] * 4]
+        return pa.table([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in _ANSWER.split(", ")])
+
+    return run
+
+
+def _listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The n-grams that blocks own, a row each."""
+    for batch in batches:
+        for r in batch.to_pylist():
+            n = _unpack(r["totals"], "uint32").astype(np.int64)
+            cols = [np.full(len(n), r["order"], np.int32), *(_unpack(r[c], "int64") for c in ("keys", "ctxs", "suffixes")), n]
+            for a in range(0, len(n), 50_000):
+                yield pa.RecordBatch.from_arrays([pa.array(c[a : a + 50_000]) for c in cols], names=["order", "key", "ctx", "suffix", "n"])
 
 
-@dataclass
 class Tree:
-    """What every task needs to score: bounded by THETA, P_MIN and GAMMA, not by the corpus."""
-
-    total: int  # training tokens
-    distinct: int
-    words: np.ndarray  # hashes of the frequent words, sorted
-    counts: np.ndarray
-    contexts: list[np.ndarray]  # by depth - 1: keys of the retained contexts, sorted
-    factors: list[np.ndarray]  # by depth - 1: log10 of what scales the parent for words not stated
-    stated: list[tuple[np.ndarray, np.ndarray]]  # by depth - 1: sorted keys context * len(words) + word, log10 probability
-
-    def base(self, counts: np.ndarray) -> np.ndarray:
-        return np.log10((counts + ALPHA) / (self.total + ALPHA * (self.distinct + 1)))
-
-    def index(self, h: np.ndarray) -> np.ndarray:
-        return _look_up(self.words, h.view(np.int64))
-
-    def states(self, word: np.ndarray, start: np.ndarray) -> list[np.ndarray]:
-        """By depth - 1: for every token the retained context before it, or -1. start: whether a text starts there."""
-        one = np.concatenate([[-1], word[:-1]])
-        one[start] = -1
-        out = [_look_up(self.contexts[0], one)] if self.contexts else []
-        if len(self.contexts) > 1:
-            two = np.concatenate([[-1], one[:-1]])
-            two[start] = -1
-            key = np.where((one >= 0) & (two >= 0), two * len(self.words) + one, -1)
-            out.append(np.where(key >= 0, _look_up(self.contexts[1], key), -1))
-        return out
-
-    def extra(self, word: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(log10 to add, whether the unigram probability comes on top) for every token."""
-        add, open_ = np.zeros(len(word)), np.ones(len(word), bool)
-        for state, factor, (keys, p) in reversed(list(zip(self.states(word, start), self.factors, self.stated, strict=True))):
-            here = open_ & (state >= 0)
-            at = np.where(here & (word >= 0), _look_up(keys, state * len(self.words) + word), -1)
-            said = here & (at >= 0)
-            if len(p):
-                add[said] += p[at[said]]
-            if len(factor):
-                rest = here & ~said
-                add[rest] += factor[state[rest]]
+    """The counted n-grams of a corpus and what scoring needs of them."""
+
+    def __init__(self, docs: DataFrame, least: tuple[int, ...] = LEAST):
+        self.spark, self.least, self.deepest = docs.sparkSession, least, len(least) + 1
+        at = scratch(self.spark, "blocks")
+        docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_blocks, _BLOCK).write.parquet(at)
+        self.blocks = self.spark.read.parquet(at)
+        self.total, tokens = self.blocks.agg(F.coalesce(F.sum("trained"), F.lit(0)), F.coalesce(F.sum("trained"), F.lit(0))).first()
+        self.ranges = 1 << min(MOST_RANGES, max(16, tokens // RANGE_GRAMS)).bit_length() - 1
+        self.answers: list[DataFrame] = []
+        self.states: list[DataFrame] = []  # block, order, bits: which tokens end an n-gram that was answered
+        grams = []
+        messages = self.spark.createDataFrame([], _MESSAGE + ", bits binary")
+        for order in range(self.deepest + 1):
+            at = scratch(self.spark, f"order{order}")
+            self._with(messages).applyInArrow(_pass(order, self.ranges, self.deepest, least[max(0, order - 2)]), _OUT).write.parquet(at)
+            out = self.spark.read.parquet(at)
+            if order:
+                state = out.where("kind = 'state'")
+                self.states.append(state.select("block", "order", "bits"))
+                grams.append(state.select("order", "keys", "ctxs", "suffixes", "totals").mapInArrow(_listed, _GRAM))
+            if order == self.deepest:
+                break
+            asked = out.where("kind = 'ask'").select(*(x.split()[0] for x in _ASK.split(", ")))
+            at = scratch(self.spark, "answers")
+            # all words are answered, with their counts; the rest from the least count on
+            asked.groupBy("range").applyInArrow(_merge(0 if not order else least[order - 1]), _ANSWER).write.parquet(at)
+            self.answers.append(self.spark.read.parquet(at))
+            messages = self.answers[-1].drop("range", "grams").withColumn("bits", F.lit(None).cast("binary"))
+            if order:
+                messages = messages.unionByName(self.states[-1], allowMissingColumns=True)
+        self.grams = grams
+        self.distinct = grams[0].where("n > 0").count()
+        self.scale = self.total + ALPHA * (self.distinct + 1)
+        self.tree = self._grow()
+
+    def _with(self, messages: DataFrame):
+        return self.blocks.groupBy("block").cogroup(messages.groupBy("block"))
+
+    def _grow(self) -> list[DataFrame]:
+        """By order n: key, p (probability of an n-gram's last word in its longest retained state; null in unigrams),
+        stated (whether that state is the n-gram's own context), factor (what scales the parent's probabilities where
+        the n-gram itself is a retained context)."""
+        last = self.grams[0].select("key", "n", ((F.col("n") + ALPHA) / self.scale).alias("p"), F.lit(False).alias("stated"))
+        out, cost = [], 0.5 * float(np.log(max(2, self.total)))
+        for order in range(2, self.deepest + 1):
+            pairs = self.grams[order - 1].select("key", "ctx", "suffix", "n")
+            pairs = pairs.join(last.select(F.col("key").alias("suffix"), F.col("p").alias("parent")), "suffix")
+            pairs = pairs.join(last.select(F.col("key").alias("ctx"), F.col("n").alias("of")), "ctx")
+            pairs = cut(pairs.withColumn("own", (F.col("n") - DISCOUNT) / F.col("of")))
+            sums = pairs.groupBy("ctx").agg(F.max("of").alias("of"), F.count(F.lit(1)).alias("k"), F.sum("own").alias("own"), F.sum("parent").alias("parent"), F.sum(F.col("own") * F.log(F.col("own") / F.col("parent"))).alias("gain"))
+            rest, rest_parent = (F.greatest(1 - F.col(c), F.lit(1e-9)) for c in ("own", "parent"))
+            held = F.col("of") * (F.col("gain") + rest * F.log(rest / rest_parent)) > (F.col("k") + 1) * cost
+            states = cut(sums.where(held).select("ctx", (rest / rest_parent).alias("factor")))
+            out.append(last.join(states.withColumnRenamed("ctx", "key"), "key", "left").select("key", "p", "stated", "factor"))
+            own = pairs.join(states.select("ctx", F.lit(True).alias("stated")), "ctx", "left").select("key", "n", F.when(F.col("stated"), F.col("own")).otherwise(F.col("parent")).alias("p"), F.coalesce("stated", F.lit(False)).alias("stated"))
+            last = cut(own)
+        out.append(last.select("key", "p", "stated", F.lit(None).cast("double").alias("factor")))
+        return [t.where("stated or factor is not null") if i else t.where("factor is not null") for i, t in enumerate(out)]
+
+    def for_blocks(self) -> DataFrame:
+        """What each block's n-grams are in the tree: block, order, first, index, logp and factor (log10)."""
+        shift = 64 - self.ranges.bit_length() + 1
+        of = F.shiftrightunsigned("key", shift).cast("int") if self.ranges > 1 else F.lit(0)
+        nodes = reduce(DataFrame.unionByName, (
+            t.select(of.alias("range"), F.lit(i + 1).alias("order"), "key", F.when(F.col("stated"), F.log10("p")).cast("float").alias("logp"), F.log10("factor").cast("float").alias("factor"))
+            for i, t in enumerate(self.tree)
+        ))
+        asked = reduce(DataFrame.unionByName, self.answers).select("range", "block", "order", "first", "index", "grams", "total")
+        return asked.groupBy("range", "order").cogroup(nodes.groupBy("range", "order")).applyInArrow(_tell, _TOLD)
+
+
+_TOLD = "block long, order int, first long, index binary, logp binary, factor binary, total binary"
+
+
+def _tell(left: pa.Table, right: pa.Table) -> pa.Table:
+    key = right.column("key").to_numpy().view(np.uint64) if right.num_rows else np.zeros(0, np.uint64)
+    by = np.argsort(key)
+    key = key[by]
+    value = [np.append(right.column(c).to_numpy(zero_copy_only=False).astype(np.float32)[by] if right.num_rows else np.zeros(0, np.float32), np.float32(np.nan)) for c in ("logp", "factor")]
+    out = []
+    for r in left.to_pylist():
+        grams = _unpack(r["grams"], "uint64")
+        at = np.searchsorted(key, grams)
+        at[(at == len(key)) | (np.append(key, 0)[at] != grams)] = len(key)
+        index = _unpack(r["index"], "uint32")
+        held = np.arange(len(grams)) if r["order"] == 1 else np.flatnonzero(at < len(key))
+        if len(held):
+            total = _pack(_unpack(r["total"], "uint32")[held]) if r["order"] == 1 else None
+            out.append([r["block"], r["order"], r["first"], _pack(index[held]), _pack(value[0][at[held]]), _pack(value[1][at[held]]), total])
+    cols = list(zip(*out, strict=True)) or [()] * 7
+    kinds = [pa.int64(), pa.int32(), pa.int64(), *[pa.binary()] * 4]
+    return pa.table([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in _TOLD.split(", ")])
+
+
+_SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, depths array<long>"
+
+
+def _score(total: int, scale: float, deepest: int):
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        if not left.num_rows:
+            return pa.table([pa.array([], t) for t in _SCORED_TYPES], names=_SCORED_NAMES)
+        b, got = Block(left), right.to_pylist()
+        bits = {m["order"]: _bits(m["bits"], len(b.tokens)) for m in got if m["bits"] is not None}
+        got = [m for m in got if m["bits"] is None]
+        told = []
+        for n, key in enumerate(b.grams(deepest), 1):
+            at, grams, index = b.asked(n, key, bits.get(n - 1) if n > 1 else None) if n == 1 or n - 1 in bits else (np.zeros(0, int),) * 3
+            p, factor = np.full(len(b.tokens), np.nan), np.full(len(b.tokens), np.nan)
+            if len(at):
+                values = _totals(got, n, len(grams), ("logp", "factor"), ("float32", "float32"))
+                p[at], factor[at] = values[0][index], values[1][index]
+                if n == 1:
+                    count = _totals(got, 1, len(grams), ("total",), ("uint32",))[0][index].astype(np.float64)
+            told.append((p, factor))
+        base = np.log10((count + ALPHA) / scale)
+        score, open_, depth = np.zeros(len(base)), np.ones(len(base), bool), np.zeros(len(base), np.int64)
+        for n in range(deepest, 1, -1):
+            # the context of n - 1 words before a token, where it is retained
+            factor = np.concatenate([[np.nan], told[n - 2][1][:-1]])
+            here = open_ & (b.place >= n - 1) & ~np.isnan(factor)
+            said = here & ~np.isnan(told[n - 1][0])
+            score[said] += told[n - 1][0][said]
+            score[here & ~said] += factor[here & ~said]
+            depth[here & (depth == 0)] = n - 1
             open_ &= ~said
-        return add, open_
+        score[open_] += base[open_]
+        sums = lambda x: np.add.reduceat(x, b.start)
+        which = np.repeat(np.arange(len(b.ids)), b.sizes)
+        depths = np.bincount(which * deepest + depth, minlength=len(b.ids) * deepest).reshape(len(b.ids), deepest)
+        cols = [b.ids, b.held, b.sizes, sums((count > 0).astype(np.int64)), sums(base), sums(score), depths.tolist()]
+        return pa.table([pa.array(c, t) for c, t in zip(cols, _SCORED_TYPES, strict=True)], names=_SCORED_NAMES)
+
+    return run
+
+
+_SCORED_NAMES = [x.split()[0] for x in _SCORED.split(", ")]
+_SCORED_TYPES = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.int64())]
 
 
-def retain(tree: Tree, depth: int, contexts: np.ndarray, seen: np.ndarray, pairs: np.ndarray, n: np.ndarray, suffix: np.ndarray) -> None:
-    """Add the contexts of one depth that pass the divergence test to the tree.
+def score(docs: DataFrame, least: tuple[int, ...] = LEAST) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score and depths of every row.
 
-    contexts: sorted keys with how often each was seen; pairs: contexts' places * len(words) + word, with counts;
-    suffix: for each context the word index of its last word, which names the parent.
+    depths: how many tokens were scored in a retained context of 0, 1, 2, ... words.
     """
-    width = len(tree.words)
-    ctx, word = pairs // width, pairs % width
-    often = n >= GAMMA * seen[ctx]
-    ctx, word, n = ctx[often], word[often], n[often]
-    order = np.lexsort((word, ctx))
-    ctx, word, n = ctx[order], word[order], n[order]
-    p = np.maximum(n - DISCOUNT, 1e-9) / seen[ctx]
-    parent = 10 ** tree.base(tree.counts[word])
-    if depth == 2 and len(tree.contexts[0]):
-        state = _look_up(tree.contexts[0], suffix)[ctx]
-        keys, logs = tree.stated[0]
-        at = np.where(state >= 0, _look_up(keys, state * width + word), -1)
-        parent = np.where(at >= 0, 10 ** logs[at] if len(logs) else 0, np.where(state >= 0, 10 ** tree.factors[0][state] * parent, parent))
-    size = len(contexts)
-    rest, rest_parent = 1 - np.bincount(ctx, p, size), 1 - np.bincount(ctx, parent, size)
-    rest, rest_parent = np.maximum(rest, 1e-9), np.maximum(rest_parent, 1e-9)
-    stated = np.bincount(ctx, minlength=size)
-    gain = seen * (np.bincount(ctx, p * np.log(p / parent), size) + rest * np.log(rest / rest_parent))
-    held = (stated > 0) & (gain > (stated + 1) * np.log(max(2, tree.total)))
-    new = np.cumsum(held) - 1
-    own = held[ctx]
-    tree.contexts.append(contexts[held])
-    tree.factors.append(np.log10(rest / rest_parent)[held])
-    tree.stated.append((new[ctx[own]] * width + word[own], np.log10(p[own])))
-
-
-def _collect(df: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    rows = df.toArrow()
-    key, n = rows.column("key").to_numpy(), rows.column("n").to_numpy()
-    order = np.argsort(key)
-    return key[order].astype(np.int64), n[order].astype(np.int64)
-
-
-def learn(docs: DataFrame) -> tuple[Tree, DataFrame]:
-    """(tree, key and n of all training tokens), from docs of doc_id and text."""
-    spark = docs.sparkSession
-    at = scratch(spark, "words")
-    _count(docs, lambda h, at, train: h[np.repeat(train, np.diff(at))].view(np.int64)).write.parquet(at)
-    counts = spark.read.parquet(at)
-    total, distinct = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
-    words, n = _collect(counts.where(F.col("n") >= THETA * total))  # 1 / THETA rows at most
-    tree = Tree(total, distinct, words, n, [], [], [])
-    width, end = len(words), tree.index(np.array([END]))[0]
-    known = np.flatnonzero((n >= P_MIN * total) & (np.arange(width) != end))  # contexts: 1 / P_MIN at most
-    # a stated next word has GAMMA of a context's share, so it is among these
-    next_ = n >= GAMMA * P_MIN * total
-    contexts = known
-    for depth in (1, 2):
-        if not len(contexts):
-            break
-        shared = spark.sparkContext.broadcast((tree, contexts, next_))
-
-        def keys_of(h, at, train, depth=depth, shared=shared):
-            tree, contexts, next_ = shared.value
-            word = tree.index(h)
-            start = np.zeros(len(word), bool)
-            start[at[:-1]] = True
-            one = np.concatenate([[-1], word[:-1]])
-            one[start] = -1
-            key = one
-            if depth == 2:
-                two = np.concatenate([[-1], one[:-1]])
-                two[start] = -1
-                key = np.where((one >= 0) & (two >= 0), two * len(tree.words) + one, -1)
-            place = np.where(key >= 0, _look_up(contexts, key), -1)
-            held = (place >= 0) & (word >= 0) & np.repeat(train, np.diff(at))
-            held[held] &= next_[word[held]]
-            return place[held] * len(tree.words) + word[held]
-
-        table = _count(docs, keys_of)
-        seen = n[contexts] if depth == 1 else seen2
-        # pairs that may be stated, and those that are contexts of the next depth: both bounded as above
-        least = spark.createDataFrame([(int(i), float(s)) for i, s in enumerate(seen)], "c long, s double")
-        table = table.join(F.broadcast(least), F.floor(F.col("key") / width) == F.col("c"))
-        pairs, m = _collect(table.where((F.col("n") >= GAMMA * F.col("s")) | (F.col("n") >= P_MIN * total)).select("key", "n"))
-        retain(tree, depth, contexts, seen, pairs, m, contexts if depth == 1 else contexts % width)
-        if depth == 1:
-            longer = m >= P_MIN * total
-            longer &= pairs % width != end
-            key = contexts[pairs[longer] // width] * width + pairs[longer] % width
-            order = np.argsort(key)
-            contexts, seen2 = key[order], m[longer][order]
-    return tree, counts
-
-
-def score(docs: DataFrame) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    spark = docs.sparkSession
-    tree, counts = learn(docs)
-    shared = spark.sparkContext.broadcast(tree)
-
-    def run(batches):
-        tree = shared.value
-        for ids, h, at in _batches(batches):
-            word = tree.index(h)
-            start = np.zeros(len(word), bool)
-            start[at[:-1]] = True
-            add, open_ = tree.extra(word, start)
-            known = word >= 0
-            base = np.where(known, tree.base(tree.counts[np.maximum(word, 0)]) if len(tree.words) else 0.0, 0.0)
-            sums = lambda x: np.add.reduceat(x, at[:-1]) if len(ids) else x[:0]
-            tail, size = h[~known].view(np.int64), sums((~known).astype(np.int64))
-            lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(tail))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(ids, pa.int64()), pa.array([held_out(d) for d in ids]), pa.array(np.diff(at)), pa.array(sums(known.astype(np.int64))), pa.array(sums(base)), pa.array(sums(add + np.where(open_, base, 0.0))), lists],
-                names=["doc_id", "held_out", "n_tokens", "known", "base", "own", "tail"],
-            )
-
-    at = scratch(spark, "scored")
-    rows = docs.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, known long, base double, own double, tail array<long>")
-    rows.withColumn("row", F.monotonically_increasing_id()).write.parquet(at)  # frozen: read back, it names the rows
-    rows = spark.read.parquet(at)
-    scale = tree.total + ALPHA * (tree.distinct + 1)
-    tail = rows.select("row", F.explode("tail").alias("key")).groupBy("row", "key").agg(F.count(F.lit(1)).alias("times"))
-    rare = counts.where(F.col("n") < THETA * tree.total)
-    met = tail.join(rare, "key", "left").groupBy("row").agg(
-        F.sum(F.col("times") * F.log10((F.coalesce("n", F.lit(0)) + ALPHA) / scale)).alias("rest"),
-        F.sum(F.when(F.col("n").isNotNull(), F.col("times")).otherwise(0)).alias("more"),
-    )
-    out = rows.drop("tail").join(met, "row", "left")
-    rest = F.coalesce("rest", F.lit(0.0))
-    return out.select(
-        "doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("more", F.lit(0))).alias("n_known"),
-        F.lit(tree.total).cast("long").alias("train_tokens"), (F.col("base") + rest).alias("base_score"), (F.col("own") + rest).alias("score"),
-    )
+    tree = Tree(docs, least)
+    told = tree.for_blocks().withColumn("bits", F.lit(None).cast("binary"))
+    bits = reduce(DataFrame.unionByName, (s for s in tree.states)) if tree.states else None
+    messages = told if bits is None else told.unionByName(bits, allowMissingColumns=True)
+    out = tree._with(messages).applyInArrow(_score(tree.total, tree.scale, tree.deepest), _SCORED)
+    return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(tree.total).cast("long").alias("train_tokens"), "base_score", "score", "depths")
