@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from walklog.sources.store import kept, scratch
 
-__all__ = ["cut", "scratch"]
+__all__ = ["cut", "forget", "scratch"]
 
 #: Fixed value: the characters that separate words.
 SPACE = r"[\x20\x09-\x0D]+"
@@ -46,3 +46,10 @@ def words_of(text: Column) -> Column:
 def cut(df: DataFrame) -> DataFrame:
     """The rows of a result written to the shared folder and read back: their lineage ends in files that outlive executors."""
     return kept(df, "cut")
+
+
+def forget(spark: SparkSession, path: str) -> None:
+    """Delete a folder that nothing will read again, and let shuffle files that no plan holds go."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+    spark.sparkContext._jvm.System.gc()

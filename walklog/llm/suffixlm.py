@@ -1,20 +1,20 @@
 """Language-model scoring with a probabilistic suffix tree over words.
 
-A context is a run of words; its next words seen often enough (LEAST, by the context's length) have probabilities of
-their own, discounted; what is left goes to all other words as its parent gives it, the parent being the longest retained
-shorter suffix and in the end the smoothed unigram model. A context is retained only if its distribution diverges from
-its parent's by more than its description costs (half a logarithm of all tokens for each stated word and one more), and
-only where its own suffix and prefix were seen often enough. Scoring uses the longest retained suffix of the words read.
-The probabilities of all known words and one unknown word sum to 1 in every state.
+A context is a run of words. The words seen after it often enough (LEAST, by the context's length) have a discounted
+share of its probability; all that is left goes, by one factor, to the distribution of its parent, the longest retained
+shorter suffix, and in the end to the smoothed unigram model. So the probabilities of all known words and one unknown
+word sum to 1 in every state. A context is retained only if its words' distribution diverges from that of its suffix one
+word shorter by more than its description costs: half a logarithm of all tokens for each stated word and one more.
+Scoring uses the longest retained suffix of the words read.
 
 Nothing is sent to every task and nothing but two sums reaches the driver, so the tree may grow with the corpus:
 
-1. Texts become blocks of coded tokens, written once.
+1. Texts become blocks of coded tokens, written once, in buckets, so that they are never dealt out again.
 2. For n = 1, 2, ... every block sends its distinct n-grams with their counts, packed by ranges of the n-gram's hash; a
    range adds them up and answers each block with the totals of those seen often enough. Only n-grams whose two
    (n - 1)-grams were answered are sent, so the volume falls with n.
-3. One block owns each n-gram and lists it. From these lists joins and sums by context make the tree, depth by depth.
-4. The ranges send each block the part of the tree that its texts can meet; the block scores its texts.
+3. One block owns each n-gram and adds what it says about its context; sums by context decide what is retained.
+4. The ranges send each block the factors of the contexts that its texts hold; the block scores its texts.
 
 Counts cover every training token. Null and blank texts have the end token only. Rows without doc_id count as held out.
 Repeated rows get a result each, and count as often as they occur. An empty table gives an empty result. A text of any
@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from walklog.llm.arrow import _C1, mix, slices, word_hashes
-from walklog.llm.common import cut, scratch, space_words
+from walklog.llm.common import forget, scratch, space_words
 
 #: How often a next word must be seen to be stated after a context of 1, 2, ... words; the length is the deepest context.
 LEAST = (2, 2, 4, 8)
@@ -131,33 +131,57 @@ class Block:
         return at, grams, index
 
 
-_MESSAGE = "block long, order int, first long, index binary, total binary, own binary"
+def _types(schema: str) -> tuple[list[str], list[pa.DataType]]:
+    kinds = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "boolean": pa.bool_(), "binary": pa.binary(), "string": pa.string(), "array<long>": pa.list_(pa.int64())}
+    parts = [x.split(" ", 1) for x in schema.split(", ")]
+    return [n for n, _ in parts], [kinds[t] for _, t in parts]
+
+
+def _table(schema: str, rows: list[dict]) -> pa.Table:
+    names, kinds = _types(schema)
+    return pa.table([pa.array([r.get(n) for r in rows], t) for n, t in zip(names, kinds, strict=True)], names=names)
+
+
+#: An answer: which of the block's asked n-grams (from `first` on, by index) have which totals, and which of them it owns.
+_ANSWER = "range int, block long, order int, first long, index binary, total binary, own binary, grams binary"
 _ASK = "range int, block long, order int, first long, grams binary, n binary"
-_GRAM = "order int, key long, ctx long, suffix long, n long"
-_OUT = "kind string, " + _ASK + ", bits binary, keys binary, ctxs binary, suffixes binary, totals binary"
+#: What a pass gives: questions; totals by token (where not 0); sums by context, of the n-grams that the block owns.
+_OUT = "kind string, " + _ASK + ", bits binary, values binary, distinct long, ctx binary, of binary, stated binary, own binary, parent binary, gain binary"
+_MESSAGE = "block long, order int, first long, index binary, total binary, own binary, bits binary, values binary, factor binary"
 
 
-def _totals(messages: list[dict], order: int, size: int, names: tuple[str, str] = ("total", "own"), kinds: tuple[str, str] = ("uint32", "bool")) -> list[np.ndarray]:
-    out = [np.zeros(size, k) if k != "float32" else np.full(size, np.nan, k) for k in kinds]
-    for m in messages:
-        if m["order"] == order:
-            at = m["first"] + _unpack(m["index"], "uint32").astype(np.int64)
-            for x, name, kind in zip(out, names, kinds, strict=True):
-                x[at] = _unpack(m[name], kind)
+def _answered(got: list[dict], order: int, size: int, name: str, kind: str) -> np.ndarray:
+    """What the answers of one order say of each asked n-gram; 0 where they say nothing."""
+    out = np.zeros(size, kind)
+    for m in got:
+        if m["order"] == order and m["index"] is not None and m[name] is not None:
+            out[m["first"] + _unpack(m["index"], "uint32").astype(np.int64)] = _unpack(m[name], kind)
     return out
 
 
-def _bits(packed: bytes, n: int) -> np.ndarray:
-    return np.unpackbits(np.frombuffer(zstandard.decompress(packed), np.uint8), count=n).astype(bool)
+class Totals:
+    """How often the n-grams that end at each token of a block were seen; 0 where too seldom to be answered."""
 
+    def __init__(self, b: Block, got: list[dict]):
+        self.b, self.known = b, {}
+        for m in got:
+            if m["bits"] is not None:
+                full = np.zeros(len(b.tokens), np.int64)
+                bits = np.unpackbits(np.frombuffer(zstandard.decompress(m["bits"]), np.uint8), count=len(full)).astype(bool)
+                full[bits] = _unpack(m["values"], "uint32")
+                self.known[m["order"]] = full
+        if any(m["order"] == 1 and m["total"] is not None for m in got):
+            self.words = b.asked(1, b.tokens, None)
+            self.known[1] = _answered(got, 1, len(self.words[1]), "total", "uint32").astype(np.int64)[self.words[2]]
 
-def _pass(order: int, ranges: int, deepest: int, least: int):
-    """A block and the answers about its n-grams of one order, to its questions about the next order and the n-grams it owns.
+    def before(self, order: int) -> np.ndarray:
+        """Totals of the n-grams that end one token earlier."""
+        x = self.known[order]
+        return np.concatenate([x[:1], x[:-1]])
 
-    Messages hold the answers of this order and the bits (which tokens end an n-gram seen often enough) of the order
-    before.
-    """
-    names = [x.split()[0] for x in _OUT.split(", ")]
+
+def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total: int, distinct: int):
+    """A block and the answers about its n-grams of one order, to its questions about the next order and its contexts."""
     shift = np.uint64(64 - ranges.bit_length() + 1)
 
     def ask(b: Block, n: int, key: np.ndarray, before: np.ndarray | None) -> list[dict]:
@@ -168,42 +192,50 @@ def _pass(order: int, ranges: int, deepest: int, least: int):
         return [
             {"kind": "ask", "range": r, "block": b.id, "order": n, "first": int(x), "grams": _pack(grams[x:y]), "n": _pack(count[x:y])}
             for r, (x, y) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if y > x
-        ]
+        ]
+
+    def contexts(b: Block, t: Totals, keys: list[np.ndarray], lead: np.ndarray) -> dict:
+        """Sums by context over owned n-grams, given by a token that each ends at."""
+        n, of = t.known[order][lead], t.before(order - 1)[lead]
+        own = (n - DISCOUNT) / of
+        if order == 2:
+            parent = (t.known[1][lead] + ALPHA) / (total + ALPHA * (distinct + 1))
+        else:
+            parent = (t.known[order - 1][lead] - DISCOUNT) / t.before(order - 2)[lead]
+        ctx, first, index = np.unique(keys[order - 2][lead - 1], return_index=True, return_inverse=True)
+        sums = lambda x: _pack(np.bincount(index, x, len(ctx)))
+        return {"ctx": _pack(ctx), "of": _pack(of[first]), "stated": _pack(np.bincount(index, minlength=len(ctx))), "own": sums(own), "parent": sums(parent), "gain": sums(own * np.log(own / parent))}
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        rows: list[dict] = []
-        if left.num_rows:
-            b = Block(left)
-            keys = list(b.grams(order + 1 if order < deepest else order))
-            if order == 0:
-                rows = ask(b, 1, keys[0], None)
-            else:
-                got = right.to_pylist()
-                before = next((_bits(m["bits"], len(b.tokens)) for m in got if m["bits"] is not None), None)
-                at, grams, index = b.asked(order, keys[order - 1], before)
-                total, own = _totals(got, order, len(grams))
-                bits = np.zeros(len(b.tokens), bool)
-                bits[at] = total[index] >= least
-                lead = np.full(len(grams), -1)
-                lead[index[::-1]] = at[::-1]  # the first token of each
-                lead = lead[own]
-                held = lambda x: _pack(x[lead].view(np.int64)) if order > 1 else _pack(np.zeros(len(lead), np.int64))
-                shifted = np.concatenate([keys[order - 2][:1], keys[order - 2][:-1]]) if order > 1 else keys[0]
-                rows.append({
-                    "kind": "state", "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(bits).tobytes(), 1),
-                    "keys": _pack(keys[order - 1][lead].view(np.int64)), "ctxs": held(shifted), "suffixes": held(keys[order - 2]), "totals": _pack(total[own]),
-                })
-                if order < deepest and bits.any():
-                    rows += ask(b, order + 1, keys[order], bits)
-        return pa.table([pa.array([r.get(n) for r in rows], t) for n, t in zip(names, _OUT_TYPES, strict=True)], names=names)
+        if not left.num_rows:
+            return _table(_OUT, [])
+        b, got = Block(left), right.to_pylist()
+        keys = list(b.grams(min(order + 1, deepest)))
+        if order == 0:
+            return _table(_OUT, ask(b, 1, keys[0], None))
+        t = Totals(b, got)
+        if order == 1:
+            at, grams, index = t.words
+            often = t.known[1] >= least[0]
+            rows = [{"kind": "state", "block": b.id, "order": 1, "distinct": int((_answered(got, 1, len(grams), "own", "bool") & (_answered(got, 1, len(grams), "total", "uint32") > 0)).sum())}]
+        else:
+            before = t.known[order - 1] >= least[0] if order == 2 else t.known[order - 1] > 0
+            at, grams, index = b.asked(order, keys[order - 1], before)
+            full = np.zeros(len(b.tokens), np.int64)
+            full[at] = _answered(got, order, len(grams), "total", "uint32")[index]
+            often, t.known[order] = full > 0, full
+            lead = np.zeros(len(grams), np.int64)
+            lead[index[::-1]] = at[::-1]
+            lead = lead[_answered(got, order, len(grams), "own", "bool")]
+            state = {"kind": "state", "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(often).tobytes(), 1), "values": _pack(full[often].astype(np.uint32))}
+            rows = [state | (contexts(b, t, keys, lead) if len(lead) else {})]
+        if order < deepest and often.any():
+            rows += ask(b, order + 1, keys[order], often)
+        return _table(_OUT, rows)
 
     return run
 
 
-_OUT_TYPES = [{"string": pa.string(), "int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}[x.split()[1]] for x in _OUT.split(", ")]
-_ANSWER = "range int, block long, order int, first long, index binary, total binary, own binary, grams binary"
-
-
 def _merge(least: int):
     """The questions of one range: totals of its n-grams, and answers to the blocks about those seen often enough."""
 
@@ -211,186 +243,164 @@ def _merge(least: int):
         rows = table.to_pylist()
         rows.sort(key=lambda r: r["block"])  # the owner doesn't hang on the order of arrival
         grams = [_unpack(r["grams"], "uint64") for r in rows]
-        n = [_unpack(r["n"], "uint32") for r in rows]
         sizes = np.array([len(g) for g in grams])
         every, index = np.unique(np.concatenate(grams), return_inverse=True)
-        total = np.bincount(index, np.concatenate(n), len(every)).astype(np.int64)
+        total = np.bincount(index, np.concatenate([_unpack(r["n"], "uint32") for r in rows]), len(every)).astype(np.int64)
         owner = np.full(len(every), -1)
         owner[index[::-1]] = np.repeat(np.arange(len(rows)), sizes)[::-1]
-        ends = np.cumsum(sizes)
-        out = []
+        ends, out = np.cumsum(sizes), []
         for k, r in enumerate(rows):
             of = index[ends[k] - sizes[k] : ends[k]]
             held = np.flatnonzero(total[of] >= least)
             if len(held):
                 of = of[held]
-                out.append([r["range"], r["block"], r["order"], r["first"], _pack(held.astype(np.uint32)), _pack(np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32)), _pack(owner[of] == k), _pack(grams[k][held])])
-        cols = list(zip(*out, strict=True)) or [()] * 8
-        kinds = [pa.int32(), pa.int64(), pa.int32(), pa.int64(), *[pa.binary()] * 4]
-        return pa.table([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in _ANSWER.split(", ")])
+                packed = {"index": held.astype(np.uint32), "total": np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32), "own": owner[of] == k, "grams": grams[k][held]}
+                out.append({c: r[c] for c in ("range", "block", "order", "first")} | {c: _pack(v) for c, v in packed.items()})
+        return _table(_ANSWER, out)
 
     return run
 
 
+_CONTEXT = "length int, key long, of long, stated long, own double, parent double, gain double"
+
+
 def _listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The n-grams that blocks own, a row each."""
+    """The contexts of which blocks give sums, a row each."""
+    names, _ = _types(_CONTEXT)
     for batch in batches:
         for r in batch.to_pylist():
-            n = _unpack(r["totals"], "uint32").astype(np.int64)
-            cols = [np.full(len(n), r["order"], np.int32), *(_unpack(r[c], "int64") for c in ("keys", "ctxs", "suffixes")), n]
-            for a in range(0, len(n), 50_000):
-                yield pa.RecordBatch.from_arrays([pa.array(c[a : a + 50_000]) for c in cols], names=["order", "key", "ctx", "suffix", "n"])
+            key = _unpack(r["ctx"], "uint64").view(np.int64)
+            cols = [np.full(len(key), r["order"] - 1, np.int32), key, *(_unpack(r[c], "int64") for c in ("of", "stated")), *(_unpack(r[c], "float64") for c in ("own", "parent", "gain"))]
+            for a in range(0, len(key), 50_000):
+                yield pa.RecordBatch.from_arrays([pa.array(c[a : a + 50_000]) for c in cols], names=names)
 
 
 class Tree:
-    """The counted n-grams of a corpus and what scoring needs of them."""
+    """The counted n-grams of a corpus and the contexts that are retained."""
 
     def __init__(self, docs: DataFrame, least: tuple[int, ...] = LEAST):
-        self.spark, self.least, self.deepest = docs.sparkSession, least, len(least) + 1
-        at = scratch(self.spark, "blocks")
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_blocks, _BLOCK).write.parquet(at)
-        self.blocks = self.spark.read.parquet(at)
-        self.total, tokens = self.blocks.agg(F.coalesce(F.sum("trained"), F.lit(0)), F.coalesce(F.sum("trained"), F.lit(0))).first()
-        self.ranges = 1 << min(MOST_RANGES, max(16, tokens // RANGE_GRAMS)).bit_length() - 1
-        self.answers: list[DataFrame] = []
-        self.states: list[DataFrame] = []  # block, order, bits: which tokens end an n-gram that was answered
-        grams = []
-        messages = self.spark.createDataFrame([], _MESSAGE + ", bits binary")
+        spark = self.spark = docs.sparkSession
+        self.least, self.deepest = least, len(least) + 1
+        at = scratch(spark, "blocks")
+        buckets = max(64, int(spark.conf.get("spark.sql.shuffle.partitions")))
+        name = "walklog_" + at.rpartition("-")[2]
+        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_blocks, _BLOCK)
+        rows.write.option("path", at).bucketBy(buckets, "block").saveAsTable(name)
+        self.blocks = spark.table(name)
+        self.total = self.blocks.agg(F.coalesce(F.sum("trained"), F.lit(0))).first()[0]
+        self.ranges = 1 << min(MOST_RANGES, max(16, self.total // RANGE_GRAMS)).bit_length() - 1
+        self.table = "walklog_" + scratch(spark, "answers").rpartition("-")[2]
+        self.states: dict[int, DataFrame] = {}
+        self.distinct, contexts, path = 0, [], scratch(spark, "answers")
         for order in range(self.deepest + 1):
-            at = scratch(self.spark, f"order{order}")
-            self._with(messages).applyInArrow(_pass(order, self.ranges, self.deepest, least[max(0, order - 2)]), _OUT).write.parquet(at)
-            out = self.spark.read.parquet(at)
+            at = scratch(spark, f"order{order}")
+            told = self._answers(order, 1).unionByName(self._state(order - 1, order - 2)) if order else spark.createDataFrame([], _MESSAGE)
+            run = _pass(order, self.ranges, self.deepest, least, self.total, self.distinct)
+            self._with(told).applyInArrow(run, _OUT).write.partitionBy("kind").parquet(at)
+            out = spark.read.schema(_OUT).parquet(at)
             if order:
-                state = out.where("kind = 'state'")
-                self.states.append(state.select("block", "order", "bits"))
-                grams.append(state.select("order", "keys", "ctxs", "suffixes", "totals").mapInArrow(_listed, _GRAM))
-            if order == self.deepest:
-                break
-            asked = out.where("kind = 'ask'").select(*(x.split()[0] for x in _ASK.split(", ")))
-            at = scratch(self.spark, "answers")
-            # all words are answered, with their counts; the rest from the least count on
-            asked.groupBy("range").applyInArrow(_merge(0 if not order else least[order - 1]), _ANSWER).write.parquet(at)
-            self.answers.append(self.spark.read.parquet(at))
-            messages = self.answers[-1].drop("range", "grams").withColumn("bits", F.lit(None).cast("binary"))
-            if order:
-                messages = messages.unionByName(self.states[-1], allowMissingColumns=True)
-        self.grams = grams
-        self.distinct = grams[0].where("n > 0").count()
+                self.states[order] = out.where("kind = 'state'")
+                if order == 1:
+                    self.distinct = self.states[1].agg(F.coalesce(F.sum("distinct"), F.lit(0))).first()[0]
+                else:
+                    contexts.append(self.states[order].where("ctx is not null").select("order", "ctx", "of", "stated", "own", "parent", "gain").mapInArrow(_listed, _CONTEXT))
+            if order < self.deepest:
+                asked = out.where("kind = 'ask'").select(*_types(_ASK)[0])
+                # all words are answered, with their counts; longer n-grams from the least count on
+                answers = asked.groupBy("range").applyInArrow(_merge(0 if not order else least[order - 1]), _ANSWER)
+                answers.write.mode("append").option("path", path).bucketBy(self.ranges, "range").saveAsTable(self.table)
+                forget(spark, f"{at}/kind=ask")
         self.scale = self.total + ALPHA * (self.distinct + 1)
-        self.tree = self._grow()
+        sums = reduce(DataFrame.unionByName, contexts).groupBy("length", "key").agg(F.max("of").alias("of"), *(F.sum(c).alias(c) for c in ("stated", "own", "parent", "gain")))
+        rest, rest_parent = (F.greatest(1 - F.col(c), F.lit(1e-9)) for c in ("own", "parent"))
+        cost = 0.5 * float(np.log(max(2, self.total)))
+        held = F.col("of") * (F.col("gain") + rest * F.log(rest / rest_parent)) > (F.col("stated") + 1) * cost
+        self.contexts = sums.where(held).select("length", "key", (1 - F.col("own")).alias("factor"))
 
     def _with(self, messages: DataFrame):
         return self.blocks.groupBy("block").cogroup(messages.groupBy("block"))
 
-    def _grow(self) -> list[DataFrame]:
-        """By order n: key, p (probability of an n-gram's last word in its longest retained state; null in unigrams),
-        stated (whether that state is the n-gram's own context), factor (what scales the parent's probabilities where
-        the n-gram itself is a retained context)."""
-        last = self.grams[0].select("key", "n", ((F.col("n") + ALPHA) / self.scale).alias("p"), F.lit(False).alias("stated"))
-        out, cost = [], 0.5 * float(np.log(max(2, self.total)))
-        for order in range(2, self.deepest + 1):
-            pairs = self.grams[order - 1].select("key", "ctx", "suffix", "n")
-            pairs = pairs.join(last.select(F.col("key").alias("suffix"), F.col("p").alias("parent")), "suffix")
-            pairs = pairs.join(last.select(F.col("key").alias("ctx"), F.col("n").alias("of")), "ctx")
-            pairs = cut(pairs.withColumn("own", (F.col("n") - DISCOUNT) / F.col("of")))
-            sums = pairs.groupBy("ctx").agg(F.max("of").alias("of"), F.count(F.lit(1)).alias("k"), F.sum("own").alias("own"), F.sum("parent").alias("parent"), F.sum(F.col("own") * F.log(F.col("own") / F.col("parent"))).alias("gain"))
-            rest, rest_parent = (F.greatest(1 - F.col(c), F.lit(1e-9)) for c in ("own", "parent"))
-            held = F.col("of") * (F.col("gain") + rest * F.log(rest / rest_parent)) > (F.col("k") + 1) * cost
-            states = cut(sums.where(held).select("ctx", (rest / rest_parent).alias("factor")))
-            out.append(last.join(states.withColumnRenamed("ctx", "key"), "key", "left").select("key", "p", "stated", "factor"))
-            own = pairs.join(states.select("ctx", F.lit(True).alias("stated")), "ctx", "left").select("key", "n", F.when(F.col("stated"), F.col("own")).otherwise(F.col("parent")).alias("p"), F.coalesce("stated", F.lit(False)).alias("stated"))
-            last = cut(own)
-        out.append(last.select("key", "p", "stated", F.lit(None).cast("double").alias("factor")))
-        return [t.where("stated or factor is not null") if i else t.where("factor is not null") for i, t in enumerate(out)]
+    def _answers(self, *orders: int) -> DataFrame:
+        rows = self.spark.table(self.table).where(F.col("order").isin(*orders)).drop("range", "grams")
+        return rows.select("*", *(F.lit(None).cast("binary").alias(c) for c in ("bits", "values", "factor")))
+
+    def _state(self, *orders: int) -> DataFrame:
+        none = self.spark.createDataFrame([], _MESSAGE)
+        return reduce(lambda x, y: x.unionByName(y, allowMissingColumns=True), (self.states[n].select("block", "order", "bits", "values") for n in orders if n > 1), none)
 
     def for_blocks(self) -> DataFrame:
-        """What each block's n-grams are in the tree: block, order, first, index, logp and factor (log10)."""
+        """The messages from which blocks score: counts of words, totals by token, factors of the contexts they hold."""
         shift = 64 - self.ranges.bit_length() + 1
         of = F.shiftrightunsigned("key", shift).cast("int") if self.ranges > 1 else F.lit(0)
-        nodes = reduce(DataFrame.unionByName, (
-            t.select(of.alias("range"), F.lit(i + 1).alias("order"), "key", F.when(F.col("stated"), F.log10("p")).cast("float").alias("logp"), F.log10("factor").cast("float").alias("factor"))
-            for i, t in enumerate(self.tree)
-        ))
-        asked = reduce(DataFrame.unionByName, self.answers).select("range", "block", "order", "first", "index", "grams", "total")
-        return asked.groupBy("range", "order").cogroup(nodes.groupBy("range", "order")).applyInArrow(_tell, _TOLD)
+        asked = self.spark.table(self.table).where(F.col("order") < self.deepest).select("range", "block", "order", "first", "index", "grams")
+        factors = asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell, _TOLD)
+        return self._answers(1).unionByName(self._state(*range(2, self.deepest + 1))).unionByName(factors, allowMissingColumns=True)
 
 
-_TOLD = "block long, order int, first long, index binary, logp binary, factor binary, total binary"
+_TOLD = "block long, order int, first long, index binary, factor binary"
 
 
 def _tell(left: pa.Table, right: pa.Table) -> pa.Table:
-    key = right.column("key").to_numpy().view(np.uint64) if right.num_rows else np.zeros(0, np.uint64)
-    by = np.argsort(key)
-    key = key[by]
-    value = [np.append(right.column(c).to_numpy(zero_copy_only=False).astype(np.float32)[by] if right.num_rows else np.zeros(0, np.float32), np.float32(np.nan)) for c in ("logp", "factor")]
-    out = []
-    for r in left.to_pylist():
-        grams = _unpack(r["grams"], "uint64")
-        at = np.searchsorted(key, grams)
-        at[(at == len(key)) | (np.append(key, 0)[at] != grams)] = len(key)
-        index = _unpack(r["index"], "uint32")
-        held = np.arange(len(grams)) if r["order"] == 1 else np.flatnonzero(at < len(key))
-        if len(held):
-            total = _pack(_unpack(r["total"], "uint32")[held]) if r["order"] == 1 else None
-            out.append([r["block"], r["order"], r["first"], _pack(index[held]), _pack(value[0][at[held]]), _pack(value[1][at[held]]), total])
-    cols = list(zip(*out, strict=True)) or [()] * 7
-    kinds = [pa.int64(), pa.int32(), pa.int64(), *[pa.binary()] * 4]
-    return pa.table([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in _TOLD.split(", ")])
+    """The factors of one range's contexts, to the blocks that hold them."""
+    out, by = [], {}
+    if right.num_rows:
+        length, key, factor = (right.column(c).to_numpy() for c in ("length", "key", "factor"))
+        for n in np.unique(length):
+            own = np.flatnonzero(length == n)
+            own = own[np.argsort(key[own].view(np.uint64))]
+            by[int(n)] = key[own].view(np.uint64), factor[own]
+    for r in left.to_pylist() if by else []:
+        if r["order"] in by:
+            key, factor = by[r["order"]]
+            grams = _unpack(r["grams"], "uint64")
+            at = np.minimum(np.searchsorted(key, grams), len(key) - 1)
+            held = np.flatnonzero(key[at] == grams)
+            if len(held):
+                out.append({c: r[c] for c in ("block", "order", "first")} | {"index": _pack(_unpack(r["index"], "uint32")[held]), "factor": _pack(factor[at[held]])})
+    return _table(_TOLD, out)
 
 
 _SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, depths array<long>"
 
 
-def _score(total: int, scale: float, deepest: int):
+def _score(scale: float, deepest: int, least: tuple[int, ...]):
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
-            return pa.table([pa.array([], t) for t in _SCORED_TYPES], names=_SCORED_NAMES)
+            return _table(_SCORED, [])
         b, got = Block(left), right.to_pylist()
-        bits = {m["order"]: _bits(m["bits"], len(b.tokens)) for m in got if m["bits"] is not None}
-        got = [m for m in got if m["bits"] is None]
-        told = []
-        for n, key in enumerate(b.grams(deepest), 1):
-            at, grams, index = b.asked(n, key, bits.get(n - 1) if n > 1 else None) if n == 1 or n - 1 in bits else (np.zeros(0, int),) * 3
-            p, factor = np.full(len(b.tokens), np.nan), np.full(len(b.tokens), np.nan)
-            if len(at):
-                values = _totals(got, n, len(grams), ("logp", "factor"), ("float32", "float32"))
-                p[at], factor[at] = values[0][index], values[1][index]
-                if n == 1:
-                    count = _totals(got, 1, len(grams), ("total",), ("uint32",))[0][index].astype(np.float64)
-            told.append((p, factor))
-        base = np.log10((count + ALPHA) / scale)
-        score, open_, depth = np.zeros(len(base)), np.ones(len(base), bool), np.zeros(len(base), np.int64)
-        for n in range(deepest, 1, -1):
-            # the context of n - 1 words before a token, where it is retained
-            factor = np.concatenate([[np.nan], told[n - 2][1][:-1]])
-            here = open_ & (b.place >= n - 1) & ~np.isnan(factor)
-            said = here & ~np.isnan(told[n - 1][0])
-            score[said] += told[n - 1][0][said]
-            score[here & ~said] += factor[here & ~said]
-            depth[here & (depth == 0)] = n - 1
-            open_ &= ~said
-        score[open_] += base[open_]
+        t = Totals(b, got)
+        base = (t.known[1] + ALPHA) / scale
+        p, depth = base.copy(), np.zeros(len(base), np.int64)
+        for n, key in enumerate(b.grams(deepest - 1), 1):  # contexts of n words
+            if n == 1:
+                at, grams, index = t.words
+            elif n in t.known:
+                at, grams, index = b.asked(n, key, t.known[n - 1] >= least[0] if n == 2 else t.known[n - 1] > 0)
+            else:
+                break
+            factor = np.zeros(len(base))
+            factor[at] = _answered(got, n, len(grams), "factor", "float64")[index]
+            factor = np.concatenate([[0.0], factor[:-1]])
+            here = np.flatnonzero((factor > 0) & (b.place >= n))
+            seen = t.known[n + 1][here] if n + 1 in t.known else np.zeros(len(here), np.int64)
+            own = np.where(seen > 0, (seen - DISCOUNT) / np.maximum(1, t.before(n)[here]), 0.0)
+            p[here] = own + factor[here] * p[here]
+            depth[here] = n
         sums = lambda x: np.add.reduceat(x, b.start)
         which = np.repeat(np.arange(len(b.ids)), b.sizes)
         depths = np.bincount(which * deepest + depth, minlength=len(b.ids) * deepest).reshape(len(b.ids), deepest)
-        cols = [b.ids, b.held, b.sizes, sums((count > 0).astype(np.int64)), sums(base), sums(score), depths.tolist()]
-        return pa.table([pa.array(c, t) for c, t in zip(cols, _SCORED_TYPES, strict=True)], names=_SCORED_NAMES)
+        names, kinds = _types(_SCORED)
+        cols = [b.ids, b.held, b.sizes, sums((t.known[1] > 0).astype(np.int64)), sums(np.log10(base)), sums(np.log10(p)), depths.tolist()]
+        return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=names)
 
     return run
 
 
-_SCORED_NAMES = [x.split()[0] for x in _SCORED.split(", ")]
-_SCORED_TYPES = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.int64())]
-
-
 def score(docs: DataFrame, least: tuple[int, ...] = LEAST) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score and depths of every row.
 
     depths: how many tokens were scored in a retained context of 0, 1, 2, ... words.
     """
     tree = Tree(docs, least)
-    told = tree.for_blocks().withColumn("bits", F.lit(None).cast("binary"))
-    bits = reduce(DataFrame.unionByName, (s for s in tree.states)) if tree.states else None
-    messages = told if bits is None else told.unionByName(bits, allowMissingColumns=True)
-    out = tree._with(messages).applyInArrow(_score(tree.total, tree.scale, tree.deepest), _SCORED)
+    out = tree._with(tree.for_blocks()).applyInArrow(_score(tree.scale, tree.deepest, least), _SCORED)
     return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(tree.total).cast("long").alias("train_tokens"), "base_score", "score", "depths")
