@@ -1,4 +1,11 @@
-"""Quality rules by weak supervision: rules vote or abstain, EM estimates how far each can be trusted."""
+"""Quality rules by weak supervision: rules vote or abstain, EM estimates how far each can be trusted.
+
+No label is read. EM's accuracies stand as they come out; rules that fail on the same texts share their weight, by the
+squared correlations of their bad votes, so that one fault seen three ways does not count three times.
+
+Null and blank texts have no words: they fail the base. Texts of any length are one row; equal rows give equal results,
+one each. An empty table gives an empty result. Only the id and the text are read, so further columns clash with nothing.
+"""
 
 from __future__ import annotations
 
@@ -12,6 +19,14 @@ from walklog.llm.common import SPACE_CHARS, cut, words_of
 WINDOW = 8
 #: Fixed value: characters that count as symbols.
 SYMBOLS = "#*$%&|<>"
+#: Frequent function words of English, German, Spanish and French; running text is full of them.
+FUNCTION_WORDS = (
+    "the of and to in is that for it with as was by on be at this an a or are "
+    "der die das und den von zu mit ist für auf nicht ein eine sich des "
+    "el la los las de que y en un una por con se para es no lo "
+    "le les et du dans pour pas sur au est qui"
+).split()
+_BARE = r"(?<![^\x20\x09-\x0D])[^\p{L}\p{N}\x20\x09-\x0D]+(?![^\x20\x09-\x0D])"
 
 
 def _repeat_words(words: str, n: str) -> tuple[dict[str, Column], Column]:
@@ -39,9 +54,8 @@ def _repeat_words(words: str, n: str) -> tuple[dict[str, Column], Column]:
 
 
 def measures(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_unique_words, n_digits and base_failed.
-
-    Null and blank texts have no words and zero everywhere; equal rows give equal results, one each.
+    """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_unique_words, n_digits, n_lines, n_ended
+    (lines that end a sentence), n_bare (words without letter or digit), n_function (function words) and base_failed.
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
     bare = lambda c: F.btrim(c, F.lit(SPACE_CHARS))
@@ -61,6 +75,9 @@ def measures(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
         F.size(F.array_distinct("_words")).cast("long").alias("n_unique_words"),
         (F.length("_text") - F.length(F.translate("_text", "0123456789", ""))).cast("long").alias("n_digits"),
         F.size("_lines").cast("long").alias("n_lines"),
+        F.size(F.filter("_lines", lambda x: F.rlike(x, F.lit(r"""[.!?"][\x20\x09-\x0D]*$""")))).cast("long").alias("n_ended"),
+        F.regexp_count(F.col("_text"), F.lit(_BARE)).cast("long").alias("n_bare"),
+        F.size(F.filter("_words", lambda w: F.lower(w).isin(FUNCTION_WORDS))).cast("long").alias("n_function"),
     )
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     return out.withColumn("base_failed", failed)
@@ -82,48 +99,71 @@ def votes() -> dict[str, Column]:
             c("word_chars").between(3 * n, 9 * n), (c("word_chars") < 2 * n) | (c("word_chars") > 14 * n)
         ),
         "variety": _ballot(c("n_unique_words") * 4 >= n, c("n_unique_words") * 20 < n),
+        "letters": _ballot(c("n_bare") * 50 <= n, c("n_bare") * 10 > n),
+        "function_words": _ballot(c("n_function") * 10 >= n, c("n_function") * 50 < n),
+        "line_ends": _ballot(c("n_ended") * 2 >= c("n_lines"), c("n_ended") * 5 < c("n_lines")),
         "digits": _ballot(c("n_digits") * 50 <= c("word_chars"), c("n_digits") * 5 > c("word_chars")),
     }
 
 
-def fit_accuracies(patterns: list[tuple[tuple[int, ...], int]], rules: int, rounds: int = 40) -> dict:
+def shares(patterns: list[tuple[tuple[int, ...], int]], rules: int) -> list[float]:
+    """What part of its weight each rule keeps: one over the sum of squared correlations of bad votes with all rules.
+
+    Correlations below 0 count as 0, a rule's with itself as 1.
+    """
+    total = max(1, sum(n for _, n in patterns))
+    bad = [[0.0] * rules for _ in range(rules)]
+    for p, n in patterns:
+        down = [r for r, v in enumerate(p) if v == 0]
+        for r in down:
+            for q in down:
+                bad[r][q] += n / total
+    out = []
+    for r in range(rules):
+        own = bad[r][r] * (1 - bad[r][r])
+        alike = 1.0
+        for q in range(rules):
+            other = bad[q][q] * (1 - bad[q][q])
+            if q != r and own > 0 and other > 0:
+                alike += max(0.0, (bad[r][q] - bad[r][r] * bad[q][q]) / math.sqrt(own * other)) ** 2
+        out.append(1 / alike)
+    return out
+
+
+def fit_accuracies(patterns: list[tuple[tuple[int, ...], int]], rules: int, rounds: int = 60) -> dict:
     """EM over counts of voting patterns (at most 3 ** rules of them, however many documents there are).
 
-    Returns the share of good texts and, for each rule, the smoothed chance of each vote given good and given bad.
-    A rule's votes are taken as independent given the class; the first guess is the share of bad votes, so that the
-    classes keep their meaning. No patterns (an empty table): even chances.
+    Returns the share of good texts and, for each rule, the log odds that its bad and its good vote add, by the smoothed
+    chances of either vote given the class, times what `shares` leaves of them. Abstaining says nothing. The first guess
+    of a text is the squared share of good among its votes, so that the classes keep their meaning. No patterns (an
+    empty table): even chances.
     """
     total = sum(n for _, n in patterns)
-    guess = [sum(v == 1 for v in p) / max(1, sum(v != 2 for v in p)) if set(p) - {2} else 0.5 for p, _ in patterns]
-    guess = [0.02 + 0.96 * (g**2) for g in guess]
-    model = {"good": 0.5, "given": [[[1 / 3] * 3, [1 / 3] * 3] for _ in range(rules)]}
+    part = shares(patterns, rules)
+    guess = [sum(v == 1 for v in p) / max(1, sum(v != 2 for v in p)) if set(p) - {2} else 0.5**0.5 for p, _ in patterns]
+    guess = [0.02 + 0.96 * g**2 for g in guess]
+    model = {"good": 0.5, "weights": [(0.0, 0.0)] * rules}
     for _ in range(rounds if total else 0):
-        mass = [[[1.0, 1.0, 1.0], [1.0, 1.0, 1.0]] for _ in range(rules)]
+        mass = [[[1.0, 1.0], [1.0, 1.0]] for _ in range(rules)]  # by rule, class and vote
         good = 0.0
         for (p, n), g in zip(patterns, guess, strict=True):
             good += n * g
             for r, v in enumerate(p):
-                mass[r][1][v] += n * g
-                mass[r][0][v] += n * (1 - g)
+                if v != 2:
+                    mass[r][1][v] += n * g
+                    mass[r][0][v] += n * (1 - g)
+        chance = lambda r, y, v: mass[r][y][v] / sum(mass[r][y])  # noqa: B023, E731
         model = {
             "good": min(1 - 1e-4, max(1e-4, (good + 1) / (total + 2))),
-            "given": [[[x / sum(m) for x in m] for m in side] for side in mass],
+            "weights": [tuple(part[r] * math.log(chance(r, 1, v) / chance(r, 0, v)) for v in (0, 1)) for r in range(rules)],
         }
-        guess = []
-        for p, _ in patterns:
-            odds = math.log(model["good"] / (1 - model["good"]))
-            odds += sum(weight(model, r, v) for r, v in enumerate(p))
-            guess.append(1 / (1 + math.exp(-max(-40.0, min(40.0, odds)))))
+        guess = [posterior(model, p) for p, _ in patterns]
     return model
 
 
-def weight(model: dict, rule: int, vote: int) -> float:
-    """Log odds that a vote adds. Abstaining says nothing, and no vote may count against its own meaning."""
-    if vote == 2:
-        return 0.0
-    bad, good = model["given"][rule]
-    x = math.log((good[vote] / (good[0] + good[1])) / (bad[vote] / (bad[0] + bad[1])))
-    return max(0.0, x) if vote == 1 else min(0.0, x)
+def posterior(model: dict, votes: tuple[int, ...]) -> float:
+    odds = math.log(model["good"] / (1 - model["good"])) + sum(w[v] for w, v in zip(model["weights"], votes, strict=True) if v != 2)
+    return 1 / (1 + math.exp(-max(-40.0, min(40.0, odds))))
 
 
 def score_quality(measured: DataFrame, keep_from: float = 0.5) -> DataFrame:
@@ -132,10 +172,10 @@ def score_quality(measured: DataFrame, keep_from: float = 0.5) -> DataFrame:
     voted = cut(measured.withColumns({f"vote_{k}": v.cast("int") for k, v in rules.items()}))
     names = [f"vote_{k}" for k in rules]
     rows = voted.groupBy(*names).count().collect()  # 3 ** rules rows at most
-    model = fit_accuracies([(tuple(r[x] for x in names), r["count"]) for r in rows], len(rules))
+    model = fit_accuracies(sorted((tuple(r[x] for x in names), r["count"]) for r in rows), len(rules))
     odds = F.lit(math.log(model["good"] / (1 - model["good"])))
-    for r, name in enumerate(names):
-        odds = odds + F.when(F.col(name) == 1, weight(model, r, 1)).when(F.col(name) == 0, weight(model, r, 0)).otherwise(0.0)
+    for name, (bad, good) in zip(names, model["weights"], strict=True):
+        odds = odds + F.when(F.col(name) == 1, good).when(F.col(name) == 0, bad).otherwise(0.0)
     p = 1 / (1 + F.exp(-F.greatest(F.lit(-40.0), F.least(F.lit(40.0), odds))))
     return voted.withColumn("p_good", F.round(p, 9)).withColumn("kept", ~F.col("base_failed") & (F.col("p_good") >= keep_from))
 
