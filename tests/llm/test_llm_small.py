@@ -498,9 +498,8 @@ def brute_posteriors(ballots, rounds=60):
     part = []
     for r in range(ballots.shape[1]):
         others = [max(0.0, np.corrcoef(bad[:, r], bad[:, q])[0, 1]) ** 2 for q in range(ballots.shape[1]) if q != r and bad[:, r].std() and bad[:, q].std()]
-        part.append(1 / (1 + sum(others)))
-    voted = (ballots != 2).sum(axis=1)
-    guess = 0.02 + 0.96 * np.where(voted > 0, (ballots == 1).sum(axis=1) / np.maximum(1, voted), 0.5**0.5) ** 2
+        part.append((1 + sum(others)) ** -0.5)
+    guess = np.where((ballots != 2).any(axis=1), 0.98 * 0.5 ** bad.sum(axis=1), 0.5)
     for _ in range(rounds):
         good = np.clip((guess.sum() + 1) / (len(guess) + 2), 1e-4, 1 - 1e-4)
         odds = np.full(len(guess), np.log(good / (1 - good)))
@@ -548,7 +547,7 @@ def test_em_recovers_accuracies():
     assert good0 > good2 > 0 > bad0
     # rules that always fail together share one weight
     twins = [((a, a), n) for (a, *_), n in patterns]
-    assert quality.shares(twins, 2) == pytest.approx([0.5, 0.5])
+    assert quality.shares(twins, 2) == pytest.approx([0.5**0.5] * 2)
 
 
 # ---- the pipeline

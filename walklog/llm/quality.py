@@ -107,7 +107,7 @@ def votes() -> dict[str, Column]:
 
 
 def shares(patterns: list[tuple[tuple[int, ...], int]], rules: int) -> list[float]:
-    """What part of its weight each rule keeps: one over the sum of squared correlations of bad votes with all rules.
+    """What part of its weight each rule keeps: one over the root of the sum of squared correlations of bad votes.
 
     Correlations below 0 count as 0, a rule's with itself as 1.
     """
@@ -126,7 +126,7 @@ def shares(patterns: list[tuple[tuple[int, ...], int]], rules: int) -> list[floa
             other = bad[q][q] * (1 - bad[q][q])
             if q != r and own > 0 and other > 0:
                 alike += max(0.0, (bad[r][q] - bad[r][r] * bad[q][q]) / math.sqrt(own * other)) ** 2
-        out.append(1 / alike)
+        out.append(alike**-0.5)
     return out
 
 
@@ -135,13 +135,12 @@ def fit_accuracies(patterns: list[tuple[tuple[int, ...], int]], rules: int, roun
 
     Returns the share of good texts and, for each rule, the log odds that its bad and its good vote add, by the smoothed
     chances of either vote given the class, times what `shares` leaves of them. Abstaining says nothing. The first guess
-    of a text is the squared share of good among its votes, so that the classes keep their meaning. No patterns (an
-    empty table): even chances.
+    of a text halves with each bad vote, so that the classes keep their meaning. No patterns (an empty table): even
+    chances.
     """
     total = sum(n for _, n in patterns)
     part = shares(patterns, rules)
-    guess = [sum(v == 1 for v in p) / max(1, sum(v != 2 for v in p)) if set(p) - {2} else 0.5**0.5 for p, _ in patterns]
-    guess = [0.02 + 0.96 * g**2 for g in guess]
+    guess = [0.98 * 0.5 ** sum(v == 0 for v in p) if set(p) - {2} else 0.5 for p, _ in patterns]
     model = {"good": 0.5, "weights": [(0.0, 0.0)] * rules}
     for _ in range(rounds if total else 0):
         mass = [[[1.0, 1.0], [1.0, 1.0]] for _ in range(rules)]  # by rule, class and vote
