@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import gc
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walklog.sources.store import kept, scratch
 
-__all__ = ["cut", "forget", "scratch"]
+__all__ = ["cut", "scratch"]
 
 #: Fixed value: the characters that separate words.
 SPACE = r"[\x20\x09-\x0D]+"
@@ -48,8 +50,7 @@ def cut(df: DataFrame) -> DataFrame:
     return kept(df, "cut")
 
 
-def forget(spark: SparkSession, path: str) -> None:
-    """Delete a folder that nothing will read again, and let shuffle files that no plan holds go."""
-    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+def release(spark: SparkSession) -> None:
+    """Let shuffle files go that no plan holds any more: the driver's collector is what notices."""
+    gc.collect()
     spark.sparkContext._jvm.System.gc()

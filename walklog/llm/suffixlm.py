@@ -26,7 +26,6 @@ from __future__ import annotations
 import uuid
 import zlib
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -35,14 +34,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from walklog.llm.arrow import _C1, mix, slices, word_hashes
-from walklog.llm.common import forget, scratch, space_words
+from walklog.llm.common import release, scratch, space_words
 
 #: How often a next word must be seen to be stated after a context of 1, 2, ... words; the length is the deepest context.
 LEAST = (2, 2, 4, 8)
 ALPHA, DISCOUNT = 0.1, 0.75
 END = np.uint64(0xE7D0_0000_0000_0001)
 #: Tokens of a block, about; distinct n-grams of a range of hashes, about; ranges at most.
-BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_500_000, 3_000_000, 4096
+BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_000_000, 2_000_000, 4096
 
 
 def held_out(doc_id: int | None) -> bool:
@@ -142,11 +141,10 @@ def _table(schema: str, rows: list[dict]) -> pa.Table:
     return pa.table([pa.array([r.get(n) for r in rows], t) for n, t in zip(names, kinds, strict=True)], names=names)
 
 
-#: An answer: which of the block's asked n-grams (from `first` on, by index) have which totals, and which of them it owns.
-_ANSWER = "range int, block long, order int, first long, index binary, total binary, own binary, grams binary"
-_ASK = "range int, block long, order int, first long, grams binary, n binary"
-#: What a pass gives: questions; totals by token (where not 0); sums by context, of the n-grams that the block owns.
-_OUT = "kind string, " + _ASK + ", bits binary, values binary, distinct long, ctx binary, of binary, stated binary, own binary, parent binary, gain binary"
+#: Rows by kind. "ask": a block's n-grams of one range with their counts. "answer": which of these (from `first` on, by
+#: index) have which totals, and which of them the block owns. "state": totals by token (where not 0), and sums by context
+#: of the n-grams that the block owns; these rows have ranges below 0.
+_ROW = "kind string, range int, block long, order int, first long, grams binary, n binary, index binary, total binary, own binary, bits binary, values binary, distinct long, ctx binary, of binary, stated binary, parent binary, gain binary"
 _MESSAGE = "block long, order int, first long, index binary, total binary, own binary, bits binary, values binary, factor binary"
 
 
@@ -208,16 +206,16 @@ def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total:
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
-            return _table(_OUT, [])
+            return _table(_ROW, [])
         b, got = Block(left), right.to_pylist()
         keys = list(b.grams(min(order + 1, deepest)))
         if order == 0:
-            return _table(_OUT, ask(b, 1, keys[0], None))
+            return _table(_ROW, ask(b, 1, keys[0], None))
         t = Totals(b, got)
         if order == 1:
             at, grams, index = t.words
             often = t.known[1] >= least[0]
-            rows = [{"kind": "state", "block": b.id, "order": 1, "distinct": int((_answered(got, 1, len(grams), "own", "bool") & (_answered(got, 1, len(grams), "total", "uint32") > 0)).sum())}]
+            rows = [{"kind": "state", "range": -1 - b.id % 61, "block": b.id, "order": 1, "distinct": int((_answered(got, 1, len(grams), "own", "bool") & (_answered(got, 1, len(grams), "total", "uint32") > 0)).sum())}]
         else:
             before = t.known[order - 1] >= least[0] if order == 2 else t.known[order - 1] > 0
             at, grams, index = b.asked(order, keys[order - 1], before)
@@ -227,19 +225,24 @@ def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total:
             lead = np.zeros(len(grams), np.int64)
             lead[index[::-1]] = at[::-1]
             lead = lead[_answered(got, order, len(grams), "own", "bool")]
-            state = {"kind": "state", "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(often).tobytes(), 1), "values": _pack(full[often].astype(np.uint32))}
+            state = {"kind": "state", "range": -1 - b.id % 61, "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(often).tobytes(), 1), "values": _pack(full[often].astype(np.uint32))}
             rows = [state | (contexts(b, t, keys, lead) if len(lead) else {})]
         if order < deepest and often.any():
             rows += ask(b, order + 1, keys[order], often)
-        return _table(_OUT, rows)
+        return _table(_ROW, rows)
 
     return run
 
 
 def _merge(least: int):
-    """The questions of one range: totals of its n-grams, and answers to the blocks about those seen often enough."""
+    """The questions of one range: totals of its n-grams, and answers to the blocks about those seen often enough.
+
+    Other rows pass through: so one pass over the blocks gives both, and neither is written twice.
+    """
 
     def run(table: pa.Table) -> pa.Table:
+        if table.column("range")[0].as_py() < 0:
+            return table
         rows = table.to_pylist()
         rows.sort(key=lambda r: r["block"])  # the owner doesn't hang on the order of arrival
         grams = [_unpack(r["grams"], "uint64") for r in rows]
@@ -255,8 +258,8 @@ def _merge(least: int):
             if len(held):
                 of = of[held]
                 packed = {"index": held.astype(np.uint32), "total": np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32), "own": owner[of] == k, "grams": grams[k][held]}
-                out.append({c: r[c] for c in ("range", "block", "order", "first")} | {c: _pack(v) for c, v in packed.items()})
-        return _table(_ANSWER, out)
+                out.append({"kind": "answer"} | {c: r[c] for c in ("range", "block", "order", "first")} | {c: _pack(v) for c, v in packed.items()})
+        return _table(_ROW, out)
 
     return run
 
@@ -289,29 +292,24 @@ class Tree:
         self.blocks = spark.table(name)
         self.total = self.blocks.agg(F.coalesce(F.sum("trained"), F.lit(0))).first()[0]
         self.ranges = 1 << min(MOST_RANGES, max(16, self.total // RANGE_GRAMS)).bit_length() - 1
-        self.table = "walklog_" + scratch(spark, "answers").rpartition("-")[2]
-        self.states: dict[int, DataFrame] = {}
-        self.distinct, contexts, path = 0, [], scratch(spark, "answers")
+        path = scratch(spark, "rows")
+        self.table = "walklog_" + path.rpartition("-")[2]
+        self.distinct = 0
         for order in range(self.deepest + 1):
-            at = scratch(spark, f"order{order}")
-            told = self._answers(order, 1).unionByName(self._state(order - 1, order - 2)) if order else spark.createDataFrame([], _MESSAGE)
+            told = self._answers(1, order).unionByName(self._state(order - 1, order - 2)) if order else spark.createDataFrame([], _MESSAGE)
             run = _pass(order, self.ranges, self.deepest, least, self.total, self.distinct)
-            self._with(told).applyInArrow(run, _OUT).write.partitionBy("kind").parquet(at)
-            out = spark.read.schema(_OUT).parquet(at)
-            if order:
-                self.states[order] = out.where("kind = 'state'")
-                if order == 1:
-                    self.distinct = self.states[1].agg(F.coalesce(F.sum("distinct"), F.lit(0))).first()[0]
-                else:
-                    contexts.append(self.states[order].where("ctx is not null").select("order", "ctx", "of", "stated", "own", "parent", "gain").mapInArrow(_listed, _CONTEXT))
-            if order < self.deepest:
-                asked = out.where("kind = 'ask'").select(*_types(_ASK)[0])
-                # all words are answered, with their counts; longer n-grams from the least count on
-                answers = asked.groupBy("range").applyInArrow(_merge(0 if not order else least[order - 1]), _ANSWER)
-                answers.write.mode("append").option("path", path).bucketBy(self.ranges, "range").saveAsTable(self.table)
-                forget(spark, f"{at}/kind=ask")
+            # all words are answered, with their counts; longer n-grams from the least count on
+            merge = _merge(0 if not order else least[min(order, self.deepest - 1) - 1])
+            rows = self._with(told).applyInArrow(run, _ROW).groupBy("range").applyInArrow(merge, _ROW)
+            rows.write.mode("append").option("path", path).bucketBy(self.ranges, "range").saveAsTable(self.table)
+            del told, rows
+            release(spark)
+            if order == 1:
+                self.distinct = spark.table(self.table).where("kind = 'state'").agg(F.coalesce(F.sum("distinct"), F.lit(0))).first()[0]
+        contexts = spark.table(self.table).where("kind = 'state' and ctx is not null").select("order", "ctx", "of", "stated", "own", "parent", "gain")
+        contexts = contexts.mapInArrow(_listed, _CONTEXT)
         self.scale = self.total + ALPHA * (self.distinct + 1)
-        sums = reduce(DataFrame.unionByName, contexts).groupBy("length", "key").agg(F.max("of").alias("of"), *(F.sum(c).alias(c) for c in ("stated", "own", "parent", "gain")))
+        sums = contexts.groupBy("length", "key").agg(F.max("of").alias("of"), *(F.sum(c).alias(c) for c in ("stated", "own", "parent", "gain")))
         rest, rest_parent = (F.greatest(1 - F.col(c), F.lit(1e-9)) for c in ("own", "parent"))
         cost = 0.5 * float(np.log(max(2, self.total)))
         held = F.col("of") * (F.col("gain") + rest * F.log(rest / rest_parent)) > (F.col("stated") + 1) * cost
@@ -321,18 +319,19 @@ class Tree:
         return self.blocks.groupBy("block").cogroup(messages.groupBy("block"))
 
     def _answers(self, *orders: int) -> DataFrame:
-        rows = self.spark.table(self.table).where(F.col("order").isin(*orders)).drop("range", "grams")
-        return rows.select("*", *(F.lit(None).cast("binary").alias(c) for c in ("bits", "values", "factor")))
+        rows = self.spark.table(self.table).where((F.col("kind") == "answer") & F.col("order").isin(*orders))
+        return rows.select("block", "order", "first", "index", "total", "own", *(F.lit(None).cast("binary").alias(c) for c in ("bits", "values", "factor")))
 
     def _state(self, *orders: int) -> DataFrame:
-        none = self.spark.createDataFrame([], _MESSAGE)
-        return reduce(lambda x, y: x.unionByName(y, allowMissingColumns=True), (self.states[n].select("block", "order", "bits", "values") for n in orders if n > 1), none)
+        rows = self.spark.table(self.table).where((F.col("kind") == "state") & F.col("bits").isNotNull() & F.col("order").isin(*orders))
+        none = {"first": "long", "index": "binary", "total": "binary", "own": "binary", "factor": "binary"}
+        return rows.select("block", "order", "bits", "values", *(F.lit(None).cast(t).alias(c) for c, t in none.items()))
 
     def for_blocks(self) -> DataFrame:
         """The messages from which blocks score: counts of words, totals by token, factors of the contexts they hold."""
         shift = 64 - self.ranges.bit_length() + 1
         of = F.shiftrightunsigned("key", shift).cast("int") if self.ranges > 1 else F.lit(0)
-        asked = self.spark.table(self.table).where(F.col("order") < self.deepest).select("range", "block", "order", "first", "index", "grams")
+        asked = self.spark.table(self.table).where((F.col("kind") == "answer") & (F.col("order") < self.deepest)).select("range", "block", "order", "first", "index", "grams")
         factors = asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell, _TOLD)
         return self._answers(1).unionByName(self._state(*range(2, self.deepest + 1))).unionByName(factors, allowMissingColumns=True)
 
