@@ -2,6 +2,7 @@
 
 import hashlib
 import itertools
+import pathlib
 import random
 import re
 import uuid
@@ -54,6 +55,33 @@ def test_token_rollup(spark, tmp_path):
     assert {r["source"]: (r["n_docs"], r["n_tokens"]) for r in roll.totals().collect()} == left
     with pytest.raises(ValueError):
         roll.commit("x/y", tokencounts.inserts(counted, "words-1"))
+    # summed up: totals stay, what is in the sum is not committed again, and more may follow
+    roll.compact()
+    assert list(roll.batches()) == [] and not roll.commit("b", tokencounts.deletes(gone, "words-1"))
+    assert {r["source"]: (r["n_docs"], r["n_tokens"]) for r in roll.totals().collect()} == left
+    assert roll.commit("d", tokencounts.deletes(twice.withColumn("n_tokens", F.col("more")), "words-1"))
+    roll.compact()
+    assert {r["source"]: (r["n_docs"], r["n_tokens"]) for r in roll.totals().collect()} == {k: v for k, v in left.items() if k != "b"}
+    again = tokencounts.TokenRollup(spark, f"file://{tmp_path}/r")
+    assert again.totals().count() == 2 and again.committed("d") and not again.committed("e")
+
+
+def test_repeated_and_vocabulary_file(spark):
+    rows = [(1, "t"), (2, "t"), (2, "t"), (3, "u"), (3, "u"), (None, "t"), (5, None)]
+    counted = spark.createDataFrame(rows, "doc_id long, text string").withColumn("digest", F.sha2(F.coalesce("text", F.lit("")), 256))
+    assert sorted(r["doc_id"] for r in tokencounts.repeated(counted).collect()) == [2, 2]
+    files = sorted(pathlib.Path("/opt/tokenizers").glob("byte_bpe*.json"))
+    if not files:
+        pytest.skip("no vocabulary file here")
+    from tokenizers import Tokenizer
+
+    own = Tokenizer.from_file(str(files[0]))
+    own.encode_special_tokens = True
+    texts = ["", None, "Hello world, é 12345", "word " * 5000]
+    got = tokencounts.count_bpe(docs(spark, [(i, t, "a") for i, t in enumerate(texts)]), str(files[0]))
+    for r in got.collect():
+        t = texts[r["doc_id"]]
+        assert r["n_tokens"] == (len(own.encode(t, add_special_tokens=False).ids) if t else 0)
 
 
 # ---- repeated passages
@@ -462,6 +490,65 @@ def test_chain_learns_and_handles_edges(spark):
     assert toxicity.score_toxicity(docs(spark, []), labels).count() == 0
 
 
+def brute_chain(rows, labels, least=8, evidence=12.0, folds=4):
+    """The chain on dense tables: text to (p of each category)."""
+    known = {i: y for i, y in labels}
+    names = Counter(f for i, t in rows if i in known for f in toxicity.features(t))
+    names = sorted(f for f, n in names.items() if n >= least)
+    table = lambda ts: np.array([[f in toxicity.features(t) for f in names] for t in ts], float).reshape(len(ts), len(names))
+    texts = dict(rows)
+    ids = sorted(i for i in known if i in texts)
+    x, y = table([texts[i] for i in ids]), np.array([known[i] for i in ids], float)
+    sigma = lambda z: 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+
+    def fit(x, extra, y):
+        has, pos, n = x.sum(axis=0), y.sum(), len(y)
+        both, g = x.T @ y, np.zeros(len(names))
+        for j in range(len(names)):
+            for o, r, c in ((both[j], has[j], pos), (has[j] - both[j], has[j], n - pos), (pos - both[j], n - has[j], pos), (n - has[j] - pos + both[j], n - has[j], n - pos)):
+                g[j] += 2 * o * np.log(o * n / (r * c)) if o > 0 else 0
+        own = np.hstack([x * (g >= evidence), extra, np.ones((n, 1))])
+        pull = np.r_[np.full(len(names), 0.2), np.full(extra.shape[1] + 1, 0.01)]
+        w, m, s = np.zeros(own.shape[1]), np.zeros(own.shape[1]), np.zeros(own.shape[1])
+        for t in range(1, 301):
+            grad = own.T @ (sigma(own @ w) - y) + pull * w
+            m, s = m + 0.1 * (grad - m), s + 0.01 * (grad**2 - s)
+            w = w - 0.05 * (m / (1 - 0.9**t)) / (np.sqrt(s / (1 - 0.99**t)) + 1e-6)
+        return np.r_[w[: len(names)] * (g >= evidence), w[len(names) :]]
+
+    fold, extra, models = np.arange(len(ids)) % folds, np.zeros((len(ids), 0)), []
+    for k in range(y.shape[1]):
+        p = np.zeros(len(ids))
+        for f in range(folds):
+            w = fit(x[fold != f], extra[fold != f], y[fold != f, k])
+            p[fold == f] = sigma(np.hstack([x, extra, np.ones((len(ids), 1))]) @ w)[fold == f]
+        models.append(fit(x, extra, y[:, k]))
+        extra = np.hstack([extra, p[:, None]])
+
+    def predict(text):
+        row, p = table([text])[0], []
+        for w in models:
+            p.append(float(sigma(np.r_[row, p, 1.0] @ w)))
+        return p
+
+    return predict
+
+
+def test_chain_equals_brute_force(spark):
+    rng = random.Random(16)
+    rows, labels = [], []
+    for i in range(160):
+        bad, rough = i % 5 == 0, i % 3 == 0
+        words = [f"w{rng.randrange(30)}" for _ in range(12)] + (["nastyword"] if bad and rng.random() < 0.9 else []) + (["roughly"] if rough else [])
+        rows.append((i, " ".join(words)))
+        labels.append((i, (int(not rough), int(bad))))
+    predict = brute_chain(rows, labels[:120])
+    table = spark.createDataFrame([(i, *y) for i, y in labels[:120]], "doc_id long, quality int, toxic int")
+    got = by_id(toxicity.score_toxicity(docs(spark, [(i, t, "a") for i, t in rows]).withColumn("toxic", F.lit("clash")), table))
+    for i, t in rows:
+        assert (got[i]["p_quality"], got[i]["p_toxic"]) == pytest.approx(predict(t), abs=1e-6)
+
+
 # ---- quality
 
 

@@ -5,7 +5,9 @@ count both. Each side becomes a signed delta, and a batch of changes is summed b
 version before it is stored. Totals are sums of the stored deltas, so they never depend on the order of batches.
 
 A batch is committed when its folder holds the writer's success mark. Committing a batch again does nothing; a batch
-whose write broke off is overwritten by the next try. Executors may be lost at any time: only the mark counts.
+whose write broke off is overwritten by the next try. Executors may be lost at any time: only the mark counts. A batch is
+written beside its folder and then renamed into place, so of two drivers that commit one batch the first to finish wins.
+`compact` replaces committed batches by one sum and a list of their names, so that totals never read all of history.
 
 Nulls are values of their own in source and lang; a null text has no tokens and still is a document. Repeated rows of
 documents count as often as they occur. No changes: an empty batch, which is committed all the same.
@@ -13,6 +15,7 @@ documents count as often as they occur. No changes: an empty batch, which is com
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -106,30 +109,72 @@ class TokenRollup:
         return f"{self.root}/{batch}"
 
     def committed(self, batch: str) -> bool:
-        return self._fs.exists(self._path(f"{self._at(batch)}/_SUCCESS"))
+        return self._fs.exists(self._path(f"{self._at(batch)}/_SUCCESS")) or batch in self._summed()
+
+    def _summed(self) -> set[str]:
+        """Batches that the newest compaction holds."""
+        at = self._newest()
+        return set() if at is None else {r["batch"] for r in self.spark.read.parquet(f"{at}/names").collect()}  # a name a batch
+
+    def _newest(self) -> str | None:
+        at = f"{self.root}/.sums"
+        if not self._fs.exists(self._path(at)):
+            return None
+        done = [s.getPath().toString() for s in self._fs.listStatus(self._path(at)) if self._fs.exists(self._path(f"{s.getPath().toString()}/rows/_SUCCESS"))]
+        return max(done, default=None)
 
     def batches(self) -> Iterator[str]:
+        """Committed batches that lie in folders of their own."""
         if self._fs.exists(self._path(self.root)):
+            summed = self._summed()
             for s in self._fs.listStatus(self._path(self.root)):
-                if self.committed(name := s.getPath().getName()):
+                name = s.getPath().getName()
+                if not name.startswith(".") and name not in summed and self._fs.exists(self._path(f"{self._at(name)}/_SUCCESS")):
                     yield name
 
     def commit(self, batch: str, changes: DataFrame) -> bool:
         """Store a batch's deltas; False if it was committed before, and then nothing is read or written."""
         if self.committed(batch):
             return False
-        deltas(changes).coalesce(1).write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "true").parquet(self._at(batch))
-        return True
+        aside = f"{self.root}/.writing-{batch}-{uuid.uuid4().hex}"
+        deltas(changes).coalesce(1).write.option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "true").parquet(aside)
+        if not self._fs.exists(self._path(f"{self._at(batch)}/_SUCCESS")):
+            self._fs.delete(self._path(self._at(batch)), True)  # what a write broken off in place may have left
+        won = not self._fs.exists(self._path(self._at(batch))) and self._fs.rename(self._path(aside), self._path(self._at(batch)))
+        self._fs.delete(self._path(aside), True)
+        return bool(won)
+
+    def compact(self) -> None:
+        """Sum up what is committed. Totals stay as they are; the folders that were summed go last."""
+        names, old = sorted({*self.batches(), *self._summed()}), list(self.batches())
+        at = f"{self.root}/.sums/{len(names):012d}"
+        if not old:
+            return
+        self.spark.createDataFrame([(n,) for n in names], "batch string").coalesce(1).write.mode("overwrite").parquet(f"{at}/names")
+        self._sums().coalesce(1).write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "true").parquet(f"{at}/rows")
+        for name in old:
+            self._fs.delete(self._path(self._at(name)), True)
+
+    def _sums(self) -> DataFrame:
+        paths = [self._at(b) for b in self.batches()]
+        newest = self._newest()
+        paths += [f"{newest}/rows"] if newest else []
+        rows = self.spark.read.schema(_STORED).parquet(*paths) if paths else self.spark.createDataFrame([], _STORED)
+        return rows.groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
 
     def totals(self) -> DataFrame:
         """source, lang, tokenizer, n_docs, n_tokens; keys whose documents are all gone have no row."""
-        paths = [self._at(b) for b in self.batches()]
-        rows = self.spark.read.schema(_STORED).parquet(*paths) if paths else self.spark.createDataFrame([], _STORED)
-        sums = rows.groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
+        sums = self._sums()
         return sums.where("n_docs != 0 or n_tokens != 0")
 
 
-def repeated(counted: DataFrame) -> DataFrame:
-    """Rows whose text digest occurs with a smaller doc_id ; rows of the smallest doc_id all stay."""
+def repeated(counted: DataFrame, salts: int = 64) -> DataFrame:
+    """Rows whose text digest occurs with a smaller doc_id; rows of the smallest doc_id all stay.
+
+    Only digests of several documents are joined, and the rows of each are dealt to `salts` tasks, so that a text with
+    very many copies meets its first document in as many places.
+    """
     first = counted.groupBy("digest").agg(F.min("doc_id").alias("_first"), F.max("doc_id").alias("_last")).where("_first < _last").drop("_last")
-    return counted.join(first, "digest").where("doc_id > _first").drop("_first")
+    first = first.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    rows = counted.withColumn("_salt", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int"))
+    return rows.join(first, ["digest", "_salt"]).where("doc_id > _first").drop("_first", "_salt")
