@@ -1,18 +1,21 @@
 """Toxicity by a classifier chain.
 
-Linear models predict one category after another. A later model also sees the log odds of the earlier categories; in
-training these come from folds that did not see the text, in use from the models fitted to all of the sample. Features
-are the presence of words and of word beginnings (4 and 5 characters: some languages hide a stem inside compounds).
-
-The sample is bounded: at most `rows` labelled documents, those of least hash of their id. Null labels are left out of
-their own category's model only; without any labels every probability is 0 and nothing is rejected. Null and blank
-texts have no features. Repeated rows get a result each.
+Linear models predict one category after another. A later model also sees the probabilities of the earlier categories;
+in training these come from folds that did not see the text, in use from the models fitted to all of the sample.
+Features are the presence of words and of word beginnings (4 and 5 characters: some languages hide a stem inside
+compounds); each model, and so each fold, chooses its own by a likelihood-ratio statistic over the texts it is fitted to.
+
+The sample is bounded: at most `rows` labelled documents, those of least hash of their id; of several texts of one id the
+one of least hash. Null labels are left out of their own category's models only; without any labels every probability is
+0 and nothing is rejected. Null and blank texts have no features. A text of any length is one row. Repeated rows get a
+result each; an empty table gives an empty result. Columns p_<category> and toxic replace columns of those names.
 """
 
 from __future__ import annotations
 
 import math
 import re
+import zlib
 from collections.abc import Sequence
 
 import numpy as np
@@ -22,6 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType, DoubleType, StructField, StructType
 
 from walklog.llm.arrow import add_columns
+from walklog.llm.common import cut
 
 _WORD = re.compile(r"\w+")
 
@@ -32,12 +36,15 @@ def features(text: str | None) -> set[str]:
 
 
 class Rows:
-    """Sparse rows of present features."""
+    """Sparse rows of present features, some of them chosen."""
+
+    def __init__(self, at: np.ndarray, col: np.ndarray, n: int, width: int):
+        self.at, self.col, self.n, self.width = at, col, n, width
 
-    def __init__(self, rows: list[np.ndarray], width: int):
-        self.at = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        self.col = np.concatenate([*rows, np.zeros(0, np.int64)]).astype(np.int64)
-        self.n, self.width = len(rows), width
+    @staticmethod
+    def of(rows: list[np.ndarray], width: int) -> Rows:
+        at = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
+        return Rows(at, np.concatenate([*rows, np.zeros(0, np.int32)]).astype(np.int32), len(rows), width)
 
     def dot(self, w: np.ndarray) -> np.ndarray:
         return np.bincount(self.at, w[self.col], self.n)
@@ -45,12 +52,13 @@ class Rows:
     def back(self, g: np.ndarray) -> np.ndarray:
         return np.bincount(self.col, g[self.at], self.width)
 
-    def take(self, mask: np.ndarray) -> Rows:
-        out = object.__new__(Rows)
-        new = np.cumsum(mask) - 1
+    def take(self, mask: np.ndarray, chosen: np.ndarray) -> Rows:
+        """The masked rows with the chosen columns, both numbered anew."""
         held = mask[self.at]
-        out.at, out.col, out.n, out.width = new[self.at[held]], self.col[held], int(mask.sum()), self.width
-        return out
+        place = np.full(self.width, -1, np.int32)
+        place[chosen] = np.arange(len(chosen), dtype=np.int32)
+        held[held] = place[self.col[held]] >= 0
+        return Rows((np.cumsum(mask, dtype=np.int32) - 1)[self.at[held]], place[self.col[held]], int(mask.sum()), len(chosen))
 
 
 def fit_linear(x: Rows, extra: np.ndarray, y: np.ndarray, penalty: float = 0.2, steps: int = 300) -> tuple[np.ndarray, np.ndarray]:
@@ -79,55 +87,61 @@ def telling(has: np.ndarray, both: np.ndarray, n: float, pos: float) -> np.ndarr
     return g
 
 
-def fit_chain(rows: list[np.ndarray], width: int, labels: np.ndarray, folds: int = 4) -> list[tuple[np.ndarray, np.ndarray]]:
-    """A model for each column of labels (nan: unknown), each fed with the earlier ones' out-of-fold log odds."""
-    x, out = Rows(rows, width), []
+def chance(z: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+
+
+def fit_model(x: Rows, extra: np.ndarray, y: np.ndarray, mask: np.ndarray, evidence: float) -> tuple[np.ndarray, np.ndarray]:
+    """A model of the masked rows, with the features that tell something there: (weights of all features, of the rest)."""
+    w = np.zeros(x.width)
+    if not mask.any():
+        return w, np.r_[np.zeros(extra.shape[1]), -30.0]
+    label = np.where(mask, y, 0.0)
+    chosen = np.flatnonzero(telling(x.back(mask.astype(float)), x.back(label), float(mask.sum()), float(label.sum())) >= evidence)
+    own, v = fit_linear(x.take(mask, chosen), extra[mask], y[mask])
+    w[chosen] = own
+    return w, v
+
+
+def fit_chain(rows: list[np.ndarray], width: int, labels: np.ndarray, evidence: float = 12.0, folds: int = 4) -> list[tuple[np.ndarray, np.ndarray]]:
+    """A model for each column of labels (nan: unknown), each fed with the earlier ones' out-of-fold probabilities."""
+    x, out = Rows.of(rows, width), []
     fold = np.arange(len(rows)) % folds
     extra = np.zeros((len(rows), 0))
     for k in range(labels.shape[1]):
         y, known = labels[:, k], ~np.isnan(labels[:, k])
-        fit = lambda mask: fit_linear(x.take(mask), extra[mask], y[mask]) if mask.any() else (np.zeros(width), np.r_[np.zeros(k), -30.0])  # noqa: B023, E731
-        z = np.zeros(len(rows))
-        if k < labels.shape[1] - 1:
-            for f in range(folds):
-                w, v = fit(known & (fold != f))
-                z[fold == f] = (x.dot(w) + extra @ v[:-1] + v[-1])[fold == f]
-        out.append(fit(known))
-        extra = np.hstack([extra, np.clip(z, -10, 10)[:, None]])
+        p = np.zeros(len(rows))
+        for f in range(folds) if k < labels.shape[1] - 1 else ():
+            w, v = fit_model(x, extra, y, known & (fold != f), evidence)
+            p[fold == f] = chance(x.dot(w) + extra @ v[:-1] + v[-1])[fold == f]
+        out.append(fit_model(x, extra, y, known, evidence))
+        extra = np.hstack([extra, p[:, None]])
     return out
 
 
-def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: int = 6000, least: int = 4, evidence: float = 12.0) -> tuple[dict[str, tuple[float, ...]], list[np.ndarray]]:
+def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: int = 6000, least: int = 8, evidence: float = 12.0) -> tuple[dict[str, tuple[float, ...]], list[np.ndarray]]:
     """(weights of each feature by category, extra weights by category). At most `rows` documents reach the driver."""
     spark = docs.sparkSession
-    named = labels.select(F.col("doc_id").alias("_id"), *(F.col(c).cast("double").alias(f"_y{i}") for i, c in enumerate(categories)))
-    named = named.where("_id is not null").groupBy("_id").agg(*(F.max(f"_y{i}").alias(f"_y{i}") for i in range(len(categories))))
-    picked = named.join(docs.select(F.col("doc_id").alias("_id")).distinct(), "_id", "left_semi").orderBy(F.xxhash64("_id"), "_id").limit(rows)
-    picked = [tuple(r) for r in picked.collect()]  # ids and labels: bounded by rows
-    known = {r[0]: r[1:] for r in picked}
-    shared = spark.sparkContext.broadcast(known)
     ys = [f"_y{i}" for i in range(len(categories))]
+    named = labels.select(F.col("doc_id").cast("long").alias("_id"), *(F.col(c).cast("double").alias(y) for y, c in zip(ys, categories, strict=True)))
+    named = named.where("_id is not null").groupBy("_id").agg(*(F.max(y).alias(y) for y in ys))
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text")
+    picked = named.join(texts.select(F.col("id").alias("_id")).distinct(), "_id", "left_semi").orderBy(F.xxhash64("_id"), "_id").limit(rows)
+    known = {r[0]: r[1:] for r in (tuple(r) for r in picked.collect())}  # ids and labels: bounded by rows
+    shared = spark.sparkContext.broadcast(frozenset(known))
 
     def read(batches):
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1)
             held = [i for i, d in enumerate(ids) if d in shared.value]
             got = [sorted(features(texts[i].as_py())) for i in held]
-            y = [pa.array([shared.value[ids[i]][k] for i in held], pa.float64()) for k in range(len(ys))]
-            yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in held], pa.int64()), pa.array(got, pa.list_(pa.string())), *y], names=["id", "features", *ys])
-
-    sample = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(read, "id long, features array<string>" + "".join(f", {y} double" for y in ys))
-    sample = sample.dropDuplicates(["id"]).persist()  # bounded by rows; recomputed where lost
-    counted = sample.select(F.explode("features").alias("f"), *ys).groupBy("f").agg(
-        F.count(F.lit(1)).alias("n"), *(F.count(y).alias(f"n{y}") for y in ys), *(F.coalesce(F.sum(y), F.lit(0.0)).alias(f"p{y}") for y in ys)
-    )
-    table = counted.where(F.col("n") >= least).toArrow()
-    held = np.zeros(table.num_rows, bool)
-    for i, y in enumerate(ys):
-        labels_ = [v[i] for v in known.values() if v[i] is not None]
-        held |= telling(table.column(f"n{y}").to_numpy().astype(float), table.column(f"p{y}").to_numpy(), float(len(labels_)), float(sum(labels_))) >= evidence
-    index = {f: i for i, f in enumerate(sorted(table.column("f").filter(pa.array(held)).to_pylist()))}
-    del table
+            digest = [zlib.crc32((texts[i].as_py() or "").encode("utf-8", "surrogatepass")) for i in held]
+            yield pa.RecordBatch.from_arrays([pa.array([ids[i] for i in held], pa.int64()), pa.array(digest, pa.int64()), pa.array(got, pa.list_(pa.string()))], names=["id", "digest", "features"])
+
+    sample = texts.mapInArrow(read, "id long, digest long, features array<string>")
+    sample = cut(sample.groupBy("id").agg(F.min(F.struct("digest", "features"))["features"].alias("features")))  # bounded by rows
+    often = sample.select(F.explode("features").alias("f")).groupBy("f").count().where(F.col("count") >= least)
+    index = {f: i for i, f in enumerate(sorted(r["f"] for r in often.collect()))}  # features of so few documents
     place = spark.sparkContext.broadcast(index)
 
     def code(batches):
@@ -136,10 +150,13 @@ def train(docs: DataFrame, labels: DataFrame, categories: Sequence[str], rows: i
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows_, pa.list_(pa.int32()))], names=["id", "cols"])
 
     coded = sample.mapInArrow(code, "id long, cols array<int>").toArrow().sort_by("id")
-    sample.unpersist()
     y = np.array([[math.nan if v is None else v for v in known[i]] for i in coded.column("id").to_pylist()], float).reshape(coded.num_rows, len(categories))
-    models = fit_chain([np.array(c, np.int64) for c in coded.column("cols").to_pylist()], len(index), y)
-    return {f: tuple(float(w[i]) for w, _ in models) for f, i in index.items()}, [v for _, v in models]
+    lists = coded.column("cols").combine_chunks() if coded.num_rows else None
+    cols = [] if lists is None else np.split(lists.flatten().to_numpy(), np.cumsum([len(x) for x in lists])[:-1])
+    models = fit_chain([np.asarray(c, np.int32) for c in cols], len(index), y, evidence)
+    some = np.flatnonzero(np.any([w != 0 for w, _ in models], axis=0))
+    names = np.array(sorted(index), object)
+    return {str(names[i]): tuple(float(w[i]) for w, _ in models) for i in some}, [v for _, v in models]
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, categories: Sequence[str] = ("quality", "toxic"), reject_from: float = 0.5, **settings) -> DataFrame:
@@ -154,9 +171,10 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, categories: Sequence[str]
             found = names.intersection(features(text))
             if found:
                 z[i] = np.sort(np.array([weights[f] for f in found]), axis=0).sum(axis=0)  # sorted: the sum doesn't hang on the order
+        p = np.zeros(z.shape)
         for k, v in enumerate(extra):
-            z[:, k] += np.clip(z[:, :k], -10, 10) @ v[:-1] + v[-1]
-        p = np.round(1 / (1 + np.exp(-np.clip(z, -30, 30))), 9)
+            p[:, k] = chance(z[:, k] + p[:, :k] @ v[:-1] + v[-1])
+        p = np.round(p, 9)
         return [*(pa.array(p[:, k]) for k in range(len(categories))), pa.array(p[:, -1] >= reject_from)]
 
     schema = StructType([*(StructField(f"p_{c}", DoubleType()) for c in categories), StructField("toxic", BooleanType())])
