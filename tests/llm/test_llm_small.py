@@ -113,11 +113,36 @@ def test_repeats_equal_brute_force(spark):
     for i in range(10, 60):
         rows.append((i, " ".join(rng.choice(pool)[rng.randrange(5) :] if rng.random() < 0.6 else word() for _ in range(rng.randrange(1, 9)))))
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
-    for bucket in (suffixdedup.BUCKET_BYTES, 500):
-        got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffixdedup.remove_repeats(df, bucket).collect()}
+    for bucket, shard in ((suffixdedup.BUCKET_BYTES, suffixdedup.SHARD_BYTES), (500, 300)):
+        got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffixdedup.remove_repeats(df, bucket, shard).collect()}
         assert got == brute_repeats(rows)
 
 
+def test_shards_agree_with_one_another():
+    import pyarrow as pa
+
+    rng = random.Random(77)
+    for case in range(24):
+        pool = ["".join(rng.choice("ab") for _ in range(rng.randrange(20, 60))) for _ in range(5)]
+        windows = []
+        for k in range(rng.randrange(1, 30)):
+            t = "".join(rng.choice(pool) for _ in range(4)).encode()[: rng.randrange(10, 75)]
+            windows.append((rng.randrange(9), k, rng.randrange(4), 100, rng.randrange(5), t))
+        table = pa.table([pa.array([w[c] for w in windows], pa.binary() if c == 5 else pa.int64()) for c in range(6)], names=["doc_id", "key", "anchor", "place", "before", "window"])
+        first = {}
+        for d, *_, t in windows:
+            for j in range(len(t) - 49):
+                first[t[j : j + 50]] = min(d, first.get(t[j : j + 50], d))
+        want = {}
+        for d, k, _, place, before, t in windows:
+            lost = [place - before + j for j in range(len(t) - 49) if first[t[j : j + 50]] < d]
+            if lost:
+                want[d, k] = lost
+        for size in (1, 100, 400, 1 << 19):  # from a shard a window to one shard for all
+            got = {(r["doc_id"], r["key"]): np.frombuffer(r["ranges"], np.int32).tolist() for r in suffixdedup.settle(table, size).to_pylist()}
+            assert got == want, (case, size)
+
+
 def test_repeats_edges(spark):
     assert suffixdedup.remove_repeats(docs(spark, [])).count() == 0
     out = suffixdedup.remove_repeats(docs(spark, ODD))
@@ -259,7 +284,12 @@ def test_near_duplicates_equal_brute_force(spark):
     for width in (2, 5):
         got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in neardup.near_duplicates(df, width).collect()}
         assert got == brute_components(rows, width)
-    out = neardup.near_duplicates(docs(spark, ODD))
+    # hubs and large open buckets are dealt to several tasks
+    pairs = spark.createDataFrame([(1, k) for k in range(2, 60)] + [(3, 4)], "a long, b long")
+    wide = spark.createDataFrame([(k, k * 10) for k in range(60)], "a long, w long")
+    assert sorted(tuple(r) for r in neardup.spread(pairs, wide, "a", "b", 7).collect()) == sorted([(1, k, 10) for k in range(2, 60)] + [(3, 4, 30)])
+    out = neardup.near_duplicates(docs(spark, ODD).withColumn("_id", F.lit("clash")))
+    assert "_id" in out.columns
     assert out.count() == len(ODD) and out.where("doc_id = 5 and not kept").count() == 0
     assert neardup.near_duplicates(docs(spark, [])).count() == 0
 

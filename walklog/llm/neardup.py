@@ -10,7 +10,8 @@
    largest component are compared with all others, block by block, so that every pair of a bucket is either in one
    component or has been compared. No candidate is lost, and the pairs inside a large component are never made.
 
-Rows of one doc_id are one document. Empty sets (null or blank texts, unless texts of fewer words count as one shingle)
+Rows of one doc_id are one document. An empty table gives an empty result, a text of any length is one row, and columns
+n_shingles, component_id and kept replace columns of those names. Empty sets (null or blank texts, unless texts of fewer words count as one shingle)
 and rows without doc_id are linked with nothing; the latter have a null component. Extra columns pass through.
 """
 
@@ -153,6 +154,14 @@ def kept(df: DataFrame, each: int = 50_000) -> DataFrame:
     return df.coalesce(max(1, -(-df.count() // each)))
 
 
+def spread(pairs: DataFrame, wide: DataFrame, c: str, other: str, most: int = 200) -> DataFrame:
+    """pairs joined with wide rows by column c; a hub's pairs are dealt, `most` to a part, with a copy of its row for each."""
+    parts = pairs.groupBy(c).agg(F.ceil(F.count(F.lit(1)) / most).cast("int").alias("_parts"))
+    salted = pairs.join(parts.where("_parts > 1"), c, "left").withColumn("_part", F.pmod(F.xxhash64(other), F.coalesce("_parts", F.lit(1))).cast("int")).drop("_parts")
+    copies = wide.join(parts, c).withColumn("_part", F.explode(F.sequence(F.lit(0), F.col("_parts") - 1))).drop("_parts")
+    return salted.join(copies, [c, "_part"]).drop("_part")
+
+
 def meet(rows: DataFrame, few: DataFrame, keys: list[str]) -> DataFrame:
     """rows joined with a narrow table; that goes to the rows where it is counted to be small, else both are dealt out."""
     few = kept(few)
@@ -206,7 +215,7 @@ class Corpus:
         ids = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
         sigs = meet(self.nodes, ids, ["node"])
         named = lambda c: sigs.select(F.col("node").alias(c), F.col("_sig").alias(f"_{c}"))
-        both = pairs.join(named("a"), "a").join(named("b"), "b").select("a", "b", "_a", "_b")
+        both = spread(spread(pairs, named("a"), "a", "b"), named("b"), "b", "a").select("a", "b", "_a", "_b")
 
         def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -230,7 +239,9 @@ class Corpus:
         held = meet(self.nodes, ids.withColumnRenamed("_id", "node"), ["node"]).join(sets.dropDuplicates(["_id"]), F.col("node") == F.col("_id")).select("node", F.struct("node", "_sig", "_set").alias("m"))
         blocks = lambda df: df.join(held, "node").groupBy("bucket", F.pmod(F.xxhash64("node"), F.ceil(F.col("size") / most)).alias("block"))
         them = blocks(open_).agg(F.first("band").alias("band"), F.collect_list(F.struct("comp", "m")).alias("them"))
-        us = blocks(open_.where("comp != main and node != lead")).agg(F.collect_list(F.struct("comp", "m")).alias("us"))
+        us = blocks(open_.where("comp != main and node != lead")).agg(F.first("size").alias("size"), F.collect_list(F.struct("comp", "m")).alias("us"))
+        # a block of them is compared in one task, whatever the bucket's size
+        us = us.select("bucket", "us", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("size") / most) - 1)).alias("block"))
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             def table(xs):
@@ -254,7 +265,7 @@ class Corpus:
                         if found:
                             yield pa.RecordBatch.from_arrays([pa.array([int(f[j]) for f in found], pa.int64()) for j in (0, 1)], names=["a", "b"])
 
-        return them.join(us, "bucket").select("band", "them", "us").mapInArrow(run, "a long, b long")
+        return them.join(us, ["bucket", "block"]).select("band", "them", "us").mapInArrow(run, "a long, b long")
 
     def _exact(self, pairs: DataFrame) -> DataFrame:
         """Pairs whose full sets reach the threshold."""
@@ -263,7 +274,7 @@ class Corpus:
         ids = likely.select(F.col("a").alias("_id")).union(likely.select(F.col("b").alias("_id"))).distinct()
         sets = _sets_pass(meet(self.texts, ids, ["_id"]), self.width, full=True).dropDuplicates(["_id"])
         of = lambda c: sets.select(F.col("_id").alias(c), F.col("_set").alias(f"_{c}"))
-        full = likely.join(of("a"), "a").join(of("b"), "b").select("a", "b", "_a", "_b")
+        full = spread(spread(likely, of("a"), "a", "b"), of("b"), "b", "a").select("a", "b", "_a", "_b")
 
         def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -301,5 +312,6 @@ def near_duplicates(docs: DataFrame, width: int = 2, threshold: float = 0.8, mis
     )
     per = rows.groupBy("_id").agg(F.max("n_shingles").alias("n_shingles"), F.min("component_id").alias("component_id"))
     out = docs.drop("n_shingles", "component_id", "kept")
-    out = out.join(per, F.col("doc_id").cast("long").eqNullSafe(per["_id"]), "left").drop("_id")
+    per = per.withColumnRenamed("_id", "__near_id")
+    out = out.join(per, F.col("doc_id").cast("long").eqNullSafe(F.col("__near_id")), "left").drop("__near_id")
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

@@ -14,8 +14,11 @@ A byte goes if a LENGTH-byte string that covers it also starts in a document of
    shards before it; the smallest document of a string over all shards decides.
 4. The removed ranges meet their documents by id.
 
-Null and blank texts are empty; texts under LENGTH bytes stay whole. Rows without doc_id neither lose bytes nor take
-them from others. Rows of one doc_id take none from each other; they are told apart by their texts.
+Windows that are equal as a whole are known by 88 bits of hash, not compared as bytes.
+
+Null texts are empty; texts under LENGTH bytes stay whole. Rows without doc_id neither lose bytes nor take them from
+others. Rows of one doc_id take none from each other; they are told apart by their texts. A text of any length is one
+row. An empty table gives an empty result. Only doc_id and text are read, so further columns clash with nothing.
 """
 
 from __future__ import annotations
@@ -307,7 +310,18 @@ def repeated_in_shard(texts: list[bytes], docs: np.ndarray) -> tuple[np.ndarray,
 _RANGES = "doc_id long, key long, ranges binary"
 
 
-def settle(table: pa.Table) -> pa.Table:
+def merge(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Two shards' strings in order, each with its smallest document, as one: b's are looked up in a's by binary search."""
+    (mine, least), (strings, first) = a, b
+    least = least.copy()
+    at = np.searchsorted(mine, strings)
+    known = at < len(mine)
+    known[known] = mine[at[known]] == strings[known]
+    least[at[known]] = np.minimum(least[at[known]], first[known])
+    return np.insert(mine, at[~known], strings[~known]), np.insert(least, at[~known], first[~known])
+
+
+def settle(table: pa.Table, shard_bytes: int = SHARD_BYTES) -> pa.Table:
     """One bucket of windows: what each must lose to smaller documents."""
     doc, key, place, before = (table.column(c).to_numpy() for c in ("doc_id", "key", "place", "before"))
     order = np.argsort(table.column("anchor").to_numpy(), kind="stable")  # windows of one anchor stand together
@@ -316,20 +330,22 @@ def settle(table: pa.Table) -> pa.Table:
     for i in order:
         own.append(i)
         size += len(texts[i])
-        if size >= SHARD_BYTES:
+        if size >= shard_bytes:
             shards.append(np.array(own))
             size, own = 0, []
     if own:
         shards.append(np.array(own))
-    merged, least, found = np.zeros(0, f"S{LENGTH}"), np.zeros(0, np.int64), []
+    runs, found = [], []
     for own in shards:
         strings, first, places, index = repeated_in_shard([texts[i] for i in own], doc[own])
-        at = np.searchsorted(merged, strings)
-        known = at < len(merged)
-        known[known] = merged[at[known]] == strings[known]
-        least[at[known]] = np.minimum(least[at[known]], first[known])
-        merged, least = np.insert(merged, at[~known], strings[~known]), np.insert(least, at[~known], first[~known])
         found.append((own, strings, places, index))
+        runs.append((strings, first))
+        # runs of like sizes merge, so that a string takes part in a logarithm of the shards' number of merges
+        while len(runs) > 1 and len(runs[-2][0]) <= 2 * len(runs[-1][0]):
+            runs[-2:] = [merge(*runs[-2:])]
+    while len(runs) > 1:
+        runs[-2:] = [merge(*runs[-2:])]
+    merged, least = runs[0] if runs else (np.zeros(0, f"S{LENGTH}"), np.zeros(0, np.int64))
     out_doc, out_key, out_at = [], [], []
     for own, strings, places, index in found:
         smallest = least[np.searchsorted(merged, strings)]
@@ -393,7 +409,7 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in out[:4]), pa.array(out[4], pa.string()), pa.array(out[5], pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
 
-def remove_repeats(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES) -> DataFrame:
+def remove_repeats(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and kept (remaining bytes) for each row of docs."""
     spark = docs.sparkSession
     body = F.encode(F.coalesce("text", F.lit("")), "UTF-8")
@@ -409,7 +425,7 @@ def remove_repeats(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES) -> DataFra
     # equal rows have equal windows: one of them is enough
     windows = packed.join(asked, ["doc_id", "key"]).dropDuplicates(["doc_id", "key"]).select("doc_id", "key", "packed", "asked", "anchor")
     windows = windows.mapInArrow(_windows, "doc_id long, key long, anchor long, place long, before long, window binary")
-    ranges = windows.groupBy(F.pmod("anchor", F.lit(buckets * 4)).alias("_b")).applyInArrow(settle, _RANGES)
+    ranges = windows.groupBy(F.pmod("anchor", F.lit(buckets * 4)).alias("_b")).applyInArrow(lambda t: settle(t, shard_bytes), _RANGES)
     strings = ranges.groupBy("doc_id", "key").agg(F.collect_list("ranges").alias("strings"))
     lost = decided.where("removed is not null").groupBy("doc_id", "key").agg(F.collect_list("removed").alias("windows"))
     every = packed.join(lost, ["doc_id", "key"], "left").join(strings, ["doc_id", "key"], "left").select("doc_id", "packed", "windows", "strings")
