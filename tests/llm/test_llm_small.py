@@ -182,9 +182,6 @@ def brute_model(rows, least):
     total, distinct = sum(grams[1].values()), len(grams[1])
     base = lambda w: (grams[1][(w,)] + 0.1) / (total + 0.1 * (distinct + 1))
     often = {n: {g for g, c in grams[n].items() if c >= least[n - 2]} for n in range(2, len(least) + 2)}
-    often[1] = {g for g, c in grams[1].items() if c >= least[0]}
-    for n in range(2, len(least) + 2):
-        often[n] = {g for g in often[n] if g[1:] in often[n - 1] and g[:-1] in often[n - 1]}
     states = {}  # context to (stated, factor)
 
     def prob(history, w):
@@ -217,7 +214,7 @@ def test_model_equals_brute_force(spark, monkeypatch):
     rows = [(i, t + " " + " ".join(rng.choice(["ka mo ro left", "ki mo ro right"]) for _ in range(6))) for i, t in rows]
     rows += [(900, None), (901, "unseen Words"), (902, " \t"), (905, pool[0]), (905, pool[0])]
     df = spark.createDataFrame([(i, t, "x", 1) for i, t in rows], "doc_id long, text string, block string, order int").repartition(3)
-    for least, block in (((2, 2, 4), 200), ((3,), 1 << 20)):
+    for least, block in (((2, 3, 6), 200), ((3,), 1 << 20)):
         monkeypatch.setattr(suffixlm, "BLOCK_TOKENS", block)
         score, prob, states, known = brute_model(rows, least)
         assert {len(c) for c in states} == set(range(1, len(least) + 1))

@@ -11,8 +11,8 @@ Nothing is sent to every task and nothing but two sums reaches the driver, so th
 
 1. Texts become blocks of coded tokens, written once, in buckets, so that they are never dealt out again.
 2. For n = 1, 2, ... every block sends its distinct n-grams with their counts, packed by ranges of the n-gram's hash; a
-   range adds them up and answers each block with the totals of those seen often enough. Only n-grams whose two
-   (n - 1)-grams were answered are sent, so the volume falls with n.
+   range adds them up and answers each block with the totals of those seen often enough. An n-gram is seen at most as
+   often as the two (n - 1)-grams in it, so only where both were seen often enough is it sent: the volume falls with n.
 3. One block owns each n-gram and adds what it says about its context; sums by context decide what is retained.
 4. The ranges send each block the factors of the contexts that its texts hold; the block scores its texts.
 
@@ -37,8 +37,9 @@ from walklog.llm.arrow import _C1, mix, slices, word_hashes
 from walklog.llm.common import release, scratch, space_words
 
 #: How often a next word must be seen to be stated after a context of 1, 2, ... words; the length is the deepest context.
-LEAST = (2, 2, 4, 8)
+LEAST = (2, 4, 8, 16)
 ALPHA, DISCOUNT = 0.1, 0.75
+KEY_BITS = 56
 END = np.uint64(0xE7D0_0000_0000_0001)
 #: Tokens of a block, about; distinct n-grams of a range of hashes, about; ranges at most.
 BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_000_000, 2_000_000, 4096
@@ -112,12 +113,12 @@ class Block:
         self.place = np.arange(len(self.tokens)) - np.repeat(self.start, self.sizes)
 
     def grams(self, order: int) -> Iterator[np.ndarray]:
-        """For n = 1 .. order: a hash of the n words that end at each token, whatever stands before the text."""
+        """For n = 1 .. order: a hash (56 bits) of the n words that end at each token, whatever stands before the text."""
         key = self.tokens
         for n in range(1, order + 1):
             if n > 1:
                 key = mix(np.concatenate([key[:1], key[:-1]]) * _C1 + self.tokens + np.uint64(n))
-            yield key
+            yield key >> np.uint64(8)
 
     def asked(self, order: int, key: np.ndarray, before: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(which tokens end an n-gram that is sent, the distinct ones sorted, the index of each token's one)."""
@@ -169,7 +170,7 @@ class Totals:
                 full[bits] = _unpack(m["values"], "uint32")
                 self.known[m["order"]] = full
         if any(m["order"] == 1 and m["total"] is not None for m in got):
-            self.words = b.asked(1, b.tokens, None)
+            self.words = b.asked(1, b.tokens >> np.uint64(8), None)
             self.known[1] = _answered(got, 1, len(self.words[1]), "total", "uint32").astype(np.int64)[self.words[2]]
 
     def before(self, order: int) -> np.ndarray:
@@ -180,12 +181,12 @@ class Totals:
 
 def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total: int, distinct: int):
     """A block and the answers about its n-grams of one order, to its questions about the next order and its contexts."""
-    shift = np.uint64(64 - ranges.bit_length() + 1)
+    shift = np.uint64(KEY_BITS - ranges.bit_length() + 1)
 
     def ask(b: Block, n: int, key: np.ndarray, before: np.ndarray | None) -> list[dict]:
         at, grams, index = b.asked(n, key, before)
         count = np.bincount(index, b.train[at], len(grams)).astype(np.uint32) if len(at) else np.zeros(0, np.uint32)
-        of = (grams >> shift).astype(np.int64) if ranges > 1 else np.zeros(len(grams), np.int64)
+        of = (grams >> shift).astype(np.int64)
         cuts = np.searchsorted(of, np.arange(ranges + 1))
         return [
             {"kind": "ask", "range": r, "block": b.id, "order": n, "first": int(x), "grams": _pack(grams[x:y]), "n": _pack(count[x:y])}
@@ -217,15 +218,14 @@ def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total:
             often = t.known[1] >= least[0]
             rows = [{"kind": "state", "range": -1 - b.id % 61, "block": b.id, "order": 1, "distinct": int((_answered(got, 1, len(grams), "own", "bool") & (_answered(got, 1, len(grams), "total", "uint32") > 0)).sum())}]
         else:
-            before = t.known[order - 1] >= least[0] if order == 2 else t.known[order - 1] > 0
-            at, grams, index = b.asked(order, keys[order - 1], before)
+            at, grams, index = b.asked(order, keys[order - 1], t.known[order - 1] >= least[order - 2])
             full = np.zeros(len(b.tokens), np.int64)
             full[at] = _answered(got, order, len(grams), "total", "uint32")[index]
-            often, t.known[order] = full > 0, full
+            t.known[order], often = full, full >= least[order - 1] if order < deepest else full > 0
             lead = np.zeros(len(grams), np.int64)
             lead[index[::-1]] = at[::-1]
             lead = lead[_answered(got, order, len(grams), "own", "bool")]
-            state = {"kind": "state", "range": -1 - b.id % 61, "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(often).tobytes(), 1), "values": _pack(full[often].astype(np.uint32))}
+            state = {"kind": "state", "range": -1 - b.id % 61, "block": b.id, "order": order, "bits": zstandard.compress(np.packbits(full > 0).tobytes(), 1), "values": _pack(full[full > 0].astype(np.uint32))}
             rows = [state | (contexts(b, t, keys, lead) if len(lead) else {})]
         if order < deepest and often.any():
             rows += ask(b, order + 1, keys[order], often)
@@ -234,9 +234,10 @@ def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total:
     return run
 
 
-def _merge(least: int):
+def _merge(least: int, extend: int):
     """The questions of one range: totals of its n-grams, and answers to the blocks about those seen often enough.
 
+    extend: the least count of a context of that length; only of these the hashes are kept, to find them in the tree.
     Other rows pass through: so one pass over the blocks gives both, and neither is written twice.
     """
 
@@ -257,7 +258,7 @@ def _merge(least: int):
             held = np.flatnonzero(total[of] >= least)
             if len(held):
                 of = of[held]
-                packed = {"index": held.astype(np.uint32), "total": np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32), "own": owner[of] == k, "grams": grams[k][held]}
+                packed = {"index": held.astype(np.uint32), "total": np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32), "own": owner[of] == k, "grams": grams[k][held[total[of] >= extend]]}
                 out.append({"kind": "answer"} | {c: r[c] for c in ("range", "block", "order", "first")} | {c: _pack(v) for c, v in packed.items()})
         return _table(_ROW, out)
 
@@ -299,7 +300,7 @@ class Tree:
             told = self._answers(1, order).unionByName(self._state(order - 1, order - 2)) if order else spark.createDataFrame([], _MESSAGE)
             run = _pass(order, self.ranges, self.deepest, least, self.total, self.distinct)
             # all words are answered, with their counts; longer n-grams from the least count on
-            merge = _merge(0 if not order else least[min(order, self.deepest - 1) - 1])
+            merge = _merge(0 if not order else least[min(order, self.deepest - 1) - 1], least[min(order, self.deepest - 2)])
             rows = self._with(told).applyInArrow(run, _ROW).groupBy("range").applyInArrow(merge, _ROW)
             rows.write.mode("append").option("path", path).bucketBy(self.ranges, "range").saveAsTable(self.table)
             del told, rows
@@ -329,34 +330,38 @@ class Tree:
 
     def for_blocks(self) -> DataFrame:
         """The messages from which blocks score: counts of words, totals by token, factors of the contexts they hold."""
-        shift = 64 - self.ranges.bit_length() + 1
-        of = F.shiftrightunsigned("key", shift).cast("int") if self.ranges > 1 else F.lit(0)
-        asked = self.spark.table(self.table).where((F.col("kind") == "answer") & (F.col("order") < self.deepest)).select("range", "block", "order", "first", "index", "grams")
-        factors = asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell, _TOLD)
+        of = F.shiftrightunsigned("key", KEY_BITS - self.ranges.bit_length() + 1).cast("int")
+        asked = self.spark.table(self.table).where((F.col("kind") == "answer") & (F.col("order") < self.deepest)).select("range", "block", "order", "first", "index", "total", "grams")
+        factors = asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell(self.least), _TOLD)
         return self._answers(1).unionByName(self._state(*range(2, self.deepest + 1))).unionByName(factors, allowMissingColumns=True)
 
 
 _TOLD = "block long, order int, first long, index binary, factor binary"
 
 
-def _tell(left: pa.Table, right: pa.Table) -> pa.Table:
+def _tell(least: tuple[int, ...]):
     """The factors of one range's contexts, to the blocks that hold them."""
-    out, by = [], {}
-    if right.num_rows:
-        length, key, factor = (right.column(c).to_numpy() for c in ("length", "key", "factor"))
-        for n in np.unique(length):
-            own = np.flatnonzero(length == n)
-            own = own[np.argsort(key[own].view(np.uint64))]
-            by[int(n)] = key[own].view(np.uint64), factor[own]
-    for r in left.to_pylist() if by else []:
-        if r["order"] in by:
-            key, factor = by[r["order"]]
-            grams = _unpack(r["grams"], "uint64")
-            at = np.minimum(np.searchsorted(key, grams), len(key) - 1)
-            held = np.flatnonzero(key[at] == grams)
-            if len(held):
-                out.append({c: r[c] for c in ("block", "order", "first")} | {"index": _pack(_unpack(r["index"], "uint32")[held]), "factor": _pack(factor[at[held]])})
-    return _table(_TOLD, out)
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out, by = [], {}
+        if right.num_rows:
+            length, key, factor = (right.column(c).to_numpy() for c in ("length", "key", "factor"))
+            for n in np.unique(length):
+                own = np.flatnonzero(length == n)
+                own = own[np.argsort(key[own])]
+                by[int(n)] = key[own].view(np.uint64), factor[own]
+        for r in left.to_pylist() if by else []:
+            if r["order"] in by:
+                key, factor = by[r["order"]]
+                grams = _unpack(r["grams"], "uint64")
+                index = _unpack(r["index"], "uint32")[_unpack(r["total"], "uint32") >= least[r["order"] - 1]]
+                at = np.minimum(np.searchsorted(key, grams), len(key) - 1)
+                held = np.flatnonzero(key[at] == grams)
+                if len(held):
+                    out.append({c: r[c] for c in ("block", "order", "first")} | {"index": _pack(index[held]), "factor": _pack(factor[at[held]])})
+        return _table(_TOLD, out)
+
+    return run
 
 
 _SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, depths array<long>"
@@ -374,7 +379,7 @@ def _score(scale: float, deepest: int, least: tuple[int, ...]):
             if n == 1:
                 at, grams, index = t.words
             elif n in t.known:
-                at, grams, index = b.asked(n, key, t.known[n - 1] >= least[0] if n == 2 else t.known[n - 1] > 0)
+                at, grams, index = b.asked(n, key, t.known[n - 1] >= least[n - 2])
             else:
                 break
             factor = np.zeros(len(base))
