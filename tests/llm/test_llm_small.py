@@ -465,9 +465,10 @@ def test_decontamination_blocks_and_edges(spark):
 def test_mix_meets_targets(spark):
     rng = random.Random(4)
     rows = [(i, "w " * rng.randrange(0, 40), rng.choice(["a", "a", "a", "b", "c", None])) for i in range(400)]
-    out = mixing.mix(docs(spark, rows), shard_words=1 << 9)
+    clash = lambda df: df.withColumns({c: F.lit("clash") for c in ("n_docs", "size", "shard", "words", "draws", "block", "key")})
+    out = mixing.mix(clash(docs(spark, rows)), shard_words=1 << 9)
     got = out.collect()
-    assert len(got) == 400
+    assert len(got) == 400 and got[0]["n_docs"] == got[0]["block"] == "clash"
     for s in ("a", "b", "c", None):
         own = [r for r in got if r["source"] == s]
         assert sum(r["taken"] for r in own) == round(own[0]["target"])
@@ -478,6 +479,15 @@ def test_mix_meets_targets(spark):
     drawn = mixing.emit(out).collect()
     assert sum(r["words"] for r in drawn) == sum(r["taken"] for r in got)
     assert all(len(r["text"].split()) == r["words"] for r in drawn)
+    # a shard lies in one partition, shuffled; reruns give the same order
+    spots = mixing.emit(out).withColumn("at", F.spark_partition_id()).collect()
+    assert all(len({r["at"] for r in spots if r["shard"] == k}) == 1 for k in {r["shard"] for r in spots})
+    assert [(r["doc_id"], r["pass"]) for r in spots] == [(r["doc_id"], r["pass"]) for r in drawn]
+    one = [r["doc_id"] for r in spots if r["shard"] == spots[0]["shard"]]
+    assert one != sorted(one)
+    # what a document gives is fixed by its block's draws
+    whole = {r["doc_id"]: [d["words"] for d in r["draws"]] for r in got}
+    assert all(sum(w) == r["taken"] and all(0 < x <= r["size"] for x in w) for r in got for w in [whole[r["doc_id"]]])
     # each block is drawn once a pass, and shards are about even
     assert len({(r["doc_id"], r["pass"]) for r in drawn}) == len(drawn)
     assert len({r["shard"] for r in drawn}) > 4
@@ -489,12 +499,34 @@ def test_hypergeometric_moments(spark):
     from pyspark.sql import functions as F
 
     u = mixing._unit(F.lit(1), F.col("id"))
-    for all_, marked, drawn, steps in ((60, 20, 30, 4000), (60, 20, 30, -1), (5, 5, 2, 4000), (9, 0, 4, 4000)):
-        x = mixing.hypergeometric(*(F.lit(float(v)) for v in (all_, marked, drawn)), u, steps)
-        mean, sd = spark.range(4000).select(x.alias("x")).agg(F.avg("x"), F.stddev_pop("x")).first()
+    for all_, marked, drawn, rows in ((60, 20, 30, 4000), (5, 5, 2, 100), (9, 0, 4, 100), (7, 3, 7, 100), (4_000_000, 1_000_000, 2_000_000, 300)):
+        x = mixing.hypergeometric(*(F.lit(float(v)) for v in (all_, marked, drawn)), u)
+        mean, sd, low, high = spark.range(rows).select(x.alias("x")).agg(F.avg("x"), F.stddev_pop("x"), F.min("x"), F.max("x")).first()
         p = marked / all_
-        var = drawn * p * (1 - p) * (all_ - drawn) / max(1, all_ - 1)
-        assert abs(mean - drawn * p) < 0.15 and abs(sd - var**0.5) < 0.15
+        want = (drawn * p * (1 - p) * (all_ - drawn) / max(1, all_ - 1)) ** 0.5
+        assert abs(mean - drawn * p) <= 4 * want / rows**0.5 + 1e-9 and abs(sd - want) <= 4 * want / rows**0.5 + 1e-9
+        assert max(0, drawn + marked - all_) <= low <= high <= min(drawn, marked)
+
+
+def test_hypergeometric_is_exact(spark):
+    from math import comb
+
+    # every value gets its chance's part of the unit interval
+    n, marked, drawn, parts = 14, 6, 5, 20_000
+    u = (F.col("id") + 0.5) / float(parts)
+    x = mixing.hypergeometric(F.lit(float(n)), F.lit(float(marked)), F.lit(float(drawn)), u)
+    got = {int(r["x"]): r["count"] / parts for r in spark.range(parts).select(x.alias("x")).groupBy("x").count().collect()}
+    for k in range(drawn + 1):
+        assert abs(got[k] - comb(marked, k) * comb(n - marked, drawn - k) / comb(n, drawn)) <= 2 / parts
+
+
+def test_prefix_sums(spark):
+    rng = random.Random(5)
+    rows = [(rng.choice("ab"), rng.randrange(100), i, rng.randrange(9)) for i in range(200)]
+    df = spark.createDataFrame(rows, "k string, h long, i long, v long").repartition(3)
+    got = {r["i"]: r["before"] for r in mixing.prefix_sums(df, ["k"], [F.floor(F.col("h") / 10)], [F.col("h"), F.col("i")], F.col("v")).collect()}
+    for k, h, i, _ in rows:
+        assert got[i] == sum(v for kk, hh, ii, v in rows if kk == k and (hh, ii) < (h, i))
 
 
 # ---- toxicity

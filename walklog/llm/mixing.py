@@ -3,11 +3,13 @@
 Every source owns permuted blocks of documents, fresh in each pass over it. Its target in words says how many blocks
 the mix draws, the last one in part. A binary tree over the output shards splits the vector of those block quotas:
 each node gives half of its draws to either side, source by source, hypergeometrically, so that the quotas stay exact
-and no draw is made twice. A shard then owns a stretch of each source's permuted blocks, and shuffles locally.
+and no draw is made twice. A shard then owns a stretch of each source's permuted blocks; `emit` gathers each shard's
+documents and shuffles them locally. Only there texts are dealt out.
 All of it is DataFrame expressions; randomness comes from hashes, so reruns agree.
 
-Nulls: a null text has size 0, null is a source of its own (the last), null ids are ids like others. Repeated rows
-count and are drawn as often as they occur. An empty table gives an empty mix.
+Nulls: a null text has size 0, null is a source of its own (the last), null ids are ids like others. Documents without
+words are never drawn. Repeated rows count and are drawn as often as they occur. An empty table gives an empty mix. A
+text of any length is one row. The columns that `mix` and `emit` add replace columns of their names.
 """
 
 from __future__ import annotations
@@ -60,33 +62,34 @@ def _log_factorial(n: Column) -> Column:
     return (x - 0.5) * F.log(x) - x + 0.9189385332046727 + 1 / (12 * x) - 1 / (360 * F.pow(x, 3)) - F.log(back)
 
 
-def hypergeometric(all_: Column, marked: Column, drawn: Column, u: Column, steps: int = 4000) -> Column:
+def hypergeometric(all_: Column, marked: Column, drawn: Column, u: Column) -> Column:
     """How many of `drawn` draws without return from `all_` things are among the `marked`; u is even on (0, 1).
 
-    The distribution is inverted from its lowest value upwards where that takes so many steps at most, otherwise
-    taken as normal with the same mean and variance. Either stays inside what is possible.
+    The distribution is inverted exactly: its values are taken from the most likely one outwards, to either side in
+    turn, until their chances add up to u. Twelve standard deviations hold all but a vanishing part of it, so the steps
+    grow with the root of the numbers.
     """
     low = F.greatest(F.lit(0.0), drawn + marked - all_)
     high = F.least(drawn, marked)
+    mode = F.least(high, F.greatest(low, F.floor((drawn + 1) * (marked + 1) / (all_ + 2)).cast("double")))
     choose = lambda n, k: _log_factorial(n) - _log_factorial(k) - _log_factorial(n - k)
-    first = choose(marked, low) + choose(all_ - marked, drawn - low) - choose(all_, drawn)
-    walk = F.aggregate(
-        F.sequence(F.lit(0), (high - low).cast("int")),
-        F.struct(low.alias("x"), first.alias("log"), F.lit(0.0).alias("sum"), F.lit(False).alias("done")),
-        lambda a, i: F.struct(
-            F.when(a["done"] | (a["sum"] + F.exp(a["log"]) >= u) | (a["x"] >= high), a["x"]).otherwise(a["x"] + 1).alias("x"),
-            (a["log"] + F.log(F.greatest((marked - a["x"]) * (drawn - a["x"]), F.lit(1e-300))) - F.log((a["x"] + 1) * F.greatest(all_ - marked - drawn + a["x"] + 1, F.lit(1e-300)))).alias("log"),
-            (a["sum"] + F.exp(a["log"])).alias("sum"),
-            (a["done"] | (a["sum"] + F.exp(a["log"]) >= u) | (a["x"] >= high)).alias("done"),
-        ),
-    )["x"]
-    mean = drawn * marked / F.greatest(all_, F.lit(1.0))
-    spread = F.sqrt(F.greatest(mean * (all_ - marked) / F.greatest(all_, F.lit(1.0)) * (all_ - drawn) / F.greatest(all_ - 1, F.lit(1.0)), F.lit(0.0)))
-    t = F.sqrt(-2 * F.log(F.least(u, 1 - u)))
-    # fixed values of a published rational approximation to the normal quantile
-    z = t - (2.515517 + 0.802853 * t + 0.010328 * t * t) / (1 + 1.432788 * t + 0.189269 * t * t + 0.001308 * t * t * t)
-    normal = F.least(high, F.greatest(low, F.round(mean + F.when(u < 0.5, -z).otherwise(z) * spread)))
-    return F.when(high <= low, low).when(high - low <= steps, walk).otherwise(normal)
+    peak = F.exp(choose(marked, mode) + choose(all_ - marked, drawn - mode) - choose(all_, drawn))
+    many = F.greatest(all_, F.lit(1.0))
+    spread = F.sqrt(F.greatest(drawn * marked / many * (all_ - marked) / many * (all_ - drawn) / F.greatest(all_ - 1, F.lit(1.0)), F.lit(0.0)))
+    steps = F.least(high - low, F.ceil(12 * spread) + 20).cast("int")
+    # the chance of x + 1 over that of x
+    ratio = lambda x: (marked - x) * (drawn - x) / ((x + 1) * F.greatest(all_ - marked - drawn + x + 1, F.lit(1e-300)))
+
+    def outwards(a: Column, _: Column) -> Column:
+        up = F.when(a["hi"] < high, a["p_hi"] * ratio(a["hi"])).otherwise(0.0)
+        down = F.when(a["lo"] > low, a["p_lo"] / F.greatest(ratio(a["lo"] - 1), F.lit(1e-300))).otherwise(0.0)
+        over, both = a["sum"] + up, a["sum"] + up + down
+        found = F.when(a["x"].isNotNull(), a["x"]).when((a["hi"] < high) & (over >= u), a["hi"] + 1).when((a["lo"] > low) & (both >= u), a["lo"] - 1)
+        return F.struct(found.alias("x"), F.least(high, a["hi"] + 1).alias("hi"), F.greatest(low, a["lo"] - 1).alias("lo"), up.alias("p_hi"), down.alias("p_lo"), both.alias("sum"))
+
+    start = F.struct(F.when(peak >= u, mode).alias("x"), mode.alias("hi"), mode.alias("lo"), peak.alias("p_hi"), peak.alias("p_lo"), peak.alias("sum"))
+    walk = F.aggregate(F.sequence(F.lit(0), steps), start, outwards)["x"]
+    return F.when(high <= low, low).otherwise(F.coalesce(walk, mode))
 
 
 def split_tree(quotas: DataFrame, levels: int, seed: int) -> DataFrame:
@@ -123,45 +126,60 @@ def _block(docs: str = "n_docs", seed: int = 0) -> Column:
     return F.pmod(F.xxhash64(F.lit(seed), F.lit(1), F.col("doc_id")), n)
 
 
+def _key(c: str = "source") -> Column:
+    """A source as a value that is never null, so that joins on it are plain."""
+    return F.struct(F.col(c).isNull().alias("none"), F.coalesce(F.col(c), F.lit("")).alias("name"))
+
+
+def prefix_sums(df: DataFrame, keys: list[str], stretch: list[Column], order: list[Column], value: Column) -> Column:
+    """df with `before`: the sum of value over earlier rows of its keys, in the order of stretch, then order.
+
+    Sums by stretch come first, so that only the rows of one stretch, not of one key, meet in a task.
+    """
+    named = df.withColumns({f"__s{i}": c for i, c in enumerate(stretch)})
+    marks = [f"__s{i}" for i in range(len(stretch))]
+    earlier = Window.partitionBy(*keys).orderBy(*marks).rowsBetween(Window.unboundedPreceding, -1)
+    per = named.groupBy(*keys, *marks).agg(F.sum(value).alias("__sum")).withColumn("__base", F.coalesce(F.sum("__sum").over(earlier), F.lit(0))).drop("__sum")
+    inside = Window.partitionBy(*keys, *marks).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    out = named.join(per, [*keys, *marks]).withColumn("before", F.col("__base") + F.coalesce(F.sum(value).over(inside), F.lit(0)))
+    return out.drop("__base", *marks)
+
+
 def plan_mix(sized: DataFrame, weights: Sequence[float] = (5.0, 2.0, 1.0), share: float = 1.5, most: float = 2.0, shard_words: int = 1 << 26, seed: int = 17) -> tuple[DataFrame, DataFrame]:
     """(by source and block: what each pass takes of it and where it goes; by source: its target).
 
-    The first has source, block, target, source_size, n_docs and draws, an array of pass, shard, place (of the block in its
-    shard's stretch) and room (words that the draw may take; null: all of them).
+    The first has key (the source), block and draws, an array of pass, shard, place (of the block in its shard's
+    stretch) and room (words that the draw may take; null: all of them).
     """
     by = targets(sized, weights, share, most)
     by = by.withColumn("_passes", F.least(F.floor(F.col("target") / F.greatest(F.col("source_size"), F.lit(1)) + 1e-9), F.lit(int(most))))
     by = by.withColumn("_rest", F.greatest(F.lit(0), F.round(F.col("target") - F.col("_passes") * F.col("source_size")).cast("long")))
-    by = cut(by)  # a row a source
-    blocks = sized.join(F.broadcast(by.select("source", "n_docs")) if _few(by) else by.select("source", "n_docs"), sized["source"].eqNullSafe(by["source"]), "left").select(sized["source"], "size", _block(seed=seed).alias("block"))
-    blocks = blocks.groupBy("source", "block").agg(F.sum("size").alias("block_size"))
-    other = by.withColumnRenamed("source", "_s")
-    blocks = blocks.join(other, blocks["source"].eqNullSafe(other["_s"])).drop("_s")
+    by = cut(by.withColumn("key", _key()))  # a row a source
+    few = F.broadcast if by.count() <= FEW else lambda x: x
+    blocks = sized.withColumn("key", _key()).join(few(by.select("key", "n_docs")), "key").select("key", "size", _block(seed=seed).alias("block"))
+    blocks = blocks.groupBy("key", "block").agg(F.sum("size").alias("block_size")).join(few(by), "key")
     passes = F.explode(F.sequence(F.lit(0), F.col("_passes").cast("int")))
     drawn = blocks.select("*", passes.alias("pass")).withColumn("_order", F.xxhash64(F.lit(seed), F.lit(2), "pass", "source", "block"))
     # where a pass is the last, its blocks are drawn in permuted order until the rest of the target is reached
-    upto = Window.partitionBy("source", "pass").orderBy("_order", "block").rowsBetween(Window.unboundedPreceding, -1)
-    room = F.when(F.col("pass") < F.col("_passes"), F.lit(None)).otherwise(F.greatest(F.lit(0), F.col("_rest") - F.coalesce(F.sum("block_size").over(upto), F.lit(0))))
-    drawn = drawn.withColumn("room", room).where(F.col("room").isNull() | (F.col("room") > 0))
+    stretch, order = F.shiftright("_order", 54), [F.col("_order"), F.col("block")]
+    drawn = prefix_sums(drawn, ["key", "pass"], [stretch], order, F.col("block_size"))
+    room = F.when(F.col("pass") < F.col("_passes"), F.lit(None)).otherwise(F.greatest(F.lit(0), F.col("_rest") - F.col("before")))
+    drawn = drawn.withColumn("room", room).where(F.col("room").isNull() | (F.col("room") > 0)).drop("before")
     drawn = cut(drawn.withColumn("room", F.when(F.col("room") < F.col("block_size"), F.col("room"))))
-    totals = drawn.groupBy("source").agg(F.count(F.lit(1)).alias("quota"), F.sum(F.coalesce("room", "block_size")).alias("words"))
+    totals = drawn.groupBy("key").agg(F.first("source").alias("source"), F.count(F.lit(1)).alias("quota"), F.sum(F.coalesce("room", "block_size")).alias("words"))
     words = totals.agg(F.sum("words")).first()[0] or 0
     levels = max(3, (words // shard_words).bit_length())
-    tree = split_tree(totals, levels, seed)
-    ends = Window.partitionBy("source").orderBy("shard")
-    tree = tree.withColumn("_to", F.sum("quota").over(ends)).withColumn("_from", F.col("_to") - F.col("quota"))
-    rank = F.row_number().over(Window.partitionBy("source").orderBy("pass", "_order", "block")) - 1
-    drawn = drawn.withColumn("_rank", rank)
-    tree = tree.where("quota > 0").withColumnRenamed("source", "_s")
-    placed = drawn.join(tree, drawn["source"].eqNullSafe(tree["_s"]) & (F.col("_rank") >= F.col("_from")) & (F.col("_rank") < F.col("_to")))
+    tree = split_tree(totals, levels, seed).withColumn("key", _key())
+    ends = Window.partitionBy("key").orderBy("shard")
+    tree = tree.withColumn("_to", F.sum("quota").over(ends)).withColumn("_from", F.col("_to") - F.col("quota")).where("quota > 0").select("key", "shard", "_from", "_to")
+    drawn = prefix_sums(drawn, ["key"], [F.col("pass"), stretch], order, F.lit(1)).withColumnRenamed("before", "_rank")
+    placed = drawn.join(tree, (drawn["key"] == tree["key"]) & (F.col("_rank") >= F.col("_from")) & (F.col("_rank") < F.col("_to"))).drop(tree["key"])
     draws = F.sort_array(F.collect_list(F.struct("pass", "shard", (F.col("_rank") - F.col("_from")).alias("place"), "room")))
-    placed = placed.groupBy("source", "block").agg(draws.alias("draws"))
-    return placed, by
+    return cut(placed.groupBy("key", "block").agg(draws.alias("draws"))), by
 
 
-def _few(by: DataFrame, most: int = 10_000) -> bool:
-    """Whether the rows a source, once counted, are few enough to be sent to every task."""
-    return by.count() <= most
+#: Rows of a few numbers each, once counted, that may go to every task.
+FEW = 200_000
 
 
 def mix(docs: DataFrame, seed: int = 17, **settings) -> DataFrame:
@@ -170,34 +188,38 @@ def mix(docs: DataFrame, seed: int = 17, **settings) -> DataFrame:
     draws has pass, shard, place and words: a document whose block is drawn whole gives all its words, one in the last
     block of its source what is left of the target, in permuted order; the last of them may give its first words only.
     """
-    named = docs.withColumn("size", F.size(words_of(F.col("text"))).cast("long"))
-    sized = cut(named.select("doc_id", "source", "size"))
+    sized = cut(docs.select("doc_id", "source", F.size(words_of(F.col("text"))).cast("long").alias("size")))
     placed, by = plan_mix(sized, seed=seed, **settings)
-    small = F.broadcast if _few(by) else lambda x: x
-    other = small(by.select(F.col("source").alias("_s"), "source_size", "n_docs", "target"))
-    named = named.join(other, named["source"].eqNullSafe(other["_s"]), "left").withColumn("_b", _block(seed=seed))
-    placed = placed.withColumnsRenamed({"source": "_s2", "block": "_b2"})
-    # nulls meet too; the pair of keys lets large sources spread over their blocks
-    named = named.join(placed, named["_s"].eqNullSafe(placed["_s2"]) & (named["_b"] == placed["_b2"]), "left")
+    small = lambda df: F.broadcast(df) if df.count() <= FEW else df
+    other = small(by.select(F.col("key").alias("__key"), F.col("source_size").alias("__source_size"), F.col("n_docs").alias("__n_docs"), F.col("target").alias("__target")))
+    # the pair of keys lets large sources spread over their blocks
+    placed = small(placed.select(F.col("key").alias("__key"), F.col("block").alias("__block"), F.col("draws").alias("__draws")))
+    named = docs.withColumn("__key", _key()).join(other, "__key").withColumn("__block", _block("__n_docs", seed)).join(placed, ["__key", "__block"], "left")
+    partial = F.exists(F.coalesce("__draws", F.array()), lambda d: d["room"].isNotNull())
+    size = F.size(words_of(F.col("text"))).cast("long")
+    whole = named.where(~partial).withColumns({"__size": size, "__before": F.lit(0).cast("long")})
     # only the block that a source's last pass cuts off needs its documents in order
-    partial = F.exists(F.coalesce("draws", F.array()), lambda d: d["room"].isNotNull())
-    order = Window.partitionBy("_s", "_b", "_partial", "_salt").orderBy(F.xxhash64(F.lit(seed), F.lit(3), "doc_id"), "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    named = named.withColumn("_partial", F.coalesce(partial, F.lit(False))).withColumn("_salt", F.when(F.col("_partial"), F.lit(0)).otherwise(F.pmod(F.xxhash64("doc_id"), F.lit(64))))
-    named = named.withColumn("_before", F.coalesce(F.sum("size").over(order), F.lit(0)))
-    words = lambda d: F.when(d["room"].isNull(), F.col("size")).otherwise(F.least(F.col("size"), F.greatest(F.lit(0), d["room"] - F.col("_before"))))
-    draws = F.transform("draws", lambda d: F.struct(d["pass"].alias("pass"), d["shard"].alias("shard"), d["place"].alias("place"), words(d).alias("words")))
+    order = Window.partitionBy("__key", "__block").orderBy(F.xxhash64(F.lit(seed), F.lit(3), "doc_id"), "doc_id", "__size").rowsBetween(Window.unboundedPreceding, -1)
+    cut_off = named.where(partial).withColumn("__size", size).withColumn("__before", F.coalesce(F.sum("__size").over(order), F.lit(0)))
+    named = whole.unionByName(cut_off)
+    words = lambda d: F.when(d["room"].isNull(), F.col("__size")).otherwise(F.least(F.col("__size"), F.greatest(F.lit(0), d["room"] - F.col("__before"))))
+    draws = F.transform("__draws", lambda d: F.struct(d["pass"].alias("pass"), d["shard"].alias("shard"), d["place"].alias("place"), words(d).alias("words")))
     draws = F.coalesce(F.filter(draws, lambda d: d["words"] > 0), F.array())
-    named = named.select(*docs.columns, "size", "source_size", "target", draws.alias("draws"))
+    made = {"size": F.col("__size"), "source_size": F.col("__source_size"), "target": F.col("__target"), "draws": draws}
+    named = named.select(*(c for c in docs.columns if c not in {*made, "taken"}), *(v.alias(k) for k, v in made.items()))
     return named.withColumn("taken", F.aggregate("draws", F.lit(0).cast("long"), lambda a, d: a + d["words"]))
 
 
 def emit(mixed: DataFrame, text_col: str = "text", seed: int = 17) -> DataFrame:
-    """A row for each draw: the columns of documents, the shard and the place inside it after a local shuffle, and pass.
+    """A row for each draw: the columns of documents, pass, shard, place (the order inside the shard) and words.
 
-    A draw of fewer words than the text has keeps the text's first so many words.
+    The rows of a shard are gathered in one partition and lie there in the order of a hash: the local shuffle. A draw of
+    fewer words than the text has keeps the text's first so many words.
     """
-    out = mixed.select("*", F.explode("draws").alias("_d"))
-    text = F.when(F.col("_d.words") >= F.col("size"), F.col(text_col)).otherwise(F.array_join(F.slice(words_of(F.col(text_col)), 1, F.col("_d.words").cast("int")), " "))
-    local = F.xxhash64(F.lit(seed), F.lit(4), "doc_id", "_d.pass", "_d.place")
-    kept = [c for c in mixed.columns if c not in ("size", "source_size", "target", "draws", "taken", text_col)]
-    return out.select(*kept, text.alias(text_col), F.col("_d.pass").alias("pass"), F.col("_d.shard").alias("shard"), local.alias("place"), F.col("_d.words").alias("words"))
+    made = ("pass", "shard", "place", "words")
+    out = mixed.select("*", F.explode("draws").alias("__d"))
+    text = F.when(F.col("__d.words") >= F.col("size"), F.col(text_col)).otherwise(F.array_join(F.slice(words_of(F.col(text_col)), 1, F.col("__d.words").cast("int")), " "))
+    local = F.xxhash64(F.lit(seed), F.lit(4), "doc_id", "__d.pass", "__d.place")
+    kept = [c for c in mixed.columns if c not in ("size", "source_size", "target", "draws", "taken", text_col, *made)]
+    out = out.select(*kept, text.alias(text_col), F.col("__d.pass").alias("pass"), F.col("__d.shard").alias("shard"), local.alias("place"), F.col("__d.words").alias("words"))
+    return out.repartition("shard").sortWithinPartitions("shard", "place")
