@@ -1,19 +1,26 @@
 """Other strategies for p = base | climb . p . back, over pairs; what walks are compared with.
 
-Every function takes a Form and the seeds (column term) and returns the answers (column term). They end on acyclic
-climbs; those without memory of what was derived take a cap for cyclic ones.
+Every function takes a Form and the seeds (column term) and returns the answers (column term). Those that remember what
+they derived end on any data. Those that count climbs refuse climbs that form a cycle, and recursion without a climb,
+with a ValueError; given a cap they stop there, and stats.partial says whether something was left.
+
+Counters: firings are rows that joins with facts make, before repeats go; nodes are the rows kept; facts (where
+stats.detail asks for them) are the distinct facts that took part in a firing.
 """
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from walklog.operators.linear import is_cyclic
 from walklog.operators.stats import RunStats
 from walklog.operators.walk import cut, cut_count, reach_regular
-from walklog.plans.expr import ID, Expr, Rel, union
+from walklog.plans.expr import Rel
 from walklog.sources.catalog import BaseRelation, Catalog
 
 
@@ -46,12 +53,30 @@ def _image(terms: DataFrame, pairs: DataFrame | None) -> DataFrame:
     return terms if pairs is None else BaseRelation(pairs).step(terms, False, False)
 
 
-def naive(form: Form, seeds: DataFrame, stats: RunStats | None = None, rounds: int = 10_000) -> DataFrame:
+def _met(pairs: DataFrame | None, end: str, terms: DataFrame) -> int:
+    """Distinct facts with a term (column term) at one end."""
+    return 0 if pairs is None else pairs.select("src", "dst").distinct().join(terms.select(F.col("term").alias(end)).distinct(), end, "left_semi").count()
+
+
+def _facts(stats: RunStats, form: Form, every: DataFrame, asked: DataFrame | None = None) -> None:
+    """Facts of a bottom-up run that derived all pairs of `every`. asked: terms for which climbs were looked up before."""
+    if not stats.detail:
+        return
+    stats.facts += form.base.select("src", "dst").distinct().count()
+    if asked is not None:
+        stats.facts += _met(form.climb, "src", asked)
+    else:
+        stats.facts += _met(form.climb, "dst", every.select(F.col("src").alias("term")))
+    ends = every if form.climb is None else compose(form.climb, every)
+    stats.facts += _met(form.back, "src", ends.select(F.col("dst").alias("term")))
+
+
+def naive(form: Form, seeds: DataFrame, stats: RunStats | None = None, asked: DataFrame | None = None) -> DataFrame:
     """Everything derived anew from everything, until nothing changes; the seeds are chosen last."""
     stats = stats if stats is not None else RunStats()
     stats.state_arity = 2
     now, n = cut_count(form.base.select("src", "dst").distinct())
-    for _ in range(rounds):
+    while True:
         stats.rounds += 1
         made, m = cut_count(form.base.select("src", "dst").unionByName(compose(_before(form.climb, now), form.back)))
         stats.firings += m
@@ -60,15 +85,16 @@ def naive(form: Form, seeds: DataFrame, stats: RunStats | None = None, rounds: i
         if m == n:
             break
         n = m
+    _facts(stats, form, now, asked)
     return _from(seeds, now)
 
 
-def semi_naive(form: Form, seeds: DataFrame, stats: RunStats | None = None) -> DataFrame:
+def semi_naive(form: Form, seeds: DataFrame, stats: RunStats | None = None, asked: DataFrame | None = None) -> DataFrame:
     """Only what is new joins again; the seeds are chosen last."""
-    return _from(seeds, _fixpoint(form, form.base, stats))
+    return _from(seeds, _fixpoint(form, form.base, stats, asked))
 
 
-def _fixpoint(form: Form, base: DataFrame, stats: RunStats | None = None) -> DataFrame:
+def _fixpoint(form: Form, base: DataFrame, stats: RunStats | None = None, asked: DataFrame | None = None) -> DataFrame:
     stats = stats if stats is not None else RunStats()
     stats.state_arity = 2
     every, n = cut_count(base.select("src", "dst").distinct())
@@ -79,73 +105,177 @@ def _fixpoint(form: Form, base: DataFrame, stats: RunStats | None = None) -> Dat
         made, m = cut_count(compose(_before(form.climb, delta), form.back))
         stats.firings += m
         delta, n = cut_count(made.distinct().join(every, ["src", "dst"], "left_anti"))
-        every = cut(every.union(delta))
+        every = cut(every.union(delta)) if n else every
+    _facts(stats, Form(base, form.climb, form.back), every, asked)
     return every
 
 
-def query_subquery(form: Form, seeds: DataFrame, mode: str = "iterative", stats: RunStats | None = None) -> DataFrame:
-    """Top-down: subqueries (terms asked for) and their answers. 'iterative' evaluates all of them each round again,
-    'recursive' goes on from new ones only."""
-    stats = stats if stats is not None else RunStats()
-    stats.state_arity = 2
-    asked = cut(seeds.select("term").distinct())
+def _ask(form: Form, seeds: DataFrame, stats: RunStats, again: bool) -> DataFrame:
+    """The terms that a query can ask for. again: all that is known is looked up anew each round."""
+    asked, n = cut_count(seeds.select("term").distinct())
     new = asked
-    while True:  # subqueries first
+    while n and form.climb is not None:
         stats.rounds += 1
-        made, m = cut_count(_image(asked if mode == "iterative" else new, form.climb))
+        made, m = cut_count(_image(asked if again else new, form.climb))
         stats.firings += m
         new, n = cut_count(made.distinct().join(asked, "term", "left_anti"))
-        if not n:
+        asked = cut(asked.union(new)) if n else asked
+    stats.nodes += asked.count()
+    return asked
+
+
+def _only(form: Form, asked: DataFrame) -> Form:
+    src = asked.select(F.col("term").alias("src"))
+    keep = lambda d: None if d is None else d.join(src, "src", "left_semi")
+    return Form(keep(form.base), keep(form.climb), form.back)
+
+
+def query_subquery(form: Form, seeds: DataFrame, mode: str = "iterative", stats: RunStats | None = None) -> DataFrame:
+    """Top-down: subqueries (terms asked for) and their answers, in turn. 'iterative' evaluates all of them each round
+    again, 'recursive' goes on from new subqueries and new answers only."""
+    stats = stats if stats is not None else RunStats()
+    stats.state_arity = 2
+    if mode == "iterative":
+        asked = _ask(form, seeds, stats, True)
+        kept = stats.nodes
+        out = naive(_only(form, asked), seeds, stats, asked)
+        stats.nodes += kept
+        return out
+    # answers of a subquery go on to the subqueries that asked for it as soon as they are there
+    asked, n = cut_count(seeds.select("term").distinct())
+    every, new, fresh = None, asked, None
+    while n:
+        stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
+        begun = form.base.join(new.select(F.col("term").alias("src")), "src", "left_semi").select("src", "dst")
+        if form.climb is not None:
+            made, m = cut_count(_image(new, form.climb))
+            stats.firings += m
+            new, n1 = cut_count(made.distinct().join(asked, "term", "left_anti"))
+            up = form.climb.join(cut(asked.union(new) if n1 else asked).select(F.col("term").alias("src")), "src", "left_semi")
+        else:
+            new, n1, up = new.limit(0), 0, None
+        passed = begun if fresh is None else begun.unionByName(compose(_before(up, fresh), form.back))
+        passed, m = cut_count(passed)
+        stats.firings += m
+        fresh, n2 = cut_count(passed.distinct() if every is None else passed.distinct().join(every, ["src", "dst"], "left_anti"))
+        if n1:
+            asked = cut(asked.union(new))
+            # a new subquery may be answered by what another one found already
+        every = fresh if every is None else cut(every.union(fresh)) if n2 else every
+        fresh = every if n1 else fresh
+        n = n1 + n2
+    _facts(stats, _only(form, asked), every, asked)
+    return _from(seeds, every)
+
+
+def _ends(form: Form, seeds: DataFrame, cap: int | None) -> None:
+    """Refuse what counting climbs would never end on."""
+    if cap is not None:
+        return
+    if form.climb is None:
+        raise ValueError("without a climb there is nothing to count: the recursion has no last level")
+    reached = reach_regular(None, Rel("climb").star, Catalog({"climb": BaseRelation(form.climb)}), seeds.select("term"))
+    if is_cyclic(cut(form.climb.select("src", "dst").distinct().join(reached.select(F.col("term").alias("src")), "src", "left_semi"))):
+        raise ValueError("climbs form a cycle: levels would never end")
+
+
+def _levels(form: Form, at: DataFrame, stats: RunStats, cap: int | None, next_: str = "level + 1", mark: str = "level") -> list[DataFrame]:
+    """The terms of each number of climbs; further columns travel along."""
+    out, (up, n) = [], cut_count(at.distinct())
+    while n:
+        if cap is not None and len(out) > cap:
+            stats.partial = True
             break
-        asked = cut(asked.union(new))
-    only = asked.select(F.col("term").alias("src"))
-    own = Form(form.base.join(only, "src", "left_semi"), None if form.climb is None else form.climb.join(only, "src", "left_semi"), form.back)
-    return naive(own, seeds, stats) if mode == "iterative" else semi_naive(own, seeds, stats)
+        out.append(up)
+        stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
+        up, m = cut_count(_image(up, form.climb).withColumn(mark, F.expr(next_)))
+        stats.firings += m
+        up, n = cut_count(up.distinct())
+    return out
+
+
+def _come_down(form: Form, levels: list[DataFrame], stats: RunStats, mark: str, less: str) -> list[DataFrame]:
+    """Cross the base from every level and come down together; the rows of each level, the ground's last."""
+    out: list[DataFrame] = []
+    for at in reversed(levels):
+        here = _image(at, form.base)
+        if out:
+            here = here.union(_image(out[-1], form.back).withColumn(mark, F.expr(less)).select(*here.columns))
+        here, m = cut_count(here)
+        stats.firings += m
+        down, n = cut_count(here.distinct())
+        stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
+        out.append(down)
+    return out
 
 
-def level_by_level(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int = 1000) -> DataFrame:
+def _level_facts(stats: RunStats, form: Form, ups: list[DataFrame], downs: list[DataFrame]) -> None:
+    """Facts of a run by levels: climbs and the base from all terms that were climbed to, returns from all above the ground."""
+    if stats.detail:
+        up = reduce(DataFrame.union, (u.select("term") for u in ups))
+        stats.facts += _met(form.climb, "src", up) + _met(form.base, "src", up)
+        if len(downs) > 1:
+            stats.facts += _met(form.back, "src", reduce(DataFrame.union, (d.select("term") for d in downs[:-1])))
+
+
+def level_by_level(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int | None = None) -> DataFrame:
     """For every depth on its own: climb so often, cross the base, come back so often. Unary intermediates, no sharing."""
     stats = stats if stats is not None else RunStats()
-    at, found = cut(seeds.select("term").distinct()), None
-    for k in range(cap):
-        down = cut(_image(at, form.base).distinct())
+    _ends(form, seeds, cap)
+    levels = _levels(form, seeds.select("term", F.lit(0).alias("level")), stats, cap)
+    found, passed = None, []
+    for k, at in enumerate(levels):
+        down, m = cut_count(_image(at.select("term"), form.base))
+        stats.firings += m
         for _ in range(k):
-            down = cut(_image(down, form.back).distinct())
-            stats.rounds += 1
-        stats.firings += down.count()
+            down = cut(down.distinct())
+            passed.append(down)
+            down, m = cut_count(_image(down, form.back))
+            stats.firings, stats.rounds, stats.nodes = stats.firings + m, stats.rounds + 1, stats.nodes + m
         found = down if found is None else cut(found.union(down).distinct())
-        at, n = cut_count(_image(at, form.climb).distinct())
-        stats.rounds, stats.iterations = stats.rounds + 1, k + 1
-        if not n:
-            break
-    return found
+        stats.iterations = k + 1
+    _level_facts(stats, form, levels, [*passed, found])
+    return found.distinct()
 
 
 def fact_expansion(form: Form, seeds: DataFrame, stats: RunStats | None = None) -> DataFrame:
-    """Facts connected with the seeds are gathered along the rules first, then fired. An approximation of its idea."""
-    every = [("base", form.base), *((n, d) for n, d in (("climb", form.climb), ("back", form.back)) if d is not None)]
-    catalog = Catalog({n: BaseRelation(d) for n, d in every})
-    touched = cut(reach_regular(None, union(*(Rel(n) for n, _ in every)).star, catalog, seeds.select("term")))
-    only = touched.select(F.col("term").alias("src"))
-    cutd = [None if d is None else d.join(only, "src", "left_semi") for d in (form.base, form.climb, form.back)]
-    return semi_naive(Form(*cutd), seeds, stats)
+    """Facts that a query can touch are gathered along the rules first, then fired: climbs from the seeds, the base from
+    all terms climbed to, returns from all that the base or a return leads to. An approximation of its idea."""
+    stats = stats if stats is not None else RunStats()
+    catalog = Catalog({n: BaseRelation(d) for n, d in (("base", form.base), ("climb", form.climb), ("back", form.back)) if d is not None})
+    up = cut(seeds.select("term").distinct() if form.climb is None else reach_regular(None, Rel("climb").star, catalog, seeds.select("term"), stats))
+    own = _only(form, up)
+    if form.back is not None:
+        down = reach_regular(None, Rel("base") * Rel("back").star, catalog, up, stats)
+        own = Form(own.base, own.climb, form.back.join(down.select(F.col("term").alias("src")).distinct(), "src", "left_semi"))
+    out = semi_naive(own, seeds, stats)
+    if stats.detail:  # what was gathered was read, fired or not
+        stats.facts = sum(d.select("src", "dst").distinct().count() for d in (own.base, own.climb, own.back) if d is not None)
+    return out
 
 
-def top_down_bag(form: Form, seeds: DataFrame, max_depth: int, stats: RunStats | None = None) -> DataFrame:
+def top_down_bag(form: Form, seeds: DataFrame, max_depth: int | None = None, stats: RunStats | None = None) -> DataFrame:
     """Proof by proof: nothing is remembered, each answer comes as often as it has proofs (column term, repeated)."""
     stats = stats if stats is not None else RunStats()
-    at, out = seeds.select("term").distinct(), None
-    for k in range(max_depth + 1):
-        down = _image(at, form.base)
+    _ends(form, seeds, max_depth)
+    (at, n), out, ups, downs, k = cut_count(seeds.select("term").distinct()), None, [], [], 0
+    while n:
+        if max_depth is not None and k > max_depth:
+            stats.partial = True
+            break
+        ups.append(at)
+        down, m = cut_count(_image(at, form.base))
+        stats.firings += m
         for _ in range(k):
-            down = _image(down, form.back)
-        down, n = cut_count(down)
-        stats.firings += n
+            downs.append(down)
+            down, m = cut_count(_image(down, form.back))
+            stats.firings += m
+        stats.nodes += n + m
         out = down if out is None else out.union(down)
         at, n = cut_count(_image(at, form.climb))
-        stats.rounds += 1
-        if not n:
-            break
+        stats.firings += n
+        stats.rounds, k = stats.rounds + k + 1, k + 1
+    _level_facts(stats, form, ups, [*downs, out])
     return out
 
 
@@ -158,45 +288,32 @@ def push_selection(form: Form, seeds: DataFrame, stats: RunStats | None = None)
 
 
 def static_filter(form: Form, seeds: DataFrame, stats: RunStats | None = None) -> DataFrame:
-    """Filters fixed beforehand: only base facts whose first term climbs can reach at all, only returns from terms the base gives."""
+    """Filters fixed beforehand: base facts whose first term is a seed or some climb's end, climbs that lead to a base
+    fact or a climb, returns from a term that the base or a return gives."""
     if form.climb is None:
         return push_selection(form, seeds, stats)
-    may = form.climb.select(F.col("dst").alias("src")).union(seeds.select(F.col("term").alias("src"))).distinct()
-    return semi_naive(Form(form.base.join(may, "src", "left_semi"), form.climb, form.back), seeds, stats)
+    end = lambda d, of, as_: d.select(F.col(of).alias(as_))
+    base = form.base.join(end(form.climb, "dst", "src").union(seeds.select(F.col("term").alias("src"))).distinct(), "src", "left_semi")
+    climb = form.climb.join(end(base, "src", "dst").union(end(form.climb, "src", "dst")).distinct(), "dst", "left_semi")
+    back = form.back if form.back is None else form.back.join(end(base, "dst", "src").union(end(form.back, "dst", "src")).distinct(), "src", "left_semi")
+    return semi_naive(Form(cut(base.select("src", "dst")), cut(climb.select("src", "dst")), back if back is None else cut(back.select("src", "dst"))), seeds, stats)
 
 
 def magic_sets(form: Form, seeds: DataFrame, stats: RunStats | None = None) -> DataFrame:
     """The terms a query can ask for are computed first; facts about others stay out of the bottom-up run."""
     stats = stats if stats is not None else RunStats()
-    magic, n = cut_count(seeds.select("term").distinct())
-    new = magic
-    while n and form.climb is not None:
-        stats.rounds += 1
-        new, n = cut_count(_image(new, form.climb).distinct().join(magic, "term", "left_anti"))
-        magic = cut(magic.union(new))
-    only = magic.select(F.col("term").alias("src"))
-    climb = None if form.climb is None else form.climb.join(only, "src", "left_semi")
-    return semi_naive(Form(form.base.join(only, "src", "left_semi"), climb, form.back), seeds, stats)
+    magic = _ask(form, seeds, stats, False)
+    return semi_naive(_only(form, magic), seeds, stats, magic if form.climb is not None else None)
 
 
-def counting(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int = 1000) -> DataFrame:
-    """Climb with the number of climbs, come down as often: (level, term) rows; endless on cycles but for the cap."""
+def counting(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int | None = None) -> DataFrame:
+    """Climb with the number of climbs, come down as often: (level, term) rows."""
     stats = stats if stats is not None else RunStats()
-    up, n = cut_count(seeds.select("term", F.lit(0).alias("level")).distinct())
-    levels = [up]
-    while n and len(levels) <= cap:
-        stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
-        up, n = cut_count(_image(up, form.climb).withColumn("level", F.col("level") + 1).distinct())
-        if n:
-            levels.append(up)
-    down = None
-    for at in reversed(levels):
-        here = _image(at, form.base)
-        if down is not None:
-            here = here.union(_image(down, form.back).withColumn("level", F.col("level") - 1).select(*here.columns))
-        down, n = cut_count(here.distinct())
-        stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
-    return down.select("term").distinct()
+    _ends(form, seeds, cap)
+    levels = _levels(form, seeds.select("term", F.lit(0).alias("level")), stats, cap)
+    downs = _come_down(form, levels, stats, "level", "level - 1")
+    _level_facts(stats, form, levels, downs)
+    return downs[-1].select("term").distinct()
 
 
 def _turn(form: Form) -> Form:
@@ -204,61 +321,67 @@ def _turn(form: Form) -> Form:
     return Form(inverse(form.base), inverse(form.back), inverse(form.climb))
 
 
-def reverse_counting(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int = 1000) -> DataFrame:
+def reverse_counting(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int | None = None) -> DataFrame:
     """From the candidates' side: for every term that may be an answer, count back and see whether a seed is met."""
+    stats = stats if stats is not None else RunStats()
     candidates = form.base.select(F.col("dst").alias("term"))
     if form.back is not None:
         candidates = candidates.union(form.back.select(F.col("dst").alias("term")))
-    turned = _turn(form)
-    stats = stats if stats is not None else RunStats()
-    up, n = cut_count(candidates.distinct().select("term", F.col("term").alias("of"), F.lit(0).alias("level")))
-    levels = [up]
-    while n and len(levels) <= cap:
-        stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
-        up, n = cut_count(_image(up, turned.climb).withColumn("level", F.col("level") + 1).distinct())
-        if n:
-            levels.append(up)
-    down = None
-    for at in reversed(levels):
-        here = _image(at, turned.base)
-        if down is not None:
-            here = here.union(_image(down, turned.back).withColumn("level", F.col("level") - 1).select(*here.columns))
-        down = cut(here.distinct())
-        stats.rounds += 1
-    return down.join(seeds.select("term").distinct(), "term", "left_semi").select(F.col("of").alias("term")).distinct()
+    turned, candidates = _turn(form), cut(candidates.distinct())
+    _ends(turned, candidates, cap)
+    levels = _levels(turned, candidates.select("term", F.col("term").alias("of"), F.lit(0).alias("level")), stats, cap)
+    downs = _come_down(turned, levels, stats, "level", "level - 1")
+    _level_facts(stats, turned, levels, downs)
+    return downs[-1].join(seeds.select("term").distinct(), "term", "left_semi").select(F.col("of").alias("term")).distinct()
+
 
+def generalized_counting(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int | None = None, rules: Sequence[tuple[DataFrame, DataFrame]] | None = None) -> DataFrame:
+    """As counting, but the index is the string of rules used on the way up; the way down takes it off mark by mark.
 
-def generalized_counting(form: Form, seeds: DataFrame, stats: RunStats | None = None, cap: int = 1000) -> DataFrame:
-    """As counting, but the index is the string of rules used on the way up; the way down takes it off mark by mark."""
+    rules: (climb, back) of each recursive rule, where there are several; the form's own is the only one otherwise.
+    """
     stats = stats if stats is not None else RunStats()
-    up, n = cut_count(seeds.select("term", F.lit("").alias("path")).distinct())
-    levels = [up]
-    while n and len(levels) <= cap:
+    rules = [(form.climb, form.back)] if rules is None else list(rules)
+    if rules[0][0] is None:
+        _ends(form, seeds, cap)
+    every = Form(form.base, None if rules[0][0] is None else reduce(DataFrame.union, (c.select("src", "dst") for c, _ in rules)), None)
+    _ends(every, seeds, cap)
+    (up, n), levels = cut_count(seeds.select("term", F.lit("").alias("path")).distinct()), []
+    while n:
+        if cap is not None and len(levels) > cap:
+            stats.partial = True
+            break
+        levels.append(up)
         stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
-        up, n = cut_count(_image(up, form.climb).withColumn("path", F.concat("path", F.lit("r"))).distinct())
-        if n:
-            levels.append(up)
-    down = None
+        made = [_image(up, c).withColumn("path", F.concat("path", F.lit(chr(97 + i)))) for i, (c, _) in enumerate(rules)]
+        made, m = cut_count(reduce(DataFrame.unionByName, made))
+        stats.firings += m
+        up, n = cut_count(made.distinct())
+    downs: list[DataFrame] = []
     for at in reversed(levels):
         here = _image(at, form.base)
-        if down is not None:
-            less = F.expr("substring(path, 1, length(path) - 1)")
-            here = here.union(_image(down, form.back).withColumn("path", less).select(*here.columns))
+        for i, (_, back) in enumerate(rules) if downs else ():
+            own = downs[-1].where(F.substring("path", -1, 1) == chr(97 + i))
+            here = here.unionByName(_image(own, back).withColumn("path", F.expr("substring(path, 1, length(path) - 1)")))
+        here, m = cut_count(here)
+        stats.firings += m
         down, n = cut_count(here.distinct())
         stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
-    return down.select("term").distinct()
+        downs.append(down)
+    if stats.detail:
+        for c, b in rules:
+            _level_facts(stats, Form(form.base.limit(0), c, b), levels, downs)
+        stats.facts += _met(form.base, "src", reduce(DataFrame.union, (u.select("term") for u in levels)))
+    return downs[-1].select("term").distinct()
 
 
 def static_product_graph(form: Form, seeds: DataFrame, stats: RunStats | None = None, depth: int | None = None) -> DataFrame:
     """All arcs of the levelled graph are built before the search begins, whether or not the seeds reach them."""
     stats = stats if stats is not None else RunStats()
-    up, levels = seeds.select("term").distinct(), 0
+    up = seeds.select("term").distinct()
     if depth is None:
-        at, n = cut_count(up)
-        while n:
-            at, n = cut_count(_image(at, form.climb).distinct())
-            levels += 1
-        depth = levels
+        _ends(form, seeds, None)
+        depth = len(_levels(form, up.withColumn("level", F.lit(0)), RunStats(), None))
     node = lambda level, side, t: F.struct(F.lit(level).alias("level"), F.lit(side).alias("side"), F.col(t).alias("term"))
     arcs = None
     for k in range(depth + 1):
@@ -269,18 +392,27 @@ def static_product_graph(form: Form, seeds: DataFrame, stats: RunStats | None =
             parts.append(form.back.select(node(k, "down", "src").alias("src"), node(k - 1, "down", "dst").alias("dst")))
         for part in parts:
             arcs = part if arcs is None else arcs.union(part)
-    arcs, stats.facts = cut_count(arcs)
+    arcs, n = cut_count(arcs)
+    stats.firings += n
+    if stats.detail:  # every fact is made into arcs
+        stats.facts += sum(d.select("src", "dst").distinct().count() for d in (form.base, form.climb, form.back) if d is not None)
     at, n = cut_count(up.select(node(0, "up", "term").alias("term")))
     seen = at
     while n:
         stats.rounds, stats.nodes = stats.rounds + 1, stats.nodes + n
         at, n = cut_count(_image(at, arcs).distinct().join(seen, "term", "left_anti"))
-        seen = cut(seen.union(at))
+        seen = cut(seen.union(at)) if n else seen
     return seen.where("term.level = 0 and term.side = 'down'").select(F.col("term.term").alias("term")).distinct()
 
 
-def recursive_sql(spark: SparkSession, form: Form, seeds: DataFrame, max_level: int = 50) -> DataFrame:
-    """Spark's own recursive query: a bag that grows with the proofs; the level is capped."""
+def recursive_sql(spark: SparkSession, form: Form, seeds: DataFrame, max_level: int | None = None, stats: RunStats | None = None) -> DataFrame:
+    """Spark's own recursive query: a bag that grows with the proofs. Its level limit is the longest climb's length."""
+    stats = stats if stats is not None else RunStats()
+    if max_level is None and form.climb is not None:
+        _ends(form, seeds, None)
+        max_level = len(_levels(form, seeds.select("term", F.lit(0).alias("level")), RunStats(), None))
+    elif form.climb is not None:
+        stats.partial = True  # a limit given from outside may cut answers off
     names = {}
     for k, d in (("base", form.base), ("climb", form.climb), ("back", form.back), ("seeds", seeds)):
         if d is not None:
@@ -314,6 +446,8 @@ METHODS = {
     "query_subquery_recursive": lambda f, s, st=None: query_subquery(f, s, "recursive", st),
     "level_by_level": level_by_level,
     "fact_expansion": fact_expansion,
+    "top_down_bag": lambda f, s, st=None: top_down_bag(f, s, None, st).distinct(),
+    "push_selection": push_selection,
     "static_filter": static_filter,
     "magic_sets": magic_sets,
     "counting": counting,
@@ -321,10 +455,3 @@ METHODS = {
     "generalized_counting": generalized_counting,
     "static_product_graph": static_product_graph,
 }
-
-
-def form_of(spark: SparkSession, base: Expr, climb: Expr, back: Expr, catalog: Catalog, domain: DataFrame) -> Form:
-    """The three relations listed for every term of a domain."""
-    listed = lambda e: None if e == ID else cut(reach_regular(spark, e, catalog, domain.select("term", F.col("term").alias("src"))).select("src", F.col("term").alias("dst")))
-    everything = domain.select(F.col("term").alias("src"), F.col("term").alias("dst"))
-    return Form(cut(everything) if base == ID else listed(base), listed(climb), listed(back))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import warnings
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -211,16 +212,64 @@ def solve_linear_pairs(spark, base: Expr, climb: Expr, back: Expr, catalog: Cata
 
 def run_program(spark, system: EquationSystem, name: str, catalog: Catalog, seeds: DataFrame, stats: RunStats | None = None, direction: str = "forward", stop="auto") -> DataFrame:
     """Answers of any derived relation with an equation."""
-    kind = system.kinds[name]
-    if kind is Kind.UNSUPPORTED:
-        raise ValueError(f"{name} has no equation that can be walked; use a pair strategy")
-    e = system.equations[name]
     extra = [c for c in seeds.columns if c != "term"]
+    if system.kinds[name] is Kind.UNSUPPORTED:
+        if system.program is None:
+            raise ValueError(f"{name} has no equation that can be walked, and no rules are known; use a pair strategy")
+        pairs = program_fixpoint(system, catalog, seeds.select("term"), stats)[name]
+        ends = ("src", "dst") if direction == "forward" else ("dst", "src")
+        found = pairs.select(F.col(ends[0]).alias("term"), F.col(ends[1]).alias("__to"))
+        return seeds.join(found, "term").select(*extra, F.col("__to").alias("term")).distinct()
+    e = system.equations[name]
     if not any(n in system.equations for n in names(e)):
         return reach_regular(spark, e, catalog, seeds, stats, direction)
     return solve_linear(spark, system, name, catalog, seeds, stop, direction=direction, stats=stats).select(*extra, "term")
 
 
+def program_fixpoint(system: EquationSystem, catalog: Catalog, domain: DataFrame, stats: RunStats | None = None) -> dict[str, DataFrame]:
+    """All pairs (src, dst) of every derived relation of a program, bottom up: each round, only rules that meet a new pair fire.
+
+    For programs that no walk answers: two calls in a rule, or several rules that call the relation between different
+    parts. Base relations must be listable; an identity rule holds on the terms of domain.
+    """
+    stats = stats if stats is not None else RunStats()
+    stats.state_arity = 2
+    names_ = system.program.derived
+    same = cut(domain.select(F.col("term").alias("src"), F.col("term").alias("dst")).distinct())
+    every = {n: same.limit(0) for n in names_}
+    new: dict[str, DataFrame | None] = dict.fromkeys(names_)
+    first = True
+    while first or any(d is not None for d in new.values()):
+        stats.rounds += 1
+        made: dict[str, list[DataFrame]] = {n: [] for n in names_}
+        for r in system.program.rules:
+            own = [i for i, w in enumerate(r.body) if w in names_]
+            # one atom takes the new pairs, the others all of them; without derived atoms a rule fires once
+            for i in own if not first else [None] if not own else []:
+                if i is not None and new[r.body[i]] is None:
+                    continue
+                parts = [(new if k == i else every)[w] if w in names_ else catalog.pairs(w) for k, w in enumerate(r.body)]
+                out = same if not parts else parts[0].select("src", "dst")
+                for p in parts[1:]:
+                    step = p.select(F.col("src").alias("__key"), F.col("dst").alias("__to"))
+                    out = out.join(step, F.col("dst") == F.col("__key")).select("src", F.col("__to").alias("dst"))
+                made[r.head].append(out.select(F.col("dst").alias("src"), F.col("src").alias("dst")) if r.flipped else out)
+        fresh: dict[str, DataFrame | None] = dict.fromkeys(names_)
+        for n, parts in made.items():
+            if parts:
+                found, m = cut_count(reduce(DataFrame.union, parts))
+                stats.firings += m
+                delta, k = cut_count(found.distinct().join(every[n], ["src", "dst"], "left_anti"))
+                if k:
+                    fresh[n] = delta
+                    stats.nodes += k
+        for n, d in fresh.items():
+            if d is not None:
+                every[n] = cut(every[n].union(d))
+        new, first = fresh, False
+    return every
+
+
 def same_generation(spark, catalog: Catalog, parent: str, seeds: DataFrame, stats: RunStats | None = None, stop="auto") -> DataFrame:
     """People as many generations below a common ancestor as the seeds, themselves included."""
     return solve_linear(spark, linear_system("sg", ID, Rel(parent), ~Rel(parent)), "sg", catalog, seeds, stop, stats=stats)
