@@ -34,15 +34,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from walklog.llm.arrow import _C1, mix, slices, word_hashes
-from walklog.llm.common import release, scratch, space_words
+from walklog.llm.common import cut, release, scratch, space_words
 
 #: How often a next word must be seen to be stated after a context of 1, 2, ... words; the length is the deepest context.
 LEAST = (2, 4, 8, 16)
 ALPHA, DISCOUNT = 0.1, 0.75
 KEY_BITS = 56
 END = np.uint64(0xE7D0_0000_0000_0001)
+#: Bytes of text of a bucket of blocks, about.
+BUCKET_BYTES = 48 << 20
 #: Tokens of a block, about; distinct n-grams of a range of hashes, about; ranges at most.
-BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_000_000, 2_000_000, 4096
+BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_500_000, 2_000_000, 4096
 
 
 def held_out(doc_id: int | None) -> bool:
@@ -286,7 +288,8 @@ class Tree:
         spark = self.spark = docs.sparkSession
         self.least, self.deepest = least, len(least) + 1
         at = scratch(spark, "blocks")
-        buckets = max(64, int(spark.conf.get("spark.sql.shuffle.partitions")))
+        size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        buckets = max(64, size // BUCKET_BYTES)
         name = "walklog_" + at.rpartition("-")[2]
         rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_blocks, _BLOCK)
         rows.write.option("path", at).bucketBy(buckets, "block").saveAsTable(name)
@@ -332,7 +335,8 @@ class Tree:
         """The messages from which blocks score: counts of words, totals by token, factors of the contexts they hold."""
         of = F.shiftrightunsigned("key", KEY_BITS - self.ranges.bit_length() + 1).cast("int")
         asked = self.spark.table(self.table).where((F.col("kind") == "answer") & (F.col("order") < self.deepest)).select("range", "block", "order", "first", "index", "total", "grams")
-        factors = asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell(self.least), _TOLD)
+        factors = cut(asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell(self.least), _TOLD))
+        release(self.spark)
         return self._answers(1).unionByName(self._state(*range(2, self.deepest + 1))).unionByName(factors, allowMissingColumns=True)
 
 
