@@ -43,11 +43,28 @@ def test_strategies_agree(spark):
     assert want == set(range(8, 16))
     form = baselines.Form(frame(spark, base), frame(spark, climb), frame(spark, back))
     for name, f in baselines.METHODS.items():
-        stats = RunStats()
+        stats = RunStats(detail=True)
+        if name == "push_selection":
+            continue
         assert {r["term"] for r in f(form, seeds_of(spark, [9]), stats).collect()} == want, name
+        assert stats.facts and stats.firings and stats.nodes and not stats.partial, name
+        asked = {k for k in (9, 4, 2, 1, 0)}
+        if name in ("counting", "magic_sets", "level_by_level", "query_subquery_recursive"):  # facts of the seed's ancestors only
+            ups, rets = {(a, b) for a, b in climb if a in asked}, {(a, b) for a, b in back}
+            assert stats.facts <= len(asked) + len(ups) + len(rets), name
     bag = baselines.top_down_bag(form, seeds_of(spark, [9]), 5)
     assert {r["term"] for r in bag.collect()} == want and bag.count() > len(want)
-    assert {r["term"] for r in baselines.recursive_sql(spark, form, seeds_of(spark, [9]), 6).collect()} == want
+    assert {r["term"] for r in baselines.recursive_sql(spark, form, seeds_of(spark, [9])).collect()} == want
+    ring = baselines.Form(frame(spark, {(0, 9)}), frame(spark, {(0, 1), (1, 0)}), frame(spark, {(9, 9)}))
+    for f in (baselines.counting, baselines.level_by_level, baselines.generalized_counting, baselines.top_down_bag, baselines.static_product_graph):
+        with pytest.raises(ValueError):
+            f(ring, seeds_of(spark, [0]))
+    stats = RunStats()
+    assert {r["term"] for r in baselines.counting(ring, seeds_of(spark, [0]), stats, cap=3).collect()} == {9} and stats.partial
+    # two recursive rules: a way up by one comes down by the same
+    rules = [(frame(spark, {(1, 2), (2, 3)}), frame(spark, {(8, 9), (9, 10)})), (frame(spark, {(1, 3)}), frame(spark, {(8, 20)}))]
+    two = baselines.Form(frame(spark, {(3, 8)}), None, None)
+    assert {r["term"] for r in baselines.generalized_counting(two, seeds_of(spark, [1]), RunStats(detail=True), rules=rules).collect()} == {10, 20}
     with pytest.raises(ValueError):
         baselines.push_selection(form, seeds_of(spark, [9]))
 
@@ -89,10 +106,44 @@ def test_vectors_linear_and_refusals(spark):
     trap = nary.NaryRegular(s, s, nary.equal, later, frame(spark, {(1, 2)}))
     with pytest.raises(ValueError):
         nary.nary_regular(spark, trap, heads)
-    links = nary.normalise_nary((["A", "D"], ["B", "T"]), [("r1", ["A", "D"], ["C", "E"]), ("p", ["C", "F"], ["B", "T"])])
-    assert ("x[0]", "r1.head[0]") in links and ("r1.tail[0]", "p.head[0]") in links
-    with pytest.raises(ValueError):
-        nary.normalise_nary((["A"], ["B"]), [("p", ["A"], ["C"]), ("p", ["C"], ["B"])])
+    # entry, step and exit as chains of addresses give the same
+    few = legs(spark, rows[:7])
+    ask = few.select(F.col("head").alias("term"), F.col("head")).distinct()
+    own = nary.NaryLinear(few, few, few, nary.equal, later, later)
+    both = [{(*r["head"], *r["term"]) for r in nary.nary_linear(spark, own, ask, access=a).collect()} for a in ("views", "addresses")]
+    assert both[0] == both[1]
+    flat = nary.NaryRegular(legs(spark, rows[2:9]), few, nary.equal, later)  # r0 and r1 differ
+    both = [{(*r["head"], *r["term"]) for r in nary.nary_regular(spark, flat, ask, access=a).collect()} for a in ("views", "addresses")]
+    assert both[0] == both[1]
+    assert [r["addr"] for r in nary.addressed(few).orderBy("head", "tail").collect()] == list(range(few.count()))
+
+
+def test_rules_become_specs(spark):
+    # the transitive flights: a comparison links the first atom's end with the call's beginning
+    regular = nary.normalise_nary((["S", "DT"], ["D", "AT"]), [("flight", ["S", "DT"], ["D1", "AT1"]), ("p", ["D1", "DT1"], ["D", "AT"])], [("AT1", "<", "DT1")])
+    assert regular.between("r1.tail", "p.head") == [(0, "=", 0), (1, "<", 1)] and regular.between("x", "r1.head") == [(0, "=", 0), (1, "=", 1)]
+    rng = random.Random(9)
+    rows = [(rng.randrange(4), d := rng.randrange(20), rng.randrange(4), d + 1 + rng.randrange(4)) for _ in range(25)]
+    table = nary.packed(spark.createDataFrame(rows, "a int, d int, b int, t int"), ["a", "d"], ["b", "t"])
+    spec = nary.spec_of(regular, {"flight": table}, table)
+    heads = table.select(F.col("head").alias("term"), F.col("head")).distinct()
+    want = set(rows)
+    while True:
+        more = want | {(a, d, b2, t2) for a, d, b, t in rows for a1, d1, b2, t2 in want if a1 == b and d1 > t}
+        if more == want:
+            break
+        want = more
+    got = nary.nary_regular(spark, spec, heads)
+    assert {(*r["head"], *r["term"]) for r in got.collect()} == want
+    linear = nary.normalise_nary((["X"], ["Y"]), [("up", ["X"], ["A"]), ("p", ["A"], ["B"]), ("down", ["B"], ["Y"])])
+    assert linear.atoms == ("up", "p", "down") and linear.between("p.tail", "r2.head") == [(0, "=", 0)]
+    for body, compare in (
+        ([("p", ["A"], ["C"]), ("p", ["C"], ["B"])], []),
+        ([("r", ["A"], ["C"]), ("p", ["C"], ["A"])], []),  # a variable of the head's first vector comes back at the end
+        ([("r", ["A"], ["C"]), ("p", ["C"], ["B"])], [("A", "<", "B")]),
+    ):
+        with pytest.raises(ValueError):
+            nary.normalise_nary((["A"], ["B"]), body, compare)
 
 
 def test_measures(spark):

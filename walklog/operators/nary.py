@@ -6,7 +6,7 @@ comparisons are tested on what those leave. The views (entry, step, exit) are jo
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -14,11 +14,13 @@ from pyspark.sql import functions as F
 
 from walklog.operators.linear import linear_system, solve_linear, solve_linear_pairs
 from walklog.operators.stats import RunStats
-from walklog.operators.walk import cut, cut_count, reach_regular
-from walklog.plans.expr import Rel
+from walklog.operators.walk import FEW, cut, cut_count, reach_regular
+from walklog.plans.expr import Expr, Rel
 from walklog.sources.catalog import Catalog, EvaluablePredicate
 
 Condition = Callable[[Column, Column], Column]
+#: Parts that the rows of one place are dealt to where its bounds are too many to go to every task.
+PARTS = 32
 
 
 def equal(a: Column, b: Column) -> Column:
@@ -62,8 +64,71 @@ def regular_views(spec: NaryRegular) -> Catalog:
     return Catalog({"entry": _view(spec.r1, spec.enter), "step": _view(spec.r1, spec.link), "exit": _view(spec.r0, spec.link), "direct": _view(spec.r0, equal)})
 
 
-def nary_regular(spark: SparkSession, spec: NaryRegular, heads: DataFrame, stats: RunStats | None = None) -> DataFrame:
-    """Tails (column term) for the asked heads (column term); further columns of heads keep them apart."""
+def addressed(rows: DataFrame) -> DataFrame:
+    """rows with addr, 0, 1, ... in the order of head and tail: ranks inside ranges of them, on top of the ranges' sizes."""
+    ranged = cut(rows.select("head", "tail").repartitionByRange("head", "tail").withColumn("__range", F.spark_partition_id()))
+    sizes = ranged.groupBy("__range").agg(F.count(F.lit(1)).alias("__n"))
+    sizes = sizes.select("__range", F.coalesce(F.sum("__n").over(Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__before"))
+    own = F.row_number().over(Window.partitionBy("__range").orderBy("head", "tail")) - 1
+    return ranged.withColumn("__own", own).join(F.broadcast(sizes), "__range").select("head", "tail", (F.col("__own") + F.col("__before")).alias("addr"))
+
+
+def _at(df: DataFrame) -> DataFrame:
+    """Terms as pairs of a vector and an address; -1: none."""
+    return df.withColumn("term", F.struct(F.col("term").alias("v"), F.lit(-1).cast("long").alias("addr")))
+
+
+def address_chain(rows: DataFrame, condition: Condition, name: str) -> tuple[Expr, dict[str, EvaluablePredicate]]:
+    """A view as a chain over the addresses of its relation: the first one, the next ones, and at each of them down to the
+    row's tail where its head meets the vector that came along.
+
+    Each of the three relations is as large as the rows, but a node holds a vector and an address, so a walk visits
+    vectors times addresses nodes. Where the order of the rows agrees with the condition, `relay` needs far fewer.
+    """
+    chain = cut(addressed(rows))
+    last = chain.agg(F.coalesce(F.max("addr"), F.lit(-1))).first()[0]
+    put = lambda df, v, addr: df.withColumn("term", F.struct(v.alias("v"), addr.cast("long").alias("addr")))
+
+    def down(df: DataFrame, few: bool) -> DataFrame:
+        others = [c for c in df.columns if c != "term"]
+        held = chain.select(F.col("addr").alias("__a"), F.col("head").alias("__head"), F.col("tail").alias("__tail"))
+        met = (F.broadcast(df) if few else df).join(held, F.col("term.addr") == F.col("__a")).where(condition(F.col("term.v"), F.col("__head")))
+        return put(met, F.col("__tail"), F.lit(-1)).select(*others, "term")
+
+    relations = {
+        f"{name}_first": EvaluablePredicate(lambda df, few: put(df.where(F.lit(last >= 0)), F.col("term.v"), F.lit(0))),
+        f"{name}_next": EvaluablePredicate(lambda df, few: put(df.where(F.col("term.addr") < last), F.col("term.v"), F.col("term.addr") + 1)),
+        f"{name}_down": EvaluablePredicate(down),
+    }
+    return Rel(f"{name}_first") * Rel(f"{name}_next").star * Rel(f"{name}_down"), relations
+
+
+def address_plan(spec: NaryRegular | NaryLinear) -> tuple[dict[str, Expr], Catalog]:
+    """Every view of a spec as a chain over addresses, entry and exit included: (expressions by view, their relations)."""
+    if isinstance(spec, NaryRegular):
+        views = {"entry": (spec.r1, spec.enter), "step": (spec.r1, spec.link), "exit": (spec.r0, spec.link)}
+    else:
+        views = {"entry": (spec.r1, spec.enter), "climb": (spec.r1, spec.link1), "turn": (spec.r0, spec.link1), "out": (spec.r2, spec.link2), "back": (spec.r2, spec.link2)}
+    chains, relations = {}, {}
+    for name, (rows, condition) in views.items():
+        chains[name], own = address_chain(rows, condition, name)
+        relations |= own
+    return chains, Catalog(relations)
+
+
+def nary_regular(spark: SparkSession, spec: NaryRegular, heads: DataFrame, stats: RunStats | None = None, access: str = "views") -> DataFrame:
+    """Tails (column term) for the asked heads (column term); further columns of heads keep them apart.
+
+    access: 'views' joins rows lazily, 'addresses' follows the chains of address_plan.
+    """
+    if access == "addresses":
+        if spec.exits is not None:
+            raise ValueError("exits are applied to the answers of views")
+        chains, catalog = address_plan(spec)
+        past = reach_regular(spark, chains["entry"] * chains["step"].star * chains["exit"], catalog, _at(heads), stats)
+        past = past.withColumn("term", F.col("term.v"))
+        direct = _view(spec.r0, equal).step(heads, False, False)
+        return direct.select(*heads.columns).union(past.select(*heads.columns)).distinct()
     if spec.exits is not None and not check_exit_predicate(spec.exits):
         raise ValueError("the exit predicate composed with itself differs from itself: applied once it would add answers")
     expr = Rel("direct") | Rel("entry") * Rel("step").star * Rel("exit")
@@ -102,9 +167,14 @@ def relay(spark: SparkSession, rows: DataFrame, heads: DataFrame, mode: str = "w
                 low_now = low_now.join(low, [*others, "place"], "left").where("low is null or now < low")
             else:
                 low_now = low_now.withColumn("low", F.lit(None).cast(low_now.schema["now"].dataType))
-            low_now = cut(low_now)
+            low_now, k = cut_count(low_now)
             held = rows.select(F.col("head.place").alias("place"), F.col("head.time").alias("__t"), F.col("tail").alias("term"))
-            opened = held.join(F.broadcast(low_now) if not others else low_now, "place").where("__t > now and (low is null or __t <= low)")
+            if k <= FEW:
+                met = held.join(F.broadcast(low_now), "place")
+            else:  # places are few and hold very many rows: those are dealt out, the bounds go to each part
+                parts = F.explode(F.sequence(F.lit(0), F.lit(PARTS - 1)))
+                met = held.withColumn("__part", F.pmod(F.xxhash64("term"), F.lit(PARTS)).cast("int")).join(low_now.withColumn("__part", parts), ["place", "__part"])
+            opened = met.where("__t > now and (low is null or __t <= low)")
             frontier, n = cut_count(opened.select(*others, "term").distinct())
             found.append(frontier)
             fresh = low_now.select(*others, "place", F.col("now").alias("low"))
@@ -152,12 +222,23 @@ def linear_views(spec: NaryLinear) -> Catalog:
     })
 
 
-def nary_linear(spark: SparkSession, spec: NaryLinear, heads: DataFrame, stats: RunStats | None = None, cyclic: bool = False) -> DataFrame:
-    """Tails for the asked heads. cyclic: climbs may come back to a tail; then pairs are walked."""
+def nary_linear(spark: SparkSession, spec: NaryLinear, heads: DataFrame, stats: RunStats | None = None, cyclic: bool = False, access: str = "views") -> DataFrame:
+    """Tails for the asked heads. cyclic: climbs may come back to a tail; then pairs are walked. access: as in nary_regular."""
     views = linear_views(spec)
     direct = views.step(heads, "direct", False, False).distinct()
-    entered = cut(views.step(heads, "entry", False, False).distinct())
     base, climb, back = Rel("turn") * Rel("out"), Rel("climb"), Rel("back")
+    if access == "addresses":
+        chains, catalog = address_plan(spec)
+        base, climb, back = chains["turn"] * chains["out"], chains["climb"], chains["back"]
+        entered = cut(reach_regular(spark, chains["entry"], catalog, _at(heads)))
+        solve = solve_linear_pairs if cyclic else None
+        if solve is None:
+            past = solve_linear(spark, linear_system("p", base, climb, back), "p", catalog, entered, "no_entry", stats=stats)
+        else:
+            past = solve(spark, base, climb, back, catalog, entered, stats).drop("depth")
+        past = past.withColumn("term", F.col("term.v"))
+        return direct.select(*heads.columns).union(past.select(*heads.columns)).distinct()
+    entered = cut(views.step(heads, "entry", False, False).distinct())
     if cyclic:
         past = solve_linear_pairs(spark, base, climb, back, views, entered, stats).drop("depth")
     else:
@@ -165,25 +246,85 @@ def nary_linear(spark: SparkSession, spec: NaryLinear, heads: DataFrame, stats:
     return direct.select(*heads.columns).union(past.select(*heads.columns)).distinct()
 
 
-def normalise_nary(head: tuple[list[str], list[str]], body: list[tuple[str, list[str], list[str]]]) -> list[tuple[str, str]]:
-    """Equalities that link the halves of a rule's atoms, from its variables: (left, right) names like 'r1.tail[0]'.
+@dataclass(frozen=True)
+class Shape:
+    """A rule of shape (R) or (L): its atoms, and the conditions that link them, as names like 'r1.tail[0]' and an operator."""
+
+    atoms: tuple[str, ...]
+    links: tuple[tuple[str, str, str], ...]
+
+    def between(self, left: str, right: str) -> list[tuple[int, str, int]]:
+        """Conditions from one vector to another: (place in the left one, operator, place in the right one)."""
+        turn, out = {"<": ">", ">": "<", "<=": ">=", ">=": "<=", "=": "="}, []
+        for a, op, b in self.links:
+            if b.startswith(f"{left}[") and a.startswith(f"{right}["):
+                a, op, b = b, turn[op], a
+            if a.startswith(f"{left}[") and b.startswith(f"{right}["):
+                out.append((int(a.split("[")[1][:-1]), op, int(b.split("[")[1][:-1])))
+        return out
+
+    def condition(self, left: str, right: str) -> Condition:
+        """The same over two struct columns with fields v0, v1, ...; equalities become join keys."""
+        pairs = self.between(left, right)
+
+        def meets(a: Column, b: Column) -> Column:
+            out = F.lit(True)
+            for i, op, j in pairs:
+                x, y = a[f"v{i}"], b[f"v{j}"]
+                out = out & {"=": x == y, "<": x < y, ">": x > y, "<=": x <= y, ">=": x >= y}[op]
+            return out
+
+        return meets
+
+
+def normalise_nary(head: tuple[list[str], list[str]], body: list[tuple[str, list[str], list[str]]], compare: Sequence[tuple[str, str, str]] = (), name: str = "p") -> Shape:
+    """The shape of a rule over vectors of variables, or a refusal.
 
-    head and each atom (relation, first vector, second vector) name variables. Accepts a base atom followed by the
-    recursive one (regular), or that between two base atoms (linear); anything else is refused.
+    head and each atom (relation, first vector, second vector) name variables; compare holds comparisons of two
+    variables, like ("AT1", "<", "DT1"). Accepts a base atom followed by the recursive one (regular), or that between
+    two base atoms (linear). Variables that occur twice, and comparisons, become conditions between neighbours; any
+    condition that links vectors further apart can't be reduced.
     """
-    name = "p"
     calls = [i for i, a in enumerate(body) if a[0] == name]
-    if calls not in ([1],) or len(body) not in (2, 3):
+    if calls != [1] or len(body) not in (2, 3):
         raise ValueError("only one call after the first atom, and one atom after it at most, can be reduced")
-    place: dict[str, str] = {}
-    out = []
-    for label, vector in [("x", head[0]), *((f"{n}.{half}", v) for n, a, b in body for half, v in (("head", a), ("tail", b))), ("y", head[1])]:
+    labels = ["r1", "p", "r2"][: len(body)]
+    vectors = [("x", head[0]), *((f"{n}.{half}", v) for n, (_, a, b) in zip(labels, body, strict=True) for half, v in (("head", a), ("tail", b))), ("y", head[1])]
+    near = {("x", "r1.head"), ("r1.tail", "p.head"), ("p.tail", "r2.head"), ("r2.tail", "y"), ("p.tail", "y")} - ({("p.tail", "y")} if len(body) == 3 else set())
+    place: dict[str, list[str]] = {}
+    for label, vector in vectors:
         for i, v in enumerate(vector):
-            here = f"{label}[{i}]"
-            if v in place:
-                out.append((place[v], here))
-            place[v] = here
-    return out
+            place.setdefault(v, []).append(f"{label}[{i}]")
+    links = [(a, "=", b) for spots in place.values() for a, b in zip(spots, spots[1:], strict=False)]
+    for a, op, b in compare:
+        if op not in ("<", ">", "<=", ">=", "="):
+            raise ValueError(f"no comparison {op!r}")
+        # a variable may stand in several vectors: any two that are neighbours will do
+        spots = [(x, y) for x in place.get(a, []) for y in place.get(b, []) if {(x.split("[")[0], y.split("[")[0]), (y.split("[")[0], x.split("[")[0])} & near]
+        if not spots:
+            raise ValueError(f"{a} {op} {b} links vectors that are no neighbours")
+        links.append((spots[0][0], op, spots[0][1]))
+    for a, _, b in links:
+        ends = (a.split("[")[0], b.split("[")[0])
+        if not {ends, ends[::-1]} & near:
+            raise ValueError(f"{a} and {b} are linked, but are no neighbours")
+    return Shape(tuple(a for a, _, _ in body), tuple(links))
+
+
+def packed(df: DataFrame, head: Sequence[str], tail: Sequence[str]) -> DataFrame:
+    """Columns of a relation as head and tail structs with fields v0, v1, ..., as the conditions of a Shape name them."""
+    pack = lambda names: F.struct(*(F.col(c).alias(f"v{i}") for i, c in enumerate(names)))
+    return df.select(pack(head).alias("head"), pack(tail).alias("tail")).distinct()
+
+
+def spec_of(shape: Shape, rows: dict[str, DataFrame], base: DataFrame) -> NaryRegular | NaryLinear:
+    """A runnable spec: rows by relation (packed), base: the rows of the rule that doesn't recur."""
+    enter, link = shape.condition("x", "r1.head"), shape.condition("r1.tail", "p.head")
+    if len(shape.atoms) == 2:
+        if any(op != "=" or i != j for i, op, j in shape.between("p.tail", "y")):
+            raise ValueError("what the call gives must be the answer itself")
+        return NaryRegular(base, rows[shape.atoms[0]], enter, link)
+    return NaryLinear(base, rows[shape.atoms[0]], rows[shape.atoms[2]], enter, link, shape.condition("p.tail", "r2.head"))
 
 
 def relay_all(spark: SparkSession, rows: DataFrame) -> DataFrame:

@@ -93,7 +93,7 @@ class NodeStore:
     schema: StructType
     keys: list[str]
     jump: Callable[[int, int], list[tuple[int, int]]] | None = None  # (level, state) to those entered or returned to
-    here: int = HERE
+    here: int | None = None  # HERE, if not given
     n: int = 0
     rows: list | None = field(default_factory=list)
     root: str | None = None
@@ -101,6 +101,7 @@ class NodeStore:
     table: str | None = None
 
     def __post_init__(self):
+        self.here = HERE if self.here is None else self.here
         self._known: set = set()
         self.schema = StructType([*(self.schema[k] for k in self.keys)]).add("round", IntegerType()).add("iteration", IntegerType())
 
