@@ -17,11 +17,6 @@ def invert(df: DataFrame) -> DataFrame:
     return df.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
 
 
-def minus(df: DataFrame, visited: DataFrame, keys: list[str]) -> DataFrame:
-    """Rows not visited yet."""
-    return df.join(visited.hint("shuffle_hash"), keys, "left_anti")
-
-
 def range_join(a: DataFrame, b: DataFrame, key: Column, at: Column, lo: Column, hi: Column, width: float, salt: str = "__bin") -> DataFrame:
     """Rows of a and b with `key` and lo <= at <= hi, where at is b's and lo, hi are a's, all numbers.
 
@@ -33,6 +28,18 @@ def range_join(a: DataFrame, b: DataFrame, key: Column, at: Column, lo: Column,
     return left.join(right, key & (F.col(salt) == F.col(f"{salt}_b")) & at.between(lo, hi)).drop(salt, f"{salt}_b")
 
 
+def overlap_join(a: DataFrame, b: DataFrame, key: Column, mine: tuple[str, str], other: tuple[str, str], width: float) -> DataFrame:
+    """Rows of a and b with `key` whose spans (lowest, end exclusive; columns of numbers) overlap, each pair once.
+
+    Both go to all bins of `width` that their spans touch; a pair is kept in the bin where the later span begins.
+    """
+    bins = lambda lo, hi: F.explode(F.sequence(F.floor(F.col(lo) / width), F.floor((F.col(hi) - 1e-9) / width)))
+    left, right = a.withColumn("__bin", bins(*mine)), b.withColumn("__bin_b", bins(*other))
+    met = (F.col(mine[0]) < F.col(other[1])) & (F.col(other[0]) < F.col(mine[1]))
+    once = F.col("__bin") == F.floor(F.greatest(F.col(mine[0]), F.col(other[0])) / width)
+    return left.join(right, key & (F.col("__bin") == F.col("__bin_b")) & met & once).drop("__bin", "__bin_b")
+
+
 def as_of(events: DataFrame, key: str, order: list[str], value: Column, is_query: Column, out: str) -> DataFrame:
     """For rows that are queries, the last value before them in their key's order: one sort, no join."""
     w = Window.partitionBy(key).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)

@@ -62,9 +62,20 @@ def _range(s, d):
     return R.range_join(v, b, F.col("u") == F.col("user_id"), F.col("at"), F.col("lo"), F.col("lo") + 86400, 86400.0).select("view", "buy")
 
 
+def _overlap(s, d):
+    """Views of one user whose hours overlap."""
+    e = T(s, d, "events").where("event_type = 'view'").select("event_id", "user_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("lo"))
+    span = lambda x: e.select(F.col("event_id").alias(x), F.col("user_id").alias(f"u_{x}"), F.col("lo").alias(f"lo_{x}"), (F.col("lo") + 3600).alias(f"hi_{x}"))
+    met = R.overlap_join(span("a"), span("b"), F.col("u_a") == F.col("u_b"), ("lo_a", "hi_a"), ("lo_b", "hi_b"), 3600.0)
+    return met.where("a < b").select("a", "b")
+
+
 add("join_range", """
 select v.event_id as view, b.event_id as buy from events v join events b on v.user_id = b.user_id
 where v.event_type = 'view' and b.event_type = 'purchase' and floor(epoch(b.ts)) between floor(epoch(v.ts)) and floor(epoch(v.ts)) + 86400""", _range)
+add("join_overlap", """
+select a.event_id as a, b.event_id as b from events a join events b on a.user_id = b.user_id and a.event_id < b.event_id
+where a.event_type = 'view' and b.event_type = 'view' and floor(epoch(a.ts)) < floor(epoch(b.ts)) + 3600 and floor(epoch(b.ts)) < floor(epoch(a.ts)) + 3600""", _overlap)
 add("join_asof", """
 select b.event_id, (select arg_max(a.event_id, (a.ts, a.event_id)) from events a where a.user_id = b.user_id and (a.ts, a.event_id) < (b.ts, b.event_id)) as before
 from events b where b.event_type = 'purchase'""",
@@ -164,8 +175,9 @@ def _bucketed(s, d, *bars):
 
 
 add("write_bucketed", SQL["s_compose"], _bucketed)
+_FEW_LINES = " where l_quantity >= 50 and l_discount >= 0.09"
 for _name, _f in (("compose", _compose), ("union", _union), ("inverse", _inverse), ("star", _star), ("write_bucketed", _bucketed)):
-    add(f"{_name}_whole", None, lambda s, d, f=_f: f(s, d, *_ALL_LINES))
+    add(f"{_name}_whole", SQL[f"s_{_name}"].replace(_FEW_LINES, ""), lambda s, d, f=_f: f(s, d, *_ALL_LINES))
 
 
 def _partitioned(s, d):
@@ -185,14 +197,35 @@ def _streamed(make, mode="append"):
         events.write.parquet(source)
         stream = lambda: s.readStream.schema(events.schema).parquet(source)
         out, at = make(stream), scratch(s, "stream")
-        streams.available_now(out, lambda b, n: b.write.mode("overwrite" if mode == "complete" else "append").parquet(at), f"{at}-state", mode)
-        return s.read.schema(out.schema).parquet(at)
+        # a folder a batch: one that is replayed replaces its own rows; of complete results the newest counts
+        put = lambda b, n: b.write.mode("overwrite").parquet(f"{at}/part={0 if mode == 'complete' else n}")
+        streams.available_now(out, put, f"{at}-state", mode)
+        return s.read.schema(out.schema).option("basePath", at).parquet(f"{at}/part=*").drop("part")
 
     return go
 
 
 add("stream_tumbling", SQL["s_tumbling"], lambda s, d: _streamed(lambda e: streams.event_windows(e(), "tumbling"), "complete")(s, d).select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n"))
 add("stream_dedup", "select event_id from events", lambda s, d: _streamed(lambda e: streams.once(e().union(e()), "1 hour").select("event_id"))(s, d))
+def _late(s, d):
+    """Events in two files: all of them, then once more the oldest, which by then come after the watermark and are dropped."""
+    events, source = T(s, d, "events").select("ts", "event_type", "value"), scratch(s, "arriving")
+    events.coalesce(1).write.parquet(source)
+    stream = lambda: s.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(source)
+    at = scratch(s, "late")
+    put = lambda b, n: b.write.mode("overwrite").parquet(f"{at}/part={n}")
+    out = lambda: streams.event_windows(stream(), "tumbling", late="1 day")
+    streams.available_now(out(), put, f"{at}-state")
+    old = events.where(F.col("ts") < events.agg(F.min("ts")).first()[0] + F.expr("interval 2 days"))
+    old.coalesce(1).write.mode("append").parquet(source)
+    streams.available_now(out(), put, f"{at}-state")
+    return s.read.schema(out().schema).option("basePath", at).parquet(f"{at}/part=*")
+
+
+add("stream_late", """
+with w as (select time_bucket(interval 1 day, ts) as start, event_type, count(*) as n from events group by all)
+select * from w where start + interval 1 day <= (select max(ts) from events) - interval 1 day""",
+    lambda s, d: _late(s, d).select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n"))
 add("stream_join", """
 select v.event_id as v_id, b.event_id as b_id from events v join events b on v.user_id = b.user_id
 where v.event_type = 'view' and b.event_type = 'purchase' and b.ts > v.ts and b.ts <= v.ts + interval 1 day""",
