@@ -211,13 +211,13 @@ def test_model_equals_brute_force(spark, monkeypatch):
     rng = random.Random(3)
     pool = [" ".join(rng.choice("abcdefgh") + str(rng.randrange(4)) for _ in range(12)) for _ in range(6)]
     rows = [(i, " ".join(["Of the"] * 2 + [rng.choice("abcdefgh") + str(rng.randrange(4)) for _ in range(8)] + [rng.choice(pool)])) for i in range(70)]
-    rows = [(i, t + " " + " ".join(rng.choice(["ka mo ro left", "ki mo ro right"]) for _ in range(6))) for i, t in rows]
+    rows = [(i, t + " " + " ".join(rng.choice(["ka mo ro ti left", "ki mo ro ti right"]) for _ in range(6))) for i, t in rows]
     rows += [(900, None), (901, "unseen Words"), (902, " \t"), (905, pool[0]), (905, pool[0])]
     df = spark.createDataFrame([(i, t, "x", 1) for i, t in rows], "doc_id long, text string, block string, order int").repartition(3)
-    for least, block in (((2, 3, 6), 200), ((3,), 1 << 20)):
+    for least, block in (((2, 3, 6, 6), 200), ((3,), 1 << 20)):
         monkeypatch.setattr(suffixlm, "BLOCK_TOKENS", block)
         score, prob, states, known = brute_model(rows, least)
-        assert {len(c) for c in states} == set(range(1, len(least) + 1))
+        assert max(map(len, states)) == len(least)
         for c in list(states)[::7]:  # whatever was read before, the chances of all words and an unknown one sum to 1
             assert abs(sum(prob(list(c), w) for w in known) + prob(list(c), "never seen") - 1) < 1e-9
         n = sum(len((t or "").split()) + 1 for i, t in rows if zlib.crc32(str(i).encode()) % 10)

@@ -44,7 +44,7 @@ END = np.uint64(0xE7D0_0000_0000_0001)
 #: Bytes of text of a bucket of blocks, about.
 BUCKET_BYTES = 48 << 20
 #: Tokens of a block, about; distinct n-grams of a range of hashes, about; ranges at most.
-BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_500_000, 2_000_000, 4096
+BLOCK_TOKENS, RANGE_GRAMS, MOST_RANGES = 1_000_000, 2_000_000, 4096
 
 
 def held_out(doc_id: int | None) -> bool:
@@ -300,7 +300,8 @@ class Tree:
         self.table = "walklog_" + path.rpartition("-")[2]
         self.distinct = 0
         for order in range(self.deepest + 1):
-            told = self._answers(1, order).unionByName(self._state(order - 1, order - 2)) if order else spark.createDataFrame([], _MESSAGE)
+            # the counts of words are looked up by n-grams of two and three words only
+            told = self._answers(*({1, order} if order < 4 else {order})).unionByName(self._state(order - 1, order - 2)) if order else spark.createDataFrame([], _MESSAGE)
             run = _pass(order, self.ranges, self.deepest, least, self.total, self.distinct)
             # all words are answered, with their counts; longer n-grams from the least count on
             merge = _merge(0 if not order else least[min(order, self.deepest - 1) - 1], least[min(order, self.deepest - 2)])
