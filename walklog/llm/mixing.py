@@ -19,7 +19,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from walklog.llm.common import cut, words_of
+from walklog.llm.common import cut, let, words_of
 
 #: Documents a block holds, about; single documents are blocks in sources of fewer.
 BLOCK_DOCS = 1000
@@ -56,10 +56,14 @@ def targets(sized: DataFrame, weights: Sequence[float], share: float, most: floa
 
 def _log_factorial(n: Column) -> Column:
     """Stirling's series eight steps up, then down again."""
-    x, back = n + 9.0, F.lit(1.0)
-    for i in range(1, 9):
-        back = back * (n + float(i))
-    return (x - 0.5) * F.log(x) - x + 0.9189385332046727 + 1 / (12 * x) - 1 / (360 * F.pow(x, 3)) - F.log(back)
+
+    def of(n: Column) -> Column:
+        x, back = n + 9.0, F.lit(1.0)
+        for i in range(1, 9):
+            back = back * (n + float(i))
+        return (x - 0.5) * F.log(x) - x + 0.9189385332046727 + 1 / (12 * x) - 1 / (360 * F.pow(x, 3)) - F.log(back)
+
+    return let(n, of)
 
 
 def hypergeometric(all_: Column, marked: Column, drawn: Column, u: Column) -> Column:
@@ -67,29 +71,46 @@ def hypergeometric(all_: Column, marked: Column, drawn: Column, u: Column) -> Co
 
     The distribution is inverted exactly: its values are taken from the most likely one outwards, to either side in
     turn, until their chances add up to u. Twelve standard deviations hold all but a vanishing part of it, so the steps
-    grow with the root of the numbers.
+    grow with the root of the numbers. Each intermediate value is bound once, which keeps the plan small.
     """
-    low = F.greatest(F.lit(0.0), drawn + marked - all_)
-    high = F.least(drawn, marked)
-    mode = F.least(high, F.greatest(low, F.floor((drawn + 1) * (marked + 1) / (all_ + 2)).cast("double")))
     choose = lambda n, k: _log_factorial(n) - _log_factorial(k) - _log_factorial(n - k)
-    peak = F.exp(choose(marked, mode) + choose(all_ - marked, drawn - mode) - choose(all_, drawn))
-    many = F.greatest(all_, F.lit(1.0))
-    spread = F.sqrt(F.greatest(drawn * marked / many * (all_ - marked) / many * (all_ - drawn) / F.greatest(all_ - 1, F.lit(1.0)), F.lit(0.0)))
-    steps = F.least(high - low, F.ceil(12 * spread) + 20).cast("int")
-    # the chance of x + 1 over that of x
-    ratio = lambda x: (marked - x) * (drawn - x) / ((x + 1) * F.greatest(all_ - marked - drawn + x + 1, F.lit(1e-300)))
-
-    def outwards(a: Column, _: Column) -> Column:
-        up = F.when(a["hi"] < high, a["p_hi"] * ratio(a["hi"])).otherwise(0.0)
-        down = F.when(a["lo"] > low, a["p_lo"] / F.greatest(ratio(a["lo"] - 1), F.lit(1e-300))).otherwise(0.0)
-        over, both = a["sum"] + up, a["sum"] + up + down
-        found = F.when(a["x"].isNotNull(), a["x"]).when((a["hi"] < high) & (over >= u), a["hi"] + 1).when((a["lo"] > low) & (both >= u), a["lo"] - 1)
-        return F.struct(found.alias("x"), F.least(high, a["hi"] + 1).alias("hi"), F.greatest(low, a["lo"] - 1).alias("lo"), up.alias("p_hi"), down.alias("p_lo"), both.alias("sum"))
-
-    start = F.struct(F.when(peak >= u, mode).alias("x"), mode.alias("hi"), mode.alias("lo"), peak.alias("p_hi"), peak.alias("p_lo"), peak.alias("sum"))
-    walk = F.aggregate(F.sequence(F.lit(0), steps), start, outwards)["x"]
-    return F.when(high <= low, low).otherwise(F.coalesce(walk, mode))
+
+    def limits(g: Column) -> Column:
+        return F.struct(g.alias("g"), F.greatest(F.lit(0.0), g["drawn"] + g["marked"] - g["all"]).alias("low"), F.least(g["drawn"], g["marked"]).alias("high"))
+
+    def middle(b: Column) -> Column:
+        g = b["g"]
+        mode = F.least(b["high"], F.greatest(b["low"], F.floor((g["drawn"] + 1) * (g["marked"] + 1) / (g["all"] + 2)).cast("double")))
+        many = F.greatest(g["all"], F.lit(1.0))
+        spread = F.sqrt(F.greatest(g["drawn"] * g["marked"] / many * (g["all"] - g["marked"]) / many * (g["all"] - g["drawn"]) / F.greatest(g["all"] - 1, F.lit(1.0)), F.lit(0.0)))
+        return F.struct(g.alias("g"), b["low"].alias("low"), b["high"].alias("high"), mode.alias("mode"), F.least(b["high"] - b["low"], F.ceil(12 * spread) + 20).cast("int").alias("steps"))
+
+    def invert(c: Column) -> Column:
+        g, low, high = c["g"], c["low"], c["high"]
+        peak = F.exp(choose(g["marked"], c["mode"]) + choose(g["all"] - g["marked"], g["drawn"] - c["mode"]) - choose(g["all"], g["drawn"]))
+        # the chance of x + 1 over that of x
+        ratio = lambda x: (g["marked"] - x) * (g["drawn"] - x) / ((x + 1) * F.greatest(g["all"] - g["marked"] - g["drawn"] + x + 1, F.lit(1e-300)))
+
+        def outwards(a: Column, _: Column) -> Column:
+            up = F.when(a["hi"] < high, a["p_hi"] * ratio(a["hi"])).otherwise(0.0)
+            down = F.when(a["lo"] > low, a["p_lo"] / F.greatest(ratio(a["lo"] - 1), F.lit(1e-300))).otherwise(0.0)
+
+            def take(p: Column) -> Column:
+                over = a["sum"] + p["up"]
+                both = over + p["down"]
+                found = F.when(a["x"].isNotNull(), a["x"]).when((a["hi"] < high) & (over >= g["u"]), a["hi"] + 1).when((a["lo"] > low) & (both >= g["u"]), a["lo"] - 1)
+                return F.struct(found.alias("x"), F.least(high, a["hi"] + 1).alias("hi"), F.greatest(low, a["lo"] - 1).alias("lo"), p["up"].alias("p_hi"), p["down"].alias("p_lo"), both.alias("sum"))
+
+            return let(F.struct(up.alias("up"), down.alias("down")), take)
+
+        def walk(p: Column) -> Column:
+            start = F.struct(F.when(p >= g["u"], c["mode"]).alias("x"), c["mode"].alias("hi"), c["mode"].alias("lo"), p.alias("p_hi"), p.alias("p_lo"), p.alias("sum"))
+            return F.aggregate(F.sequence(F.lit(0), c["steps"]), start, outwards)["x"]
+
+        return F.when(high <= low, low).otherwise(F.coalesce(let(peak, walk), c["mode"]))
+
+    given = F.struct(all_.cast("double").alias("all"), marked.cast("double").alias("marked"), drawn.cast("double").alias("drawn"), u.alias("u"))
+    return let(let(let(given, limits), middle), invert)
 
 
 def split_tree(quotas: DataFrame, levels: int, seed: int) -> DataFrame:
