@@ -214,3 +214,44 @@ def test_whole_forms_read_every_line(spark, tmp_path):
         p = p | {(*a[:2], *b[2:]) for a in legs_ for m in p if follows(a, m) for b in legs_ if follows(m, b)}
     assert rows_of("w10_out_and_back_whole") == {r for r in p if r[1] < day(31)}
     assert len(relays) > len(legs_) > 1 == len(rows_of("w9_all_relays"))
+
+
+def test_bottom_up_pairs_are_kept_by_classes(spark):
+    """All pairs are derived and counted, those of terms that lead to the same terms are stored once."""
+    star = {(i, 0) for i in range(1, 61)}
+    form = baselines.Form(frame(spark, {(i, i) for i in range(61)}), frame(spark, star), frame(spark, {(b, a) for a, b in star}))
+    stats = RunStats(detail=True)
+    every = baselines._fixpoint(form, form.base, stats)
+    assert every.count() == 1 + 60 * 60 == stats.nodes and every.held.count() == 61
+    assert stats.firings == 61 + 60 * 60 and stats.facts == 61 + 60 + 60  # the base, then every two climbs; no return starts below
+    stats = RunStats(detail=True)
+    assert {r["term"] for r in baselines.reverse_counting(form, seeds_of(spark, [1]), stats).collect()} == set(range(1, 61))
+    assert stats.nodes == 61 + 60 + 60 + (1 + 60 * 60)  # up: all, then their parents; down: the root of all, then all pairs
+
+
+def test_bottom_up_counters_are_those_of_pairs(spark):
+    rng = random.Random(8)
+    base, climb, back = ({(rng.randrange(9), rng.randrange(9)) for _ in range(11)} for _ in range(3))
+    join = lambda p, b: [(x, z) for x, y in p for w, z in b if w == y]
+    made = lambda p: join([(x, z) for x, y in climb for w, z in p if w == y], back)
+    every, delta, fired = set(base), set(base), len(base)
+    while delta:
+        new = made(delta)
+        fired += len(new)
+        delta = set(new) - every
+        every |= delta
+    now, again = set(base), 0
+    while True:
+        new = [*base, *made(now)]
+        again += len(new)
+        if set(new) == now:
+            break
+        now = set(new)
+    form = baselines.Form(frame(spark, base), frame(spark, climb), frame(spark, back))
+    stats = RunStats(detail=True)
+    pairs = baselines._fixpoint(form, form.base, stats)
+    assert {(r["src"], r["dst"]) for r in pairs.member.join(pairs.held, "cls").collect()} == every == now
+    assert (stats.firings, stats.nodes) == (fired, len(every))
+    stats = RunStats(detail=True)
+    baselines.naive(form, seeds_of(spark, [0]), stats)
+    assert (stats.firings, stats.nodes) == (again, len(now))
