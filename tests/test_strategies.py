@@ -255,3 +255,12 @@ def test_bottom_up_counters_are_those_of_pairs(spark):
     stats = RunStats(detail=True)
     baselines.naive(form, seeds_of(spark, [0]), stats)
     assert (stats.firings, stats.nodes) == (again, len(now))
+
+
+def test_steps_are_followed_one_after_another(spark):
+    """What two relations lead to together is never listed as pairs."""
+    one = frame(spark, {(1, 7), (2, 7), (2, 8), (3, 8), (4, 9)})
+    form = baselines.Form(frame(spark, {(k, k) for k in range(1, 5)}), None, (one, one.select(F.col("dst").alias("src"), F.col("src").alias("dst"))))
+    stats = RunStats(detail=True)
+    assert {r["term"] for r in baselines.push_selection(form, seeds_of(spark, [1]), stats).collect()} == {1, 2, 3}
+    assert stats.nodes == 3 and stats.facts == 1 + 4 + 4
