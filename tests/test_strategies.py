@@ -264,3 +264,20 @@ def test_steps_are_followed_one_after_another(spark):
     stats = RunStats(detail=True)
     assert {r["term"] for r in baselines.push_selection(form, seeds_of(spark, [1]), stats).collect()} == {1, 2, 3}
     assert stats.nodes == 3 and stats.facts == 1 + 4 + 4
+
+
+def test_near_vectors_meet_once_a_group():
+    """Blocks against blocks: what brute force finds, a vector once for all asked ones that agree in the other columns."""
+    import pyarrow as pa
+
+    from walklog.sources.bindings import _met_blocks
+
+    rng = random.Random(3)
+    rows = [(i, [rng.gauss(0, 1) for _ in range(4 if i % 7 else 5)]) for i in range(60)]
+    unit = {i: [x / sum(y * y for y in e) ** 0.5 for x in e] for i, e in rows}
+    asked = [(i % 3, i) for i in range(0, 60, 2)]
+    want = {(g, v) for g, i in asked for v in unit if v != i and len(unit[v]) == len(unit[i]) and sum(a * b for a, b in zip(unit[i], unit[v], strict=True)) >= 0.3}
+    left = pa.table({"vec_id": list(unit), "e": list(unit.values())})
+    right = pa.table({"g": [g for g, _ in asked], "term": [i for _, i in asked], "__e": [unit[i] for _, i in asked]})
+    got = [tuple(r.values()) for r in _met_blocks(["g"], 0.3)(left, right).to_pylist()]
+    assert set(got) == want and len(got) <= 2 * len(want)  # once for each length
