@@ -281,3 +281,12 @@ def test_near_vectors_meet_once_a_group():
     right = pa.table({"g": [g for g, _ in asked], "term": [i for _, i in asked], "__e": [unit[i] for _, i in asked]})
     got = [tuple(r.values()) for r in _met_blocks(["g"], 0.3)(left, right).to_pylist()]
     assert set(got) == want and len(got) <= 2 * len(want)  # once for each length
+
+
+def test_chains_of_addresses_need_no_round_an_address(spark):
+    rows = legs(spark, [(0, 0, 1, 1), *((1, t, 2, t + 50) for t in range(1, 31))])
+    heads = rows.where("head.place = 0").select(F.col("head").alias("term"))
+    for mode in ("aligned", "per_tail"):
+        stats = RunStats()
+        assert nary.relay(spark, rows, heads, mode, stats).count() == 1 + 29
+        assert stats.nodes == 29 and stats.rounds == 1, mode
