@@ -88,6 +88,26 @@ def test_relays_agree(spark):
         assert {tuple(r["term"]) for r in nary.relay(spark, legs(spark, rows), heads, mode, stats).collect()} == want, mode
 
 
+def test_relays_by_earliest_arrivals(spark):
+    """All relays, and those of an odd number of legs, against the walk over views; heads that nothing follows stay."""
+    rng = random.Random(21)
+    rows = {(rng.randrange(6), t := rng.randrange(60), rng.randrange(6), t + rng.randrange(1, 9)) for _ in range(70)} | {(9, 1, 9, 2), (8, 50, 7, 70)}
+    follows = lambda r, s: r[2] == s[0] and r[3] < s[1]
+    now, by_legs = {(*r[:2], *r) for r in rows}, []
+    while now:
+        by_legs.append({(*r[:2], *r[4:]) for r in now})
+        now = {(*r[:2], *s) for r in now for s in rows if follows(r[2:], s)}
+    s = legs(spark, sorted(rows))
+    heads = s.select(F.col("head").alias("term"), "head").distinct()
+    for odd, want in ((False, by_legs), (True, by_legs[::2])):
+        got = [(*r["head"], *r["term"]) for r in nary.relay_earliest(s, heads, odd).collect()]
+        assert len(got) == len(set(got)) and set(got) == set().union(*want), odd
+    assert len(by_legs) > 3 and set().union(*by_legs) != set().union(*by_legs[::2])
+    alone = nary.relay_earliest(s, heads.where("head.place = 9").select("term"))
+    assert [tuple(r["term"]) for r in alone.collect()] == [(9, 2)]
+    assert nary.relay_earliest(s, heads.where("head.place = 77")).count() == 0
+
+
 def test_vectors_linear_and_refusals(spark):
     rng = random.Random(4)
     rows = [(rng.randrange(3), d := rng.randrange(12), rng.randrange(3), d + 1 + rng.randrange(3)) for _ in range(14)]
