@@ -393,6 +393,22 @@ def test_randomness_equals_brute_force(spark):
             assert r["r"]["encoding"] == name and r["r"]["p"] == pytest.approx(brute_p(r["t"], alphabet), rel=1e-3, abs=1e-7), r["t"]
 
 
+def test_all_letters_of_all_texts_are_compared(spark):
+    """Every stretch of every text counts, and the shared battery says what the battery says."""
+    rng = random.Random(4)
+    letters = "".join(rng.choice(secrets._LOWER + secrets._UPPER) for _ in range(182 * 3 + 60))
+    texts = [" 1, é".join(letters[i : i + 7] for i in range(0, len(letters), 7)), letters[:19], letters[:20], "", letters[:41]]
+    got = [r[0] for r in spark.createDataFrame([(t,) for t in texts], "t string").select(secrets.stretches(F.col("t"))).collect()]
+    assert [len(x) for x in got[0]] == [22, 32, 48, 80] * 3 + [22, 32] and "".join(got[0]) == letters[: 182 * 3 + 54]
+    assert got[1:] == [[], [letters[:20]], [], [letters[:22]]]
+    draw = lambda of, n: "".join(rng.choice(of) for _ in range(n))
+    every = [draw(of, n) for of in (secrets._LOWER, secrets._UPPER, letters, "abcdef", "ABCDEF", "ab", "AB", "Za", "eeeetaoinshr") for n in (20, 33, 80)] + got[0]
+    df = spark.createDataFrame([(t,) for t in every], "t string").coalesce(1)
+    both = df.select(secrets.letters_randomness(F.col("t")).alias("r"), *(secrets.randomness(F.col("t"), f)["p"].alias(f"p{f}") for f in (False, True))).collect()
+    for r in both:
+        assert r["r"]["without"] == pytest.approx(r["pFalse"], rel=1e-9, abs=1e-12) and r["r"]["with"] == pytest.approx(r["pTrue"], rel=1e-9, abs=1e-12)
+
+
 def test_planted_secrets_without_keyword(spark):
     rng = random.Random(8)
     draw = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))

@@ -1,8 +1,8 @@
 """Secret scans: known shapes by pattern, unknown ones by a battery of randomness tests.
 
 The hypothesis that the battery tests of a token is that it is ordinary text. How random ordinary text looks is measured
-on the corpus: from every document a stretch of text, as long as the tokens are, goes through the same battery. A token
-is called random where so few stretches look as random as it does that, at the chosen rate, few of all tokens called so
+on the corpus: the letters of all its texts, cut into stretches as long as the tokens are, go through the same battery. A
+token is called random where so few stretches look as random as it does that, at the chosen rate, few of all tokens called so
 would be ordinary; this is settled apart for classes of lengths and for tokens with and without digits. Where there is
 too little text to compare with, nothing is called random.
 
@@ -97,6 +97,27 @@ def infer(token: Column, digits: bool) -> Column:
     return let(name, lambda n: F.struct(n.alias("encoding"), F.element_at(table, F.coalesce(n, F.lit(""))).alias("alphabet")))
 
 
+def _total(xs: Column) -> Column:
+    return F.aggregate(xs, F.lit(0.0), lambda s, x: s + x)
+
+
+def _pairs(xs: Column, f) -> Column:
+    return F.zip_with(F.slice(xs, 1, F.size(xs) - 1), F.slice(xs, 2, F.size(xs) - 1), f)
+
+
+def _deviations(b: Column) -> Column:
+    """The four statistics as standard normals, each with the number of its sides; b as randomness and letters_randomness make it."""
+    n, k, n1 = b["n"], b["k"], b["high"]["n1"]
+    z_chi = (k / n * b["squares"] - n - (k - 1)) / F.sqrt(2 * (k - 1) * (1 - 1 / n))
+    off = F.aggregate(b["sorts"], F.lit(0.0), lambda s, x: s + F.pow(x["have"] - x["want"], 2.0) / x["want"])
+    # cube root of a chi-squared number: about normal even with few degrees of freedom
+    z_sorts = let(F.struct(off.alias("x"), F.greatest(F.size(b["sorts"]) - 1, F.lit(1)).cast("double").alias("free")), lambda s: (F.cbrt(s["x"] / s["free"]) - (1 - 2 / (9 * s["free"]))) / F.sqrt(2 / (9 * s["free"])))
+    z_runs = let(2 * n1 * (n - n1) / n + 1, lambda mean: (b["high"]["runs"] - mean) / F.sqrt(F.greatest((mean - 1) * (mean - 2) / (n - 1), F.lit(1e-9))))
+    z_corr = ((n * b["near"] - b["sum1"] * b["sum1"]) / F.greatest(n * b["sum2"] - b["sum1"] * b["sum1"], F.lit(1e-9)) + 1 / (n - 1)) * F.sqrt(n)
+    sides = lambda z, m: F.struct(z.alias("z"), F.lit(float(m)).alias("m"))
+    return F.array(sides(z_chi, 1), sides(z_sorts, 1), sides(F.abs(z_runs), 2), sides(F.abs(z_corr), 2))
+
+
 def randomness(token: Column, digits: bool) -> Column:
     """Struct of encoding and p: how well the token agrees with characters drawn evenly from its encoding's alphabet.
 
@@ -105,7 +126,6 @@ def randomness(token: Column, digits: bool) -> Column:
     neighbours. digits: whether alphabets with digits are considered, or those without; the smallest that holds the
     token is its encoding. Tokens of other characters have neither encoding nor p.
     """
-    total = lambda xs: F.aggregate(xs, F.lit(0.0), lambda s, x: s + x)
     within = lambda text, c: (F.length(text) - F.length(F.regexp_replace(text, F.lit(c), F.lit("")))).cast("double")
 
     def coded(b: Column) -> Column:
@@ -118,41 +138,88 @@ def randomness(token: Column, digits: bool) -> Column:
 
     def counted(b: Column) -> Column:
         n, k, at, chars = b["n"], b["k"], b["at"], b["chars"]
-        squares = F.aggregate(F.array_distinct(chars), F.lit(0.0), lambda s, c: s + F.pow(F.size(F.filter(chars, lambda x: x == c)).cast("double"), 2.0))
+        # characters in order: each run holds all of a kind
+        runs = F.regexp_extract_all(F.array_join(F.sort_array(chars), ""), F.lit(r"(.)\1*"), F.lit(0))
+        squares = F.aggregate(runs, F.lit(0.0), lambda s, r: s + (F.length(r) * F.length(r)).cast("double"))
         sorts = F.transform(F.array(*map(F.lit, ("[0-9]", "[a-z]", "[A-Z]", "[^0-9A-Za-z]"))), lambda c: F.struct(within(b["token"], c).alias("have"), (n * within(b["alphabet"], c) / k).alias("want")))
-        pairs = lambda xs, f: F.zip_with(F.slice(xs, 1, F.size(xs) - 1), F.slice(xs, 2, F.size(xs) - 1), f)
         return F.struct(
             n.alias("n"), k.alias("k"), squares.alias("squares"), F.filter(sorts, lambda x: x["want"] > 0).alias("sorts"),
-            let(F.transform(at, lambda i: (i * 2 >= k).cast("double")), lambda high: F.struct(total(high).alias("n1"), (1 + total(pairs(high, lambda x, y: F.abs(x - y)))).alias("runs"))).alias("high"),
-            total(at).alias("sum1"), total(F.transform(at, lambda i: i * i)).alias("sum2"),
-            (total(pairs(at, lambda x, y: x * y)) + F.element_at(at, 1) * F.element_at(at, -1)).alias("near"),
+            let(F.transform(at, lambda i: (i * 2 >= k).cast("double")), lambda high: F.struct(_total(high).alias("n1"), (1 + _total(_pairs(high, lambda x, y: F.abs(x - y)))).alias("runs"))).alias("high"),
+            _total(at).alias("sum1"), _total(F.transform(at, lambda i: i * i)).alias("sum2"),
+            (_total(_pairs(at, lambda x, y: x * y)) + F.element_at(at, 1) * F.element_at(at, -1)).alias("near"),
         )
 
-    def deviations(b: Column) -> Column:
-        n, k, n1 = b["n"], b["k"], b["high"]["n1"]
-        z_chi = (k / n * b["squares"] - n - (k - 1)) / F.sqrt(2 * (k - 1) * (1 - 1 / n))
-        off = F.aggregate(b["sorts"], F.lit(0.0), lambda s, x: s + F.pow(x["have"] - x["want"], 2.0) / x["want"])
-        # cube root of a chi-squared number: about normal even with few degrees of freedom
-        z_sorts = let(F.struct(off.alias("x"), F.greatest(F.size(b["sorts"]) - 1, F.lit(1)).cast("double").alias("free")), lambda s: (F.cbrt(s["x"] / s["free"]) - (1 - 2 / (9 * s["free"]))) / F.sqrt(2 / (9 * s["free"])))
-        z_runs = let(2 * n1 * (n - n1) / n + 1, lambda mean: (b["high"]["runs"] - mean) / F.sqrt(F.greatest((mean - 1) * (mean - 2) / (n - 1), F.lit(1e-9))))
-        z_corr = ((n * b["near"] - b["sum1"] * b["sum1"]) / F.greatest(n * b["sum2"] - b["sum1"] * b["sum1"], F.lit(1e-9)) + 1 / (n - 1)) * F.sqrt(n)
-        sides = lambda z, m: F.struct(z.alias("z"), F.lit(float(m)).alias("m"))
-        return F.array(sides(z_chi, 1), sides(z_sorts, 1), sides(F.abs(z_runs), 2), sides(F.abs(z_corr), 2))
-
     def tests(code: Column) -> Column:
         base = F.struct(token.alias("token"), code.alias("code"))
-        p = let(let(let(base, coded), counted), lambda c: F.array_min(F.transform(deviations(c), lambda x: x["m"] * _upper_tail(x["z"]))))
+        p = let(let(let(base, coded), counted), lambda c: F.array_min(F.transform(_deviations(c), lambda x: x["m"] * _upper_tail(x["z"]))))
         return F.struct(code["encoding"].alias("encoding"), F.when(code["encoding"].isNotNull(), F.least(F.lit(1.0), 4 * p)).alias("p"))
 
     return let(infer(token, digits), tests)
 
 
-def stretch(text: Column) -> Column:
-    """Letters in a row from somewhere in a text, in one of the lengths of STRETCHES; null where there are too few."""
-    n = F.element_at(F.array(*map(F.lit, STRETCHES)), F.pmod(F.xxhash64(F.lit(5), text), F.lit(len(STRETCHES))).cast("int") + 1)
-    at = F.pmod(F.xxhash64(F.lit(6), text), F.greatest(F.lit(1), F.length(text) - 3 * n)).cast("int")
-    letters = F.regexp_replace(F.substr(text, at + 1, 3 * n), F.lit("[^A-Za-z]"), F.lit(""))
-    return F.when(F.length(letters) >= n, F.substr(letters, F.lit(1), n))
+#: Of a string of letters, by family and case: digits, small and capital letters of its smallest alphabet, and which letters
+#: lie in the upper half of that.
+_CASES = {
+    False: {"mixed": (0, 26, 26, "a-z"), "hex": (0, 26, 0, "n-z"), "lower": (0, 26, 0, "n-z"), "HEX": (0, 0, 26, "N-Z"), "upper": (0, 0, 26, "N-Z")},
+    True: {"mixed": (10, 26, 26, "a-zV-Z"), "hex": (10, 6, 0, "a-f"), "lower": (10, 26, 0, "i-z"), "HEX": (10, 0, 6, "A-F"), "upper": (6, 0, 26, "Q-Z")},
+}
+
+
+def letters_randomness(token: Column) -> Column:
+    """What `randomness` finds as p of a string of letters: struct of without (family False) and with (True).
+
+    Counts, the sequence and its sums serve both families, whose alphabets only shift the places of letters.
+    """
+
+    def counted(t: Column) -> Column:
+        n, at = F.octet_length(t), lambda c: F.when(F.ascii(c) >= 97, F.ascii(c) - 71).otherwise(F.ascii(c) - 65).cast("double")
+        small, capital = (F.octet_length(F.regexp_replace(t, F.lit(x), F.lit(""))) for x in ("[A-Z]+", "[a-z]+"))
+        counts = lambda letters: F.array(*(n - F.octet_length(F.replace(t, F.lit(c), F.lit(""))) for c in letters))
+        none = F.array().cast("array<int>")
+        of = F.concat(F.when(small > 0, counts(_LOWER)).otherwise(none), F.when(capital > 0, counts(_UPPER)).otherwise(none))
+        case = F.when((small > 0) & (capital > 0), "mixed").when(small > 0, F.when(F.rlike(t, F.lit("[g-z]")), "lower").otherwise("hex"))
+        case = case.otherwise(F.when(F.rlike(t, F.lit("[G-Z]")), "upper").otherwise("HEX"))
+        return F.struct(
+            t.alias("t"), n.cast("double").alias("n"), small.cast("double").alias("small"), capital.cast("double").alias("capital"), case.alias("case"),
+            F.aggregate(of, F.lit(0), lambda s, x: s + x * x).cast("double").alias("squares"), F.transform(F.split(t, ""), at).alias("at"),
+        )
+
+    def summed(b: Column) -> Column:
+        near = _total(_pairs(b["at"], lambda x, y: x * y)) + F.element_at(b["at"], 1) * F.element_at(b["at"], -1)
+        return F.struct(b.alias("b"), _total(b["at"]).alias("sum1"), F.aggregate(b["at"], F.lit(0.0), lambda s, i: s + i * i).alias("sum2"), near.alias("near"))
+
+    def held(c: Column, family: bool) -> Column:
+        b, pick = c["b"], lambda of: F.coalesce(*(F.when(c["b"]["case"] == name, of(*v)) for name, v in _CASES[family].items()))
+        sorts = lambda d, l, u: F.array(*(F.struct(have.alias("have"), (b["n"] * x / (d + l + u)).alias("want")) for have, x in ((F.lit(0.0), d), (b["small"], l), (b["capital"], u)) if x))  # noqa: E731, E741
+        low = pick(lambda d, l, u, high: F.regexp_replace(b["t"], F.lit(f"[^{high}]+"), F.lit("-")))  # noqa: E741
+
+        def runs(w: Column) -> Column:
+            n1, full = F.octet_length(F.replace(w, F.lit("-"), F.lit(""))), F.octet_length(w)
+            ends = (~F.startswith(w, F.lit("-"))).cast("int") + (~F.endswith(w, F.lit("-"))).cast("int")
+            return F.struct(n1.cast("double").alias("n1"), (2 * (full - n1) - 1 + ends).cast("double").alias("runs"))
+
+        return F.struct(
+            b["n"].alias("n"), pick(lambda d, l, u, _: F.lit(float(d + l + u))).alias("k"), b["squares"].alias("squares"), pick(lambda d, l, u, _: sorts(d, l, u)).alias("sorts"),  # noqa: E741
+            let(low, runs).alias("high"), c["sum1"].alias("sum1"), c["sum2"].alias("sum2"), c["near"].alias("near"),
+        )
+
+    p = lambda c, family: F.least(F.lit(1.0), 4 * let(held(c, family), lambda h: F.array_min(F.transform(_deviations(h), lambda x: x["m"] * _upper_tail(x["z"])))))
+    return let(let(let(token, counted), summed), lambda c: F.struct(p(c, False).alias("without"), p(c, True).alias("with")))
+
+
+def stretches(text: Column) -> Column:
+    """All letters of a text, those in between left out, cut into stretches of the lengths of STRETCHES in turn.
+
+    The last one is shorter; it is left out where it is shorter than any token.
+    """
+    ends = [sum(STRETCHES[:i]) for i in range(len(STRETCHES))]
+
+    def cut_up(letters: Column) -> Column:
+        turns = F.regexp_extract_all(letters, F.lit(f".{{1,{sum(STRETCHES)}}}"), F.lit(0))  # a long text is gone through once
+        parts = F.flatten(F.transform(turns, lambda t: F.array(*(F.substr(t, F.lit(at + 1), F.lit(n)) for at, n in zip(ends, STRETCHES, strict=True)))))
+        return F.filter(parts, lambda p: F.octet_length(p) >= STRATA[0])
+
+    return let(F.regexp_replace(text, F.lit("[^A-Za-z]+"), F.lit("")), cut_up)
 
 
 def _candidates(text: Column) -> Column:
@@ -226,7 +293,7 @@ def scan_secrets(docs: DataFrame, rate: float = 0.05, id_col: str = "doc_id", te
     tokens = F.transform(_candidates(text), lambda s: F.struct(s["start"], s["end"], has(s["match"]).alias("digits"), test(s["match"]).alias("test")))
     kind = lambda family, n, ordinary, p: F.struct(family.alias("f"), _stratum(n).alias("s"), F.lit(ordinary).alias("o"), _bin(p).alias("b"))
     tested = F.transform(tokens, lambda t: kind(t["digits"], t["end"] - t["start"], False, t["test"]["p"]))
-    ordinary = F.transform(F.filter(F.array(stretch(text)), lambda t: t.isNotNull()), lambda t: F.array(*(kind(F.lit(f), F.length(t), True, randomness(t, f)["p"]) for f in (False, True))))
+    ordinary = F.transform(stretches(text), lambda t: let(letters_randomness(t), lambda r: F.array(kind(F.lit(False), F.length(t), True, r["without"]), kind(F.lit(True), F.length(t), True, r["with"]))))
     counted = docs.select(F.explode(F.concat(tested, F.flatten(ordinary))).alias("t")).groupBy("t.f", "t.s", "t.o", "t.b").count()
     bars = fdr_bins([tuple(r) for r in counted.collect()], rate)
 
