@@ -768,3 +768,16 @@ def test_near_dedup_keeps_texts_that_share_a_doc_id(spark):
     rows = [(1, texts[0], "a"), (2, texts[1], "a"), (2, texts[2], "a"), (2, texts[2], "b"), (3, None, "a"), (3, None, "a")]
     out = corpus_pipeline.drop_near_duplicates(spark, docs(spark, rows), "").collect()
     assert sorted((r["doc_id"], r["text"] or "") for r in out) == [(1, texts[0]), (2, texts[1]), (2, texts[2]), (3, "")]
+
+
+def test_hashes_of_contexts_are_kept_once(spark):
+    """Blocks that hold the same n-grams don't each keep their hashes, and score as one block does."""
+    rng = random.Random(12)
+    rows = docs(spark, [(i, prose(rng, 300), "a") for i in range(48)])
+    tree = suffixlm.Tree(rows.repartition(6, "doc_id"))
+    assert tree.blocks.count() > 3
+    kept = spark.table(tree.table).where("grams is not null").select("kind", "order", "grams").collect()
+    hashes = [(r["order"], g) for r in kept for g in suffixlm._unpack(bytes(r["grams"]), "uint64").tolist()]
+    assert len(hashes) == len(set(hashes)) > 100 and {r["kind"] for r in kept} == {"known"}
+    few, many = ({r["doc_id"]: r["score"] for r in suffixlm.score(x).collect()} for x in (rows.coalesce(1), rows.repartition(6, "doc_id")))
+    assert all(few[i] == pytest.approx(many[i], rel=1e-9) for i in range(48))

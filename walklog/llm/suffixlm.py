@@ -68,6 +68,15 @@ def _unpack(b: bytes, kind: str) -> np.ndarray:
     return np.ascontiguousarray(raw.reshape(np.dtype(kind).itemsize, len(raw) // np.dtype(kind).itemsize).T).view(kind).ravel()
 
 
+def _pack_rising(x: np.ndarray) -> bytes:
+    """Whole numbers below 2 ** 32 in rising order, by their differences."""
+    return _pack(np.diff(x, prepend=0).astype(np.uint32))
+
+
+def _unpack_rising(b: bytes) -> np.ndarray:
+    return np.cumsum(_unpack(b, "uint32").astype(np.int64))
+
+
 _BLOCK = "block long, ids binary, nulls binary, sizes binary, words binary, codes binary, trained long"
 
 
@@ -145,9 +154,10 @@ def _table(schema: str, rows: list[dict]) -> pa.Table:
 
 
 #: Rows by kind. "ask": a block's n-grams of one range with their counts. "answer": which of these (from `first` on, by
-#: index) have which totals, and which of them the block owns. "state": totals by token (where not 0), and sums by context
+#: index) have which totals, which of them the block owns, and as which of the range's contexts those that may be one are
+#: known. "known": a range's n-grams that may be contexts, each once. "state": totals by token (where not 0), and sums by context
 #: of the n-grams that the block owns; these rows have ranges below 0.
-_ROW = "kind string, range int, block long, order int, first long, grams binary, n binary, index binary, total binary, own binary, bits binary, values binary, distinct long, ctx binary, of binary, stated binary, parent binary, gain binary"
+_ROW = "kind string, range int, block long, order int, first long, grams binary, n binary, index binary, total binary, own binary, bits binary, values binary, distinct long, ctx binary, of binary, stated binary, parent binary, gain binary, place binary"
 _MESSAGE = "block long, order int, first long, index binary, total binary, own binary, bits binary, values binary, factor binary"
 
 
@@ -156,7 +166,7 @@ def _answered(got: list[dict], order: int, size: int, name: str, kind: str) -> n
     out = np.zeros(size, kind)
     for m in got:
         if m["order"] == order and m["index"] is not None and m[name] is not None:
-            out[m["first"] + _unpack(m["index"], "uint32").astype(np.int64)] = _unpack(m[name], kind)
+            out[m["first"] + _unpack_rising(m["index"])] = _unpack(m[name], kind)
     return out
 
 
@@ -239,7 +249,8 @@ def _pass(order: int, ranges: int, deepest: int, least: tuple[int, ...], total:
 def _merge(least: int, extend: int):
     """The questions of one range: totals of its n-grams, and answers to the blocks about those seen often enough.
 
-    extend: the least count of a context of that length; only of these the hashes are kept, to find them in the tree.
+    extend: the least count of a context of that length; only of these the hashes are kept, once for all blocks, to find
+    them in the tree: answers hold their places among them.
     Other rows pass through: so one pass over the blocks gives both, and neither is written twice.
     """
 
@@ -254,14 +265,17 @@ def _merge(least: int, extend: int):
         total = np.bincount(index, np.concatenate([_unpack(r["n"], "uint32") for r in rows]), len(every)).astype(np.int64)
         owner = np.full(len(every), -1)
         owner[index[::-1]] = np.repeat(np.arange(len(rows)), sizes)[::-1]
-        ends, out = np.cumsum(sizes), []
+        known = total >= extend
+        place = np.cumsum(known) - 1
+        ends, out = np.cumsum(sizes), [{"kind": "known", "range": rows[0]["range"], "order": rows[0]["order"], "grams": _pack(every[known])}]
         for k, r in enumerate(rows):
             of = index[ends[k] - sizes[k] : ends[k]]
             held = np.flatnonzero(total[of] >= least)
             if len(held):
                 of = of[held]
-                packed = {"index": held.astype(np.uint32), "total": np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32), "own": owner[of] == k, "grams": grams[k][held[total[of] >= extend]]}
-                out.append({"kind": "answer"} | {c: r[c] for c in ("range", "block", "order", "first")} | {c: _pack(v) for c, v in packed.items()})
+                packed = {"total": np.minimum(total[of], 0xFFFFFFFF).astype(np.uint32), "own": owner[of] == k}
+                rising = {"index": held, "place": place[of[known[of]]]}
+                out.append({"kind": "answer"} | {c: r[c] for c in ("range", "block", "order", "first")} | {c: _pack(v) for c, v in packed.items()} | {c: _pack_rising(v) for c, v in rising.items()})
         return _table(_ROW, out)
 
     return run
@@ -335,7 +349,7 @@ class Tree:
     def for_blocks(self) -> DataFrame:
         """The messages from which blocks score: counts of words, totals by token, factors of the contexts they hold."""
         of = F.shiftrightunsigned("key", KEY_BITS - self.ranges.bit_length() + 1).cast("int")
-        asked = self.spark.table(self.table).where((F.col("kind") == "answer") & (F.col("order") < self.deepest)).select("range", "block", "order", "first", "index", "total", "grams")
+        asked = self.spark.table(self.table).where(F.col("kind").isin("answer", "known") & (F.col("order") < self.deepest)).select("kind", "range", "block", "order", "first", "index", "total", "grams", "place")
         factors = cut(asked.groupBy("range").cogroup(self.contexts.withColumn("range", of).groupBy("range")).applyInArrow(_tell(self.least), _TOLD))
         release(self.spark)
         return self._answers(1).unionByName(self._state(*range(2, self.deepest + 1))).unionByName(factors, allowMissingColumns=True)
@@ -355,15 +369,22 @@ def _tell(least: tuple[int, ...]):
                 own = np.flatnonzero(length == n)
                 own = own[np.argsort(key[own])]
                 by[int(n)] = key[own].view(np.uint64), factor[own]
-        for r in left.to_pylist() if by else []:
-            if r["order"] in by:
+        rows = left.to_pylist() if by else []
+        told = {}
+        for r in rows:
+            if r["kind"] == "known" and r["order"] in by:
                 key, factor = by[r["order"]]
                 grams = _unpack(r["grams"], "uint64")
-                index = _unpack(r["index"], "uint32")[_unpack(r["total"], "uint32") >= least[r["order"] - 1]]
                 at = np.minimum(np.searchsorted(key, grams), len(key) - 1)
-                held = np.flatnonzero(key[at] == grams)
+                told[r["order"]] = key[at] == grams, factor[at]
+        for r in rows:
+            if r["kind"] == "answer" and r["order"] in told:
+                retained, factor = told[r["order"]]
+                place = _unpack_rising(r["place"])
+                index = _unpack_rising(r["index"])[_unpack(r["total"], "uint32") >= least[r["order"] - 1]]
+                held = np.flatnonzero(retained[place])
                 if len(held):
-                    out.append({c: r[c] for c in ("block", "order", "first")} | {"index": _pack(index[held]), "factor": _pack(factor[at[held]])})
+                    out.append({c: r[c] for c in ("block", "order", "first")} | {"index": _pack_rising(index[held]), "factor": _pack(factor[place[held]])})
         return _table(_TOLD, out)
 
     return run
