@@ -781,3 +781,12 @@ def test_hashes_of_contexts_are_kept_once(spark):
     assert len(hashes) == len(set(hashes)) > 100 and {r["kind"] for r in kept} == {"known"}
     few, many = ({r["doc_id"]: r["score"] for r in suffixlm.score(x).collect()} for x in (rows.coalesce(1), rows.repartition(6, "doc_id")))
     assert all(few[i] == pytest.approx(many[i], rel=1e-9) for i in range(48))
+
+
+def test_plan_of_the_splitting_tree_does_not_grow(spark):
+    """A level is planned when the one before is there: the driver never holds a plan of several."""
+    quotas = spark.createDataFrame([("a", 900), ("b", 77), (None, 5)], "source string, quota long")
+    plan = lambda levels: mixing.split_tree(quotas, levels, 3)._jdf.queryExecution().optimizedPlan().toString()
+    assert len(plan(5)) <= 1.1 * len(plan(1))
+    dealt = mixing.split_tree(quotas, 5, 3).groupBy("source").agg(F.sum("quota").alias("n"), F.count("*").alias("k")).collect()
+    assert {r["source"]: (r["n"], r["k"]) for r in dealt} == {"a": (900, 32), "b": (77, 32), None: (5, 32)}

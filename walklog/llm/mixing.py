@@ -116,7 +116,8 @@ def hypergeometric(all_: Column, marked: Column, drawn: Column, u: Column) -> Co
 def split_tree(quotas: DataFrame, levels: int, seed: int) -> DataFrame:
     """source, shard, quota: the quotas of all sources dealt to 2 ** levels shards.
 
-    A node is a row that holds the quota of each source (one number a source, however large the corpus).
+    A node is a row that holds the quota of each source (one number a source, however large the corpus). A level is
+    written before the next is planned: the plans of several are more than the driver should hold at once.
     """
     node = quotas.agg(F.sort_array(F.collect_list(F.struct(F.col("source").isNull().alias("last"), "source", "quota"))).alias("_all"))
     node = node.select(F.transform("_all", lambda s: s["source"]).alias("sources"), F.transform("_all", lambda s: s["quota"].cast("double")).alias("q"), F.lit(0).alias("shard"))
@@ -137,7 +138,7 @@ def split_tree(quotas: DataFrame, levels: int, seed: int) -> DataFrame:
         node = node.withColumn("_left", left)
         right = F.zip_with("q", "_left", lambda x, y: x - y)
         node = node.select("sources", F.explode(F.array(F.struct((F.col("shard") * 2).alias("n"), F.col("_left").alias("q")), F.struct((F.col("shard") * 2 + 1).alias("n"), right.alias("q")))).alias("c"))
-        node = node.select("sources", F.col("c.q").alias("q"), F.col("c.n").alias("shard"))
+        node = cut(node.select("sources", F.col("c.q").alias("q"), F.col("c.n").alias("shard")))
     return node.select("shard", F.explode(F.arrays_zip(F.col("sources").alias("source"), F.col("q").alias("quota"))).alias("s")).select("s.source", "shard", F.col("s.quota").cast("long").alias("quota"))
 
 
