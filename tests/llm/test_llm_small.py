@@ -409,6 +409,26 @@ def test_all_letters_of_all_texts_are_compared(spark):
         assert r["r"]["without"] == pytest.approx(r["pFalse"], rel=1e-9, abs=1e-12) and r["r"]["with"] == pytest.approx(r["pTrue"], rel=1e-9, abs=1e-12)
 
 
+def test_what_is_counted_of_letters_equals_brute_force(spark):
+    """Counts, runs and sums of both families, found without a pattern or an arithmetic of tests for each stretch."""
+    rng = random.Random(5)
+    every = ["".join(rng.choice(of) for _ in range(n)) for of in (secrets._LOWER, secrets._UPPER, secrets._LOWER + secrets._UPPER, "abcdef", "ABCDEF", "z", "eeetaoinshr") for n in (20, 33, 80)]
+    got = spark.createDataFrame([(t,) for t in every], "t string").select("t", secrets.letters_counted(F.col("t")).alias("r")).collect()
+    for t, both in got:
+        kind = "mixed" if t.lower() != t != t.upper() else ("lower" if re.search("[g-z]", t) else "hex") if t == t.lower() else "upper" if re.search("[G-Z]", t) else "HEX"
+        for r in both:
+            digits, small, capital, _ = secrets._CASES[r["f"]][kind]
+            # the middle of the alphabet: capital letters come before small ones, digits before both, or after them in base32
+            order = secrets._UPPER + "234567" if kind == "upper" and r["f"] else secrets._DIGITS[:digits] + secrets._UPPER[:capital] + secrets._LOWER[:small]
+            high = [2 * order.index(c) >= len(order) for c in t]
+            place = [order.index(c) for c in t]
+            assert (r["n"], r["k"], r["n1"], r["runs"]) == (len(t), len(order), sum(high), 1 + sum(a != b for a, b in itertools.pairwise(high))), (t, r)
+            assert r["squares"] == sum(n * n for n in Counter(t).values())
+            n, s1, s2 = len(t), sum(place), sum(x * x for x in place)
+            near = sum(a * b for a, b in zip(place, place[1:] + place[:1], strict=True))
+            assert n * r["near"] - r["sum1"] ** 2 == n * near - s1 * s1 and n * r["sum2"] - r["sum1"] ** 2 == n * s2 - s1 * s1
+
+
 def test_planted_secrets_without_keyword(spark):
     rng = random.Random(8)
     draw = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))

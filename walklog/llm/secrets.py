@@ -15,6 +15,8 @@ result. All of it is DataFrame expressions.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -73,12 +75,16 @@ def _spans(text: Column, kind: Column | str, pattern: str, group: int, least: in
     return F.when(F.rlike(text, F.lit(pattern)), walk).otherwise(empty)
 
 
-def _upper_tail(z: Column) -> Column:
-    """Chance that a standard normal exceeds z (a published rational approximation, error below 1e-7)."""
-    # fixed values of the approximation
-    series = lambda t: t * (0.319381530 + t * (-0.356563782 + t * (1.781477937 + t * (-1.821255978 + t * 1.330274429))))
-    tail = F.exp(-z * z / 2) * 0.3989422804014327 * let(1 / (1 + 0.2316419 * F.abs(z)), series)
-    return let(tail, lambda x: F.when(z >= 0, x).otherwise(1 - x))
+def _slope(z: Column) -> Column:
+    return 1 / (1 + 0.2316419 * F.abs(z))
+
+
+def _upper_tail(z: Column, slope: Column) -> Column:
+    """Chance that a standard normal exceeds z (a published rational approximation, error below 1e-7); slope: _slope(z)."""
+    t = slope  # fixed values of the approximation
+    series = t * (0.319381530 + t * (-0.356563782 + t * (1.781477937 + t * (-1.821255978 + t * 1.330274429))))
+    tail = F.exp(-z * z / 2) * 0.3989422804014327 * series
+    return F.when(z >= 0, tail).otherwise(1 - tail)
 
 
 def infer(token: Column, digits: bool) -> Column:
@@ -105,17 +111,39 @@ def _pairs(xs: Column, f) -> Column:
     return F.zip_with(F.slice(xs, 1, F.size(xs) - 1), F.slice(xs, 2, F.size(xs) - 1), f)
 
 
-def _deviations(b: Column) -> Column:
-    """The four statistics as standard normals, each with the number of its sides; b as randomness and letters_randomness make it."""
-    n, k, n1 = b["n"], b["k"], b["high"]["n1"]
+_OF_TOKEN = ("n", "k", "squares", "off", "free", "n1", "runs", "sum1", "sum2", "near")
+
+
+def _deviations(b) -> dict[str, Column]:
+    """The greatest deviation, as a standard normal, of the tests with one side and of those with two. b[name], by _OF_TOKEN:
+    n, k: lengths of token and alphabet; squares: of the counts of characters; off: chi-squared of the sorts, with `free`
+    degrees of freedom; n1, runs: of the upper half of the alphabet; sums of the places, of squares, of neighbours' products."""
+    n, k, free = b["n"], b["k"], b["free"]
     z_chi = (k / n * b["squares"] - n - (k - 1)) / F.sqrt(2 * (k - 1) * (1 - 1 / n))
-    off = F.aggregate(b["sorts"], F.lit(0.0), lambda s, x: s + F.pow(x["have"] - x["want"], 2.0) / x["want"])
     # cube root of a chi-squared number: about normal even with few degrees of freedom
-    z_sorts = let(F.struct(off.alias("x"), F.greatest(F.size(b["sorts"]) - 1, F.lit(1)).cast("double").alias("free")), lambda s: (F.cbrt(s["x"] / s["free"]) - (1 - 2 / (9 * s["free"]))) / F.sqrt(2 / (9 * s["free"])))
-    z_runs = let(2 * n1 * (n - n1) / n + 1, lambda mean: (b["high"]["runs"] - mean) / F.sqrt(F.greatest((mean - 1) * (mean - 2) / (n - 1), F.lit(1e-9))))
+    z_sorts = (F.cbrt(b["off"] / free) - (1 - 2 / (9 * free))) / F.sqrt(2 / (9 * free))
+    mean = 2 * b["n1"] * (n - b["n1"]) / n + 1
+    z_runs = (b["runs"] - mean) / F.sqrt(F.greatest((mean - 1) * (mean - 2) / (n - 1), F.lit(1e-9)))
     z_corr = ((n * b["near"] - b["sum1"] * b["sum1"]) / F.greatest(n * b["sum2"] - b["sum1"] * b["sum1"], F.lit(1e-9)) + 1 / (n - 1)) * F.sqrt(n)
-    sides = lambda z, m: F.struct(z.alias("z"), F.lit(float(m)).alias("m"))
-    return F.array(sides(z_chi, 1), sides(z_sorts, 1), sides(F.abs(z_runs), 2), sides(F.abs(z_corr), 2))
+    return {"one": F.greatest(z_chi, z_sorts), "two": F.greatest(F.abs(z_runs), F.abs(z_corr))}
+
+
+def _slopes(d) -> dict[str, Column]:
+    return {"one": d["one"], "two": d["two"], "slope1": _slope(d["one"]), "slope2": _slope(d["two"])}
+
+
+def _four_p(d) -> Column:
+    """The least of the four p-values, times four. The tail falls: of tests with as many sides the greatest deviation has it."""
+    return F.least(F.lit(1.0), 4 * F.least(_upper_tail(d["one"], d["slope1"]), 2 * _upper_tail(d["two"], d["slope2"])))
+
+
+def _struct(named: dict[str, Column]) -> Column:
+    return F.struct(*(c.alias(n) for n, c in named.items()))
+
+
+def _least_p(token: Column) -> Column:
+    """_four_p of a struct of _OF_TOKEN."""
+    return let(let(let(token, lambda b: _struct(_deviations(b))), lambda d: _struct(_slopes(d))), _four_p)
 
 
 def randomness(token: Column, digits: bool) -> Column:
@@ -151,60 +179,87 @@ def randomness(token: Column, digits: bool) -> Column:
 
     def tests(code: Column) -> Column:
         base = F.struct(token.alias("token"), code.alias("code"))
-        p = let(let(let(base, coded), counted), lambda c: F.array_min(F.transform(_deviations(c), lambda x: x["m"] * _upper_tail(x["z"]))))
-        return F.struct(code["encoding"].alias("encoding"), F.when(code["encoding"].isNotNull(), F.least(F.lit(1.0), 4 * p)).alias("p"))
+        off = lambda c: F.aggregate(c["sorts"], F.lit(0.0), lambda s, x: s + F.pow(x["have"] - x["want"], 2.0) / x["want"])
+        free = lambda c: F.greatest(F.size(c["sorts"]) - 1, F.lit(1)).cast("double")
+        own = lambda c: {x: c[x] for x in _OF_TOKEN if x in ("n", "k", "squares", "sum1", "sum2", "near")}
+        full = lambda c: _struct(own(c) | {"off": off(c), "free": free(c), "n1": c["high"]["n1"], "runs": c["high"]["runs"]})
+        p = _least_p(let(let(let(base, coded), counted), full))
+        return F.struct(code["encoding"].alias("encoding"), F.when(code["encoding"].isNotNull(), p).alias("p"))
 
     return let(infer(token, digits), tests)
 
 
-#: Of a string of letters, by family and case: digits, small and capital letters of its smallest alphabet, and which letters
-#: lie in the upper half of that.
+#: Of a string of letters, by family and case: digits, small and capital letters of its smallest alphabet, and which of its
+#: letters lie in the upper half of that.
 _CASES = {
-    False: {"mixed": (0, 26, 26, "a-z"), "hex": (0, 26, 0, "n-z"), "lower": (0, 26, 0, "n-z"), "HEX": (0, 0, 26, "N-Z"), "upper": (0, 0, 26, "N-Z")},
-    True: {"mixed": (10, 26, 26, "a-zV-Z"), "hex": (10, 6, 0, "a-f"), "lower": (10, 26, 0, "i-z"), "HEX": (10, 0, 6, "A-F"), "upper": (6, 0, 26, "Q-Z")},
+    False: {"mixed": (0, 26, 26, _LOWER), "hex": (0, 26, 0, ""), "lower": (0, 26, 0, _LOWER[13:]), "HEX": (0, 0, 26, ""), "upper": (0, 0, 26, _UPPER[13:])},
+    True: {"mixed": (10, 26, 26, _LOWER + _UPPER[21:]), "hex": (10, 6, 0, _LOWER[:6]), "lower": (10, 26, 0, _LOWER[8:]), "HEX": (10, 0, 6, _UPPER[:6]), "upper": (6, 0, 26, _UPPER[16:])},
 }
 
 
-def letters_randomness(token: Column) -> Column:
-    """What `randomness` finds as p of a string of letters: struct of without (family False) and with (True).
+def _halves(t: Column, case: Column) -> Column:
+    """t with a character for each letter: 0: in the lower half of both families' alphabets, 1, 2: in the upper one of True or False only, 3: of both."""
+    marks = lambda name: "".join("3" if c in _CASES[True][name][3] and c in _CASES[False][name][3] else "2" if c in _CASES[False][name][3] else "1" if c in _CASES[True][name][3] else "0" for c in _LOWER + _UPPER)
+    return F.coalesce(*(F.when(case == name, F.translate(t, _LOWER + _UPPER, marks(name))) for name in _CASES[True]))
+
+
+def letters_counted(token: Column) -> Column:
+    """Array of what the battery counts of a string of letters: structs of f (family) and _OF_TOKEN.
 
     Counts, the sequence and its sums serve both families, whose alphabets only shift the places of letters.
     """
 
-    def counted(t: Column) -> Column:
-        n, at = F.octet_length(t), lambda c: F.when(F.ascii(c) >= 97, F.ascii(c) - 71).otherwise(F.ascii(c) - 65).cast("double")
-        small, capital = (F.octet_length(F.regexp_replace(t, F.lit(x), F.lit(""))) for x in ("[A-Z]+", "[a-z]+"))
+    def cased(t: Column) -> Column:
+        return F.struct(t.alias("t"), F.octet_length(t).alias("n"), F.octet_length(F.regexp_replace(t, F.lit("[A-Z]+"), F.lit(""))).alias("small"))
+
+    def sorted_out(b: Column) -> Column:
+        t, small = b["t"], b["small"]
+        case = F.when((small > 0) & (small < b["n"]), "mixed").when(small > 0, F.when(F.rlike(t, F.lit("[g-z]")), "lower").otherwise("hex"))
+        return F.struct(t.alias("t"), b["n"].alias("n"), small.alias("small"), case.otherwise(F.when(F.rlike(t, F.lit("[G-Z]")), "upper").otherwise("HEX")).alias("case"))
+
+    def counted(b: Column) -> Column:
+        t, n, small, case = b["t"], b["n"], b["small"], b["case"]
         counts = lambda letters: F.array(*(n - F.octet_length(F.replace(t, F.lit(c), F.lit(""))) for c in letters))
-        none = F.array().cast("array<int>")
-        of = F.concat(F.when(small > 0, counts(_LOWER)).otherwise(none), F.when(capital > 0, counts(_UPPER)).otherwise(none))
-        case = F.when((small > 0) & (capital > 0), "mixed").when(small > 0, F.when(F.rlike(t, F.lit("[g-z]")), "lower").otherwise("hex"))
-        case = case.otherwise(F.when(F.rlike(t, F.lit("[G-Z]")), "upper").otherwise("HEX"))
+        none, chars = F.array().cast("array<int>"), F.split(t, "")
+        of = F.concat(F.when(small > 0, counts(_LOWER)).otherwise(none), F.when(small < n, counts(_UPPER)).otherwise(none))
+        # letters of one case are next to each other in every alphabet and may count from anywhere
+        mixed = F.transform(chars, lambda c: let(F.ascii(c), lambda x: F.when(x >= 97, x - 71).otherwise(x - 65)).cast("double"))
+        at = F.when(case == "mixed", mixed).otherwise(F.transform(chars, lambda c: F.ascii(c).cast("double")))
         return F.struct(
-            t.alias("t"), n.cast("double").alias("n"), small.cast("double").alias("small"), capital.cast("double").alias("capital"), case.alias("case"),
-            F.aggregate(of, F.lit(0), lambda s, x: s + x * x).cast("double").alias("squares"), F.transform(F.split(t, ""), at).alias("at"),
+            _halves(t, case).alias("halves"), n.cast("double").alias("n"), small.cast("double").alias("small"), (n - small).cast("double").alias("capital"), case.alias("case"),
+            F.aggregate(of, F.lit(0), lambda s, x: s + x * x).cast("double").alias("squares"), at.alias("at"),
         )
 
     def summed(b: Column) -> Column:
         near = _total(_pairs(b["at"], lambda x, y: x * y)) + F.element_at(b["at"], 1) * F.element_at(b["at"], -1)
-        return F.struct(b.alias("b"), _total(b["at"]).alias("sum1"), F.aggregate(b["at"], F.lit(0.0), lambda s, i: s + i * i).alias("sum2"), near.alias("near"))
+        sums = _total(b["at"]).alias("sum1"), F.aggregate(b["at"], F.lit(0.0), lambda s, i: s + i * i).alias("sum2"), near.alias("near")
+        return F.struct(*(b[x].alias(x) for x in ("halves", "n", "small", "capital", "case", "squares")), *sums)
 
-    def held(c: Column, family: bool) -> Column:
-        b, pick = c["b"], lambda of: F.coalesce(*(F.when(c["b"]["case"] == name, of(*v)) for name, v in _CASES[family].items()))
-        sorts = lambda d, l, u: F.array(*(F.struct(have.alias("have"), (b["n"] * x / (d + l + u)).alias("want")) for have, x in ((F.lit(0.0), d), (b["small"], l), (b["capital"], u)) if x))  # noqa: E731, E741
-        low = pick(lambda d, l, u, high: F.regexp_replace(b["t"], F.lit(f"[^{high}]+"), F.lit("-")))  # noqa: E741
+    def held(b: Column, family: bool) -> Column:
+        def of(digits: int, small: int, capital: int, _: str) -> Column:
+            k = digits + small + capital
+            wanted = ((b[x], b["n"] * (m / k)) for x, m in (("small", small), ("capital", capital)) if m)
+            off = reduce(lambda s, y: s + y, ((have - want) * (have - want) / want for have, want in wanted), b["n"] * (digits / k))
+            free = float(max(1, (digits > 0) + (small > 0) + (capital > 0) - 1))
+            marks = F.replace(F.replace(b["halves"], F.lit("2" if family else "1"), F.lit("0")), F.lit("1" if family else "2"), F.lit("3"))
+            return F.struct(F.lit(float(k)).alias("k"), off.alias("off"), F.lit(free).alias("free"), marks.alias("marks"))
 
-        def runs(w: Column) -> Column:
-            n1, full = F.octet_length(F.replace(w, F.lit("-"), F.lit(""))), F.octet_length(w)
-            ends = (~F.startswith(w, F.lit("-"))).cast("int") + (~F.endswith(w, F.lit("-"))).cast("int")
-            return F.struct(n1.cast("double").alias("n1"), (2 * (full - n1) - 1 + ends).cast("double").alias("runs"))
+        def runs(x: Column) -> Column:
+            w, long = x["marks"], F.octet_length(x["marks"])
+            falls = long - F.octet_length(F.replace(w, F.lit("30"), F.lit("3")))
+            changes = 2 * falls + F.endswith(w, F.lit("3")).cast("int") - F.startswith(w, F.lit("3")).cast("int")
+            own = {"n1": F.octet_length(F.replace(w, F.lit("0"), F.lit(""))).cast("double"), "runs": (1 + changes).cast("double")}
+            own |= {i: x[i] for i in ("k", "off", "free")} | {i: b[i] for i in ("n", "squares", "sum1", "sum2", "near")}
+            return _struct({"f": F.lit(family)} | {i: own[i] for i in _OF_TOKEN})
 
-        return F.struct(
-            b["n"].alias("n"), pick(lambda d, l, u, _: F.lit(float(d + l + u))).alias("k"), b["squares"].alias("squares"), pick(lambda d, l, u, _: sorts(d, l, u)).alias("sorts"),  # noqa: E741
-            let(low, runs).alias("high"), c["sum1"].alias("sum1"), c["sum2"].alias("sum2"), c["near"].alias("near"),
-        )
+        return let(F.coalesce(*(F.when(b["case"] == name, of(*v)) for name, v in _CASES[family].items())), runs)
 
-    p = lambda c, family: F.least(F.lit(1.0), 4 * let(held(c, family), lambda h: F.array_min(F.transform(_deviations(h), lambda x: x["m"] * _upper_tail(x["z"])))))
-    return let(let(let(token, counted), summed), lambda c: F.struct(p(c, False).alias("without"), p(c, True).alias("with")))
+    return let(let(let(let(let(token, cased), sorted_out), counted), summed), lambda b: F.array(held(b, False), held(b, True)))
+
+
+def letters_randomness(token: Column) -> Column:
+    """What `randomness` finds as p of a string of letters: struct of without (family False) and with (True)."""
+    return let(letters_counted(token), lambda x: F.struct(_least_p(F.get(x, F.lit(0))).alias("without"), _least_p(F.get(x, F.lit(1))).alias("with")))
 
 
 def stretches(text: Column) -> Column:
@@ -291,10 +346,14 @@ def scan_secrets(docs: DataFrame, rate: float = 0.05, id_col: str = "doc_id", te
     has = lambda t: F.rlike(t, F.lit("[0-9]"))
     test = lambda t: F.when(has(t), randomness(t, True)).otherwise(randomness(t, False))
     tokens = F.transform(_candidates(text), lambda s: F.struct(s["start"], s["end"], has(s["match"]).alias("digits"), test(s["match"]).alias("test")))
-    kind = lambda family, n, ordinary, p: F.struct(family.alias("f"), _stratum(n).alias("s"), F.lit(ordinary).alias("o"), _bin(p).alias("b"))
-    tested = F.transform(tokens, lambda t: kind(t["digits"], t["end"] - t["start"], False, t["test"]["p"]))
-    ordinary = F.transform(stretches(text), lambda t: let(letters_randomness(t), lambda r: F.array(kind(F.lit(False), F.length(t), True, r["without"]), kind(F.lit(True), F.length(t), True, r["with"]))))
-    counted = docs.select(F.explode(F.concat(tested, F.flatten(ordinary))).alias("t")).groupBy("t.f", "t.s", "t.o", "t.b").count()
+    kind = lambda family, n, ordinary, p: (family.alias("f"), _stratum(n).alias("s"), F.lit(ordinary).alias("o"), _bin(p).alias("b"))
+    tested = docs.select(F.explode(tokens).alias("t")).select(*kind(F.col("t.digits"), F.col("t.end") - F.col("t.start"), False, F.col("t.test.p")))
+    # a row for each stretch and family, so that the arithmetic of the tests is compiled
+    rows = docs.select(F.explode(F.flatten(F.transform(stretches(text), letters_counted))).alias("t")).select("t.*")
+    for step in (_deviations, _slopes):
+        rows = rows.select("f", "n", *(c.alias(n) for n, c in step({c: F.col(c) for c in rows.columns}).items()))
+    ordinary = rows.select(*kind(F.col("f"), F.col("n"), True, _four_p({c: F.col(c) for c in rows.columns})))
+    counted = tested.unionByName(ordinary).groupBy("f", "s", "o", "b").count()
     bars = fdr_bins([tuple(r) for r in counted.collect()], rate)
 
     def passes(t: Column) -> Column:
