@@ -277,6 +277,18 @@ def test_bottom_up_counters_are_those_of_pairs(spark):
     assert (stats.firings, stats.nodes) == (again, len(now))
 
 
+def test_base_facts_of_their_own_do_not_split_shared_sets(spark, monkeypatch):
+    """All leaves of a star lead to all leaves, each knows itself before: no set of all others is written for each of them."""
+    star, sizes, fire = {(i, 0) for i in range(1, 61)}, [], baselines.sharing.fire
+    form = baselines.Form(frame(spark, {(i, i) for i in range(61)}), frame(spark, star), frame(spark, {(b, a) for a, b in star}))
+    monkeypatch.setattr(baselines.sharing, "fire", lambda climb, now, back, *more: sizes.append(now.held.count()) or fire(climb, now, back, *more))
+    stats = RunStats(detail=True)
+    assert baselines._fixpoint(form, form.base, stats).count() == 1 + 60 * 60 == stats.nodes and stats.firings == 61 + 60 * 60
+    stats = RunStats(detail=True)
+    assert {r["term"] for r in baselines.naive(form, seeds_of(spark, [1]), stats).collect()} == set(range(1, 61))
+    assert (stats.nodes, stats.firings) == (1 + 60 * 60, 2 * (61 + 60 * 60)) and max(sizes) <= 61 + 60
+
+
 def test_steps_are_followed_one_after_another(spark):
     """What two relations lead to together is never listed as pairs."""
     one = frame(spark, {(1, 7), (2, 7), (2, 8), (3, 8), (4, 9)})
