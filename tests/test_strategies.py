@@ -289,6 +289,21 @@ def test_base_facts_of_their_own_do_not_split_shared_sets(spark, monkeypatch):
     assert (stats.nodes, stats.firings) == (1 + 60 * 60, 2 * (61 + 60 * 60)) and max(sizes) <= 61 + 60
 
 
+def test_cycles_are_looked_for_once_a_form(spark, monkeypatch):
+    """Strategies that count climbs ask the same of one form and the same seeds; other seeds are asked about anew."""
+    asked, cyclic = [], baselines.is_cyclic
+    monkeypatch.setattr(baselines, "is_cyclic", lambda arcs: asked.append(1) or cyclic(arcs))
+    form, seeds = baselines.Form(frame(spark, {(2, 3), (0, 9)}), frame(spark, {(1, 2), (0, 0)}), frame(spark, {(3, 4)})), seeds_of(spark, [1])
+    for f in (baselines.counting, baselines.generalized_counting):
+        assert [r["term"] for r in f(form, seeds).collect()] == [4]
+    assert len(asked) == 1
+    other = seeds_of(spark, [0])
+    for _ in range(2):
+        with pytest.raises(ValueError):
+            baselines.counting(form, other)
+    assert len(asked) == 2
+
+
 def test_steps_are_followed_one_after_another(spark):
     """What two relations lead to together is never listed as pairs."""
     one = frame(spark, {(1, 7), (2, 7), (2, 8), (3, 8), (4, 9)})
