@@ -289,6 +289,17 @@ def test_base_facts_of_their_own_do_not_split_shared_sets(spark, monkeypatch):
     assert (stats.nodes, stats.firings) == (1 + 60 * 60, 2 * (61 + 60 * 60)) and max(sizes) <= 61 + 60
 
 
+def test_own_base_facts_that_rules_give_do_not_name_sets(spark, monkeypatch):
+    """A tree whose base is the identity: every set of a naive run holds its own term after the first round."""
+    climb, sizes, fire = {(k, k // 3) for k in range(1, 81)}, [], baselines.sharing.fire
+    form = baselines.Form(frame(spark, {(k, k) for k in range(81)}), frame(spark, climb), frame(spark, {(b, a) for a, b in climb}))
+    monkeypatch.setattr(baselines.sharing, "fire", lambda climb, now, back, *more: sizes.append(now.held.count()) or fire(climb, now, back, *more))
+    stats = RunStats()
+    got = {r.term for r in baselines.naive(form, seeds_of(spark, [30]), stats).collect()}
+    assert got == set(range(27, 81)) and stats.nodes == 1 + 2**2 + 6**2 + 18**2 + 54**2
+    assert max(sizes) <= 2 * 81
+
+
 def test_cycles_are_looked_for_once_a_form(spark, monkeypatch):
     """Strategies that count climbs ask the same of one form and the same seeds; other seeds are asked about anew."""
     asked, cyclic = [], baselines.is_cyclic
