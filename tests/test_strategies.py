@@ -315,6 +315,31 @@ def test_cycles_are_looked_for_once_a_form(spark, monkeypatch):
     assert len(asked) == 2
 
 
+def test_without_a_climb_pairs_are_bits(spark, monkeypatch):
+    """Several blocks and components, repeated facts: answers and counters are those of the pairs, no pair is a row."""
+    rng = random.Random(3)
+    base, back = [(0, 1), (0, 1), (50, 51), *((rng.randrange(30), rng.randrange(30)) for _ in range(9))], [(rng.randrange(30), rng.randrange(30)) for _ in range(40)]
+    join = lambda p: [(x, z) for x, y in p for w, z in back if w == y]
+    every, delta, fired, now, again = set(base), set(base), len(set(base)), set(base), 0
+    while delta:
+        fired, delta, last = fired + len(join(delta)), set(join(delta)) - every, every
+        every = last | delta
+    while True:
+        made = [*base, *join(now)]
+        again += len(made)
+        if set(made) == now:
+            break
+        now = set(made)
+    monkeypatch.setattr(baselines.rows, "BITS", 100)
+    monkeypatch.setattr(baselines.sharing, "fire", None)
+    form = baselines.Form(frame(spark, base), None, frame(spark, back))
+    for f, firings in ((baselines.naive, again), (baselines.semi_naive, fired)):
+        stats = RunStats(detail=True)
+        assert {r.term for r in f(form, seeds_of(spark, [0, 50]), stats).collect()} == {y for x, y in every if x in (0, 50)}
+        ends = {y for _, y in every}
+        assert (stats.firings, stats.nodes, stats.facts) == (firings, len(now), len(set(base)) + len({p for p in back if p[0] in ends}))
+
+
 def test_steps_are_followed_one_after_another(spark):
     """What two relations lead to together is never listed as pairs."""
     one = frame(spark, {(1, 7), (2, 7), (2, 8), (3, 8), (4, 9)})
