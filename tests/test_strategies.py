@@ -340,6 +340,18 @@ def test_without_a_climb_pairs_are_bits(spark, monkeypatch):
         assert (stats.firings, stats.nodes, stats.facts) == (firings, len(now), len(set(base)) + len({p for p in back if p[0] in ends}))
 
 
+def test_a_round_is_written_once(spark, monkeypatch):
+    """What a round fires is counted as it passes: repeated rows are not written before they go."""
+    written, once = [], baselines.cut_count
+    monkeypatch.setattr(baselines, "cut_count", lambda df: written.append(1) or once(df))
+    climb = {(1, 2), (1, 3), (2, 4), (3, 4)}
+    form = baselines.Form(frame(spark, {(4, 4)}), frame(spark, climb), frame(spark, {(b, a) for a, b in climb}))
+    stats = RunStats()
+    assert {r["term"] for r in baselines.counting(form, seeds_of(spark, [1]), stats).collect()} == {1}
+    # up 1; 2 3; 4 4; nothing, down 4; 2 3; 1 1
+    assert (stats.firings, stats.nodes, stats.rounds) == (2 + 2 + 1 + 2 + 2, 1 + 2 + 1 + 1 + 2 + 1, 6) and len(written) == 7
+
+
 def test_steps_are_followed_one_after_another(spark):
     """What two relations lead to together is never listed as pairs."""
     one = frame(spark, {(1, 7), (2, 7), (2, 8), (3, 8), (4, 9)})
