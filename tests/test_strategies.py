@@ -350,6 +350,9 @@ def test_a_round_is_written_once(spark, monkeypatch):
     assert {r["term"] for r in baselines.counting(form, seeds_of(spark, [1]), stats).collect()} == {1}
     # up 1; 2 3; 4 4; nothing, down 4; 2 3; 1 1
     assert (stats.firings, stats.nodes, stats.rounds) == (2 + 2 + 1 + 2 + 2, 1 + 2 + 1 + 1 + 2 + 1, 6) and len(written) == 7
+    stats = RunStats()
+    baselines._ask(form, seeds_of(spark, [1]), stats, True)
+    assert stats.firings == 2 + 4 + 4  # the last round leaves nothing, and fired all the same
 
 
 def test_steps_are_followed_one_after_another(spark):
